@@ -27,7 +27,19 @@ def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(_docs(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
-QUERIES = {f.__name__: f for f in (op2_exact_dedup, op4_sharding, op5_quality)}
+def op3_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import winnowing
+
+    return winnowing.with_edits(_docs(spark, sf_dir)).drop("positions")
+
+
+def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import mixing
+
+    return mixing.mix(_docs(spark, sf_dir))
+
+
+QUERIES = {f.__name__: f for f in (op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op10_mixing)}
 
 ORACLE_SQL = {
     "op2_exact_dedup": """
