@@ -1,6 +1,6 @@
 """Quality classifier: a sparse rule ensemble over text statistics.
 
-Statistics of each text are Spark column expressions. From a bounded sample of labelled rows (``sample_rows``, by order
+Statistics of each text come from an Arrow UDF that works on whole columns. From a bounded sample of labelled rows (``sample_rows``, by order
 of hash) boosted shallow trees are grown on the driver; every path from a root to a node is a conjunctive rule. A lasso
 logistic fit over the rules gives most of them no weight, and the rest are compiled into one Spark column expression.
 
@@ -14,32 +14,56 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from hyperladder.llm.common import crc_bucket, fresh, settle, text_or_empty
+from hyperladder.llm.textarrays import column_bytes, distinct_in_rows, spans_of, sums, words
 
 #: Labelled rows that the trees and the lasso see at most.
 SAMPLE_ROWS = 20_000
 
 SYMBOLS = {"bang": "!", "star": "*", "dollar": "$", "percent": "%", "amp": "&", "hash": "#", "bar": "|", "comma": ",", "stop": ".", "line": "\n", "at": "@", "quote": '"', "brace": "{", "less": "<", "equal": "=", "slash": "/"}
-CAPITALS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
-
-
-def statistics(text: Column) -> dict[str, Column]:
-    """Statistics of one text, none of them null; shares are per character or per word."""
-    size = F.greatest(F.length(text), F.lit(1)).cast("double")
-    bytes_ = F.octet_length(text)
-    words = F.split(F.lower(text), r"[\x20\x09-\x0D]+")
-    n_words = F.size(words).cast("double")
-    out = {name: (bytes_ - F.octet_length(F.replace(text, F.lit(s), F.lit("")))) / size for name, s in SYMBOLS.items()}
-    out["upper"] = (bytes_ - F.octet_length(F.translate(text, CAPITALS, ""))) / size
-    out["digit"] = (bytes_ - F.octet_length(F.translate(text, "0123456789", ""))) / size
-    out["log_words"] = F.log1p(n_words)
-    out["word_length"] = size / n_words
-    out["distinct"] = F.size(F.array_distinct(words)) / n_words
-    out["not_ascii"] = (bytes_ - F.length(text)) / size
-    return {k: F.coalesce(v.cast("double"), F.lit(0.0)) for k, v in out.items()}
+NAMES = (*SYMBOLS, "upper", "digit", "log_words", "word_length", "distinct", "not_ascii")
+_BLOCK = 4_000_000
+
+
+def _class_sums(raw: np.ndarray, at: np.ndarray, member: np.ndarray) -> np.ndarray:
+    return sums(member[raw].view(np.int8), at)
+
+
+def statistics(column: pa.Array) -> dict[str, np.ndarray]:
+    """Statistics of each text of a column, none of them NaN; shares are per byte or per word."""
+    raw, at = column_bytes(column)
+    size = np.maximum(np.diff(at), 1).astype(float)
+    out = {}
+    kinds = np.zeros((len(NAMES), 256), bool)
+    for j, symbol in enumerate(SYMBOLS.values()):
+        kinds[j, ord(symbol)] = True
+    odd = ~((np.arange(256) >= 0x61) & (np.arange(256) <= 0x7A)) & (np.arange(256) != 0x20) & (np.arange(256) < 0x80)
+    some = np.flatnonzero(odd[raw])  # symbols, capitals and digits are few: they alone are counted by kind
+    bounds, few = np.searchsorted(some, at), raw[some]
+    for j, name in enumerate(SYMBOLS):
+        out[name] = _class_sums(few, bounds, kinds[j]) / size
+    code = np.arange(256)
+    out["upper"] = _class_sums(few, bounds, (code >= 0x41) & (code <= 0x5A)) / size
+    out["digit"] = _class_sums(few, bounds, (code >= 0x30) & (code <= 0x39)) / size
+    w = words(raw, at)
+    count = np.diff(w.bounds)
+    _, distinct = distinct_in_rows(w.hashes, w.bounds)
+    out["log_words"] = np.log1p(count)
+    out["word_length"] = sums(w.lengths, w.bounds) / np.maximum(count, 1)
+    out["distinct"] = np.diff(distinct) / np.maximum(count, 1)
+    out["not_ascii"] = _class_sums(raw, at, code >= 0x80) / size
+    return out
+
+
+@F.arrow_udf(T.StructType([T.StructField(n, T.DoubleType()) for n in NAMES]))
+def statistics_of(column: pa.Array) -> pa.Array:
+    parts = [statistics(column.slice(a, b - a)) for a, b in spans_of(column, _BLOCK)]
+    return pa.StructArray.from_arrays([pa.array(np.concatenate([p[n] for p in parts]) if parts else [], pa.float64()) for n in NAMES], list(NAMES))
 
 
 @dataclass
@@ -55,10 +79,11 @@ class Rule:
             out &= (rows[name] <= cut) if below else (rows[name] > cut)
         return out
 
-    def column(self) -> Column:
+    def column(self, struct: str | None = None) -> Column:
         out = F.lit(True)
         for name, below, cut in self.terms:
-            out = out & ((F.col(name) <= F.lit(cut)) if below else (F.col(name) > F.lit(cut)))
+            value = F.col(f"{struct}.{name}" if struct else name)
+            out = out & ((value <= F.lit(cut)) if below else (value > F.lit(cut)))
         return out
 
 
@@ -67,11 +92,11 @@ class RuleEnsemble:
     intercept: float
     rules: list[Rule] = field(default_factory=list)
 
-    def column(self) -> Column:
-        """The score, 0 to 1, over columns named as the statistics are."""
+    def column(self, struct: str | None = None) -> Column:
+        """The score, 0 to 1, over columns named as the statistics are, or the fields of one struct column."""
         total = F.lit(float(self.intercept))
         for rule in self.rules:
-            total = total + F.when(rule.column(), F.lit(float(rule.weight))).otherwise(F.lit(0.0))
+            total = total + F.when(rule.column(struct), F.lit(float(rule.weight))).otherwise(F.lit(0.0))
         return F.lit(1.0) / (F.lit(1.0) + F.exp(-total))
 
     def predict(self, rows: dict[str, np.ndarray]) -> np.ndarray:
@@ -165,9 +190,8 @@ def fit_arrays(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 25,
 
 def measured(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id and the statistics of each text, written once: learning and scoring read the same small table."""
-    stats = statistics(F.col("_text"))
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("_text"))
-    return settle(rows.select("doc_id", *[c.alias(k) for k, c in stats.items()]), "statistics")
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), statistics_of(text_or_empty(text_col)).alias("s"))
+    return settle(rows.select("doc_id", "s.*"), "statistics")
 
 
 def fit(stats: DataFrame, labels: DataFrame, label_col: str = "quality", where: Column | None = None, sample_rows: int = SAMPLE_ROWS, **params) -> RuleEnsemble:
@@ -196,15 +220,5 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = 0.7, id_col
     stats = measured(docs, id_col, text_col)
     model = fit(stats, labels, where=train_mask(), **params)
     held = fresh(docs.columns, "_stats")
-    texts = F.transform(F.array(text_or_empty(text_col)), lambda t: F.struct(*[c.alias(k) for k, c in statistics(t).items()]))
-    rows = docs.withColumn(held, F.element_at(texts, 1))
-    names = [c for c in stats.columns if c != "doc_id"]
-    total = F.lit(float(model.intercept))
-    for rule in model.rules:
-        hit = F.lit(True)
-        for name, below, cut in rule.terms:
-            value = F.col(f"{held}.{name}")
-            hit = hit & ((value <= F.lit(cut)) if below else (value > F.lit(cut)))
-        total = total + F.when(hit, F.lit(float(rule.weight))).otherwise(F.lit(0.0))
-    assert names
-    return rows.where(F.lit(1.0) / (F.lit(1.0) + F.exp(-total)) >= threshold).select(*[F.col(f"`{c}`") for c in docs.columns])
+    rows = docs.withColumn(held, statistics_of(text_or_empty(text_col)))
+    return rows.where(model.column(held) >= threshold).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -33,13 +33,19 @@ def op3_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return winnowing.with_edits(_docs(spark, sf_dir)).drop("positions")
 
 
+def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import sentencepieces
+
+    return sentencepieces.encode(_docs(spark, sf_dir), n=4)
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperladder.llm import mixing
 
     return mixing.mix(_docs(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op9_sentencepiece, op10_mixing)}
 
 ORACLE_SQL = {
     "op2_exact_dedup": """
