@@ -9,6 +9,12 @@ def _docs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def op1_ppm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import ppm
+
+    return ppm.score(_docs(spark, sf_dir))
+
+
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperladder.llm import exact_dedup
 
@@ -33,6 +39,12 @@ def op3_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return winnowing.with_edits(_docs(spark, sf_dir)).drop("positions")
 
 
+def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import near_dedup
+
+    return near_dedup.near_duplicates(_docs(spark, sf_dir), size=3, percent=85)
+
+
 def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperladder.llm import sentencepieces
 
@@ -45,7 +57,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_docs(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op9_sentencepiece, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_ppm, op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op6_near_dedup, op9_sentencepiece, op10_mixing)}
 
 ORACLE_SQL = {
     "op2_exact_dedup": """

@@ -39,12 +39,13 @@ def column_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw, at - at[0]
 
 
-def spans_of(column: pa.Array, most_bytes: int):
+def spans_of(column: pa.Array, most_bytes: int, most_rows: int = 60_000):
     """(first, last) row numbers of consecutive blocks of at most ``most_bytes`` (a longer row is a block of its own)."""
     _, at = column_bytes(column)
     first = 0
     while first < len(column):
-        last = max(first + 1, int(np.searchsorted(at, at[first] + most_bytes, "right")) - 1)
+        last = min(first + most_rows, len(column))
+        last = min(last, max(first + 1, int(np.searchsorted(at, at[first] + most_bytes, "right")) - 1))
         yield first, last
         first = last
 
@@ -91,12 +92,13 @@ def words(raw: np.ndarray, at: np.ndarray, lower: bool = True) -> Words:
     return Words(mixed(hashes), starts, lengths, bounds)
 
 
-def distinct_in_rows(values: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct values of each row, one after another, and their bounds."""
-    rows = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
-    order = np.lexsort((values, rows)) if len(bounds) > 2 else np.argsort(values, kind="stable")
-    v, r = values[order], rows[order]
-    new = np.ones(len(v), bool)
-    new[1:] = (v[1:] != v[:-1]) | (r[1:] != r[:-1])
-    v, r = v[new], r[new]
-    return v, np.concatenate([[0], np.cumsum(np.bincount(r, minlength=len(bounds) - 1))]).astype(np.int64)
+def distinct_in_rows(values: np.ndarray, bounds: np.ndarray, bits: int = 48) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values of each row (their low ``bits`` bits count), one after another, and their bounds."""
+    rows = len(bounds) - 1
+    if rows >= 1 << (64 - bits):
+        raise ValueError("too many rows in one block")
+    tag = np.repeat(np.arange(rows, dtype=np.uint64) << np.uint64(bits), np.diff(bounds))
+    v = np.sort(tag | (values & np.uint64((1 << bits) - 1)))
+    v = v[np.concatenate([[True], v[1:] != v[:-1]])] if len(v) else v
+    ends = np.searchsorted(v, np.arange(1, rows, dtype=np.uint64) << np.uint64(bits))
+    return v & np.uint64((1 << bits) - 1), np.concatenate([[0], ends, [len(v)]]).astype(np.int64)
