@@ -315,7 +315,7 @@ def merge_best(lists: list[list[tuple[float, int]]], n: int) -> list[tuple[float
     return out
 
 
-def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 6_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 2_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_pieces, score, ids (best segmentation), nbest_scores, nbest_pieces, round_trip (decoding gives the text)."""
     vocab = Vocabulary.read(model) if isinstance(model, str) else model
     shared = docs.sparkSession.sparkContext.broadcast(vocab)  # one vocabulary, some 32,000 pieces
