@@ -1,7 +1,7 @@
 """N-best SentencePiece segmentation: forward Viterbi, then backward A* with the forward scores as exact heuristic.
 
-Pieces never cross the start of a run of word marks, so the lattice of a text is a chain of small lattices, one for each
-run of marks with the word after it. Of a block of documents every distinct word is solved once: the forward pass is
+No path can jump a place between two characters that no piece has in a row, so the lattice of a text is a chain of small
+lattices, words for short. Of a block of documents every distinct word is solved once: the forward pass is
 vectorised over all words, and a backward pass shows how far each word's second best path lies behind its best. The N
 best segmentations of a whole text can differ from the best only in the N - 1 words with the smallest such gaps (or their
 equals), so A* is run on those words alone and the alternatives are merged by a heap, again best first.
@@ -46,6 +46,11 @@ def _slot(h: np.ndarray, turn: int) -> np.ndarray:
     return (h >> np.uint64(64 - 18)).astype(np.int64)
 
 
+def _pair(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    h = (a.astype(np.uint64) << np.uint64(21) | b.astype(np.uint64)) * np.uint64(_P)
+    return (h >> np.uint64(64 - 22)).astype(np.int64)
+
+
 @dataclass
 class Vocabulary:
     pieces: list[str]
@@ -55,14 +60,15 @@ class Vocabulary:
     keys: np.ndarray = field(default=None, repr=False)
     ids: np.ndarray = field(default=None, repr=False)
     lookup: dict[str, int] = field(default=None, repr=False)
+    inside: np.ndarray = field(default=None, repr=False)  # by hash of two characters: false where surely no piece has them in a row
 
     @classmethod
     def of(cls, pieces: list[str], scores: list[float], plain: list[bool], bytes_: dict[int, int]) -> Vocabulary:
         self = cls(list(pieces), np.asarray(scores, float), dict(bytes_))
         self.lookup = {p: i for i, p in enumerate(pieces) if plain[i] and p}
-        for p in list(self.lookup):
-            if "▁" in p.lstrip("▁"):
-                raise ValueError(f"a piece has a word mark inside: {p!r}")
+        pairs = np.array([(ord(a), ord(b)) for p in self.lookup for a, b in zip(p, p[1:], strict=False)], np.uint64).reshape(-1, 2)
+        self.inside = np.zeros(1 << 22, bool)
+        self.inside[_pair(pairs[:, 0], pairs[:, 1])] = True
         self.longest = max(map(len, self.lookup), default=1)
         self.keys, self.ids = np.zeros(1 << 18, np.uint64), np.full(1 << 18, -1, np.int32)
         for p, i in self.lookup.items():  # two places for each key; one of two that collide moves to its other place
@@ -197,7 +203,7 @@ def solve(points: np.ndarray, starts: np.ndarray, sizes: np.ndarray, vocab: Voca
     step = np.zeros(total + words_, np.int64)  # the edge by which the best path gets to a node
 
     def turns(of: np.ndarray):
-        order = np.argsort(of.astype(np.int32), kind="stable")
+        order = np.argsort(of.astype(np.int16 if sizes.max() < 1 << 15 else np.int64), kind="stable")
         bounds = np.flatnonzero(np.diff(of[order])) + 1
         return np.split(order, bounds)
 
@@ -240,7 +246,7 @@ def encode_block(texts: list[str], vocab: Vocabulary, n: int) -> list[tuple[np.n
         return [(np.zeros(0, np.int32), [0.0], [0]) for _ in texts]
     points = np.concatenate(docs)
     opens = np.concatenate([[0], np.cumsum(sizes)])
-    cut = (points == MARK) & np.concatenate([[True], points[:-1] != MARK])
+    cut = np.concatenate([[True], ~vocab.inside[_pair(points[:-1], points[1:])]])
     cut[opens[:-1][sizes > 0]] = True
     starts = np.flatnonzero(cut)
     lengths = np.diff(np.append(starts, len(points)))
@@ -250,7 +256,10 @@ def encode_block(texts: list[str], vocab: Vocabulary, n: int) -> list[tuple[np.n
     power = np.multiply.accumulate(power)
     place = np.arange(len(points)) - np.repeat(starts, lengths)
     word_hash = np.add.reduceat((points.astype(np.uint64) + np.uint64(1)) * power[place], starts) ^ (lengths.astype(np.uint64) << np.uint64(1))
-    _, where, which = np.unique(word_hash, return_index=True, return_inverse=True)
+    by_hash = np.argsort(word_hash)
+    new = np.concatenate([[True], word_hash[by_hash[1:]] != word_hash[by_hash[:-1]]])
+    where, which = by_hash[new], np.empty(len(starts), np.int64)
+    which[by_hash] = np.cumsum(new) - 1
     solved = solve(points, starts[where], lengths[where], vocab)
     # ids of the best paths, with fallback characters written out in bytes
     edges, count = solved.edges, np.diff(solved.first)
