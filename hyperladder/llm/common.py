@@ -102,3 +102,17 @@ def size_weighted_sample(df: DataFrame, key: str, tie: str, weight: str, total:
         F.col(key).cast("long").alias("key"), F.coalesce(F.col(tie).cast("long"), F.lit(-(1 << 63))).alias("tie"), F.greatest(F.col(weight).cast("double"), F.lit(draw)).alias("weight")
     )
     return picked.toPandas()
+
+
+#: A group is hot when it holds more than this share of the rows: at most 1 / share groups can be.
+HOT_SHARE = 0.001
+
+
+def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str) -> DataFrame:
+    """Inner join of rows with one row for each group, without a hot key: groups over a thousandth of the rows, a thousand at
+    most, are broadcast; the rest join by sort-merge."""
+    least = F.lit(max(1.0, HOT_SHARE * rows.count()))
+    hot, cold = groups.where(F.col(size) > least), groups.where(F.col(size) <= least)
+    in_hot = rows.join(F.broadcast(hot), key)
+    rest = rows.join(F.broadcast(hot.select(key)), key, "left_anti").join(cold.hint("merge"), key)
+    return in_hot.unionByName(rest)

@@ -47,6 +47,7 @@ class DigestIndex:
         """Append the digests that the index lacks; of a batch's equal digests the largest id stays. A batch that is sent again adds nothing."""
         groups = digests.groupBy("digest").agg(F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size"))
         known = self.rows().select("digest").hint("merge")
+        groups = settle(groups, "groups")  # else the anti-join would move below the aggregation and meet hot digests row by row
         new = groups.join(known, "digest", "left_anti").withColumn("batch", F.lit(batch))
         self._write(new.repartition(self.buckets, "digest").sortWithinPartitions("digest"), "append")
 

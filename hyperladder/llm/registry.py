@@ -45,6 +45,12 @@ def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_docs(spark, sf_dir), size=3, percent=85)
 
 
+def op8_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import repeats
+
+    return repeats.cut_repeats(_docs(spark, sf_dir))
+
+
 def op9_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperladder.llm import sentencepieces
 
@@ -57,7 +63,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_docs(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_ppm, op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op6_near_dedup, op9_sentencepiece, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_ppm, op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op6_near_dedup, op8_repeats, op9_sentencepiece, op10_mixing)}
 
 ORACLE_SQL = {
     "op2_exact_dedup": """
