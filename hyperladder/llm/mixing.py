@@ -27,7 +27,7 @@ from hyperladder.llm.common import fresh, partitions_for, settle
 #: Slots of a period: weights are rounded to whole parts of it (every source gets one at least).
 PERIOD = 2520
 #: Rows of a slice of a source.
-SLICE_ROWS = 20_000
+SLICE_ROWS = 4_000
 
 
 def whole_parts(weights: Mapping, period: int = PERIOD) -> dict:
@@ -163,6 +163,6 @@ def mixed(docs: DataFrame, weights: Mapping | None = None, block_rows: int = 16,
     rows = docs.withColumn("_id", F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63)))).withColumn("_source", F.coalesce(F.col(source_col).cast("string"), F.lit("\0none")))
     rows = rows.withColumn(key, F.row_number().over(Window.partitionBy("_id", "_source").orderBy("_id")))
     joined = rows.join(order.withColumnsRenamed({"_n": key, "position": at}), ["_id", "_source", key])
-    parts = partitions_for(total, SLICE_ROWS, 8)
+    parts = partitions_for(total, 5 * SLICE_ROWS, 8)
     each = -(-total // parts)
     return joined.repartitionById(parts, F.floor(F.col(at) / each).cast("int")).sortWithinPartitions(at).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -45,6 +45,12 @@ def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(_docs(spark, sf_dir), size=3, percent=85)
 
 
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from hyperladder.llm import pii
+
+    return pii.spans(_docs(spark, sf_dir))
+
+
 def op8_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperladder.llm import repeats
 
@@ -63,7 +69,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(_docs(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_ppm, op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op6_near_dedup, op8_repeats, op9_sentencepiece, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_ppm, op2_exact_dedup, op3_winnowing, op4_sharding, op5_quality, op6_near_dedup, op7_pii, op8_repeats, op9_sentencepiece, op10_mixing)}
 
 ORACLE_SQL = {
     "op2_exact_dedup": """
