@@ -5,10 +5,10 @@ context seen in training; a byte not seen there escapes to the next shorter cont
 excluded, down to a uniform choice among the bytes left. The escape weight is ``DISCOUNT`` counts for each distinct symbol, taken from their own counts.
 Every text has ``order`` start marks before it and one end mark after it, so the scores are log10 probabilities of texts.
 
-The trie is never held in one place. Texts are dealt to chunks by hash; a chunk sends its distinct grams (context and next
-byte) with their training counts to shards, one row for each chunk and shard. A shard owns all contexts that end in the
+The trie is never held in one place. Texts are written once in compressed blocks; a block sends its distinct grams (context and
+next byte) with their training counts to shards, one row for each block and shard. A shard owns all contexts that end in the
 same three bytes and so has everything that orders 3 and up need; orders 0 to 2 (at most 244**3 counters, whatever the
-corpus) are sent to every task. Shards answer each chunk with one number per distinct gram, and the chunk adds them up
+corpus) are sent to every task. Shards answer each block with one number per distinct gram, and the block adds them up
 along its texts. The word counts of the unigram base go the same way.
 
 Edge cases: null counts as empty, whose score is that of the end mark; a null id is a training row; repeated rows count each
@@ -27,20 +27,21 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hyperladder.llm.common import crc_bucket, partitions_for, settle, text_or_empty
-from hyperladder.llm.textarrays import column_bytes, sums, words
+from hyperladder.llm.textarrays import sums, words
+from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
 
 START, END = 0xFF, 0xFE
 #: Bytes that can follow: those that occur in UTF-8 (0xC0, 0xC1 and 0xF5 to 0xFF never do) and the end mark.
 ALPHABET = 244
 #: Orders below this come from the table that every task gets.
 LOW = 3
-ORDER, CHUNK_BYTES = 5, 12_000_000
+ORDER, BLOCK_BYTES, PART_BYTES = 5, 12_000_000, 2_000_000
 #: What a symbol seen in a context gives up to escapes.
 DISCOUNT = 0.4
 GRAMS, WORDS, LOW_GRAMS = 0, 1, 2
 
 
-# ---------------------------------------------------------------------------------------------- one chunk of texts
+# ---------------------------------------------------------------------------------------------- one block of texts
 def grams(raw: np.ndarray, at: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
     """For each byte to be coded (end marks too) its context and itself in one number, and the bounds of each text's."""
     n = len(at) - 1
@@ -78,56 +79,61 @@ def shard_of(keys: np.ndarray, shards: int, kind: int) -> np.ndarray:
     return ((h >> np.uint64(33)) % np.uint64(shards)).astype(np.int32)
 
 
-def planes(values: np.ndarray) -> bytes:
-    """Byte planes, high bytes first: sorted keys and small counts then compress well on the way."""
-    wide = values.astype(values.dtype.newbyteorder(">"))
-    return wide.view(np.uint8).reshape(len(values), values.dtype.itemsize).T.tobytes()
+class Chunk(TextBlock):
+    """What one block of texts asks of the shards: distinct grams and words. It is gone through in parts of a few MB."""
 
+    def parts(self, order: int, most: int = PART_BYTES):
+        """(first, last document, grams and their bounds, words) of runs of texts."""
+        first = 0
+        while first < len(self.ids):
+            last = max(first + 1, int(np.searchsorted(self.at, self.at[first] + most, "right")) - 1)
+            at = self.at[first : last + 1]
+            raw = self.raw[at[0] : at[-1]]
+            yield first, last, grams(raw, at - at[0], order), words(raw, at - at[0])
+            first = last
 
-def unplanes(data: bytes, kind: str) -> np.ndarray:
-    size = np.dtype(kind).itemsize
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(size, -1).T).view(np.dtype(kind).newbyteorder(">")).ravel().astype(kind)
+    def asked(self, order: int) -> tuple[tuple[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]:
+        """Sorted distinct grams, and words, with their training counts; flags mark held-out texts."""
+        found: tuple[list, list] = ([], [])
+        for first, last, (codes, bounds), w in self.parts(order):
+            held = self.flags[first:last]
+            found[0].append(distinct_counts(codes, np.repeat(held, np.diff(bounds))))
+            keys, of = np.unique(w.hashes, return_inverse=True)
+            found[1].append((keys, np.bincount(of, np.repeat(~held, np.diff(w.bounds)).astype(float), len(keys)).astype(np.int64)))
+        return merged(found[0]), merged(found[1])
 
 
-class Chunk:
-    """What one chunk of texts asks of the shards: distinct grams and words, in order of (shard, key)."""
+def merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    keys, of = np.unique(np.concatenate([k for k, _ in parts]), return_inverse=True)
+    return keys, np.bincount(of, np.concatenate([n for _, n in parts]), len(keys)).astype(np.int64)
 
-    def __init__(self, table: pa.Table, order: int, shards: int):
-        self.ids = table.column("doc_id")
-        self.held = table.column("held").to_numpy(zero_copy_only=False)
-        raw, at = column_bytes(table.column("text"))
-        self.grams, self.gram_bounds = grams(raw, at, order)
-        lengths = np.diff(self.gram_bounds)
-        self.keys, self.counts = distinct_counts(self.grams, np.repeat(self.held, lengths))
-        w = words(raw, at)
-        self.word_bounds = w.bounds
-        self.word_keys, self.word_of = np.unique(w.hashes, return_inverse=True)
-        trained = np.repeat(~self.held, np.diff(w.bounds)).astype(float)
-        self.word_counts = np.bincount(self.word_of, trained, len(self.word_keys)).astype(np.int64)
-        self.shards = shards
 
-    def asked(self, kind: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Keys and counts in order of (shard, key), the shards' bounds, and the order itself."""
-        keys, counts = (self.keys, self.counts) if kind == GRAMS else (self.word_keys, self.word_counts)
-        of = shard_of(keys, self.shards, kind)
-        order = np.argsort(of, kind="stable")
-        return keys[order], counts[order], np.searchsorted(of[order], np.arange(self.shards + 1)), order
+def dealt(keys: np.ndarray, shards: int, kind: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of keys by (shard, key) and the shards' bounds."""
+    of = shard_of(keys, shards, kind)
+    order = np.argsort(of, kind="stable")
+    return order, np.searchsorted(of[order], np.arange(shards + 1))
 
 
 def _ask(order: int, shards: int):
-    def kernel(table: pa.Table) -> pa.Table:
-        number = table.column("chunk")[0].as_py()
-        chunk = Chunk(table, order, shards)
+    def of_block(name: str, data: list):
         rows = []
-        for kind in (GRAMS, WORDS):
-            keys, counts, bounds, _ = chunk.asked(kind)
-            for s in np.flatnonzero(np.diff(bounds)):
-                part = slice(bounds[s], bounds[s + 1])
-                rows.append((int(s), number, kind, planes(keys[part]), planes(counts[part].astype(np.uint32))))
-        low = chunk.keys & np.uint64((1 << 8 * LOW) - 1)
-        low, of = np.unique(low, return_inverse=True)
-        rows.append((-1, number, LOW_GRAMS, planes(low), planes(np.bincount(of, chunk.counts, len(low)).astype(np.uint64))))
-        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "chunk", "kind", "keys", "counts"])
+        asked = Chunk(*data).asked(order)
+        for kind, (keys, counts) in zip((GRAMS, WORDS), asked, strict=True):
+            by, bounds = dealt(keys, shards, kind)
+            for s in np.flatnonzero(np.diff(bounds)).tolist():
+                part = by[bounds[s] : bounds[s + 1]]
+                rows.append((s, name, kind, planes(keys[part]), planes(counts[part].astype(np.uint32))))
+        keys, counts = asked[0]
+        low, of = np.unique(keys & np.uint64((1 << 8 * LOW) - 1), return_inverse=True)
+        rows.append((-1, name, LOW_GRAMS, planes(low), planes(np.bincount(of, counts, len(low)).astype(np.uint64))))
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.string(), pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "block", "kind", "keys", "counts"])
+
+    def kernel(batches):
+        for batch in batches:
+            for i in range(batch.num_rows):
+                name, *data = (batch.column(c)[i].as_py() for c in range(5))
+                yield of_block(name, data)
 
     return kernel
 
@@ -212,8 +218,8 @@ def _answer(order: int, low):
                 part = found[end - sizes[i] : end]
                 values[i] = planes(part) if kind == GRAMS else planes(part.astype(np.uint64))
         return pa.Table.from_arrays(
-            [table.column("chunk"), table.column("shard"), table.column("kind"), pa.array(values, pa.binary()), pa.array(distinct, pa.int64())],
-            ["chunk", "shard", "kind", "answers", "distinct"],
+            [table.column("block"), table.column("shard"), table.column("kind"), pa.array(values, pa.binary()), pa.array(distinct, pa.int64())],
+            ["block", "shard", "kind", "answers", "distinct"],
         )
 
     return kernel
@@ -232,25 +238,27 @@ def lookup(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarr
 
 
 def _add_up(order: int, shards: int):
+    kinds = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+
     def kernel(texts: pa.Table, answers: pa.Table) -> pa.Table:
-        if not texts.num_rows:
-            return pa.Table.from_arrays([pa.array([], t) for t in (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())], SCORED)
-        chunk = Chunk(texts, order, shards)
-        by = {(k, s): data for k, s, data in zip(*(answers.column(c).to_pylist() for c in ("kind", "shard", "answers")), strict=True)}
-        values = {}
-        for kind in (GRAMS, WORDS):
-            keys, _, bounds, back = chunk.asked(kind)
-            found = np.zeros(len(keys), np.float64 if kind == GRAMS else np.int64)
-            for s in np.flatnonzero(np.diff(bounds)):
-                found[bounds[s] : bounds[s + 1]] = unplanes(by[kind, int(s)], "float64" if kind == GRAMS else "uint64")
-            values[kind] = np.empty_like(found)
-            values[kind][back] = found
-        bits = lookup(chunk.keys, values[GRAMS], chunk.grams)
-        score = np.add.reduceat(bits, chunk.gram_bounds[:-1])
-        known = values[WORDS][chunk.word_of]
-        per_doc = sums(np.log10(known + 1.0), chunk.word_bounds)
-        n_known = sums((known > 0).astype(np.int64), chunk.word_bounds)
-        return pa.Table.from_arrays([chunk.ids.combine_chunks(), pa.array(chunk.held), pa.array(np.diff(chunk.word_bounds) + 1), pa.array(n_known), pa.array(per_doc), pa.array(score)], SCORED)
+        out: list[tuple] = []
+        if texts.num_rows:
+            block = Chunk(*(texts.column(c)[0].as_py() for c in ("ids", "sizes", "texts", "flags")))
+            by = {(k, s): data for k, s, data in zip(*(answers.column(c).to_pylist() for c in ("kind", "shard", "answers")), strict=True)}
+            table = []
+            for kind, (keys, _) in zip((GRAMS, WORDS), block.asked(order), strict=True):
+                ask, bounds = dealt(keys, shards, kind)
+                found = np.zeros(len(keys), np.float64 if kind == GRAMS else np.int64)
+                for s in np.flatnonzero(np.diff(bounds)).tolist():
+                    found[ask[bounds[s] : bounds[s + 1]]] = unplanes(by.pop((kind, s)), "float64" if kind == GRAMS else "uint64")
+                table.append((keys, found))
+            for first, last, (codes, bounds), w in block.parts(order):
+                score = np.add.reduceat(lookup(*table[0], codes), bounds[:-1])
+                known = lookup(*table[1], w.hashes) if len(w.hashes) else np.zeros(0, np.int64)
+                out.append((block.ids[first:last], block.flags[first:last], np.diff(w.bounds) + 1, sums((known > 0).astype(np.int64), w.bounds), sums(np.log10(known + 1.0), w.bounds), score))
+        columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * 6
+        ids = pa.array(columns[0], kinds[0], mask=columns[0] == NO_ID) if out else pa.array([], kinds[0])
+        return pa.Table.from_arrays([ids, *[pa.array(c, t) for c, t in zip(columns[1:], kinds[1:], strict=True)]], SCORED)
 
     return kernel
 
@@ -258,18 +266,16 @@ def _add_up(order: int, shards: int):
 SCORED = ["doc_id", "held_out", "n_tokens", "n_known", "log_counts", "score"]
 
 
-def score(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES, train=None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, train=None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; ``train`` is a column over doc_id, true for rows to learn from."""
     if not LOW <= order <= 6:
         raise ValueError("order must be 3 to 6")
     spark = docs.sparkSession
     train = crc_bucket("doc_id", 7) != 2 if train is None else train
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text")).withColumn("held", ~F.coalesce(train, F.lit(True)))
-    total = rows.agg(F.coalesce(F.sum(F.octet_length("text") + F.lit(16)), F.lit(0))).first()[0]
-    chunks = partitions_for(total, chunk_bytes, 4)
-    shards = chunks
-    rows = rows.withColumn("chunk", F.pmod(F.xxhash64("doc_id", F.octet_length("text")), F.lit(chunks)).cast("int")).select("chunk", "doc_id", "held", "text")
-    asked = settle(rows.groupBy("chunk").applyInArrow(_ask(order, shards), "shard int, chunk int, kind int, keys binary, counts binary"), "grams")
+    rows = blocks(docs, block_bytes, id_col, text_col, flag=~F.coalesce(train, F.lit(True)))
+    total = rows.agg(F.coalesce(F.sum(F.octet_length("texts")), F.lit(0))).first()[0]
+    shards = partitions_for(total, block_bytes / 2.5, 4)
+    asked = settle(rows.mapInArrow(_ask(order, shards), "shard int, block string, kind int, keys binary, counts binary"), "grams")
 
     def opened(batches):
         for batch in batches:
@@ -279,10 +285,10 @@ def score(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK_BYTES, t
     low = asked.where(F.col("kind") == LOW_GRAMS).select("keys", "counts").mapInArrow(opened, "gram long, n long")
     low = low.groupBy("gram").agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("gram")  # at most ALPHABET ** 3 rows
     shared = spark.sparkContext.broadcast((low["gram"].to_numpy(dtype=np.uint64), low["n"].to_numpy(dtype=float)))
-    answers = asked.where(F.col("kind") != LOW_GRAMS).groupBy("shard").applyInArrow(_answer(order, shared), "chunk int, shard int, kind int, answers binary, distinct long")
+    answers = asked.where(F.col("kind") != LOW_GRAMS).groupBy("shard").applyInArrow(_answer(order, shared), "block string, shard int, kind int, answers binary, distinct long")
     answers = settle(answers, "answers")
     vocabulary = answers.agg(F.coalesce(F.sum(F.when(F.col("kind") == WORDS, F.col("distinct"))), F.lit(0))).first()[0]
-    scored = rows.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(_add_up(order, shards), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double")
+    scored = rows.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_add_up(order, shards), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double")
     scored = settle(scored, "scored")
     learnt = ~F.col("held_out")
     tokens, ends = scored.agg(F.coalesce(F.sum(F.when(learnt, F.col("n_tokens"))), F.lit(0)), F.count_if(learnt)).first()

@@ -25,62 +25,20 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import join_groups, partitions_for, settle, text_or_empty
-from hyperladder.llm.ppm import planes, unplanes
+from hyperladder.llm.common import join_groups, partitions_for, settle
 from hyperladder.llm.suffixes import SuffixArray, maximal_repeats
-from hyperladder.llm.textarrays import column_bytes, spans_of
+from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
 from hyperladder.llm.winnowing import _gram_hashes, _window_least
 
 LENGTH, GRAM = 50, 20
 BLOCK_BYTES = 4_000_000
-NO_ID = (1 << 63) - 1
 _LOW = np.uint64(0xFFFFFFFF)
 
 
-# ------------------------------------------------------------------------------------------------ blocks of texts
-def blocks(docs: DataFrame, id_col: str, text_col: str, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """(block, ids, sizes, texts): compressed texts of consecutive rows, written once, so that block names are settled."""
-
-    def kernel(batches):
-        task, number = TaskContext.get().partitionId(), 0
-        packer = zstandard.ZstdCompressor(level=1)
-        ids, sizes, parts, held = [], [], [], 0
-
-        def row():
-            nonlocal number, ids, sizes, parts, held
-            out = pa.RecordBatch.from_arrays(
-                [pa.array([f"{task}-{number}"]), pa.array([np.concatenate(ids).astype("<i8").tobytes()]), pa.array([np.concatenate(sizes).astype("<i8").tobytes()]), pa.array([packer.compress(b"".join(parts))])],
-                ["block", "ids", "sizes", "texts"],
-            )
-            number, ids, sizes, parts, held = number + 1, [], [], [], 0
-            return out
-
-        for batch in batches:
-            for a, b in spans_of(batch.column(1), block_bytes):
-                raw, at = column_bytes(batch.column(1).slice(a, b - a))
-                if held and held + len(raw) > block_bytes:
-                    yield row()
-                ids.append(batch.column(0).slice(a, b - a).fill_null(NO_ID).to_numpy())
-                sizes.append(np.diff(at))
-                parts.append(raw.tobytes())
-                held += len(raw)
-        if ids:
-            yield row()
-
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
-    return settle(rows.mapInArrow(kernel, "block string, ids binary, sizes binary, texts binary"), "blocks")
-
-
-class Block:
-    def __init__(self, ids: bytes, sizes: bytes, texts: bytes):
-        self.ids, self.sizes = np.frombuffer(ids, "<i8"), np.frombuffer(sizes, "<i8")
-        self.raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(texts, max_output_size=int(self.sizes.sum())), np.uint8) if self.sizes.sum() else np.zeros(0, np.uint8)
-        self.at = np.concatenate([[0], np.cumsum(self.sizes)])
-
+class Block(TextBlock):
     def digests(self) -> list[bytes]:
         return [hashlib.blake2b(self.raw[a:b].tobytes(), digest_size=16).digest() for a, b in zip(self.at[:-1], self.at[1:], strict=True)]
 
@@ -346,7 +304,7 @@ def shared_surroundings(docs: DataFrame, length: int, gram: int, id_col: str, te
     """Blocks, copies, and the surroundings of shared anchors by shard."""
     if not gram < length <= 100 or length - gram > 100:
         raise ValueError("strings of at most 100 bytes, longer than the gram")
-    texts = blocks(docs, id_col, text_col)
+    texts = blocks(docs, BLOCK_BYTES, id_col, text_col)
     total = texts.agg(F.coalesce(F.sum(F.octet_length("texts")), F.lit(0))).first()[0]
     shards = partitions_for(total, 4e6, 8)
     copies = settle(copies_of(texts), "copies")
