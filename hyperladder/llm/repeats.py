@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hyperladder.llm.common import join_groups, partitions_for, settle
-from hyperladder.llm.suffixes import SuffixArray, maximal_repeats
+from hyperladder.llm.suffixes import SuffixArray, intervals
 from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
 from hyperladder.llm.winnowing import _gram_hashes, _window_least
 
@@ -155,67 +155,123 @@ def _send(length: int, gram: int, shards: int):
     return kernel
 
 
-def _groups(table: pa.Table, length: int):
-    """All occurrences of a shard and, for each maximal repeat group in it: (size, occurrence numbers, offsets in their strings)."""
-    get = lambda c, kind: np.concatenate([unplanes(x, kind) for x in table.column(c).to_pylist()])
-    count = [len(x) for x in table.column("runs").to_pylist()]
-    row = np.repeat(np.arange(table.num_rows), count)
-    hashes, docs, ids, starts = get("hashes", "uint64"), get("docs", "uint32"), get("ids", "uint64").astype(np.int64), get("starts", "uint32").astype(np.int64)
-    runs = np.frombuffer(b"".join(table.column("runs").to_pylist()), np.uint8)
-    known, runs = (runs >> 7).astype(np.int64), (runs & 127).astype(np.int64)
-    sizes = known + runs + length - 1
-    unpack = zstandard.ZstdDecompressor()
-    raw = np.frombuffer(b"".join(unpack.decompress(x) for x in table.column("texts").to_pylist()), np.uint8)
-    at = np.cumsum(sizes) - sizes
-    # equal surroundings of one anchor are one class
-    body = np.zeros(len(raw) + 1, np.uint64)
-    power = np.full(int(sizes.max()), np.uint64(0x9E3779B97F4A7C15), np.uint64)
-    power[0] = 1
-    power = np.multiply.accumulate(power)
-    np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * power[np.arange(len(raw)) - np.repeat(at, sizes)], out=body[1:])
-    mark = (body[at + sizes] - body[at]) ^ (hashes * np.uint64(0xBF58476D1CE4E5B9)) ^ (runs.astype(np.uint64) << np.uint64(57)) ^ (known.astype(np.uint64) << np.uint64(56))
-    order = np.argsort(mark)
-    new = np.concatenate([[True], mark[order[1:]] != mark[order[:-1]]])
-    of = np.empty(len(mark), np.int64)
-    of[order] = np.cumsum(new) - 1
-    members = order  # occurrences by class
-    first = np.append(np.flatnonzero(new), len(order))
-    which = members[first[:-1]]  # one occurrence of each class
-    low = np.minimum.reduceat(ids[order], first[:-1])
-    high = np.maximum.reduceat(ids[order], first[:-1])
-    # anchors with one document only (its copies aside) repeat nothing
-    anchor, anchor_of = np.unique(hashes[which], return_inverse=True)
-    a_low, a_high, a_n = np.full(len(anchor), NO_ID), np.full(len(anchor), -(1 << 63)), np.bincount(anchor_of)
-    np.minimum.at(a_low, anchor_of, low)
-    np.maximum.at(a_high, anchor_of, high)
-    live = (a_low != a_high)[anchor_of]
-
-    def groups():
-        for c in np.flatnonzero(live & (a_n[anchor_of] == 1)):  # every occurrence has the same surroundings: one group, as long as they are
-            own = members[first[c] : first[c + 1]]
-            yield int(runs[which[c]] + length - 1), own, np.zeros(len(own), np.int64)
-        tree = np.flatnonzero(live & (a_n[anchor_of] > 1))
-        if not len(tree):
-            return
-        take = which[tree]
-        data = _gather(raw, at[take] + known[take], sizes[take] - known[take])
-        bounds = np.concatenate([[0], np.cumsum(sizes[take] - known[take])])
+class Shard:
+    """All surroundings that one shard got, by class: equal surroundings of one anchor.
+
+    ``order`` lists occurrences by class, ``first`` bounds the classes in it, ``low`` is the smallest id of each. A class of several
+    documents repeats its whole surroundings. Classes of one anchor may also share parts: these come from the interval tree.
+    """
+
+    def __init__(self, table: pa.Table, length: int):
+        get = lambda c, kind: np.concatenate([unplanes(x, kind) for x in table.column(c).to_pylist()])
+        self.length = length
+        self.row = np.repeat(np.arange(table.num_rows), [len(x) for x in table.column("runs").to_pylist()])
+        self.docs, self.ids, self.starts = get("docs", "uint32"), get("ids", "uint64").astype(np.int64), get("starts", "uint32").astype(np.int64)
+        runs = np.frombuffer(b"".join(table.column("runs").to_pylist()), np.uint8)
+        self.known, self.runs = (runs >> 7).astype(np.int64), (runs & 127).astype(np.int64)
+        sizes = self.known + self.runs + length - 1
+        unpack = zstandard.ZstdDecompressor()
+        self.raw = np.frombuffer(b"".join(unpack.decompress(x) for x in table.column("texts").to_pylist()), np.uint8)
+        self.at, self.sizes = np.cumsum(sizes) - sizes, sizes
+        hashes = self._anchors = get("hashes", "uint64")
+        mark = self._marks() ^ (hashes * np.uint64(0xBF58476D1CE4E5B9)) ^ (runs.astype(np.uint64) << np.uint64(56))
+        self.order = np.argsort(mark)
+        new = np.concatenate([[True], mark[self.order[1:]] != mark[self.order[:-1]]])
+        self.first = np.append(np.flatnonzero(new), len(mark))
+        self.which = self.order[self.first[:-1]]  # one occurrence of each class
+        self.of = np.repeat(np.arange(len(self.which)), np.diff(self.first))  # class of each place in ``order``
+        self.low = np.minimum.reduceat(self.ids[self.order], self.first[:-1])
+        high = np.maximum.reduceat(self.ids[self.order], self.first[:-1])
+        self.several = self.low != high
+        anchor, of = np.unique(hashes[self.which], return_inverse=True)
+        lowest, highest = np.full(len(anchor), NO_ID), np.full(len(anchor), -(1 << 63))
+        np.minimum.at(lowest, of, self.low)
+        np.maximum.at(highest, of, high)
+        # anchors of one document only repeat nothing; those of one class are that class
+        self.tree = np.flatnonzero((lowest != highest)[of] & (np.bincount(of) > 1)[of])
+
+    def _marks(self, step: int = 1 << 20) -> np.ndarray:
+        power = np.full(int(self.sizes.max()), np.uint64(0x9E3779B97F4A7C15), np.uint64)
+        power[0] = 1
+        power = np.multiply.accumulate(power)
+        out, first = np.empty(len(self.sizes), np.uint64), 0
+        while first < len(self.sizes):
+            last = max(first + 1, int(np.searchsorted(self.at, self.at[first] + step)))
+            at = self.at[first:last] - self.at[first]
+            raw = self.raw[self.at[first] : self.at[last - 1] + self.sizes[last - 1]].astype(np.uint64) + np.uint64(1)
+            raw *= power[np.arange(len(raw)) - np.repeat(at, self.sizes[first:last])]
+            out[first:last] = np.add.reduceat(raw, at)
+            first = last
+        return out
+
+    def parts(self, step: int = 1 << 20):
+        """Maximal repeats among classes of one anchor, some MB of surroundings at a time: sizes, and classes and offsets with bounds."""
+        by = self.tree[np.argsort(self._anchor_of(self.tree), kind="stable")]
+        anchors = self._anchor_of(by)
+        width = self.sizes[self.which[by]]
+        total, begin = np.cumsum(width), 0
+        while begin < len(by):
+            end = max(begin + 1, int(np.searchsorted(total, (total[begin - 1] if begin else 0) + step)))
+            while end < len(by) and anchors[end] == anchors[end - 1]:  # an anchor is never cut
+                end = int(np.searchsorted(anchors, anchors[end - 1], "right"))
+            yield self._repeats(by[begin:end])
+            begin = end
+
+    def _anchor_of(self, classes: np.ndarray) -> np.ndarray:
+        return self._anchors[self.which[classes]]
+
+    def _repeats(self, classes: np.ndarray):
+        take = self.which[classes]
+        known = self.known[take]
+        data = _gather(self.raw, self.at[take] + known, self.sizes[take] - known)
+        bounds = np.concatenate([[0], np.cumsum(self.sizes[take] - known)])
+        array = SuffixArray(data, bounds)
+        found = list(intervals(array.prefix, self.length))
+        if not found:
+            return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(1, np.int64)
+        begin, end, size = (np.array(x) for x in zip(*found, strict=True))
+        # surroundings end where their anchor's do, so what stands before their first byte never joins two of them
         before = np.concatenate([[-1], data[:-1].astype(np.int64)])
-        before[bounds[:-1]] = np.where(known[take] > 0, raw[at[take]].astype(np.int64), -1)
-        # the strings here end where their anchor's do: what stands before them may differ without a longer repeat in this shard
         before[bounds[:-1]] = -1
-        array = SuffixArray(data, bounds)
-        for size, places in maximal_repeats(array, length, before):
-            cls = np.searchsorted(bounds, places, "right") - 1
-            offset = places - bounds[cls]
-            lists = [members[first[tree[c]] : first[tree[c] + 1]] for c in cls]
-            yield size, np.concatenate(lists), np.repeat(offset, [len(x) for x in lists])
-        # classes of several documents are groups of their own as long as their surroundings
-        for c in tree[low[tree] != high[tree]]:
-            own = members[first[c] : first[c + 1]]
-            yield int(runs[which[c]] + length - 1), own, np.zeros(len(own), np.int64)
-
-    return row, docs, ids, starts, groups
+        ordered = before[array.order]
+        differs = np.concatenate([[0], np.cumsum((ordered[1:] != ordered[:-1]) | (ordered[1:] < 0) | (ordered[:-1] < 0))])
+        keep = differs[end] != differs[begin]
+        begin, end, size = begin[keep], end[keep], size[keep]
+        many = end - begin + 1
+        cuts = np.concatenate([[0], np.cumsum(many)])
+        places = array.order[np.repeat(begin - cuts[:-1], many) + np.arange(cuts[-1])]
+        own = np.searchsorted(bounds, places, "right") - 1
+        return size, classes[own], places - bounds[own], cuts
+
+    def groups(self):
+        """(size, occurrence numbers, offsets in their surroundings) of every repeat group."""
+        for c in np.flatnonzero(self.several):
+            own = self.order[self.first[c] : self.first[c + 1]]
+            yield int(self.runs[self.which[c]] + self.length - 1), own, np.zeros(len(own), np.int64)
+        for size, classes, offsets, cuts in self.parts():
+            for i in range(len(size)):
+                part = slice(cuts[i], cuts[i + 1])
+                lists = [self.order[self.first[c] : self.first[c + 1]] for c in classes[part]]
+                yield int(size[i]), np.concatenate(lists), np.repeat(offsets[part], [len(x) for x in lists])
+
+    def covered(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Occurrence, first and last + 1 byte (in its document) of all that an occurrence with a smaller id repeats."""
+        late = self.order[self.ids[self.order] > self.low[self.of]]  # whole, thanks to their own class
+        out = [(late, self.starts[late], self.starts[late] + self.runs[late] + self.length - 1)]
+        for size, classes, offsets, cuts in self.parts():
+            if not len(size):
+                continue
+            least = np.minimum.reduceat(self.low[classes], cuts[:-1])
+            many = np.diff(cuts)
+            hit = np.flatnonzero(self.low[classes] > np.repeat(least, many))
+            size, classes, offsets = np.repeat(size, many)[hit], classes[hit], offsets[hit]
+            wide = self.first[classes + 1] - self.first[classes]  # those of the class with its smallest id; the others are covered
+            who = self.order[np.repeat(self.first[classes] - (np.cumsum(wide) - wide), wide) + np.arange(int(wide.sum()))]
+            lowest = self.ids[who] == np.repeat(self.low[classes], wide)
+            who, begin = who[lowest], np.repeat(offsets, wide)[lowest]
+            begin = begin + self.starts[who]
+            out.append((who, begin, begin + np.repeat(size, wide)[lowest]))
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
 def _cover(length: int):
@@ -223,29 +279,36 @@ def _cover(length: int):
     kinds = (pa.string(), pa.binary(), pa.binary(), pa.binary())
 
     def kernel(table: pa.Table) -> pa.Table:
-        row, docs, ids, starts, groups = _groups(table, length)
-        who, begin, end = [], [], []
-        for size, own, offset in groups():
-            late = ids[own] > ids[own].min()
-            who.append(own[late])
-            begin.append((starts[own] + offset)[late])
-            end.append(begin[-1] + size)
+        shard = Shard(table, length)
+        who, begin, end = shard.covered()
+        rows = shard.row[who]
+        order = np.lexsort((begin, shard.docs[who], rows))
+        who, begin, end, rows = who[order], begin[order], end[order], rows[order]
         out = []
-        if who:
-            who, begin, end = (np.concatenate(x) for x in (who, begin, end))
-            order = np.lexsort((-end, begin, docs[who], row[who]))
-            who, begin, end = who[order], begin[order], end[order]
-            first = np.concatenate([[True], (docs[who[1:]] != docs[who[:-1]]) | (row[who[1:]] != row[who[:-1]]) | (begin[1:] != begin[:-1])]) if len(who) else np.zeros(0, bool)
-            who, begin, end = who[first], begin[first], end[first]
-            cuts = np.searchsorted(row[who], np.arange(table.num_rows + 1))
+        if len(who):  # stretches that touch become one
+            place = rows << 32 | shard.docs[who].astype(np.int64)
+            new = np.concatenate([[True], (place[1:] != place[:-1])])
+            top = _running_max(end, new)
+            new[1:] |= begin[1:] > top[:-1]
+            at = np.flatnonzero(new)
+            end = np.maximum.reduceat(end, at)
+            who, begin, rows = who[at], begin[at], rows[at]
+            cuts = np.searchsorted(rows, np.arange(table.num_rows + 1))
             for r in np.flatnonzero(np.diff(cuts)).tolist():
                 part = slice(cuts[r], cuts[r + 1])
-                out.append((table.column("block")[r].as_py(), planes(docs[who[part]]), planes(begin[part].astype(np.uint32)), planes(end[part].astype(np.uint32))))
+                out.append((table.column("block")[r].as_py(), planes(shard.docs[who[part]]), planes(begin[part].astype(np.uint32)), planes(end[part].astype(np.uint32))))
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True) if out else [[]] * 4, kinds, strict=True)], names)
 
     return kernel
 
 
+def _running_max(values: np.ndarray, new: np.ndarray) -> np.ndarray:
+    """Running maximum that starts afresh where ``new`` is true."""
+    group = np.cumsum(new)
+    step = int(values.max()) + 1
+    return np.maximum.accumulate(values + group * step) - group * step
+
+
 # ------------------------------------------------------------------------------------------------------- cutting
 RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_text binary"
 
@@ -306,7 +369,7 @@ def shared_surroundings(docs: DataFrame, length: int, gram: int, id_col: str, te
         raise ValueError("strings of at most 100 bytes, longer than the gram")
     texts = blocks(docs, BLOCK_BYTES, id_col, text_col)
     total = texts.agg(F.coalesce(F.sum(F.octet_length("texts")), F.lit(0))).first()[0]
-    shards = partitions_for(total, 4e6, 8)
+    shards = partitions_for(total, 1.5e6, 8)
     copies = settle(copies_of(texts), "copies")
     asked = texts.mapInArrow(_ask(length, gram, shards), "shard int, block string, keys binary, several binary")
     answers = settle(asked.groupBy("shard").applyInArrow(_answer, "block string, shard int, bits binary"), "bits")
@@ -329,10 +392,10 @@ def repeat_groups(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_co
     _, _, sent = shared_surroundings(docs, length, gram, id_col, text_col)
 
     def kernel(table: pa.Table) -> pa.Table:
-        _, _, ids, starts, groups = _groups(table, length)
+        held = Shard(table, length)
         shard, rows = table.column("shard")[0].as_py(), []
-        for number, (size, own, offset) in enumerate(groups()):
-            rows.append((f"{shard}-{number}", size, [{"doc_id": int(i), "start": int(s)} for i, s in zip(ids[own], starts[own] + offset, strict=True)]))
+        for number, (size, own, offset) in enumerate(held.groups()):
+            rows.append((f"{shard}-{number}", size, [{"doc_id": int(i), "start": int(s)} for i, s in zip(held.ids[own], held.starts[own] + offset, strict=True)]))
         kinds = (pa.string(), pa.int64(), pa.list_(pa.struct([("doc_id", pa.int64()), ("start", pa.int64())])))
         return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 3, kinds, strict=True)], ["group", "size", "occurrences"])
 
