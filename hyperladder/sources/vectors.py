@@ -24,15 +24,16 @@ def emb_mix(spark: SparkSession, sf_dir: str, repeats: int) -> DataFrame:
 
 
 def _hashed_trigrams(text: Column, d: int) -> Column:
-    """Counts of 3-character runs by crc32 modulo ``d``, as a fixed array."""
-    clean = F.lower(text)
-    grams = F.when(F.length(clean) >= 3, F.transform(F.sequence(F.lit(1), F.greatest(F.length(clean) - 2, F.lit(1))), lambda i: F.pmod(F.crc32(F.substring(clean, i, F.lit(3)).cast("binary")), F.lit(d)).cast("int")))
-    return F.coalesce(grams, F.array().cast("array<int>"))
+    """For each run of three characters (31 * 31 c1 + 31 c2 + c3) modulo ``d``, from the code points of the lower-cased text."""
+    codes = F.transform(F.filter(F.split(F.lower(text), ""), lambda c: c != ""), lambda c: F.ascii(c))
+    return F.transform(F.sequence(F.lit(1), F.size(codes) - 2), lambda i: F.pmod(F.element_at(codes, i) * 961 + F.element_at(codes, i + 1) * 31 + F.element_at(codes, i + 2), F.lit(d)))
 
 
 def text_hash(df: DataFrame, id_col: str, text_col: str, d: int) -> DataFrame:
-    """One vector for each text: how many of its 3-grams fall in each of ``d`` buckets (counted by a map-side aggregation)."""
-    grams = df.select(F.col(id_col).alias("id"), F.explode(_hashed_trigrams(F.col(text_col), d)).alias("g"))
+    """One vector for each text: how many of its 3-grams fall in each of ``d`` buckets (counted by a map-side
+    aggregation). Texts of fewer than three characters have no vector."""
+    long = df.where(F.length(text_col) >= 3)
+    grams = long.select(F.col(id_col).alias("id"), F.explode(_hashed_trigrams(F.col(text_col), d)).alias("g"))
     counts = grams.groupBy("id", "g").agg(F.count(F.lit(1)).cast("double").alias("n"))
     maps = counts.groupBy("id").agg(F.map_from_entries(F.collect_list(F.struct("g", "n"))).alias("m"))  # at most d entries
     return maps.select("id", F.transform(F.sequence(F.lit(0), F.lit(d - 1)), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0.0))).alias("vec"))
