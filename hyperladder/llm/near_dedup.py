@@ -7,9 +7,9 @@ dense region, where many share that prefix, those with the longest common prefix
 A candidate pair counts as a link only if the full sets pass the threshold.
 
 Confirming goes in rounds. The first takes for each class its likeliest partner; then components are formed, and the later
-ones confirm the candidates that still join two components. Last, in regions that hold several components after that, each
-class outside the region's largest component is compared by signature with the whole region in blocks, so that a link
-beyond the window is found too. Nothing is capped: pairs inside a component need no confirming, because they cannot change it.
+ones confirm the candidates that still join two components. Last, in regions of one whole signature that hold several
+components after that, each class outside the region's largest component is compared with the whole region in blocks, so
+that a link beyond the window is found too. Nothing is capped: pairs inside a component need no confirming, because they cannot change it.
 
 Edge cases: null counts as empty; a text without words has an empty set, is linked with nothing and is its own component;
 with fewer words than a shingle has, the whole sequence is the one shingle; equal sets are linked; repeated rows share an
@@ -196,35 +196,63 @@ def crossing(pairs: DataFrame, labels: DataFrame) -> DataFrame:
     return pairs.join(la, "a", "left").join(lb, "b", "left").where(F.coalesce("la", "a") != F.coalesce("lb", "b")).drop("la", "lb")
 
 
-def wide_regions(forest: DataFrame, labels: DataFrame, signatures_: DataFrame, depth: int, neighbours: int, percent: int, number: int, block_rows: int = 2000) -> DataFrame:
-    """Candidates beyond the window: in regions (a tree's common prefix of ``depth`` values) with more classes than the
-    window and more than one component, the classes outside the largest component against blocks of the whole region."""
-    region = forest.select("id", F.xxhash64("tree", F.expr(f"substring(key, 1, {4 * depth})")).alias("region"))
+def wide_regions(forest: DataFrame, labels: DataFrame, classes: DataFrame, sets: DataFrame, values: int, neighbours: int, percent: int, number: int, block_bytes: int = 6_000_000) -> DataFrame:
+    """Links beyond the window: in regions (one tree's whole signature) with more classes than the window and more than one
+    component, the classes outside the largest component against the whole region.
+
+    Regions are cut into blocks of asking and of asked classes by the size of their sets, so that a task holds little whatever
+    the region; signatures sort out pairs far below the threshold, full sets decide, and only links that join two components
+    of a block are returned.
+    """
+    region = forest.select("id", F.xxhash64("tree", "key").alias("region"))
     marked = region.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("label", F.coalesce("label", "id"))
     by_label = marked.groupBy("region", "label").agg(F.count(F.lit(1)).alias("n"))
     mixed_ = by_label.groupBy("region").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("labels"), F.max_by("label", F.struct("n", "label")).alias("main")).where(F.col("n") > neighbours + 1).where("labels > 1")
-    inside = marked.join(mixed_.select("region", "main", "n"), "region")
-    inside = settle(inside.withColumn("blocks", F.ceil(F.col("n") / block_rows).cast("int")).drop("n"), "regions")
-    members = inside.withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("query", F.lit(False))
-    asking = inside.where("label <> main").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("query", F.lit(True))
-    rows = members.unionByName(asking).select("region", "block", "query", "label", "id").join(signatures_, "id")
-    least = percent / 100 - 5 * (percent / 100 * (1 - percent / 100) / number) ** 0.5
+    inside = marked.join(mixed_.select("region", "main"), "region").join(classes.select("id", "n_shingles"), "id")
+    inside = settle(inside.withColumn("asks", F.col("label") != F.col("main")), "regions")
+    width = F.col("n_shingles") * (_BITS // 8) + 4 * number
+    blocks = lambda amount: F.greatest(F.ceil(amount / block_bytes), F.lit(1)).cast("int")
+    grid = inside.groupBy("region").agg(blocks(F.sum(width)).alias("rows"), blocks(F.coalesce(F.sum(F.when(F.col("asks"), width)), F.lit(0))).alias("columns"))
+    inside = inside.join(grid, "region")
+    own = lambda n, salt: F.pmod(F.xxhash64("id", F.lit(salt)), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    asked = inside.withColumn("row", own("rows", 1)).withColumn("column", every("columns")).withColumn("query", F.lit(False))
+    asking = inside.where("asks").withColumn("column", own("columns", 2)).withColumn("row", every("rows")).withColumn("query", F.lit(True))
+    rows = asked.unionByName(asking).select("region", "row", "column", "query", "label", "id").join(classes.select("id", "sig"), "id").join(sets, "id")
+    share = percent / 100
+    least = share - 4 * (share * (1 - share) / number) ** 0.5
 
     def compare(table: pa.Table) -> pa.Table:
         query = table.column("query").to_numpy(zero_copy_only=False)
         ids, label = table.column("id").to_numpy(), table.column("label").to_numpy()
         sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), ">u4").reshape(len(ids), -1).astype(np.uint32)
-        out_a, out_b = [], []
-        there = np.flatnonzero(~query)
+        full = [unpacked(s) for s in table.column("set").to_pylist()]
+        size = np.array([len(s) for s in full])
+        joined: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while joined.get(x, x) != x:
+                x = joined[x]
+            return x
+
+        found, there = [], np.flatnonzero(~query)
         for q in np.flatnonzero(query):
             other = there[label[there] != label[q]]
-            close = other[(sig[other] == sig[q]).mean(1) >= least]
-            out_a.append(np.minimum(ids[close], ids[q]))
-            out_b.append(np.maximum(ids[close], ids[q]))
-        a, b = (np.concatenate([*x, np.zeros(0, np.int64)]) for x in (out_a, out_b))
-        return pa.Table.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
-
-    return rows.groupBy("region", "block").applyInArrow(compare, "a long, b long").distinct()
+            other = other[(sig[other] == sig[q]).mean(1) >= least]
+            if not len(other):
+                continue
+            flat = np.concatenate([full[o] for o in other])
+            at = np.minimum(np.searchsorted(full[q], flat), size[q] - 1)
+            shared = np.add.reduceat((full[q][at] == flat).astype(np.int64), np.cumsum(size[other]) - size[other])
+            for o in other[100 * shared >= percent * (size[other] + size[q] - shared)]:
+                one, two = root(int(label[o])), root(int(label[q]))
+                if one != two:
+                    joined[max(one, two)] = min(one, two)
+                    found.append((min(ids[o], ids[q]), max(ids[o], ids[q])))
+        a, b = zip(*found, strict=True) if found else ((), ())
+        return pa.Table.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    return rows.groupBy("region", "row", "column").applyInArrow(compare, "a long, b long").distinct()
 
 
 def classes_and_links(docs: DataFrame, size: int = 5, percent: int = 80, trees: int = TREES, values: int = VALUES, depth: int = DEPTH, neighbours: int = NEIGHBOURS, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
@@ -244,13 +272,9 @@ def classes_and_links(docs: DataFrame, size: int = 5, percent: int = 80, trees:
     rest = crossing(pairs.join(best, ["a", "b"], "left_anti"), labels)
     links = links.unionByName(settle(confirmed(rest, sets, percent), "links"))
     labels = settle(components(links), "labels")
-    sigs = classes.select("id", "sig")
-    wide = settle(wide_regions(forest, labels, sigs, depth, neighbours, percent, trees * values).join(pairs, ["a", "b"], "left_anti"), "wide")
+    wide = settle(wide_regions(forest, labels, classes, sets, values, neighbours, percent, trees * values), "wide")
     if not wide.isEmpty():
-        more = wide.select(F.col("a").alias("id")).unionByName(wide.select(F.col("b").alias("id"))).distinct().join(ids, "id", "left_anti")
-        extra = sets_of(candidate_texts(known, more, id_col, text_col).join(more, "id", "left_semi").dropDuplicates(["id"]), size)
-        links = links.unionByName(settle(confirmed(wide, settle(sets.unionByName(extra), "sets"), percent), "links"))
-        labels = settle(components(links), "labels")
+        labels = settle(components(links.unionByName(wide)), "labels")
     rows = meta.select("doc_id", "n_shingles", "k1", "k2").join(classes.select("k1", "k2", "n_shingles", F.col("id").alias("class_id")), ["k1", "k2", "n_shingles"], "left")
     return rows.select("doc_id", "n_shingles", "class_id"), labels
 
