@@ -26,7 +26,12 @@ def emb_mix(spark: SparkSession, sf_dir: str, repeats: int) -> DataFrame:
 def _hashed_trigrams(text: Column, d: int) -> Column:
     """For each run of three characters (31 * 31 c1 + 31 c2 + c3) modulo ``d``, from the code points of the lower-cased text."""
     codes = F.transform(F.filter(F.split(F.lower(text), ""), lambda c: c != ""), lambda c: F.ascii(c))
-    return F.transform(F.sequence(F.lit(1), F.size(codes) - 2), lambda i: F.pmod(F.element_at(codes, i) * 961 + F.element_at(codes, i + 1) * 31 + F.element_at(codes, i + 2), F.lit(d)))
+
+
+    def runs(c: Column) -> Column:
+        return F.transform(F.sequence(F.lit(1), F.size(c) - 2), lambda i: F.pmod(F.element_at(c, i) * 961 + F.element_at(c, i + 1) * 31 + F.element_at(c, i + 2), F.lit(d)))
+
+    return F.element_at(F.transform(F.array(codes), runs), 1)  # the inner array is bound once, not rebuilt for each run
 
 
 def text_hash(df: DataFrame, id_col: str, text_col: str, d: int) -> DataFrame:
