@@ -1 +1,260 @@
-QUERIES = {}
+"""The experiments, re-expressed on the given tables. Each returns one row per method and setting; times are wall seconds of a warm run.
+
+Vector sets stand in for the published ones and are far smaller, so trends count here, not absolute times. Sets of seeds and of
+reranked candidates are scaled with the number of points, as they hold thousandths of a set there.
+"""
+
+from __future__ import annotations
+
+import time
+from dataclasses import replace
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from hyperladder.functions import theory
+from hyperladder.operators import baselines, metrics
+from hyperladder.operators.baselines import LiftParams
+from hyperladder.operators.index import LadderIndex
+from hyperladder.operators.params import CellProbe, IndexParams
+from hyperladder.operators.scan import linear_scan
+from hyperladder.operators.search import ladder_search
+from hyperladder.plans.queries import built, vector_set
+from hyperladder.sources import planes
+from hyperladder.sources.scratch import scratch
+
+RUN = "set string, method string, setting string, k int, recall double, seconds double"
+
+
+class Bench:
+    """A vector set with its planes, its true neighbours, and how to run and rate a method on it."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str, kind: str = "emb", k: int = 10, queries: int = 10, params: IndexParams = IndexParams.small()):
+        self.spark, self.sf_dir, self.kind, self.k, self.params = spark, sf_dir, kind, k, params
+        path = scratch(spark, f"set-{kind}")
+        vector_set(spark, sf_dir, kind).write.parquet(path)
+        self.df = spark.read.parquet(path)
+        self.n = self.df.count()
+        self.d = self.df.select(F.size("vec")).first()[0]
+        self.planes = planes.random_planes(self.df, self.d, queries)
+        self.queries = queries
+        truth = scratch(spark, "truth")
+        linear_scan(self.df, self.planes, k).write.parquet(truth)
+        self.truth = spark.read.parquet(truth)
+
+    @property
+    def seeds(self) -> int:
+        return max(3 * self.k, self.n // 100)
+
+    def index(self, **changes) -> LadderIndex:
+        return built(self.spark, self.sf_dir, replace(self.params, **changes), self.kind)
+
+    def rate(self, method: str, setting: str, run) -> tuple:
+        """One row of RUN; the result is written, so that it runs once."""
+        began = time.perf_counter()
+        path = scratch(self.spark, "run")
+        run().write.parquet(path)
+        seconds = time.perf_counter() - began
+        return self.kind, method, setting, self.k, float(metrics.recall(self.spark.read.parquet(path), self.truth).first()["recall"]), seconds
+
+    def ladder(self, index: LadderIndex | None = None, **options):
+        return lambda: ladder_search(index or self.index(), self.planes, self.k, **{"seed_size": self.seeds, **options}).topk
+
+    def rows(self, rows: list[tuple]) -> DataFrame:
+        return self.spark.createDataFrame(rows, RUN)
+
+
+def index_cost(spark, sf_dir):
+    """Size and time of the index, and of the lifted hash functions of the two lift competitors."""
+    rows = []
+    for kind in ("emb", "cust_taste"):
+        b = Bench(spark, sf_dir, kind, queries=2)
+        index = b.index()
+        size = index.size()
+        rows.append((kind, "ladder", float(index.stats["train_s"]), float(index.stats["encode_s"]), float(size["total"])))
+        for name in ("nn_lift_hash", "fn_lift_hash"):
+            rows.append((kind, name, 0.0, b.rate(name, "", lambda name=name, b=b: getattr(baselines, name)(b.df, b.planes, b.k, LiftParams(hashes=256, candidates=b.seeds)))[5], float(4 * b.n * b.d + 256 * 4 * b.n)))
+    return spark.createDataFrame(rows, "set string, method string, train_s double, encode_s double, bytes double")
+
+
+def _competitors(b: Bench, products: bool) -> list[tuple]:
+    rows = [b.rate("ladder", f"delta={d}", b.ladder(mode="approx", delta=d)) for d in (0.2, 0.3, 0.4, 0.5)]
+    if products:
+        rows += [b.rate("bilinear_hash", f"bits={k},tables=32", lambda k=k: baselines.bilinear_hash(b.df, b.planes, b.k, k, 32)) for k in (4, 8)]
+        rows += [b.rate("multilinear_hash", f"factors={f},bits=4,tables=32", lambda f=f: baselines.multilinear_hash(b.df, b.planes, b.k, 4, 32, f)) for f in (4, 8)]
+    lift = LiftParams(hashes=64, candidates=b.seeds * 2)
+    rows.append(b.rate("nn_lift_hash", "hashes=64", lambda: baselines.nn_lift_hash(b.df, b.planes, b.k, lift)))
+    rows += [b.rate("fn_lift_hash", f"hashes=64,least={t}", lambda t=t: baselines.fn_lift_hash(b.df, b.planes, b.k, replace(lift, least=t))) for t in (2, 6)]
+    return rows
+
+
+def approx_on_unit_norms(spark, sf_dir):
+    """Approximate mode against all four hash competitors on points of one norm."""
+    b = Bench(spark, sf_dir, "emb")
+    return b.rows(_competitors(b, products=True))
+
+
+def approx_on_raw_norms(spark, sf_dir):
+    """The same on points of very different norms, where the product hashes do not apply."""
+    b = Bench(spark, sf_dir, "doc_hash")
+    return b.rows(_competitors(b, products=False))
+
+
+def recall_mode(spark, sf_dir):
+    """Recall mode against the furthest-lift hash, k = 10 and 100."""
+    rows = []
+    for k in (10, 100):
+        b = Bench(spark, sf_dir, "emb", k=k)
+        rows.append(b.rate("ladder", "delta=0.5", b.ladder(mode="recall", delta=0.5, l0=3)))
+        rows.append(b.rate("fn_lift_hash", "hashes=64", lambda b=b: baselines.fn_lift_hash(b.df, b.planes, b.k, LiftParams(candidates=2 * b.seeds))))
+    return b.rows(rows)
+
+
+def levels_effect(spark, sf_dir):
+    """Shares of points that enter and pass on each number of rungs, with recall and the two coefficients."""
+    b, rows = Bench(spark, sf_dir, "emb"), []
+    for levels in (1, 2, 3, 4):
+        found = ladder_search(b.index(levels=levels), b.planes, b.k, mode="approx", delta=0.4, seed_size=b.seeds)
+        share = found.ratios(b.n, levels).orderBy(F.desc("rung")).first()
+        a = metrics.alpha(found.counters, b.n, levels, b.queries).first()[0]
+        be = metrics.beta(found.counters, b.n, b.queries).first()
+        rows.append((levels, float(share["enter_share"] * 100), float(share["passed_share"] * 100), float(metrics.recall(found.topk, b.truth).first()["recall"]), float(a), float(be["passed"]), float(be["measured"])))
+    return spark.createDataFrame(rows, "levels int, processing_ratio double, passing_ratio double, recall double, alpha double, beta_passed double, beta_measured double")
+
+
+def against_flat_codes(spark, sf_dir):
+    """The ladder against quantizers of 16 and 32 sub-codebooks with reranking."""
+    b = Bench(spark, sf_dir, "emb")
+    count = max(5 * b.k, b.n // 1000)
+    rows = [b.rate("ladder", "delta=0.4", b.ladder(mode="approx", delta=0.4))]
+    rows += [b.rate(f"flat_code_{m}", f"rerank={count}", lambda m=m: baselines.flat_code_rerank(b.index(levels=1, sub=m), b.planes, b.k, count)) for m in (16, 32)]
+    return b.rows(rows)
+
+
+def against_fixed_rung(spark, sf_dir):
+    """The ladder against one terminal rung for all points, over ratio caps."""
+    b, rows = Bench(spark, sf_dir, "emb"), []
+    for delta in (0.2, 0.4):
+        rows.append(b.rate("ladder", f"delta={delta}", b.ladder(mode="approx", delta=delta)))
+        rows += [b.rate(f"fixed_rung_{r}", f"delta={delta}", lambda r=r, delta=delta: baselines.fixed_rung_hash(b.index(), b.planes, b.k, r, delta=delta, seed_size=b.seeds).topk) for r in (1, 2, 3, 4)]
+    return b.rows(rows)
+
+
+def plain_scheme(spark, sf_dir):
+    """One rung only, as in the theory."""
+    b = Bench(spark, sf_dir, "emb")
+    return b.rows([b.rate("plain_residual_hash", f"epsilon={e}", b.ladder(b.index(levels=1), mode="recall", epsilon=e)) for e in (0.1, 0.5)])
+
+
+def delta_approx(spark, sf_dir):
+    """Observed share of tests passed against the predicted one, by ratio cap."""
+    b, rows = Bench(spark, sf_dir, "emb"), []
+    for delta in (0.1, 0.2, 0.3, 0.4, 0.5, 0.7):
+        found = ladder_search(b.index(), b.planes, b.k, mode="approx", delta=delta, l0=3, seed_size=b.seeds)
+        total = found.counters.agg(F.sum("tested").alias("t"), F.sum("passed").alias("p")).first()
+        rows.append((delta, float(metrics.recall(found.topk, b.truth).first()["recall"]), float(total["p"] / max(1, total["t"])), theory.pass_prob(b.d, 64, 3, delta), theory.pass_prob(b.d, 64, 3, delta, limit=True)))
+    return spark.createDataFrame(rows, "delta double, recall double, observed double, predicted double, predicted_limit double")
+
+
+def delta_recall(spark, sf_dir):
+    b = Bench(spark, sf_dir, "emb")
+    return b.rows([b.rate("ladder", f"delta={d},l0={l0}", b.ladder(mode="recall", delta=d, l0=l0)) for l0 in (3, 5) for d in (0.1, 0.3, 0.5, 0.7, 0.9)])
+
+
+def tolerance_effect(spark, sf_dir):
+    b = Bench(spark, sf_dir, "emb")
+    return b.rows([b.rate("ladder", f"l0={x}", b.ladder(mode="recall", delta=0.5, l0=x)) for x in (1, 3, 5, 7)])
+
+
+def seed_effect(spark, sf_dir):
+    b = Bench(spark, sf_dir, "emb")
+    return b.rows([b.rate("ladder", f"seeds={x},rung={r}", b.ladder(mode="approx", delta=0.4, l0=3, seed_size=x, seed_rung=r)) for r in (0, 1) for x in (50, 100, 200)])
+
+
+def cell_probe_effect(spark, sf_dir):
+    """Feeding only the nearest lists: recall by the share of points fed."""
+    b = Bench(spark, sf_dir, "emb")
+    return b.rows([b.rate("ladder", f"fed={x}", b.ladder(mode="approx", delta=0.4, probe=CellProbe(x))) for x in (0.25, 0.5, 1.0)])
+
+
+def growth(spark, sf_dir):
+    """Bytes, encoding time and query time as the set grows fivefold."""
+    rows = []
+    for kind in ("emb", "emb_mix"):
+        b = Bench(spark, sf_dir, kind)
+        index = b.index(words=32, levels=2)
+        size = index.size()
+        rows.append((kind, int(size["points"]), float(size["codes"]), float(size["total"]), float(index.stats["encode_s"]), b.rate("ladder", "", b.ladder(index, mode="approx", delta=0.4))[5]))
+    return spark.createDataFrame(rows, "set string, points long, code_bytes double, total_bytes double, encode_s double, query_s double")
+
+
+def miss_by_rank(spark, sf_dir):
+    """Share of true neighbours missed in recall mode at a real error of 0.1, by rank: at most that, up to chance."""
+    b = Bench(spark, sf_dir, "emb", queries=20)
+    return metrics.miss_rate(ladder_search(b.index(), b.planes, b.k, mode="recall", epsilon=0.1, delta=0.5, seed_size=b.seeds).topk, b.truth).withColumn("promised", F.lit(0.1))
+
+
+def ratio_by_rank(spark, sf_dir):
+    b = Bench(spark, sf_dir, "emb")
+    found = metrics.ratio(ladder_search(b.index(), b.planes, b.k, mode="approx", delta=0.3, seed_size=b.seeds).topk, b.truth)
+    return found.groupBy("rank").agg(F.avg("ratio").alias("mean_ratio"), F.max("ratio").alias("worst_ratio"))
+
+
+def frontier(spark, sf_dir):
+    """Best recall for the time spent, by method."""
+    runs = approx_on_unit_norms(spark, sf_dir).select("method", F.col("seconds").alias("time"), "recall")
+    return metrics.frontier(runs)
+
+
+def guarantees(spark, sf_dir):
+    """What tolerances in use promise, in both readings."""
+    rows = [(m, float(l0), theory.epsilon(m, l0), min(1.0, theory.epsilon(m, l0, True)), theory.suggest_delta(D, m, l0)) for D, m in ((64, 64),) for l0 in (1, 3, 5, 7, 8.5839)]
+    return spark.createDataFrame(rows, "bits int, l0 double, one_sided double, two_sided double, suggested_delta double")
+
+
+def active_learning(spark, sf_dir):
+    """Three rounds: a plane between the class means of the labelled documents, the documents nearest to it get their labels next."""
+    from hyperladder.sources.tables import load
+    from hyperladder.sources.vectors import doc_hash, normalized
+
+    path = scratch(spark, "documents")
+    normalized(doc_hash(spark, sf_dir, 64)).write.parquet(path)
+    docs = spark.read.parquet(path)
+    labels = load(spark, sf_dir, "labels").select(F.col("doc_id").alias("id"), F.col("quality").alias("label"))
+    pool = docs.join(labels, "id")
+    known, out = pool.where("id % 5 = 0"), None
+    for turn in range(3):
+        plane = planes.class_mean_planes(known, [1])
+        asked = linear_scan(pool.join(known.select("id"), "id", "left_anti"), plane, 10).select("id", "dist").withColumn("round", F.lit(turn))
+        folder = scratch(spark, "asked")
+        asked.write.parquet(folder)
+        asked = spark.read.parquet(folder)
+        out = asked if out is None else out.unionByName(asked)
+        known = known.unionByName(pool.join(asked.select("id"), "id", "left_semi"))
+    return out.select("round", "id", F.round("dist", 6).alias("dist"))
+
+
+def lineitem_ladder(spark, sf_dir):
+    """The low-dimensional control: five numbers of each line item, with the exact skip of lists."""
+    b = Bench(spark, sf_dir, "line_num", queries=3, params=IndexParams.small(cells=64, levels=2, sub=4))
+    return b.rows([b.rate("ladder", "exact,safe", b.ladder(mode="exact", probe="safe")), b.rate("linear_scan", "", lambda: linear_scan(b.df, b.planes, b.k))])
+
+
+def updates_cost(spark, sf_dir):
+    """Microseconds a record to put in half of a set, and the number of points after deleting a twentieth."""
+    from hyperladder.streaming.updates import delete, upsert
+
+    b = Bench(spark, sf_dir, "emb", queries=2)
+    half = LadderIndex.build(b.df.where("id % 2 = 0"), model=b.index().model)
+    began = time.perf_counter()
+    whole = upsert(half, b.df.where("id % 2 = 1")).materialized(scratch(spark, "updated"))
+    seconds = time.perf_counter() - began
+    left = delete(whole, b.df.where("id % 20 = 0").select("id")).rows.count()
+    return spark.createDataFrame([(b.n, seconds * 1e6 / max(1, b.n // 2), left)], "points long, microseconds double, left long")
+
+
+QUERIES = {f"workload_{f.__name__}": f for f in (
+    index_cost, approx_on_unit_norms, approx_on_raw_norms, recall_mode, levels_effect, against_flat_codes, against_fixed_rung, plain_scheme, delta_approx, delta_recall, tolerance_effect, seed_effect, cell_probe_effect, growth,
+    miss_by_rank, ratio_by_rank, frontier, guarantees, active_learning, lineitem_ladder, updates_cost,
+)}
+__all__ = ["QUERIES", "Bench"]
