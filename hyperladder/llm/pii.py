@@ -135,7 +135,10 @@ def term_of(word: Column) -> Column:
 def disclosures(docs: DataFrame, near: DataFrame, surroundings_: int = SURROUNDINGS, disclosure: float = DISCLOSURE, bits: float = BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(entity, term, given, bits) of terms that disclose an entity; document counts cover the whole corpus."""
     pairs = near.groupBy("entity", "term").agg(F.count_distinct("context").alias("contexts"), F.count_distinct("doc_id").alias("together"))
-    pairs = settle(pairs.where(F.col("contexts") >= surroundings_), "pairs")
+    near_term = near.groupBy("term").agg(F.count_distinct("doc_id").alias("near_term"))
+    # documents with the term near any mention are some of those with the term: what fails on them already fails on all
+    pairs = pairs.where(F.col("contexts") >= surroundings_).join(near_term, "term").where(F.col("together") >= F.lit(disclosure) * F.col("near_term"))
+    pairs = settle(pairs.drop("near_term"), "pairs")
     with_entity = near.groupBy("entity").agg(F.count_distinct("doc_id").alias("with_entity"))
     words = F.array_distinct(F.regexp_extract_all(text_or_empty(text_col), F.lit(WORD), F.lit(0)))
     terms = docs.select(F.explode(F.array_distinct(F.transform(words, term_of))).alias("term")) if not pairs.isEmpty() else docs.select(F.lit("").alias("term")).limit(0)

@@ -34,7 +34,7 @@ from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplane
 from hyperladder.llm.winnowing import _gram_hashes, _window_least
 
 LENGTH, GRAM = 50, 20
-BLOCK_BYTES = 4_000_000
+BLOCK_BYTES = 2_500_000
 _LOW = np.uint64(0xFFFFFFFF)
 
 
