@@ -17,19 +17,24 @@ def alerts(points: DataFrame, planes: DataFrame, width: float) -> DataFrame:
     return both.withColumn("dist", distance(F.col("vec"), F.col("u"), F.col("b"))).where(F.col("dist") <= width).drop("u", "b", "vec")
 
 
+def timed(events: DataFrame) -> DataFrame:
+    """Event times with a zone (that of the session), as watermarks need them."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def sessions(events: DataFrame, gap: str = "30 minutes", watermark: str = "1 hour") -> DataFrame:
-    grouped = events.withWatermark("ts", watermark).groupBy("user_id", F.session_window("ts", gap).alias("s"))
+    grouped = timed(events).withWatermark("ts", watermark).groupBy("user_id", F.session_window("ts", gap).alias("s"))
     return grouped.agg(F.count(F.lit(1)).alias("events")).select("user_id", F.col("s.start").alias("start"), F.col("s.end").alias("end"), "events")
 
 
 def tumbling(events: DataFrame, window: str = "1 hour", slide: str | None = None, watermark: str = "2 hours") -> DataFrame:
     w = F.window("ts", window, slide) if slide else F.window("ts", window)
-    grouped = events.withWatermark("ts", watermark).groupBy(w, "event_type")
+    grouped = timed(events).withWatermark("ts", watermark).groupBy(w, "event_type")
     return grouped.agg(F.count(F.lit(1)).alias("events"), F.avg("value").alias("mean_value")).select(F.col("window.start").alias("start"), "event_type", "events", "mean_value")
 
 
 def once_each(events: DataFrame, watermark: str = "1 hour") -> DataFrame:
-    return events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
+    return timed(events).withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def running_topk(points: DataFrame, planes: DataFrame, k: int) -> DataFrame:
