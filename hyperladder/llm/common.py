@@ -56,7 +56,7 @@ def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
 
     Splitters are sorted by (key, tie). With ``ties`` the UDF takes two columns.
     """
-    keys = np.asarray(splitters, dtype=np.int64)
+    keys = np.asarray(splitters).astype(np.int64) if len(splitters) else np.zeros(0, np.int64)
 
     @F.pandas_udf("int")
     def by_key(key: pd.Series) -> pd.Series:
@@ -64,7 +64,7 @@ def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
 
     if ties is None:
         return by_key
-    second = np.asarray(ties, dtype=np.int64)
+    second = np.asarray(ties).astype(np.int64) if len(ties) else np.zeros(0, np.int64)
 
     @F.pandas_udf("int")
     def by_both(key: pd.Series, tie: pd.Series) -> pd.Series:

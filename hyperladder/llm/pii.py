@@ -119,7 +119,7 @@ def surroundings(rows: DataFrame) -> DataFrame:
     shifted = lambda spans, at: F.transform(spans, lambda s: F.struct((s["start"] + at).alias("start"), (s["end"] + at).alias("end"), s["value"].alias("value")))
     # a word cut by the edge of what was looked at, or touching the mention, is no word of its own
     near = F.concat(
-        F.slice(F.filter(shifted(left, F.col("m.left_at")), lambda s: (s["end"] < F.col("m.left_at") + F.length("m.left")) & ((s["start"] > F.col("m.left_at")) | (F.col("m.left_at") == 0))), -NEAR_WORDS, NEAR_WORDS),
+        F.reverse(F.slice(F.reverse(F.filter(shifted(left, F.col("m.left_at")), lambda s: (s["end"] < F.col("m.left_at") + F.length("m.left")) & ((s["start"] > F.col("m.left_at")) | (F.col("m.left_at") == 0)))), 1, NEAR_WORDS)),
         F.slice(F.filter(shifted(right, F.col("m.right_at")), lambda s: (s["start"] > F.col("m.right_at")) & ((s["end"] < F.col("m.right_at") + NEAR_CHARS))), 1, NEAR_WORDS),
     )
     m = m.select("doc_id", "key", F.concat_ws(":", "m.kind", "m.value").alias("entity"), near.alias("near"))
