@@ -19,11 +19,12 @@ from hyperladder.operators.params import IndexParams
 from hyperladder.operators.scan import matrix
 
 
-def schema(params: IndexParams, vectors: bool = True) -> T.StructType:
+def schema(params: IndexParams, vec: T.DataType | None = None) -> T.StructType:
+    """Columns of the index; ``vec`` is the type of the raw vectors where they are kept."""
     fields = [T.StructField("id", T.LongType()), T.StructField("cell", T.IntegerType()), T.StructField("rho0", T.FloatType())]
     for level in range(1, params.levels + 1):
         fields += [T.StructField(f"q{level}", T.BinaryType()), T.StructField(f"gain{level}", T.FloatType()), T.StructField(f"rho{level}", T.FloatType()), T.StructField(f"h{level}", T.BinaryType())]
-    return T.StructType([*fields, *([T.StructField("vec", T.ArrayType(T.FloatType()))] if vectors else [])])
+    return T.StructType([*fields, *([T.StructField("vec", vec)] if vec is not None else [])])
 
 
 def hash_ordered(df: DataFrame, n: int) -> np.ndarray:
@@ -60,7 +61,7 @@ def arrays(batch: pa.RecordBatch, params: IndexParams) -> dict[str, np.ndarray]:
 def encoded(df: DataFrame, model: kernels.Model, vectors: bool = True) -> DataFrame:
     """Encode every point; narrow, without a shuffle. Codes of one point depend on nothing but the model."""
     shared = df.sparkSession.sparkContext.broadcast(model)
-    kind = schema(model.params, vectors)
+    kind = schema(model.params, df.schema["vec"].dataType if vectors else None)  # kept as they came, so that exact distances are exact
 
     def kernel(batches):
         model = shared.value
@@ -74,7 +75,7 @@ def encoded(df: DataFrame, model: kernels.Model, vectors: bool = True) -> DataFr
                     codes, words = np.ascontiguousarray(found[f"q{level}"]), np.ascontiguousarray(found[f"h{level}"]).astype("<u8")
                     columns += [pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(found[f"gain{level}"]), pa.array(found[f"rho{level}"]), pa.array([w.tobytes() for w in words], pa.binary())]
                 if vectors:
-                    columns.append(part.column(1).cast(pa.list_(pa.float32())))
+                    columns.append(part.column(1))
                 yield pa.RecordBatch.from_arrays(columns, [f.name for f in kind.fields])
 
     return df.select("id", "vec").mapInArrow(kernel, kind)
