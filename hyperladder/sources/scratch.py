@@ -8,9 +8,13 @@ import uuid
 from pyspark.sql import SparkSession
 
 
+_own: dict[str, str] = {}
+
+
 def scratch(spark: SparkSession, name: str) -> str:
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="hyperladder-")
-        spark.conf.set("spark.checkpoint.dir", base)
+        app = spark.sparkContext.applicationId
+        base = _own.get(app) or "file://" + tempfile.mkdtemp(prefix="hyperladder-")
+        _own[app] = base
     return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
