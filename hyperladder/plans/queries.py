@@ -354,7 +354,144 @@ def sql_topk(spark, sf_dir):
     return spark.sql(f"SELECT id, round(d, 6) AS dist FROM (SELECT id, plane_distance(vec, {u}, {OFFSETS[1]}D) AS d FROM points_for_sql_topk) ORDER BY d, id LIMIT 10")
 
 
+# ------------------------------------------------------------------------------------------- baselines and measures
+#: Small tables of product hashes whose normals can stand in a SQL text.
+HASH_BITS, HASH_TABLES, HASH_SEED = 3, 2, 3
+
+
+def _product_normals(factors: int) -> np.ndarray:
+    return np.random.default_rng(HASH_SEED).standard_normal((HASH_TABLES, HASH_BITS, factors, D + 1))
+
+
+def _product_topk(spark, sf_dir, factors: int):
+    from hyperladder.operators.baselines import product_hash
+
+    return rounded(product_hash(vectors.emb(spark, sf_dir), plane_table(spark), 10, HASH_BITS, HASH_TABLES, factors, HASH_SEED))
+
+
+def bilinear_topk(spark, sf_dir):
+    return _product_topk(spark, sf_dir, 2)
+
+
+def multilinear_topk(spark, sf_dir):
+    return _product_topk(spark, sf_dir, 4)
+
+
+def _product_sql(factors: int) -> str:
+    normals = _product_normals(factors)
+
+    def key(vector: str, table: int, plane: bool) -> str:
+        bits = []
+        for j in range(HASH_BITS):
+            sign = " * ".join(f"(CASE WHEN list_dot_product({vector}, {sql_list(normals[table, j, f])}) >= 0 THEN 1 ELSE -1 END)" for f in range(factors))
+            bits.append(f"(CASE WHEN {sign} {'< 0' if plane else '>= 0'} THEN {1 << j} ELSE 0 END)")
+        return " + ".join(bits)
+
+    points = " UNION ALL ".join(f"SELECT id, {t} AS t, {key('z', t, False)} AS key FROM zv" for t in range(HASH_TABLES))
+    asked = " UNION ALL ".join(f"SELECT query_id, {t} AS t, {key('z', t, True)} AS key FROM zp" for t in range(HASH_TABLES))
+    return f"""WITH {VECTORS}, {plane_values()}, zv AS (SELECT id, list_append(vec, 1.0::DOUBLE) AS z FROM v), zp AS (SELECT query_id, list_append(u, (-b)::DOUBLE) AS z FROM p),
+        k AS ({points}), a AS ({asked}), c AS (SELECT DISTINCT query_id, id FROM k JOIN a USING (t, key)),
+        d AS (SELECT query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM c JOIN v USING (id) JOIN p USING (query_id)), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id)::INT AS rank FROM d)
+        SELECT query_id::BIGINT AS query_id, rank, id, round(dist, 6) AS dist FROM r WHERE rank <= 10"""
+
+
+def nn_lift_topk(spark, sf_dir):
+    from hyperladder.operators.baselines import LiftParams, nn_lift_hash
+
+    return rounded(nn_lift_hash(vectors.emb(spark, sf_dir), plane_table(spark), 10, LiftParams(candidates=100)))
+
+
+def fn_lift_topk(spark, sf_dir):
+    from hyperladder.operators.baselines import LiftParams, fn_lift_hash
+
+    return rounded(fn_lift_hash(vectors.emb(spark, sf_dir), plane_table(spark), 10, LiftParams(candidates=100)))
+
+
+def lift_identity(spark, sf_dir):
+    """The product of lifted vectors is the square of the margin: both from the same kernel, the latter checked in SQL."""
+    import pyarrow as pa
+
+    from hyperladder.operators.baselines import lifted
+    from hyperladder.operators.scan import matrix
+
+    q = lifted(np.append(NORMALS[1], -OFFSETS[1])[None])
+
+    def kernel(batches):
+        for batch in batches:
+            if batch.num_rows:
+                x = matrix(batch.column(1))
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array((lifted(np.column_stack([x, np.ones(len(x))])) @ q.T)[:, 0])], ["id", "squared"])
+
+    return rounded(vectors.emb(spark, sf_dir).mapInArrow(kernel, "id long, squared double"), "squared")
+
+
+def flat_code_rerank_all(spark, sf_dir):
+    """With as many candidates as there are points, reranking codes is the exact answer."""
+    from hyperladder.operators.baselines import flat_code_rerank
+
+    return rounded(flat_code_rerank(built(spark, sf_dir), plane_table(spark), 10, 100_000))
+
+
+def flat_code_rerank_topk(spark, sf_dir):
+    from hyperladder.operators.baselines import flat_code_rerank
+
+    return rounded(flat_code_rerank(built(spark, sf_dir), plane_table(spark), 10, 50))
+
+
+def fixed_rung_topk(spark, sf_dir):
+    from hyperladder.operators.baselines import fixed_rung_hash
+
+    return rounded(fixed_rung_hash(built(spark, sf_dir), plane_table(spark), 10, 2, delta=0.5, seed_size=50).topk)
+
+
+def _half_and_whole(spark, sf_dir):
+    emb = vectors.emb(spark, sf_dir)
+    return linear_scan(emb.where("id % 2 = 0"), plane_table(spark), 10), linear_scan(emb, plane_table(spark), 10)
+
+
+def recall_table(spark, sf_dir):
+    """Recall of the search over every second point."""
+    from hyperladder.operators.metrics import recall
+
+    return rounded(recall(*_half_and_whole(spark, sf_dir)), "recall")
+
+
+def miss_rate_table(spark, sf_dir):
+    from hyperladder.operators.metrics import miss_rate
+
+    return rounded(miss_rate(*_half_and_whole(spark, sf_dir)), "missed")
+
+
+def approx_ratio_table(spark, sf_dir):
+    from hyperladder.operators.metrics import ratio
+
+    return rounded(ratio(*_half_and_whole(spark, sf_dir)), "ratio", 4)
+
+
+def exact_topk_events(spark, sf_dir):
+    u = planes.random_normals(120, 1, 4)
+    return distances(linear_scan(vectors.user_events(spark, sf_dir), planes.of_arrays(spark, u, [3.0]), 10))
+
+
+def lateral_topk(spark, sf_dir):
+    """The five nearest points of each plane by a lateral join."""
+    points, asked = vectors.emb(spark, sf_dir), plane_table(spark)
+    points.createOrReplaceTempView("points_for_lateral")
+    asked.createOrReplaceTempView("planes_for_lateral")
+    margin = "abs(aggregate(zip_with(vec, u, (x, y) -> x * y), 0D, (s, x) -> s + x) - b)"
+    return spark.sql(f"SELECT query_id, id, round(dist, 6) AS dist FROM planes_for_lateral, LATERAL (SELECT id, {margin} AS dist FROM points_for_lateral ORDER BY dist, id LIMIT 5)")
+
+
+def inner_product_is_not_distance(spark, sf_dir):
+    """How many of the ten points with the largest inner product are among the ten nearest to the plane."""
+    dots = vectors.emb(spark, sf_dir).join(F.broadcast(plane_table(spark))).select("query_id", "id", dist.dot(F.col("vec"), F.col("u")).alias("dot"))
+    top = dots.withColumn("n", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("dot"), "id"))).where("n <= 10").select("query_id", "id")
+    near = linear_scan(vectors.emb(spark, sf_dir), plane_table(spark), 10).select("query_id", "id")
+    return near.join(top.withColumn("top", F.lit(1)), ["query_id", "id"], "left").groupBy("query_id").agg(F.count("top").alias("shared"))
+
+
 QUERIES = {f.__name__: f for f in (
+    bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, fixed_rung_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
     exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_recall_tight, ladder_recall_topk, ladder_recall_both_buckets,
     ladder_approx_topk, ladder_every_rung, ladder_counters, ladder_product_quantizer, ladder_residual_quantizer, exact_topk_lineitem, exact_topk_docs, exact_topk_customers, hyperplane_normalize, vector_norms, dot_products, slab_filter,
     halfspace_count, coarse_assign, sign_codes, decisions, encoded_by_kernel, bounds_t0_t1, bucket_shrinks, tolerance_table, pass_prob_table, rung_stats, cells_range_join, recall_hits_intersect, missed_except, unindexed_anti,
@@ -372,6 +509,7 @@ def oracles() -> dict[str, str]:
     learn = f"p(query_id, u, b) AS (VALUES (0, {sql_list(planes.random_normals(50, 1, 9)[0])}, 5.0))"
     margin = f"{sql_dot('vec', sql_list(NORMALS[0]))}"
     hits = f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d), e AS (SELECT query_id, id FROM r WHERE rank <= 10), n AS (SELECT query_id, id FROM d WHERE dist <= 0.01)"
+    half = f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), w AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d) WHERE rank <= 10), h AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d WHERE id % 2 = 0) WHERE rank <= 10)"
     out = {name: exact for name in ("exact_topk", "exact_topk_sql", "ladder_lossless_topk", "ladder_lossless_safe_cells", "ladder_lossless_waves", "ladder_lossless_task_local", "ladder_lossless_staged", "ladder_recall_tight", "ladder_product_quantizer", "ladder_residual_quantizer")}
     out |= {
         "exact_topk_lineitem": topk_sql(line, f"p(query_id, u, b) AS (VALUES (0, {sql_list(line_u)}, {line_b!r}))", 10, False),
@@ -406,6 +544,17 @@ def oracles() -> dict[str, str]:
         "drift_tumbling": "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS events, round(avg(value), 6) AS mean_value FROM events GROUP BY 1, 2",
         "sessions_per_user": "WITH g AS (SELECT user_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events) SELECT user_id, sum(new)::BIGINT AS sessions, count(*) AS events FROM g GROUP BY user_id",
         "upsert_equals_rebuild": topk_sql(VECTORS + ", w AS (SELECT 1)", plane_values(), 10).replace("FROM v, p)", "FROM v, p WHERE id % 20 <> 0)"),
+        "bilinear_topk": _product_sql(2),
+        "multilinear_topk": _product_sql(4),
+        "flat_code_rerank_all": exact,
+        "lift_identity": f"WITH {VECTORS} SELECT id, round(pow({sql_dot('vec', sql_list(NORMALS[1]))} - {OFFSETS[1]}, 2), 6) AS squared FROM v",
+        "recall_table": f"{half}, x AS (SELECT w.query_id, count(h.id) / 10.0 AS r FROM w LEFT JOIN h ON w.query_id = h.query_id AND w.id = h.id GROUP BY w.query_id) SELECT round(avg(r) * 100, 6) AS recall, count(*) AS queries FROM x",
+        "miss_rate_table": f"{half} SELECT w.rank::INT AS rank, round(avg(CASE WHEN h.id IS NULL THEN 1.0 ELSE 0.0 END), 6) AS missed, count(*) AS n FROM w LEFT JOIN h ON w.query_id = h.query_id AND w.id = h.id GROUP BY w.rank",
+        "approx_ratio_table": f"{half} SELECT w.query_id, w.rank::INT AS rank, round(CASE WHEN w.dist > 0 THEN h.dist / w.dist ELSE 1.0 END, 4) AS ratio FROM w JOIN h USING (query_id, rank)",
+        "exact_topk_events": topk_sql("""k AS (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 AS k FROM (SELECT DISTINCT event_type FROM events)), n AS (SELECT user_id AS id, k * 24 + hour(ts) AS g, count(*) AS n FROM events JOIN k USING (event_type) GROUP BY ALL),
+            i AS (SELECT DISTINCT id FROM n), a AS (SELECT id, h FROM i, (SELECT unnest(range(120)) AS h)), v AS (SELECT a.id, list(coalesce(n.n, 0)::DOUBLE ORDER BY a.h) AS vec FROM a LEFT JOIN n ON a.id = n.id AND a.h = n.g GROUP BY a.id)""", f"p(query_id, u, b) AS (VALUES (0, {sql_list(planes.random_normals(120, 1, 4)[0])}, 3.0))", 10, False),
+        "lateral_topk": topk_sql(VECTORS, plane_values(), 5).replace("query_id, rank, id", "query_id, id"),
+        "inner_product_is_not_distance": f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id, id, {sql_dot('vec', 'u')} AS dot, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS n, row_number() OVER (PARTITION BY query_id ORDER BY dot DESC, id) AS m FROM d) SELECT query_id, count(*) FILTER (WHERE m <= 10) AS shared FROM r WHERE n <= 10 GROUP BY query_id",
         "sql_topk": f"WITH {VECTORS} SELECT id, round(abs({sql_dot('vec', sql_list(NORMALS[1]))} - {OFFSETS[1]}), 6) AS dist FROM v ORDER BY abs({sql_dot('vec', sql_list(NORMALS[1]))} - {OFFSETS[1]}), id LIMIT 10",
     }
     return out
