@@ -66,7 +66,7 @@ class SearchParams:
     cut: str = "frozen"  # frozen | task_local | waves
     waves: int = 4
     probe: object = "all"  # all | safe | CellProbe
-    form: str = "packed"  # packed | staged
+    form: str = "packed"  # packed | refine | staged
     strict_text: bool = False  # test only: recall mode without the test on the last rung
 
     def __post_init__(self):
@@ -74,5 +74,7 @@ class SearchParams:
             raise ValueError(f"bad search parameters: {self}")
         if self.k < 1 or not 0 < self.delta <= 1 or self.seed_rung not in (0, 1) or self.cut not in ("frozen", "task_local", "waves"):
             raise ValueError(f"bad search parameters: {self}")
+        if self.form not in ("packed", "refine", "staged") or (self.form != "packed" and self.cut != "frozen"):
+            raise ValueError("forms that join raw vectors work with the frozen cut")
         if self.l0 is not None and self.epsilon is not None:
             raise ValueError("give l0 or epsilon, not both")

@@ -39,6 +39,7 @@ def _seed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, feed
     """Exact distances of the points whose codes of the seed rung lie nearest to each plane, and the k-th of them as the cut."""
     spark = index.rows.sparkSession
     size, k, rung = search.seed_size, search.k, search.seed_rung
+    raw = search.form == "packed"  # else raw vectors are joined for the seeds alone
     shared = spark.sparkContext.broadcast((index.params, prep))
 
     def kernel(batches):
@@ -59,7 +60,7 @@ def _seed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, feed
                 gap = np.abs(a - prep_.b)
                 take = np.argpartition(gap, size - 1, axis=0)[:size] if n > size else np.repeat(np.arange(n)[:, None], q, 1)
                 rows, queries = take.ravel(), np.tile(np.arange(q), len(take))
-                exact = np.abs((columns["vec"][rows] * prep_.u[queries]).sum(1) - prep_.b[queries])
+                exact = np.abs((columns["vec"][rows] * prep_.u[queries]).sum(1) - prep_.b[queries]) if raw else np.zeros(len(rows))
                 # ids stand for places in one growing array, so that the exact distance travels along
                 begin = len(dist_of)
                 dist_of = np.concatenate([dist_of, exact])
@@ -71,10 +72,13 @@ def _seed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, feed
         if len(dist_of):
             yield pa.RecordBatch.from_arrays([pa.array(best.query), pa.array(ids_of), pa.array(best.dist), pa.array(dist_of)], ["q", "id", "gap", "dist"])
 
-    wanted = ["id", "cell", "vec", *(["q1", "gain1"] if rung else [])]
+    wanted = ["id", "cell", *(["vec"] if raw else []), *(["q1", "gain1"] if rung else [])]
     found = feed.select(*wanted).mapInArrow(kernel, "q long, id long, gap double, dist double")
     order = Window.partitionBy("q").orderBy("gap", "id")
     found = found.withColumn("n", F.row_number().over(order)).where(F.col("n") <= size)
+    if not raw:
+        place = spark.createDataFrame([(int(x), i) for i, x in enumerate(prep.ids)], "query_id long, q long")
+        found = _measured(index, prep, found.select("q", "id")).join(F.broadcast(place), "query_id").select("q", "id", "dist")
     near = found.withColumn("rank", F.row_number().over(Window.partitionBy("q").orderBy("dist", "id"))).where(F.col("rank") <= k)
     rows = near.select("q", "id", "dist", "rank").collect()  # k rows a plane
     w = np.full(len(prep.b), np.inf)
@@ -180,8 +184,8 @@ def _block(index: LadderIndex, prep: kernels.Prepared, search: SearchParams):
     before = _allowed(index, prep, search, None)
     w, seeds = _seed(index, prep, search, _fed(index.rows, before))
     allowed = _allowed(index, prep, search, w)
-    if search.form == "staged":
-        found, counted = _staged(index, prep, search, w, allowed)
+    if search.form in ("staged", "refine"):
+        found, counted = (_staged if search.form == "staged" else _refined)(index, prep, search, w, allowed)
     elif search.cut == "waves":
         found, counted = _waves(index, prep, search, w, allowed)
     else:
@@ -211,6 +215,47 @@ def _waves(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w:
     return found, counted
 
 
+def _measured(index: LadderIndex, prep: kernels.Prepared, pairs: DataFrame) -> DataFrame:
+    """Exact distances of pairs (q, id). Raw vectors are read once and joined; AQE broadcasts the pairs where they are few."""
+    shared = index.rows.sparkSession.sparkContext.broadcast(prep)
+
+    def measure(batches):
+        prep_ = shared.value
+        for batch in batches:
+            if batch.num_rows:
+                q = batch.column(1).to_numpy()
+                dist = np.abs((matrix(batch.column(2)) * prep_.u[q]).sum(1) - prep_.b[q])
+                yield pa.RecordBatch.from_arrays([pa.array(prep_.ids[q]), batch.column(0), pa.array(dist)], ["query_id", "id", "dist"])
+
+    return index.rows.select("id", "vec").join(pairs.select("id", "q"), "id").select("id", "q", "vec").mapInArrow(measure, "query_id long, id long, dist double")
+
+
+def _refined(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, allowed: np.ndarray | None):
+    """All rungs in one pass over the codes, without raw vectors; these are joined for the candidates alone."""
+    model = replace(index.model, books=[], centroids=index.model.centroids[:1], planes=index.model.planes[:, :, :0])
+    shared = index.rows.sparkSession.sparkContext.broadcast((model, prep, w, allowed))
+
+    def kernel(batches):
+        model_, prep_, w_, allowed_ = shared.value
+        q, totals = len(prep_.b), {}
+        zeros = lambda n: [pa.nulls(n, pa.int64()) for _ in COUNTERS]
+        for batch in batches:
+            for at in range(0, batch.num_rows, 4096):
+                columns = arrays(batch.slice(at, 4096), model_.params)
+                rows, queries, _, counters = kernels.climb(model_, prep_, search, columns, w_, allowed_)
+                for rung, count in counters.items():
+                    totals[rung] = totals.get(rung, 0) + count
+                if len(rows):
+                    yield pa.RecordBatch.from_arrays([pa.array(queries), pa.array(columns["id"][rows]), pa.nulls(len(rows), pa.int32()), *zeros(len(rows))], ["q", "id", "rung", *COUNTERS])
+        for rung, count in totals.items():
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(q)), pa.nulls(q, pa.int64()), pa.array(np.full(q, rung, np.int32)), *[pa.array(count[:, i]) for i in range(len(COUNTERS))]], ["q", "id", "rung", *COUNTERS])
+
+    out = _fed(index.rows, allowed).select(*_wanted(index, search)).mapInArrow(kernel, "q long, id long, rung int, " + ", ".join(f"{c} long" for c in COUNTERS))
+    names = index.rows.sparkSession.createDataFrame([(i, int(x)) for i, x in enumerate(prep.ids)], "q long, query_id long")
+    counted = out.where("rung is not null").join(F.broadcast(names), "q").drop("q", "id")
+    return _measured(index, prep, out.where("rung is null")), counted
+
+
 def _staged(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, allowed: np.ndarray | None):
     """One Spark stage for each rung, which reads that rung's columns only; pairs still alive are the join's other side.
 
@@ -249,15 +294,7 @@ def _staged(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w:
         found = hits if found is None else found.unionByName(hits)
         alive = out.where("kind = 'n'").select("id", "q", "a")
 
-    def measure(batches):
-        _, prep_, _, _ = shared.value
-        for batch in batches:
-            q = batch.column(1).to_numpy()
-            dist = np.abs((matrix(batch.column(2)) * prep_.u[q]).sum(1) - prep_.b[q]) if batch.num_rows else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([pa.array(prep_.ids[q]), batch.column(0), pa.array(dist)], ["query_id", "id", "dist"])
-
-    exact = index.rows.select("id", "vec").join(found, "id").select("id", "q", "vec").mapInArrow(measure, "query_id long, id long, dist double")
-    return exact, counted
+    return _measured(index, prep, found), counted
 
 
 def explain(index: LadderIndex, planes: DataFrame, **options) -> dict:

@@ -97,6 +97,10 @@ def ladder_lossless_staged(spark, sf_dir):
     return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="exact", seed_size=50, form="staged").topk)
 
 
+def ladder_lossless_refine(spark, sf_dir):
+    return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="exact", seed_size=50, form="refine").topk)
+
+
 def ladder_recall_tight(spark, sf_dir):
     """Recall mode with the widest tolerance: nothing is lost."""
     return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="recall", l0=64, delta=0.5, seed_size=50).topk)
@@ -492,7 +496,7 @@ def inner_product_is_not_distance(spark, sf_dir):
 
 QUERIES = {f.__name__: f for f in (
     bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, fixed_rung_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
-    exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_recall_tight, ladder_recall_topk, ladder_recall_both_buckets,
+    exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_lossless_refine, ladder_recall_tight, ladder_recall_topk, ladder_recall_both_buckets,
     ladder_approx_topk, ladder_every_rung, ladder_counters, ladder_product_quantizer, ladder_residual_quantizer, exact_topk_lineitem, exact_topk_docs, exact_topk_customers, hyperplane_normalize, vector_norms, dot_products, slab_filter,
     halfspace_count, coarse_assign, sign_codes, decisions, encoded_by_kernel, bounds_t0_t1, bucket_shrinks, tolerance_table, pass_prob_table, rung_stats, cells_range_join, recall_hits_intersect, missed_except, unindexed_anti,
     survivor_semi, margin_gap, running_pass, label_cube, rung_stats_rollup, cust_taste_pivot, event_hour_features, props_json, events_asof, drift_tumbling, sessions_per_user, standing_plane_alerts, upsert_equals_rebuild,
@@ -510,7 +514,7 @@ def oracles() -> dict[str, str]:
     margin = f"{sql_dot('vec', sql_list(NORMALS[0]))}"
     hits = f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d), e AS (SELECT query_id, id FROM r WHERE rank <= 10), n AS (SELECT query_id, id FROM d WHERE dist <= 0.01)"
     half = f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), w AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d) WHERE rank <= 10), h AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d WHERE id % 2 = 0) WHERE rank <= 10)"
-    out = {name: exact for name in ("exact_topk", "exact_topk_sql", "ladder_lossless_topk", "ladder_lossless_safe_cells", "ladder_lossless_waves", "ladder_lossless_task_local", "ladder_lossless_staged", "ladder_recall_tight", "ladder_product_quantizer", "ladder_residual_quantizer")}
+    out = {name: exact for name in ("exact_topk", "exact_topk_sql", "ladder_lossless_topk", "ladder_lossless_safe_cells", "ladder_lossless_waves", "ladder_lossless_task_local", "ladder_lossless_staged", "ladder_lossless_refine", "ladder_recall_tight", "ladder_product_quantizer", "ladder_residual_quantizer")}
     out |= {
         "exact_topk_lineitem": topk_sql(line, f"p(query_id, u, b) AS (VALUES (0, {sql_list(line_u)}, {line_b!r}))", 10, False),
         "exact_topk_docs": topk_sql(_DOC_SQL, docs, 10, False),

@@ -34,7 +34,7 @@ def dists(df):
     return sorted((r["query_id"], r["rank"], round(r["dist"], 9)) for r in df.collect())
 
 
-@pytest.mark.parametrize("options", [{}, {"probe": "safe"}, {"cut": "waves"}, {"cut": "task_local"}, {"form": "staged"}, {"seed_rung": 0}])
+@pytest.mark.parametrize("options", [{}, {"probe": "safe"}, {"cut": "waves"}, {"cut": "task_local"}, {"form": "staged"}, {"form": "refine"}, {"seed_rung": 0}])
 def test_lossless_equals_scan(index, asked, truth, options):
     assert dists(ladder_search(index, asked, 10, mode="exact", seed_size=30, **options).topk) == dists(truth)
 
@@ -47,8 +47,10 @@ def test_scan_forms_agree(emb, asked, truth):
 def test_modes_and_counters(index, asked, truth, emb):
     n = emb.count()
     packed = ladder_search(index, asked, 10, mode="approx", delta=0.5, seed_size=30)
-    staged = ladder_search(index, asked, 10, mode="approx", delta=0.5, seed_size=30, form="staged")
-    assert sorted(map(tuple, packed.counters.collect())) == sorted(map(tuple, staged.counters.collect()))
+    for form in ("staged", "refine"):
+        other = ladder_search(index, asked, 10, mode="approx", delta=0.5, seed_size=30, form=form)
+        assert sorted(map(tuple, packed.counters.collect())) == sorted(map(tuple, other.counters.collect()))
+        assert dists(packed.topk) == dists(other.topk)
     first = packed.counters.where("rung = 1").agg(F.sum("enter")).first()[0]
     assert first == 6 * n
     assert metrics.recall(packed.topk, truth).first()["recall"] > 60
