@@ -322,7 +322,7 @@ def climb_rung(model: Model, prep: Prepared, search: SearchParams, columns: dict
 
 
 class BestK:
-    """The k nearest of each query so far, by (distance, id)."""
+    """The k nearest of each query so far, by (distance, id). What lies beyond a query's k-th distance is not even sorted."""
 
     def __init__(self, q: int, k: int):
         self.k = k
@@ -330,6 +330,9 @@ class BestK:
         self.q = q
 
     def add(self, query: np.ndarray, ids: np.ndarray, dist: np.ndarray) -> None:
+        if len(self.dist):
+            near = dist <= self.cut()[query]
+            query, ids, dist = query[near], ids[near], dist[near]
         query, ids, dist = np.concatenate([self.query, query]), np.concatenate([self.id, ids]), np.concatenate([self.dist, dist])
         order = np.lexsort((ids, dist, query))
         query, ids, dist = query[order], ids[order], dist[order]

@@ -134,7 +134,10 @@ def _climbed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w
                 rows, queries, _, counters = kernels.climb(model_, prep_, search, columns, cut, allowed_)
                 for rung, count in counters.items():
                     totals[rung] = totals.get(rung, 0) + count
-                dist = np.abs((columns["vec"][rows] * prep_.u[queries]).sum(1) - prep_.b[queries])
+                if 16 * len(rows) > len(columns["id"]) * q:  # many candidates: one matrix product beats gathering their rows
+                    dist = np.abs(columns["vec"] @ prep_.u.T - prep_.b)[rows, queries]
+                else:
+                    dist = np.abs((columns["vec"][rows] * prep_.u[queries]).sum(1) - prep_.b[queries])
                 best.add(queries, columns["id"][rows], dist)
                 if local:
                     cut = np.minimum(cut, best.cut())
