@@ -31,7 +31,16 @@ def settle(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it again: the lineage ends there, and a lost executor costs one file."""
     spark, path = df.sparkSession, scratch(df.sparkSession, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._settled_at = path
+    return out
+
+
+def release(settled: DataFrame) -> None:
+    """Delete a settled table that no plan needs any more."""
+    jvm, path = settled.sparkSession._jvm, settled._settled_at
+    place = jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(settled.sparkSession._jsc.hadoopConfiguration()).delete(place, True)
 
 
 def text_or_empty(col: str) -> Column:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import crc_bucket, partitions_for, settle, text_or_empty
+from hyperladder.llm.common import crc_bucket, partitions_for, release, settle, text_or_empty
 from hyperladder.llm.textarrays import sums, words
 from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
 
@@ -287,9 +287,12 @@ def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, t
     shared = spark.sparkContext.broadcast((low["gram"].to_numpy(dtype=np.uint64), low["n"].to_numpy(dtype=float)))
     answers = asked.where(F.col("kind") != LOW_GRAMS).groupBy("shard").applyInArrow(_answer(order, shared), "block string, shard int, kind int, answers binary, distinct long")
     answers = settle(answers, "answers")
+    release(asked)
     vocabulary = answers.agg(F.coalesce(F.sum(F.when(F.col("kind") == WORDS, F.col("distinct"))), F.lit(0))).first()[0]
     scored = rows.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_add_up(order, shards), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double")
     scored = settle(scored, "scored")
+    release(answers)
+    release(rows)
     learnt = ~F.col("held_out")
     tokens, ends = scored.agg(F.coalesce(F.sum(F.when(learnt, F.col("n_tokens"))), F.lit(0)), F.count_if(learnt)).first()
     vocabulary += ends > 0  # the end of a text is a token too
