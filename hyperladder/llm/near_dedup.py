@@ -7,9 +7,9 @@ dense region, where many share that prefix, those with the longest common prefix
 A candidate pair counts as a link only if the full sets pass the threshold.
 
 Confirming goes in rounds. The first takes for each class its likeliest partner; then components are formed, and the later
-ones confirm the candidates that still join two components. Last, in regions of one whole signature that hold several
-components after that, each class outside the region's largest component is compared with the whole region in blocks, so
-that a link beyond the window is found too. Nothing is capped: pairs inside a component need no confirming, because they cannot change it.
+ones confirm the candidates that still join two components. Last, in regions (classes that share ``depth`` values of a tree)
+that hold several components after that, each class outside the region's largest component is compared with the whole region
+in blocks, so that a link beyond the window is found too. Nothing is capped: pairs inside a component need no confirming, because they cannot change it.
 
 Edge cases: null counts as empty; a text without words has an empty set, is linked with nothing and is its own component;
 with fewer words than a shingle has, the whole sequence is the one shingle; equal sets are linked; repeated rows share an
@@ -196,15 +196,16 @@ def crossing(pairs: DataFrame, labels: DataFrame) -> DataFrame:
     return pairs.join(la, "a", "left").join(lb, "b", "left").where(F.coalesce("la", "a") != F.coalesce("lb", "b")).drop("la", "lb")
 
 
-def wide_regions(forest: DataFrame, labels: DataFrame, classes: DataFrame, sets: DataFrame, values: int, neighbours: int, percent: int, number: int, block_bytes: int = 6_000_000) -> DataFrame:
-    """Links beyond the window: in regions (one tree's whole signature) with more classes than the window and more than one
-    component, the classes outside the largest component against the whole region.
+def wide_regions(forest: DataFrame, labels: DataFrame, classes: DataFrame, sets: DataFrame, trees: int, values: int, depth: int, neighbours: int, percent: int, block_bytes: int = 6_000_000) -> DataFrame:
+    """Links beyond the window: in regions (the first ``depth`` values of one tree) with more classes than the window and more
+    than one component, the classes outside the largest component against the whole region.
 
     Regions are cut into blocks of asking and of asked classes by the size of their sets, so that a task holds little whatever
-    the region; signatures sort out pairs far below the threshold, full sets decide, and only links that join two components
-    of a block are returned.
+    the region. A pair is compared once, in the first tree that has it in one region. Signatures sort out pairs five standard
+    deviations below the threshold, full sets decide, and only links that join two components of a block are returned.
     """
-    region = forest.select("id", F.xxhash64("tree", "key").alias("region"))
+    number = trees * values
+    region = forest.select("id", "tree", F.xxhash64("tree", F.expr(f"substring(key, 1, {4 * depth})")).alias("region"))
     marked = region.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("label", F.coalesce("label", "id"))
     by_label = marked.groupBy("region", "label").agg(F.count(F.lit(1)).alias("n"))
     mixed_ = by_label.groupBy("region").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("labels"), F.max_by("label", F.struct("n", "label")).alias("main")).where(F.col("n") > neighbours + 1).where("labels > 1")
@@ -218,36 +219,36 @@ def wide_regions(forest: DataFrame, labels: DataFrame, classes: DataFrame, sets:
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     asked = inside.withColumn("row", own("rows", 1)).withColumn("column", every("columns")).withColumn("query", F.lit(False))
     asking = inside.where("asks").withColumn("column", own("columns", 2)).withColumn("row", every("rows")).withColumn("query", F.lit(True))
-    rows = asked.unionByName(asking).select("region", "row", "column", "query", "label", "id").join(classes.select("id", "sig"), "id").join(sets, "id")
+    rows = asked.unionByName(asking).select("tree", "region", "row", "column", "query", "asks", "label", "id").join(classes.select("id", "sig"), "id").join(sets, "id")
     share = percent / 100
-    least = share - 4 * (share * (1 - share) / number) ** 0.5
+    least = share - 5 * (share * (1 - share) / number) ** 0.5
 
     def compare(table: pa.Table) -> pa.Table:
-        query = table.column("query").to_numpy(zero_copy_only=False)
-        ids, label = table.column("id").to_numpy(), table.column("label").to_numpy()
+        flag = lambda name: table.column(name).to_numpy(zero_copy_only=False)
+        query, asks, tree = flag("query"), flag("asks"), table.column("tree")[0].as_py()
+        ids, label = table.column("id").to_numpy(), table.column("label").to_numpy().copy()
         sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), ">u4").reshape(len(ids), -1).astype(np.uint32)
         full = [unpacked(s) for s in table.column("set").to_pylist()]
         size = np.array([len(s) for s in full])
-        joined: dict[int, int] = {}
-
-        def root(x: int) -> int:
-            while joined.get(x, x) != x:
-                x = joined[x]
-            return x
-
+        names, flat = np.unique(np.concatenate(full), return_inverse=True)  # shingles of the block, numbered
+        full = np.split(flat.astype(np.int32), np.cumsum(size)[:-1])
+        has = np.zeros(len(names), np.int32)
         found, there = [], np.flatnonzero(~query)
         for q in np.flatnonzero(query):
-            other = there[label[there] != label[q]]
-            other = other[(sig[other] == sig[q]).mean(1) >= least]
+            # of two classes that both ask, the smaller id does
+            other = there[(label[there] != label[q]) & (~asks[there] | (ids[there] > ids[q]))]
+            other = other[100 * np.minimum(size[other], size[q]) >= percent * np.maximum(size[other], size[q])]
+            same = sig[other] == sig[q]
+            earlier = same.reshape(len(other), trees, values)[:, :tree, :depth].all(2).any(1)
+            other = other[(same.mean(1) >= least) & ~earlier]
             if not len(other):
                 continue
-            flat = np.concatenate([full[o] for o in other])
-            at = np.minimum(np.searchsorted(full[q], flat), size[q] - 1)
-            shared = np.add.reduceat((full[q][at] == flat).astype(np.int64), np.cumsum(size[other]) - size[other])
+            has[full[q]] = 1
+            shared = np.add.reduceat(has[np.concatenate([full[o] for o in other])], np.cumsum(size[other]) - size[other])
+            has[full[q]] = 0
             for o in other[100 * shared >= percent * (size[other] + size[q] - shared)]:
-                one, two = root(int(label[o])), root(int(label[q]))
-                if one != two:
-                    joined[max(one, two)] = min(one, two)
+                if label[o] != label[q]:
+                    label[label == label[o]] = label[q]
                     found.append((min(ids[o], ids[q]), max(ids[o], ids[q])))
         a, b = zip(*found, strict=True) if found else ((), ())
         return pa.Table.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
@@ -272,7 +273,7 @@ def classes_and_links(docs: DataFrame, size: int = 5, percent: int = 80, trees:
     rest = crossing(pairs.join(best, ["a", "b"], "left_anti"), labels)
     links = links.unionByName(settle(confirmed(rest, sets, percent), "links"))
     labels = settle(components(links), "labels")
-    wide = settle(wide_regions(forest, labels, classes, sets, values, neighbours, percent, trees * values), "wide")
+    wide = settle(wide_regions(forest, labels, classes, sets, trees, values, depth, neighbours, percent), "wide")
     if not wide.isEmpty():
         labels = settle(components(links.unionByName(wide)), "labels")
     rows = meta.select("doc_id", "n_shingles", "k1", "k2").join(classes.select("k1", "k2", "n_shingles", F.col("id").alias("class_id")), ["k1", "k2", "n_shingles"], "left")

@@ -229,6 +229,22 @@ def test_dense_region_beyond_the_window(spark):
     assert got == _components(sets, 85) and rng
 
 
+def test_star_of_variants_in_a_crowded_region(spark):
+    """Hundreds of variants that are linked with one text in their middle, and hardly any two with each other."""
+    rng = random.Random(6)
+    centre = [f"w{i}" for i in range(200)]
+    values = []
+    for i in range(400):
+        words = list(centre)
+        for k in range(5):  # five words apart from each other, fifteen shingles: a likeness of 183 / 213
+            at = 40 * k + rng.randrange(3, 37)
+            words[at] = f"v{i}_{at}"
+        values.append(" ".join(words))
+    values[200:200] = [" ".join(centre)]
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(frame(spark, values), 3, 85).collect()}
+    assert got == dict.fromkeys(range(401), 0)
+
+
 EMAIL, IP, CARD, PHONE = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", r"[0-9]([\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]"
 
 
