@@ -2,21 +2,24 @@
 
 Each source is cut into blocks of equal size. Block j of a source with weight a/Q may not start before slot floor(j Q / a)
 and must end by slot ceil((j + 1) Q / a); earliest deadline first then runs one block a slot, and every source stays
-within one block of its share at any time. Weights are whole parts of Q, so the schedule repeats after Q slots: only one
-period is computed on the driver, however long the input, and a block's slot follows from its number by arithmetic.
+within one block of its share at any time. a and Q are whole numbers in the exact proportions of the given weights, nothing
+is rounded. The schedule repeats after Q slots, and a block's slot in a later period follows from its number by arithmetic.
+Weights without a small common denominator have no period shorter than the input: then the driver schedules every block.
 When a source runs out, a new phase begins with the weights of those that are left, so that all rows are kept.
 
 The place of a row in its source is exact and needs no task that holds a whole source: rows are dealt by (source, slice
 of the hash), ranked inside, and the slices' counts give offsets.
 
-Edge cases: a null source is a source of its own; a source without a weight gets the least weight given (or 1); repeated
+Edge cases: a null source is a source of its own; a source without a weight gets the least weight given (or 1); sources
+of weight 0 come when all others have ended; repeated
 rows take places of their own; an empty table gives an empty result; the last block of a source may be short.
 """
 
 from __future__ import annotations
 
 import heapq
-from collections.abc import Mapping
+import math
+from collections.abc import Iterator, Mapping
 from fractions import Fraction
 
 from pyspark.sql import DataFrame, Window
@@ -24,65 +27,79 @@ from pyspark.sql import functions as F
 
 from hyperladder.llm.common import fresh, partitions_for, settle
 
-#: Slots of a period: weights are rounded to whole parts of it (every source gets one at least).
+#: Least number of slots of a period; the period is a multiple of the weights' common denominator.
 PERIOD = 2520
 #: Rows of a slice of a source.
 SLICE_ROWS = 4_000
 
 
 def whole_parts(weights: Mapping, period: int = PERIOD) -> dict:
-    """Weights as whole parts of ``period``, summing to it, each at least 1 (largest remainders get what is left)."""
-    period = max(period, len(weights))
-    total = sum(weights.values())
-    spare = period - len(weights)
-    exact = {s: Fraction(w).limit_denominator(10**9) / Fraction(total).limit_denominator(10**9) * spare for s, w in weights.items()}
-    parts = {s: 1 + int(x) for s, x in exact.items()}
-    rest = sorted(exact, key=lambda s: (int(exact[s]) - exact[s], str(s)))
-    for s in rest[: period - sum(parts.values())]:
-        parts[s] += 1
-    return parts
-
-
-def period_schedule(parts: Mapping) -> list:
-    """The source of each slot of one period, by earliest deadline first among the blocks released."""
+    """Weights as whole numbers in exactly their proportions, with a sum of ``period`` at least. Without any weight above 0 all are equal."""
+    exact = {s: Fraction(w) for s, w in weights.items()}
+    if any(w < 0 for w in exact.values()):
+        raise ValueError("a weight is below 0")
+    if not any(exact.values()):
+        exact = dict.fromkeys(exact, Fraction(1))
+    whole = math.lcm(*(w.denominator for w in exact.values()))
+    parts = {s: int(w * whole) for s, w in exact.items() if w}
+    common = math.gcd(*parts.values())
+    parts = {s: n // common for s, n in parts.items()}
+    times = -(-period // sum(parts.values()))
+    return {s: n * times for s, n in parts.items()}
+
+
+def slots(parts: Mapping) -> Iterator[tuple]:
+    """(source, release, deadline) of each slot of one period, by earliest deadline first among the blocks released."""
     period = sum(parts.values())
     names = sorted(parts, key=str)
     waiting = [(0, n, 0) for n in range(len(names))]  # (release, source, block)
     heapq.heapify(waiting)
-    ready: list[tuple[int, int, int]] = []
-    out = []
-    for slot in range(period):
+    ready: list[tuple[int, int, int, int]] = []
+    slot = 0
+    while slot < period:
         while waiting and waiting[0][0] <= slot:
-            _, n, j = heapq.heappop(waiting)
-            heapq.heappush(ready, (-(-(j + 1) * period // parts[names[n]]), n, j))
+            release, n, j = heapq.heappop(waiting)
+            heapq.heappush(ready, (-(-(j + 1) * period // parts[names[n]]), n, j, release))
         if not ready:
             raise AssertionError("weights below one leave a slot without a block")
-        _, n, j = heapq.heappop(ready)
-        out.append(names[n])
+        deadline, n, j, release = heapq.heappop(ready)
+        yield names[n], release, deadline
         if j + 1 < parts[names[n]]:
             heapq.heappush(waiting, ((j + 1) * period // parts[names[n]], n, j + 1))
-    return out
+        slot += 1
+
+
+def period_schedule(parts: Mapping) -> list:
+    """The source of each slot of one period."""
+    return [s for s, _, _ in slots(parts)]
 
 
 def phases(blocks: Mapping, weights: Mapping, period: int = PERIOD) -> list[dict]:
-    """The plan: for each phase its first slot, schedule, and each source's first block; one phase for each source that ends."""
-    left, out, start, used = dict(blocks), [], 0, dict.fromkeys(blocks, 0)
-    left = {s: n for s, n in left.items() if n}
+    """The plan: for each phase its first slot, schedule, and each source's first block; one phase for each source that ends.
+
+    ``places`` has (slot, release, deadline) of each source's blocks in one period, or up to the end of a phase that is shorter.
+    """
+    out, start, used = [], 0, dict.fromkeys(blocks, 0)
+    left = {s: n for s, n in blocks.items() if n}
     while left:
         parts = whole_parts({s: weights[s] for s in left}, period)
-        schedule = period_schedule(parts)
-        places: dict = {s: [] for s in left}
-        for slot, s in enumerate(schedule):
-            places[s].append(slot)
-        # slot after the last block of each source, if this phase went on for ever
-        ends = {s: (n - 1) // parts[s] * len(schedule) + places[s][(n - 1) % parts[s]] + 1 for s, n in left.items()}
-        length = min(ends.values())
-        whole, rest = divmod(length, len(schedule))
-        done = {s: whole * parts[s] + sum(1 for p in places[s] if p < rest) for s in left}
-        out.append({"start": start, "period": len(schedule), "length": length, "places": places, "first": dict(used), "done": done})
-        for s in list(left):
-            used[s] += done[s]
-            left[s] -= done[s]
+        places: dict = {s: [] for s in parts}
+        for slot, (s, release, deadline) in enumerate(slots(parts)):
+            places[s].append((slot, release, deadline))
+            if len(places[s]) == left[s]:
+                size, length, done = slot + 1, slot + 1, {s: len(x) for s, x in places.items()}
+                break
+        else:
+            # slot after the last block of each source, if this phase went on for ever
+            size = sum(parts.values())
+            length = min((left[s] - 1) // n * size + places[s][(left[s] - 1) % n][0] + 1 for s, n in parts.items())
+            whole, rest = divmod(length, size)
+            done = {s: whole * n + sum(1 for p, _, _ in places[s] if p < rest) for s, n in parts.items()}
+        places = {s: x for s, x in places.items() if done[s]}
+        out.append({"start": start, "period": size, "length": length, "places": places, "first": {s: used[s] for s in places}, "done": done})
+        for s, n in done.items():
+            used[s] += n
+            left[s] -= n
             if not left[s]:
                 del left[s]
         start += length
@@ -122,32 +139,34 @@ def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int = 16, p
     target = {s: given.get(s, least) for s in counts}
     blocks = {s: -(-n // block_rows) for s, n in counts.items()}
     plan = phases(blocks, target, period)
-    rows, short = [], []
+    rows, short, last = [], [], {}
     for number, p in enumerate(plan):
         for s, places in p["places"].items():
-            for j, slot in enumerate(places):
-                rows.append((number, s, j, slot, len(places), p["period"], p["start"], p["first"][s]))
+            last[s] = p
+            rows.extend((number, s, j, *place) for j, place in enumerate(places))
     for s, n in counts.items():  # the slot and the missing rows of each source's short last block
         if n % block_rows:
-            number = next(i for i, p in enumerate(plan) if s in p["places"] and p["first"][s] + p["done"][s] == blocks[s])
-            p, j = plan[number], blocks[s] - 1 - plan[number]["first"][s]
-            slot = p["start"] + j // len(p["places"][s]) * p["period"] + p["places"][s][j % len(p["places"][s])]
+            p, j = last[s], blocks[s] - 1 - last[s]["first"][s]
+            slot = p["start"] + j // len(p["places"][s]) * p["period"] + p["places"][s][j % len(p["places"][s])][0]
             short.append((slot, block_rows - n % block_rows))
-    table = spark.createDataFrame(rows, "phase int, source string, step int, place_slot long, parts long, period long, start long, first_block long")
-    limits = spark.createDataFrame([(s, i, p["first"][s], p["first"][s] + p["done"][s], len(p["places"][s])) for i, p in enumerate(plan) for s in p["places"]], "source string, phase int, from_block long, to_block long, n_parts long")
-    missing = F.lit(0).cast("long")
-    for slot, n in short:  # at most one for each source
-        missing = missing + F.when(F.col("slot") > F.lit(slot), F.lit(n)).otherwise(F.lit(0))
-    out = placed.withColumn("block", F.floor(F.col("_place") / block_rows))
-    out = out.join(F.broadcast(limits), "source").where("block >= from_block and block < to_block")
-    out = out.withColumn("step", F.pmod(F.col("block") - F.col("from_block"), F.col("n_parts")).cast("int"))
-    out = out.join(F.broadcast(table), ["source", "phase", "step"])  # sources x period rows at most
-    turn = F.floor((F.col("block") - F.col("from_block")) / F.col("n_parts"))
-    slot = F.col("start") + turn * F.col("period") + F.col("place_slot")
+    table = spark.createDataFrame(rows, "phase int, source string, step int, place_slot long, place_release long, place_deadline long")
+    limits = spark.createDataFrame(
+        [(s, i, p["first"][s], p["first"][s] + p["done"][s], len(x), p["period"], p["start"]) for i, p in enumerate(plan) for s, x in p["places"].items()],
+        "source string, phase int, from_block long, to_block long, parts long, period long, start long",
+    )
+    missing = spark.createDataFrame([(short,)], "short array<struct<at:long,n:long>>")  # at most one for each source
+    # the phase and the place in it are found once for each block; rows then join their block
+    each = spark.createDataFrame(list(blocks.items()), "source string, n long").select("source", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("block"))
+    each = each.join(limits, "source").where("block >= from_block and block < to_block")
     index = F.col("block") - F.col("from_block")
-    out = out.withColumn("slot", slot.cast("long")).withColumn("release", (F.col("start") + F.floor(index * F.col("period") / F.col("parts"))).cast("long"))
-    out = out.withColumn("deadline", (F.col("start") + F.ceil((index + 1) * F.col("period") / F.col("parts"))).cast("long"))
-    out = out.withColumn("position", F.col("slot") * block_rows - missing + F.pmod(F.col("_place"), F.lit(block_rows)))
+    each = each.withColumn("step", F.pmod(index, F.col("parts")).cast("int")).withColumn("turn", F.floor(index / F.col("parts")))
+    each = each.join(table, ["source", "phase", "step"]).crossJoin(F.broadcast(missing))
+    begin = F.col("start") + F.col("turn") * F.col("period")
+    each = each.select("source", "block", "phase", *[(begin + F.col(f"place_{x}")).cast("long").alias(x) for x in ("slot", "release", "deadline")], "short")
+    gone = F.aggregate(F.filter("short", lambda x: x["at"] < F.col("slot")), F.lit(0).cast("long"), lambda n, x: n + x["n"])
+    each = each.withColumn("before", F.col("slot") * block_rows - gone).drop("short")
+    out = placed.withColumn("block", F.floor(F.col("_place") / block_rows)).join(each, ["source", "block"])
+    out = out.withColumn("position", F.col("before") + F.pmod(F.col("_place"), F.lit(block_rows)))
     return out.select("doc_id", F.nullif("source", F.lit("\0none")).alias("source"), F.col("_place").alias("place"), "block", "phase", "slot", F.col("position").cast("long").alias("position"), "release", "deadline")
 
 

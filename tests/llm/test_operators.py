@@ -6,6 +6,7 @@ import random
 import re
 import zlib
 from collections import Counter
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -363,6 +364,25 @@ def test_schedule_deviates_by_less_than_a_block(weights):
         assert all(abs(seen[x] - slot * parts[x] / len(schedule)) < 1 for x in parts)
 
 
+@pytest.mark.parametrize("weights", [{"a": 5, "b": 2, "c": 1}, {"a": 0.3, "b": 0.7**0.7, "c": 1e-3}, {i: 1 + i % 7 for i in range(3000)}])
+def test_deviation_from_the_given_weights_over_many_periods(weights):
+    blocks = {s: int(w * 9000 / sum(weights.values())) + 3 for s, w in weights.items()}
+    total, (p, *_) = sum(map(Fraction, weights.values())), mixing.phases(blocks, weights, 120)
+    assert p["length"] > 2000 and sum(p["done"].values()) == p["length"]
+    for s, places in p["places"].items():
+        for j in range(p["done"][s]):
+            slot = places[j % len(places)][0] + j // len(places) * p["period"]
+            share = Fraction(weights[s]) / total
+            assert j - 1 < slot * share < j + 1 and j < (slot + 1) * share + 1
+    assert mixing.whole_parts({"a": 5, "b": 2, "c": 1}, 2520) == {"a": 1575, "b": 630, "c": 315}
+
+
+def test_mixing_of_many_sources(spark):
+    df = spark.createDataFrame([(i, f"s{i % 700}") for i in range(3500)], "doc_id long, source string")
+    rows = sorted(mixing.mix(df, {f"s{i}": 1 + i % 5 for i in range(700)}, block_rows=2).collect(), key=lambda r: r["position"])
+    assert [r["position"] for r in rows] == list(range(3500)) and all(r["release"] <= r["slot"] < r["deadline"] for r in rows)
+
+
 def test_mixing(spark):
     df = spark.createDataFrame([(i, f"t{i}", "big" if i % 3 else "small" if i % 2 else None) for i in range(500)], "doc_id long, text string, source string")
     rows = sorted(mixing.mix(df, {"big": 3, "small": 2, None: 1}, block_rows=4).collect(), key=lambda r: r["position"])
