@@ -1,10 +1,10 @@
 """Information-theoretic sanitisation of personal data, with DataFrame functions only.
 
 Protected entities are found by pattern: e-mail addresses, IP addresses, card numbers and phone numbers. The corpus then
-tells which other terms give an entity away: for a term t near mentions of an entity e, P(e | t) is the share of the documents
-with t that also have t next to e, and log2(P(e | t) / P(e)) the information that t discloses about e. A term that passes both
-thresholds, in enough different surroundings (equal passages count once), is removed if it all but names the entity, else
-generalised.
+tells which other terms give an entity away: for a term t that stands near mentions of an entity e, P(e | t) is the share of
+the documents with t that also have e, wherever in the text, and log2(P(e | t) / P(e)) the information that t discloses about
+e. A term that passes both thresholds, in enough different surroundings (equal passages count once), is removed if it all but
+names the entity, else generalised: everywhere, also in documents without a mention.
 
 Patterns run without backtracking over long runs: a look-behind lets a match start only where a run starts (or where the last
 match ended), which gives the same leftmost matches. Offsets count code points; they follow from the lengths of the pieces
@@ -16,7 +16,7 @@ matches that fail a check are dropped and not tried again; an empty table gives
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from hyperladder.llm.common import WORD, settle, text_or_empty
@@ -132,32 +132,71 @@ def term_of(word: Column) -> Column:
     return F.regexp_replace(F.lower(word), r"^[^\p{L}\p{N}]++|[^\p{L}\p{N}]+$", "")
 
 
-def disclosures(docs: DataFrame, near: DataFrame, surroundings_: int = SURROUNDINGS, disclosure: float = DISCLOSURE, bits: float = BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def same_row(a: DataFrame, b: DataFrame) -> Column:
+    """Whether rows (doc_id, key) of ``a`` and (_id, _key) of ``b`` are the same."""
+    return a["doc_id"].eqNullSafe(b["_id"]) & (a["key"] == b["_key"])
+
+
+def renamed(rows: DataFrame) -> DataFrame:
+    return rows.withColumnsRenamed({"doc_id": "_id", "key": "_key"})
+
+
+def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
+    return rows.select("doc_id", F.xxhash64("text").alias("key"), "text")
+
+
+def terms_in(texts: DataFrame) -> DataFrame:
+    """One row for each row and different term of it."""
+    words = F.array_distinct(F.regexp_extract_all("text", F.lit(WORD), F.lit(0)))
+    return texts.select("doc_id", "key", F.explode(F.array_distinct(F.transform(words, term_of))).alias("term"))
+
+
+def disclosures(docs: DataFrame, rows: DataFrame, near: DataFrame, surroundings_: int = SURROUNDINGS, disclosure: float = DISCLOSURE, bits: float = BITS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(entity, term, given, bits) of terms that disclose an entity; document counts cover the whole corpus."""
-    pairs = near.groupBy("entity", "term").agg(F.count_distinct("context").alias("contexts"), F.count_distinct("doc_id").alias("together"))
+    entities = rows.where(F.size("mentions") > 0).select("doc_id", "key", F.explode(F.array_distinct(F.transform("mentions", lambda m: F.concat_ws(":", m["kind"], m["value"])))).alias("entity"))
+    with_entity = entities.groupBy("entity").agg(F.count(F.lit(1)).alias("with_entity"))
+    pairs = near.groupBy("entity", "term").agg(F.count_distinct("context").alias("contexts"))
     near_term = near.groupBy("term").agg(F.count_distinct("doc_id").alias("near_term"))
-    # documents with the term near any mention are some of those with the term: what fails on them already fails on all
-    pairs = pairs.where(F.col("contexts") >= surroundings_).join(near_term, "term").where(F.col("together") >= F.lit(disclosure) * F.col("near_term"))
-    pairs = settle(pairs.drop("near_term"), "pairs")
-    with_entity = near.groupBy("entity").agg(F.count_distinct("doc_id").alias("with_entity"))
-    words = F.array_distinct(F.regexp_extract_all(text_or_empty(text_col), F.lit(WORD), F.lit(0)))
-    terms = docs.select(F.explode(F.array_distinct(F.transform(words, term_of))).alias("term")) if not pairs.isEmpty() else docs.select(F.lit("").alias("term")).limit(0)
-    with_term = terms.join(pairs.select("term").distinct(), "term", "left_semi").groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
+    # no more documents can have both than have the entity, and no fewer have the term than have it near any mention
+    pairs = pairs.where(F.col("contexts") >= surroundings_).join(near_term, "term").join(with_entity, "entity").where(F.col("with_entity") >= F.lit(disclosure) * F.col("near_term"))
+    pairs = settle(pairs.select("entity", "term", "with_entity"), "pairs")
+    if pairs.isEmpty():
+        return pairs.select("entity", "term", F.lit(0.0).alias("given"), F.lit(0.0).alias("bits"))
+    texts = keyed(docs, id_col, text_col)
+    with_term = terms_in(texts).join(pairs.select("term").distinct(), "term", "left_semi").groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
+    pairs = settle(pairs.join(with_term, "term").where(F.col("with_entity") >= F.lit(disclosure) * F.col("with_term")), "pairs")
+    # rows with such an entity, then those of them with the term as well
+    asked = settle(renamed(entities.join(pairs.select("entity").distinct(), "entity", "left_semi").distinct()), "asked")
+    ids = asked.select("_id", "_key").distinct()
+    inside = terms_in(texts.join(ids, same_row(texts, ids), "left_semi")).join(pairs.select("term").distinct(), "term", "left_semi")
+    both = inside.join(asked, same_row(inside, asked)).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("together"))
     total = F.lit(float(max(1, docs.count())))
-    rated = pairs.join(with_term, "term").join(with_entity, "entity").withColumn("given", F.least(F.col("together") / F.col("with_term"), F.lit(1.0)))
+    rated = pairs.join(both, ["entity", "term"]).withColumn("given", F.col("together") / F.col("with_term"))
     rated = rated.withColumn("bits", F.log2(F.col("given") * total / F.col("with_entity")))
     return rated.where((F.col("given") >= disclosure) & (F.col("bits") >= bits)).select("entity", "term", "given", "bits")
 
 
+def occurrences(docs: DataFrame, terms: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, key, start, end, given: each word of any document that is one of ``terms`` (term, given)."""
+    texts = keyed(docs, id_col, text_col)
+    hit = settle(renamed(terms_in(texts).join(terms, "term", "left_semi").select("doc_id", "key").distinct()), "hit")
+    chosen = texts.join(hit, same_row(texts, hit), "left_semi").dropDuplicates(["doc_id", "key"])
+    pieces = chosen.select("doc_id", "key", F.posexplode(F.split("text", r"[\x20\x09-\x0D]", -1)).alias("at", "word"))
+    before = Window.partitionBy("doc_id", "key").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)  # the words of one text
+    start = F.coalesce(F.sum(F.length("word") + 1).over(before), F.lit(0)).cast("int")
+    words = pieces.withColumn("start", start).where("word <> ''").withColumn("end", F.col("start") + F.length("word"))
+    return words.withColumn("term", term_of(F.col("word"))).join(terms, "term").select("doc_id", "key", "start", "end", "given")
+
+
 def marked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **limits) -> DataFrame:
-    """doc_id, key, spans of each kind, and ``terms``: spans of disclosing terms (start, end, given)."""
+    """doc_id, key, spans of each kind, and ``terms``: spans of disclosing terms (start, end, given), all that there are."""
     rows = settle(found(docs, id_col, text_col), "found")
     near = settle(surroundings(rows), "surroundings")
-    hits = near.join(disclosures(docs, near, id_col=id_col, text_col=text_col, **limits), ["entity", "term"])
-    hits = hits.groupBy("doc_id", "key", "start", "end").agg(F.max("given").alias("given"))
-    hits = hits.groupBy("doc_id", "key").agg(F.array_sort(F.collect_list(F.struct("start", "end", "given"))).alias("terms"))  # at most some words for each mention of one text
-    hits = hits.withColumnRenamed("doc_id", "_id").withColumnRenamed("key", "_key")
-    joined = rows.join(hits, rows["doc_id"].eqNullSafe(hits["_id"]) & (rows["key"] == hits["_key"]), "left")
+    terms = settle(disclosures(docs, rows, near, id_col=id_col, text_col=text_col, **limits).groupBy("term").agg(F.max("given").alias("given")), "terms")
+    hits = occurrences(docs, terms, id_col, text_col)
+    hits = renamed(hits.groupBy("doc_id", "key").agg(F.array_sort(F.collect_list(F.struct("start", "end", "given"))).alias("terms")))  # at most the words of one text
+    joined = rows.join(hits, same_row(rows, hits), "left")
     return joined.select("doc_id", "key", *KINDS, F.coalesce("terms", F.array().cast("array<struct<start:int,end:int,given:double>>")).alias("terms"))
 
 
@@ -176,7 +215,7 @@ def spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **lim
 
 
 def sanitise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", removal: float = REMOVAL, **limits) -> DataFrame:
-    """doc_id, text: entities replaced by their kind, disclosing terms removed or replaced by [TERM]; of overlapping spans the first counts."""
+    """doc_id, text: entities replaced by their kind, disclosing terms removed or replaced by [TERM]; of overlapping spans the first counts, and what the others have beyond it goes as well."""
     rows = marked(docs, id_col, text_col, **limits)
     cut = F.array_sort(F.concat(
         *[F.transform(k, partial_of(lambda kind, s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.lit(f"[{kind.upper()}]").alias("put")), k)) for k in KINDS],
@@ -190,7 +229,7 @@ def sanitise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", re
     def step(acc: Column, s: Column) -> Column:
         more = F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, s["start"] - acc["at"]), s["put"])
         late = s["start"] >= acc["at"]
-        return F.struct(F.when(late, s["end"]).otherwise(acc["at"]).alias("at"), F.when(late, more).otherwise(acc["out"]).alias("out"))
+        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(late, more).otherwise(acc["out"]).alias("out"))
 
     built = F.aggregate("cut", start, step, lambda acc: F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, F.length("text"))))
     return texts.select("doc_id", F.coalesce(built, F.col("text")).alias("text"))

@@ -285,6 +285,19 @@ def test_pii_disclosing_terms(spark):
     assert clean[0] == "alpha    [EMAIL] then alpha0 again." and clean[10] == values[10]
 
 
+def test_pii_terms_far_from_mentions(spark):
+    names = ["alpha", "beta", "gamma", "delta", "eps", "zeta"]
+    far = " ".join(f"é{i}" for i in range(60))
+    values = [f"{w} about Zorgo mail boss@corp.com then {w}{i} {far}\n\t(Zorgo)  again." for i, w in enumerate(names)] + [f"zorgo 😀 alone{i} zorgo" for i in range(3)]
+    values += [f"other text number{i} about mail then again {far}" for i in range(200)]
+    rows = {r["doc_id"]: r["spans"] for r in pii.spans(frame(spark, values)).collect()}
+    for i, t in enumerate(values):
+        want = [f"term:{m.start()}:{m.end()}" for m in re.finditer(r"\S+", t) if m.group().strip("()").lower() == "zorgo"]
+        assert [x for x in rows[i].split(",") if x.startswith("term")] == want, i
+    clean = {r["doc_id"]: r["text"] for r in pii.sanitise(frame(spark, values)).collect()}
+    assert clean[6] == "[TERM] 😀 alone0 [TERM]" and not any("zorgo" in t.lower() for t in clean.values())
+
+
 def test_repeats(spark):
     rng = random.Random(5)
     passage = "".join(rng.choice("abcdefgh ") for _ in range(90))
