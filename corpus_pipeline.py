@@ -33,8 +33,8 @@ def in_mixed_order(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Piece ids of every document, with the scores of its best segmentations."""
-    return sentencepieces.encode(docs, n=4).select("doc_id", "n_pieces", "score", "ids", "nbest_scores", F.col("round_trip"))
+    """Piece ids of every document, with the scores of its best segmentations and what they replace."""
+    return sentencepieces.encode(docs, n=4).select("doc_id", "n_pieces", "score", "ids", "nbest_scores", "nbest_edits", F.col("round_trip"))
 
 
 STAGES = [("quality", good_quality), ("exact_dedup", without_copies), ("near_dedup", without_near_copies), ("mixing", in_mixed_order), ("sentencepiece", encoded)]

@@ -238,12 +238,12 @@ def solve(points: np.ndarray, starts: np.ndarray, sizes: np.ndarray, vocab: Voca
     return Solved(best, best - second, first, edges)
 
 
-def encode_block(texts: list[str], vocab: Vocabulary, n: int) -> list[tuple[np.ndarray, list[float], list[int]]]:
-    """For each text: ids of the best segmentation, scores of the n best, and their numbers of pieces."""
+def encode_block(texts: list[str], vocab: Vocabulary, n: int) -> list[tuple[np.ndarray, list[float], list[list[tuple]]]]:
+    """For each text: ids of the best segmentation, scores of the n best, and the edits (place, length, ids) that turn the best into each."""
     docs = [marked(t) for t in texts]
     sizes = np.array([len(d) for d in docs])
     if not sizes.sum():
-        return [(np.zeros(0, np.int32), [0.0], [0]) for _ in texts]
+        return [(np.zeros(0, np.int32), [0.0], [[]]) for _ in texts]
     points = np.concatenate(docs)
     opens = np.concatenate([[0], np.cumsum(sizes)])
     cut = np.concatenate([[True], ~vocab.inside[_pair(points[:-1], points[1:])]])
@@ -283,38 +283,50 @@ def encode_block(texts: list[str], vocab: Vocabulary, n: int) -> list[tuple[np.n
     gaps = solved.gap[which]
     cache: dict[int, list] = {}
 
-    def paths(j: int) -> list[tuple[float, int]]:
-        """Gap and number of pieces of the n best paths of a distinct word."""
+    def paths(j: int) -> list[tuple[float, tuple[int, ...]]]:
+        """Gap and ids of the n best paths of a distinct word; the one in ``ids`` is the first, also among equals."""
         if j not in cache:
             word = points[starts[where[j]] : starts[where[j]] + lengths[where[j]]]
             found = astar(word, vocab, n)
-            cache[j] = [(found[0][0] - s, sum(1 if e >= 0 else len(vocab.fallback(int(word[-1 - e]))) for e in p)) for s, p in found]
+            spelled = [(max(found[0][0] - s, 0.0), tuple(i for e in p for i in ([e] if e >= 0 else vocab.fallback(int(word[-1 - e]))))) for s, p in found]
+            first = tuple(flat[begin[j] : begin[j] + width[j]].tolist())
+            cache[j] = [(0.0, first), *[x for x in spelled if x[1] != first]][:n]
         return cache[j]
 
     out = []
     for d in range(len(texts)):
         a, b = doc_words[d], doc_words[d + 1]
-        best, pieces = float(best_upto[b] - best_upto[a]), int(out_at[b] - out_at[a])
-        scores, counts = [best], [pieces]
+        best = float(best_upto[b] - best_upto[a])
+        scores, edits = [best], [[]]
         if n > 1 and b > a:
             own_gaps = gaps[a:b]
             near = np.argpartition(own_gaps, n - 2)[: n - 1] if b - a > n - 1 else np.arange(b - a)
             near = near[np.isfinite(own_gaps[near])]
             near = near[np.argsort(own_gaps[near], kind="stable")]
-            for gap, more in merge_best([paths(int(which[a + i])) for i in near], n)[1:]:
+            lists = [paths(int(which[a + i])) for i in near]
+            for gap, at in merge_best(lists, n)[1:]:
                 scores.append(best - gap)
-                counts.append(pieces + more)
-        out.append((ids[out_at[a] : out_at[b]], scores, counts))
+                edits.append(sorted((int(out_at[a + w] - out_at[a]), int(out_width[a + w]), lists[k][at[k]][1]) for k, w in enumerate(near) if at[k]))
+        out.append((ids[out_at[a] : out_at[b]], scores, edits))
     return out
 
 
-def merge_best(lists: list[list[tuple[float, int]]], n: int) -> list[tuple[float, int]]:
-    """The n least sums of one entry of each list (sorted by gap, the first of gap 0), with the change in pieces."""
+def edited(ids, edits) -> list[int]:
+    """The ids of a segmentation from those of the best and its edits (place, length, ids)."""
+    out, done = [], 0
+    for place, length, other in edits:
+        out += [*ids[done:place], *other]
+        done = place + length
+    return [int(i) for i in [*out, *ids[done:]]]
+
+
+def merge_best(lists: list[list[tuple[float, tuple[int, ...]]]], n: int) -> list[tuple[float, tuple[int, ...]]]:
+    """The n least sums of one entry of each list (sorted by gap, the first of gap 0), with the entries taken."""
     start = (0,) * len(lists)
     heap, seen, out = [(0.0, start)], {start}, []
     while heap and len(out) < n:
         gap, at = heapq.heappop(heap)
-        out.append((gap, sum(paths[i][1] - paths[0][1] for paths, i in zip(lists, at, strict=True))))
+        out.append((gap, at))
         for k, (paths, i) in enumerate(zip(lists, at, strict=True)):
             if i + 1 < len(paths):
                 after = (*at[:k], i + 1, *at[k + 1 :])
@@ -325,12 +337,15 @@ def merge_best(lists: list[list[tuple[float, int]]], n: int) -> list[tuple[float
 
 
 def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 2_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_pieces, score, ids (best segmentation), nbest_scores, nbest_pieces, round_trip (decoding gives the text)."""
+    """doc_id, n_pieces, score, ids (best segmentation), nbest_scores, nbest_pieces, nbest_edits, round_trip (decoding each gives the text).
+
+    ``nbest_edits`` has for each of the n best the places and lengths in ``ids`` that other ids take (see ``edited``)."""
     vocab = Vocabulary.read(model) if isinstance(model, str) else model
     shared = docs.sparkSession.sparkContext.broadcast(vocab)  # one vocabulary, some 32,000 pieces
 
     def kernel(batches):
         vocab = shared.value
+        edits_type = pa.list_(pa.list_(pa.struct([("place", pa.int32()), ("length", pa.int32()), ("ids", pa.list_(pa.int32()))])))
         names = np.full(len(vocab.pieces), -1, np.int64)
         names[list(vocab.bytes_.values())] = list(vocab.bytes_)
         raw = [bytes([b]) if b >= 0 else p.replace("▁", " ").encode() for p, b in zip(vocab.pieces, names.tolist(), strict=True)]
@@ -344,19 +359,24 @@ def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_c
                     end += 1
                 found = encode_block(texts[at:end], vocab, n)
                 whole = [b"".join(map(raw.__getitem__, ids.tolist()))[1:] == t.encode() for (ids, _, _), t in zip(found, texts[at:end], strict=True)]
+                spell = lambda ids: b"".join(map(raw.__getitem__, ids))
+                # an alternative gives the text if the best does and each of its edits stands for the same bytes
+                whole = [w and all(spell(new) == spell(f[0][p : p + k].tolist()) for e in f[2] for p, k, new in e) for w, f in zip(whole, found, strict=True)]
+                counts = [[len(f[0]) + sum(len(new) - k for _, k, new in e) for e in f[2]] for f in found]
+                edits = pa.array([[[{"place": p, "length": k, "ids": list(new)} for p, k, new in e] for e in f[2]] for f in found], edits_type)
                 flat = pa.array(np.concatenate([f[0] for f in found]), pa.int32())
                 bounds = pa.array(np.concatenate([[0], np.cumsum([len(f[0]) for f in found])]).astype(np.int32))
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(ids_[at:end], pa.int64()), pa.array([len(f[0]) for f in found], pa.int64()), pa.array([f[1][0] for f in found], pa.float64()), pa.ListArray.from_arrays(bounds, flat),
-                        pa.array([f[1] for f in found], pa.list_(pa.float64())), pa.array([f[2] for f in found], pa.list_(pa.int64())), pa.array(whole, pa.bool_()),
+                        pa.array([f[1] for f in found], pa.list_(pa.float64())), pa.array(counts, pa.list_(pa.int64())), edits, pa.array(whole, pa.bool_()),
                     ],
-                    ["doc_id", "n_pieces", "score", "ids", "nbest_scores", "nbest_pieces", "round_trip"],
+                    ["doc_id", "n_pieces", "score", "ids", "nbest_scores", "nbest_pieces", "nbest_edits", "round_trip"],
                 )
                 at = end
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
-    return rows.mapInArrow(kernel, "doc_id long, n_pieces long, score double, ids array<int>, nbest_scores array<double>, nbest_pieces array<long>, round_trip boolean")
+    return rows.mapInArrow(kernel, "doc_id long, n_pieces long, score double, ids array<int>, nbest_scores array<double>, nbest_pieces array<long>, nbest_edits array<array<struct<place:int,length:int,ids:array<int>>>>, round_trip boolean")
 
 
 def decode(encoded: DataFrame, model: str | Vocabulary = MODEL) -> DataFrame:

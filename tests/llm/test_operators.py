@@ -341,6 +341,15 @@ def test_pieces(spark):
     assert texts_ == {i: t or "" for i, t in enumerate(values)}
 
 
+def test_every_segmentation_decodes_to_its_text(spark):
+    values = [*texts(20), "▁x  y", "日本 語 😀", "aaaaaaa aaaa", "a" * 300]
+    vocab = sentencepieces.Vocabulary.read()
+    for r in sentencepieces.encode(frame(spark, values), n=5).collect():
+        all_ids = [tuple(sentencepieces.edited(r["ids"], e)) for e in r["nbest_edits"]]
+        assert all_ids[0] == tuple(r["ids"]) and len(set(all_ids)) == len(all_ids) == len(r["nbest_scores"]) and r["round_trip"]
+        assert [len(ids) for ids in all_ids] == r["nbest_pieces"] and all(vocab.decode(ids) == (values[r["doc_id"]] or "") for ids in all_ids)
+
+
 def test_nbest_against_all_segmentations():
     vocab = sentencepieces.Vocabulary.of(["▁", "a", "b", "ab", "ba", "▁a", "aab", "▁▁"], [-3.0, -2, -2.5, -3.1, -3, -4, -5, -4.0], [True] * 8, {i: 100 + i for i in range(256)})
     rng = random.Random(3)
