@@ -1,4 +1,5 @@
-"""Where intermediate tables go: the shared folder of ``spark.checkpoint.dir``, or one of our own where that is unset."""
+"""Where intermediate tables go: the shared folder of ``spark.checkpoint.dir``. Where that is unset, a folder of our own: below
+the warehouse on a cluster, whose machines share it, and a temporary one in local mode, where there is one machine."""
 
 from __future__ import annotations
 
@@ -7,14 +8,21 @@ import uuid
 
 from pyspark.sql import SparkSession
 
-
 _own: dict[str, str] = {}
 
 
-def scratch(spark: SparkSession, name: str) -> str:
+def shared_folder(spark: SparkSession) -> str:
     base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        app = spark.sparkContext.applicationId
-        base = _own.get(app) or "file://" + tempfile.mkdtemp(prefix="hyperladder-")
-        _own[app] = base
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    if base:
+        return base.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/hyperladder-scratch"
+    app = spark.sparkContext.applicationId
+    if app not in _own:
+        _own[app] = "file://" + tempfile.mkdtemp(prefix="hyperladder-")
+    return _own[app]
+
+
+def scratch(spark: SparkSession, name: str) -> str:
+    """A fresh path below the shared folder."""
+    return f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
