@@ -2,29 +2,19 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from hyperladder.sources.scratch import scratch
+
 #: Words are runs of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-_own: dict[str, str] = {}
-
-
-def scratch(spark: SparkSession, name: str) -> str:
-    """A fresh path below the shared folder that ``spark.checkpoint.dir`` names; only where that is unset, one of our own."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        app = spark.sparkContext.applicationId
-        base = _own.get(app) or "file://" + tempfile.mkdtemp(prefix="hyperladder-")
-        _own[app] = base
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+#: Stands for a null id wherever ids are ordered: nulls sort first.
+LEAST_ID = -(1 << 63)
 
 
 def settle(df: DataFrame, name: str) -> DataFrame:
@@ -65,24 +55,24 @@ def partitions_for(amount: float, each: float, least: int = 8) -> int:
 
 
 def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
-    """A pandas UDF that gives the range of a key: the number of splitters at or below it.
+    """A function of a key column (and a tie column, where ``ties`` are given) to its range: the number of splitters at or below it.
 
-    Splitters are sorted by (key, tie). With ``ties`` the UDF takes two columns.
+    Splitters are sorted by (key, tie). Null keys and ties count as the least of all: they never reach pandas, where they would
+    turn whole numbers to floats.
     """
-    keys = np.asarray(splitters).astype(np.int64) if len(splitters) else np.zeros(0, np.int64)
+    keys = np.asarray(splitters, dtype=np.int64)
+    second = np.zeros(len(keys), np.int64) if ties is None else np.asarray(ties, dtype=np.int64)
+    order = np.lexsort((second, keys))
+    if (order != np.arange(len(keys))).any():
+        raise ValueError("splitters must be sorted")
 
     @F.pandas_udf("int")
     def by_key(key: pd.Series) -> pd.Series:
-        return pd.Series(np.searchsorted(keys, key.to_numpy(dtype=np.int64, na_value=np.iinfo(np.int64).min), "right").astype(np.int32))
-
-    if ties is None:
-        return by_key
-    second = np.asarray(ties).astype(np.int64) if len(ties) else np.zeros(0, np.int64)
+        return pd.Series(np.searchsorted(keys, key.to_numpy(), "right").astype(np.int32))
 
     @F.pandas_udf("int")
     def by_both(key: pd.Series, tie: pd.Series) -> pd.Series:
-        k = key.to_numpy(dtype=np.int64)
-        t = tie.to_numpy(dtype=np.int64, na_value=np.iinfo(np.int64).min)
+        k, t = key.to_numpy(), tie.to_numpy()
         low, high = np.searchsorted(keys, k, "left"), np.searchsorted(keys, k, "right")
         out = high.astype(np.int32)
         for start in np.unique(low[low < high]):
@@ -91,7 +81,8 @@ def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
             out[rows] = start + np.searchsorted(second[start:stop], t[rows], "right")
         return pd.Series(out)
 
-    return by_both
+    least = lambda c: F.coalesce((F.col(c) if isinstance(c, str) else c).cast("long"), F.lit(LEAST_ID))
+    return lambda *columns: (by_key if ties is None else by_both)(*map(least, columns))
 
 
 def weighted_splitters(sample: pd.DataFrame, ranges: int) -> pd.DataFrame:
@@ -112,7 +103,7 @@ def size_weighted_sample(df: DataFrame, key: str, tie: str, weight: str, total:
     draw = max(total / max(rows, 1), 1e-12)
     u = (F.pmod(F.xxhash64(F.col(key), F.col(tie), F.lit(seed)), F.lit(1 << 30)) + F.lit(0.5)) / F.lit(float(1 << 30))
     picked = df.where(u * F.lit(draw) < F.col(weight)).select(
-        F.col(key).cast("long").alias("key"), F.coalesce(F.col(tie).cast("long"), F.lit(-(1 << 63))).alias("tie"), F.greatest(F.col(weight).cast("double"), F.lit(draw)).alias("weight")
+        *[F.coalesce(F.col(c).cast("long"), F.lit(LEAST_ID)).alias(name) for c, name in ((key, "key"), (tie, "tie"))], F.greatest(F.col(weight).cast("double"), F.lit(draw)).alias("weight")
     )
     return picked.toPandas()
 

@@ -7,7 +7,8 @@ NumPy arrays; windows never cross documents.
 
 Edge cases: null counts as empty, whose fingerprint is empty; a text shorter than ``k`` is one hash of the whole text at
 position 0; one with fewer than ``w`` hashes is one window; two empty fingerprints are alike (1.0), an empty one and
-another are not (0.0); repeated rows and ids are fingerprinted each, equal ids in order of text.
+another are not (0.0); repeated rows and ids are fingerprinted each, equal ids in order of text; null ids come first, in order
+of text; an empty table gives an empty result; texts of any length are fingerprinted whole.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import partitions_for, range_of, size_weighted_sample, text_or_empty, weighted_splitters
+from hyperladder.llm.common import LEAST_ID, partitions_for, range_of, size_weighted_sample, text_or_empty, weighted_splitters
 
 K, W = 12, 20
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -145,10 +146,10 @@ def with_edits(docs: DataFrame, k: int = K, w: int = W, id_col: str = "doc_id",
     ranges = partitions_for(total, 24e6, 12)
     cuts = weighted_splitters(size_weighted_sample(sized, "doc_id", "tie", "weight", total, 32 * ranges), ranges)["key"].drop_duplicates().to_numpy()
     in_range = range_of(cuts)
-    heads = rows.select(in_range("doc_id").alias("range"), F.struct(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("id")).alias("head")).groupBy("range").agg(F.min("head.id").alias("id")).orderBy("range").collect()
+    heads = rows.select(in_range("doc_id").alias("range"), F.struct(F.coalesce("doc_id", F.lit(LEAST_ID)).alias("id")).alias("head")).groupBy("range").agg(F.min("head.id").alias("id")).orderBy("range").collect()
     before = {h["id"]: heads[i - 1]["range"] for i, h in enumerate(heads)}  # one entry for each range
     pairs = spark.createDataFrame([(i, r) for i, r in before.items()], "head long, into int")
-    dealt = rows.withColumn("range", in_range("doc_id")).join(F.broadcast(pairs), F.coalesce("doc_id", F.lit(-(1 << 63))) == F.col("head"), "left")
+    dealt = rows.withColumn("range", in_range("doc_id")).join(F.broadcast(pairs), F.coalesce("doc_id", F.lit(LEAST_ID)) == F.col("head"), "left")
     own, sent = F.struct(F.col("range"), F.lit(0).alias("late")), F.struct(F.col("into").alias("range"), F.lit(1).alias("late"))
     dealt = dealt.select("doc_id", "text", F.explode(F.when(F.col("into").isNull(), F.array(own)).otherwise(F.array(own, sent))).alias("to")).select("to.range", "to.late", "doc_id", "text")
     dealt = dealt.repartition(max(1, len(heads)), "range").sortWithinPartitions("range", "late", "doc_id", "text")
