@@ -18,7 +18,7 @@ def op1_ppm(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from hyperladder.llm import exact_dedup
 
-    return exact_dedup.dedup(_docs(spark, sf_dir))
+    return exact_dedup.dedup_in_batches(_docs(spark, sf_dir), batches=2)
 
 
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
