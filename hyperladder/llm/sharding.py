@@ -7,7 +7,8 @@ borders are exact byte quantiles of that order. A group of equal texts stays in
 hundredth of a shard); a larger group is cut at the border, so shards differ by about a hundredth at most.
 
 Edge cases: null text has size 1; null ids sort first; repeated rows take places of their own; an empty table gives an
-empty result; with fewer records than shards some shards stay empty.
+empty result; with fewer records than shards some shards stay empty; a text heavier than a shard fills one of its own, and
+shards beside it may stay empty; other columns are not looked at.
 """
 
 from __future__ import annotations
@@ -19,29 +20,36 @@ from pyspark.sql import functions as F
 
 from hyperladder.llm.common import partitions_for, range_of, settle, size_weighted_sample, text_or_empty, weighted_splitters
 
-#: Rows a fine range should hold, sample keys a range gets, most fine ranges (bounds what the driver holds).
-RANGE_ROWS, KEYS_PER_RANGE, MOST_RANGES = 20_000, 32, 8192
+#: Rows a fine range should hold, sample keys a range gets, and fine ranges at first: beyond 1.3e9 records ranges hold more rows
+#: each (1.5 million, some 60 MB, at 1e11), which the sort inside a range spills.
+RANGE_ROWS, KEYS_PER_RANGE, FIRST_RANGES = 20_000, 32, 65_536
 #: A group of equal texts below this share of a shard is not cut.
 WHOLE_GROUP = 0.01
 
 
-def fine_ranges(records: DataFrame, least: int = 32, rounds: int = 3) -> tuple[pd.DataFrame, pd.DataFrame]:
-    """Splitters (key, tie) of records with columns h, doc_id, weight, and the rows and bytes of each range."""
+def fine_ranges(records: DataFrame, least: int = 32) -> tuple[pd.DataFrame, pd.DataFrame]:
+    """Splitters (key, tie) of records with columns h, doc_id, weight, and the rows and bytes of each range.
+
+    Ranges of over twice the mean weight are sampled again and subdivided until none is left or a round finds no new boundary,
+    as with one record, or equal ones, heavier than that. At most half of the ranges can be over, so rounds shrink.
+    """
     rows, total = records.agg(F.count(F.lit(1)), F.coalesce(F.sum("weight"), F.lit(0.0))).first()
-    ranges = min(MOST_RANGES, partitions_for(rows, RANGE_ROWS, least))
+    ranges = min(FIRST_RANGES, partitions_for(rows, RANGE_ROWS, least))
     sample = size_weighted_sample(records, "h", "doc_id", "weight", total, ranges * KEYS_PER_RANGE)
-    splitters = whole_groups(weighted_splitters(sample, ranges))
-    for turn in range(rounds):
+    splitters, turn = whole_groups(weighted_splitters(sample, ranges)), 0
+    while True:
         held = _held(records, splitters)
-        over = held[held["weight"] > 2 * total / ranges]["range"].to_numpy()
-        if not len(over) or len(splitters) >= MOST_RANGES:
-            break
-        inside = records.withColumn("range", _range(splitters)).where(F.col("range").isin([int(x) for x in over]))
-        weight = float(held[held["range"].isin(over)]["weight"].sum())
-        more = size_weighted_sample(inside, "h", "doc_id", "weight", weight, KEYS_PER_RANGE * 4 * len(over), seed=18 + turn)
-        parts = [weighted_splitters(more, 4 * len(over)), splitters]
-        splitters = pd.concat(parts).sort_values(["key", "tie"]).drop_duplicates().reset_index(drop=True)
-    return splitters, _held(records, splitters)
+        over = held[held["weight"] > 2 * total / ranges]
+        if not len(over):
+            return splitters, held
+        inside = records.withColumn("range", _range(splitters)).join(F.broadcast(records.sparkSession.createDataFrame([(int(x),) for x in over["range"]], "range int")), "range")
+        turn, pieces = turn + 1, int(np.ceil(2 * over["weight"].sum() * ranges / total))
+        more = size_weighted_sample(inside, "h", "doc_id", "weight", float(over["weight"].sum()), KEYS_PER_RANGE * pieces, seed=17 + turn)
+        parts = [weighted_splitters(more, pieces), splitters]
+        finer = pd.concat(parts).sort_values(["key", "tie"]).drop_duplicates().reset_index(drop=True)
+        if len(finer) == len(splitters):
+            return splitters, held
+        splitters = finer
 
 
 def whole_groups(splitters: pd.DataFrame) -> pd.DataFrame:
@@ -78,7 +86,7 @@ def shard(docs: DataFrame, shards: int = 8, id_col: str = "doc_id", text_col: st
     placed = placed.withColumn("rank", F.row_number().over(order)).withColumn("upto", F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0)))
     group = Window.partitionBy("range", "h")
     placed = placed.withColumn("group_bytes", F.sum("size").over(group)).withColumn("group_upto", F.max("upto").over(group))
-    placed = placed.join(F.broadcast(offsets), "range").join(F.broadcast(cut.withColumn("cut", F.lit(True))), "h", "left")  # both at most MOST_RANGES rows
+    placed = placed.join(F.broadcast(offsets), "range").join(F.broadcast(cut.withColumn("cut", F.lit(True))), "h", "left")  # one row for each range at most
     whole = F.col("cut").isNull() & (F.col("group_bytes") * F.lit(shards) <= F.lit(WHOLE_GROUP * total))
     middle = F.when(whole, F.col("group_upto") * 2 - F.col("group_bytes")).otherwise(F.col("upto") * 2 - F.col("size")) + F.col("byte_offset") * 2
     placed = placed.select(
