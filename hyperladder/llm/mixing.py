@@ -4,15 +4,16 @@ Each source is cut into blocks of equal size. Block j of a source with weight a/
 and must end by slot ceil((j + 1) Q / a); earliest deadline first then runs one block a slot, and every source stays
 within one block of its share at any time. a and Q are whole numbers in the exact proportions of the given weights, nothing
 is rounded. The schedule repeats after Q slots, and a block's slot in a later period follows from its number by arithmetic.
-Weights without a small common denominator have no period shorter than the input: then the driver schedules every block.
+Weights without a small common denominator have no period shorter than the input: then the driver schedules every block,
+a million of them or so by default, as blocks grow with the table.
 When a source runs out, a new phase begins with the weights of those that are left, so that all rows are kept.
 
 The place of a row in its source is exact and needs no task that holds a whole source: rows are dealt by (source, slice
 of the hash), ranked inside, and the slices' counts give offsets.
 
 Edge cases: a null source is a source of its own; a source without a weight gets the least weight given (or 1); sources
-of weight 0 come when all others have ended; repeated
-rows take places of their own; an empty table gives an empty result; the last block of a source may be short.
+of weight 0 come when all others have ended; repeated rows and null ids take places of their own; an empty table gives an empty
+result; the last block of a source may be short; columns of any name stay as they are; texts are moved, never read.
 """
 
 from __future__ import annotations
@@ -25,12 +26,21 @@ from fractions import Fraction
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import fresh, partitions_for, settle
+from hyperladder.llm.common import LEAST_ID, fresh, partitions_for, settle
 
 #: Least number of slots of a period; the period is a multiple of the weights' common denominator.
 PERIOD = 2520
+#: Stands for a null source.
+NO_SOURCE = "\0none"
 #: Rows of a slice of a source.
 SLICE_ROWS = 4_000
+#: Rows of a block at least, and blocks that the driver schedules, about: larger tables get larger blocks.
+BLOCK_ROWS, BLOCKS = 16, 1_000_000
+
+
+def rows_of_block(rows: int) -> int:
+    """The default size of a block, so that the driver's work has a bound whatever the table."""
+    return max(BLOCK_ROWS, -(-rows // BLOCKS))
 
 
 def whole_parts(weights: Mapping, period: int = PERIOD) -> dict:
@@ -125,16 +135,17 @@ def place_in_source(rows: DataFrame, id_col: str, source_col: str, seed: int = 1
     return joined.withColumn("_place", F.col("_off") + F.col("_rank") - 1).drop("_h", "_slice", "_rank", "_s", "_sl", "_off")
 
 
-def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int = 16, period: int = PERIOD, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
+def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int | None = None, period: int = PERIOD, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
     """doc_id, source, place (in its source), block, phase, slot, position (in the mixture, without gaps), release, deadline.
 
-    ``weights`` maps sources to target weights; without it, counts to the power 0.7.
+    ``weights`` maps sources to target weights; without it, counts to the power 0.7. ``block_rows`` is by default ``rows_of_block``.
     """
     spark = docs.sparkSession
-    keys = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(source_col).cast("string"), F.lit("\0none")).alias("source"))
+    keys = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)).alias("source"))
     placed = settle(place_in_source(keys, "doc_id", "source"), "placed")
     counts = {r["source"]: r["n"] for r in placed.groupBy("source").agg(F.count(F.lit(1)).alias("n")).collect()}  # one entry for each source, as the weights have
-    given = {("\0none" if s is None else s): w for s, w in weights.items()} if weights else tempered(counts)
+    block_rows = block_rows or rows_of_block(sum(counts.values()))
+    given = {(NO_SOURCE if s is None else s): w for s, w in weights.items()} if weights else tempered(counts)
     least = min(given.values(), default=1)
     target = {s: given.get(s, least) for s in counts}
     blocks = {s: -(-n // block_rows) for s, n in counts.items()}
@@ -167,21 +178,23 @@ def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int = 16, p
     each = each.withColumn("before", F.col("slot") * block_rows - gone).drop("short")
     out = placed.withColumn("block", F.floor(F.col("_place") / block_rows)).join(each, ["source", "block"])
     out = out.withColumn("position", F.col("before") + F.pmod(F.col("_place"), F.lit(block_rows)))
-    return out.select("doc_id", F.nullif("source", F.lit("\0none")).alias("source"), F.col("_place").alias("place"), "block", "phase", "slot", F.col("position").cast("long").alias("position"), "release", "deadline")
+    return out.select("doc_id", F.nullif("source", F.lit(NO_SOURCE)).alias("source"), F.col("_place").alias("place"), "block", "phase", "slot", F.col("position").cast("long").alias("position"), "release", "deadline")
 
 
-def mixed(docs: DataFrame, weights: Mapping | None = None, block_rows: int = 16, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
+def mixed(docs: DataFrame, weights: Mapping | None = None, block_rows: int | None = None, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
     """The rows of ``docs`` in the order of the mixture (ranges of positions, sorted inside), with their own columns."""
     total = docs.count()
     if not total:
         return docs
-    at, key = fresh(docs.columns, "_position"), fresh(docs.columns, "_occurrence")
+    at, own, of, key = (fresh(docs.columns, name) for name in ("_position", "_id", "_source", "_occurrence"))
     order = mix(docs, weights, block_rows, id_col=id_col, source_col=source_col)
-    occurrence = Window.partitionBy("_id", "_source").orderBy("position")
-    order = order.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("_id"), F.coalesce("source", F.lit("\0none")).alias("_source"), "position").withColumn("_n", F.row_number().over(occurrence))
-    rows = docs.withColumn("_id", F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63)))).withColumn("_source", F.coalesce(F.col(source_col).cast("string"), F.lit("\0none")))
-    rows = rows.withColumn(key, F.row_number().over(Window.partitionBy("_id", "_source").orderBy("_id")))
-    joined = rows.join(order.withColumnsRenamed({"_n": key, "position": at}), ["_id", "_source", key])
+    order = order.select(F.coalesce("doc_id", F.lit(LEAST_ID)).alias(own), F.coalesce("source", F.lit(NO_SOURCE)).alias(of), F.col("position").alias(at))
+    order = order.withColumn(key, F.row_number().over(Window.partitionBy(own, of).orderBy(at)))
+    rows = docs.withColumn(own, F.coalesce(F.col(id_col).cast("long"), F.lit(LEAST_ID))).withColumn(of, F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)))
+    # repeated ids are numbered by what is in the row: a task that runs twice numbers them alike
+    whole = F.xxhash64(*[F.to_json(F.struct(F.col(f"`{f.name}`"))) if "map<" in f.dataType.simpleString() else F.col(f"`{f.name}`") for f in docs.schema])
+    rows = rows.withColumn(key, F.row_number().over(Window.partitionBy(own, of).orderBy(whole)))
+    joined = rows.join(order, [own, of, key])
     parts = partitions_for(total, 5 * SLICE_ROWS, 8)
     each = -(-total // parts)
     return joined.repartitionById(parts, F.floor(F.col(at) / each).cast("int")).sortWithinPartitions(at).select(*[F.col(f"`{c}`") for c in docs.columns])
