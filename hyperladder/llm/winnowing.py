@@ -152,7 +152,7 @@ def with_edits(docs: DataFrame, k: int = K, w: int = W, id_col: str = "doc_id",
     dealt = rows.withColumn("range", in_range("doc_id")).join(F.broadcast(pairs), F.coalesce("doc_id", F.lit(LEAST_ID)) == F.col("head"), "left")
     own, sent = F.struct(F.col("range"), F.lit(0).alias("late")), F.struct(F.col("into").alias("range"), F.lit(1).alias("late"))
     dealt = dealt.select("doc_id", "text", F.explode(F.when(F.col("into").isNull(), F.array(own)).otherwise(F.array(own, sent))).alias("to")).select("to.range", "to.late", "doc_id", "text")
-    dealt = dealt.repartition(max(1, len(heads)), "range").sortWithinPartitions("range", "late", "doc_id", "text")
+    dealt = dealt.repartitionById(len(cuts) + 1, "range").sortWithinPartitions("range", "late", "doc_id", "text")
 
     def kernel(batches):
         last = None  # (range, id, points, print) still without its next document
