@@ -5,11 +5,12 @@ context seen in training; a byte not seen there escapes to the next shorter cont
 excluded, down to a uniform choice among the bytes left. The escape weight is ``DISCOUNT`` counts for each distinct symbol, taken from their own counts.
 Every text has ``order`` start marks before it and one end mark after it, so the scores are log10 probabilities of texts.
 
-The trie is never held in one place. Texts are written once in compressed blocks; a block sends its distinct grams (context and
-next byte) with their training counts to shards, one row for each block and shard. A shard owns all contexts that end in the
-same three bytes and so has everything that orders 3 and up need; orders 0 to 2 (at most 244**3 counters, whatever the
-corpus) are sent to every task. Shards answer each block with one number per distinct gram, and the block adds them up
-along its texts. The word counts of the unigram base go the same way.
+The trie is never held in one place. Texts are written once in compressed blocks; a block lists its distinct grams (context and
+next byte) with their training counts, one row for each, so rows grow with the corpus and never with blocks times shards. Rows
+are dealt by the last three bytes of the context; contexts that hold more than a thousandth of all rows, at most a thousand,
+are dealt by four, and what order 3 has of them (244 counters each) is sent to every task, as are orders 0 to 2 (at most
+244**3 counters, whatever the corpus). A shard so has all that its grams need. Each row comes back to its block with one
+number, and the block adds them up along its texts. The word counts of the unigram base go the same way.
 
 Edge cases: null counts as empty, whose score is that of the end mark; a null id is a training row; repeated rows count each
 time; without any training rows every byte is uniform; an empty table gives an empty result; texts of any length are
@@ -23,22 +24,24 @@ from collections import defaultdict
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hyperladder.llm.common import crc_bucket, partitions_for, release, settle, text_or_empty
 from hyperladder.llm.textarrays import sums, words
-from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
+from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks
 
 START, END = 0xFF, 0xFE
 #: Bytes that can follow: those that occur in UTF-8 (0xC0, 0xC1 and 0xF5 to 0xFF never do) and the end mark.
 ALPHABET = 244
 #: Orders below this come from the table that every task gets.
 LOW = 3
-ORDER, BLOCK_BYTES, PART_BYTES = 5, 12_000_000, 2_000_000
+ORDER, BLOCK_BYTES, PART_BYTES = 5, 16_000_000, 2_000_000
+#: Rows of a shard, about; a context of three bytes with more than this share of all rows is dealt by four.
+SHARD_ROWS, HOT_CONTEXT = 300_000, 0.001
 #: What a symbol seen in a context gives up to escapes.
 DISCOUNT = 0.4
-GRAMS, WORDS, LOW_GRAMS = 0, 1, 2
+GRAMS, WORDS, LOW_GRAMS, CONTEXTS = 0, 1, 2, 3
 
 
 # ---------------------------------------------------------------------------------------------- one block of texts
@@ -73,12 +76,6 @@ def distinct_counts(values: np.ndarray, held: np.ndarray) -> tuple[np.ndarray, n
     return value[first], np.add.reduceat(trained, first) if len(first) else trained
 
 
-def shard_of(keys: np.ndarray, shards: int, kind: int) -> np.ndarray:
-    own = (keys >> np.uint64(8)) & np.uint64(0xFFFFFF) if kind == GRAMS else keys
-    h = (own + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
-    return ((h >> np.uint64(33)) % np.uint64(shards)).astype(np.int32)
-
-
 class Chunk(TextBlock):
     """What one block of texts asks of the shards: distinct grams and words. It is gone through in parts of a few MB."""
 
@@ -108,46 +105,46 @@ def merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
     return keys, np.bincount(of, np.concatenate([n for _, n in parts]), len(keys)).astype(np.int64)
 
 
-def dealt(keys: np.ndarray, shards: int, kind: int) -> tuple[np.ndarray, np.ndarray]:
-    """The order of keys by (shard, key) and the shards' bounds."""
-    of = shard_of(keys, shards, kind)
-    order = np.argsort(of, kind="stable")
-    return order, np.searchsorted(of[order], np.arange(shards + 1))
+ASKED = "block long, kind byte, key long, n long"
+
 
+def _ask(order: int):
+    """Rows (block, kind, key, n): grams and words with their training counts, what orders below ``LOW`` count, and grams of each context."""
 
-def _ask(order: int, shards: int):
-    def of_block(name: str, data: list):
-        rows = []
-        asked = Chunk(*data).asked(order)
-        for kind, (keys, counts) in zip((GRAMS, WORDS), asked, strict=True):
-            by, bounds = dealt(keys, shards, kind)
-            for s in np.flatnonzero(np.diff(bounds)).tolist():
-                part = by[bounds[s] : bounds[s + 1]]
-                rows.append((s, name, kind, planes(keys[part]), planes(counts[part].astype(np.uint32))))
-        keys, counts = asked[0]
+    def of_block(name: int, data: list):
+        (keys, counts), words_ = Chunk(*data).asked(order)
         low, of = np.unique(keys & np.uint64((1 << 8 * LOW) - 1), return_inverse=True)
-        rows.append((-1, name, LOW_GRAMS, planes(low), planes(np.bincount(of, counts, len(low)).astype(np.uint64))))
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.string(), pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "block", "kind", "keys", "counts"])
+        contexts, grams_ = np.unique((keys >> np.uint64(8)) & np.uint64(0xFFFFFF), return_counts=True)
+        for kind, (k, n) in enumerate(((keys, counts), words_, (low, np.bincount(of, counts, len(low)).astype(np.int64)), (contexts, grams_))):
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), name)), pa.array(np.full(len(k), kind, np.int8)), pa.array(k.view(np.int64)), pa.array(n)], ["block", "kind", "key", "n"])
 
     def kernel(batches):
         for batch in batches:
             for i in range(batch.num_rows):
                 name, *data = (batch.column(c)[i].as_py() for c in range(5))
-                yield of_block(name, data)
+                yield from of_block(name, data)
 
     return kernel
 
 
 # ---------------------------------------------------------------------------------------------- the trie of one shard
 class Trie:
-    discount = DISCOUNT
+    """Contexts of all orders as sorted arrays. ``levels[k]``: grams of k + 1 bytes with counts, contexts with totals.
+
+    ``low`` has the counts of orders below ``LOW``, ``hot`` those of order ``LOW`` for contexts that are spread over shards.
+    """
 
-    """Contexts of all orders as sorted arrays. ``levels[k]``: grams of k + 1 bytes with counts, contexts with totals."""
+    discount = DISCOUNT
 
-    def __init__(self, order: int, low: tuple[np.ndarray, np.ndarray], keys: np.ndarray, counts: np.ndarray):
+    def __init__(self, order: int, low: tuple[np.ndarray, np.ndarray], hot: tuple[np.ndarray, np.ndarray], keys: np.ndarray, counts: np.ndarray):
         self.order, self.levels = order, []
+        own = (keys, counts)
+        if len(hot[0]):
+            context = lambda grams_: (grams_ >> np.uint64(8)) & np.uint64(0xFFFFFF)
+            whole, here = ~np.isin(context(keys), context(hot[0])), np.isin(context(hot[0]), context(keys))
+            own = np.concatenate([keys[whole] & np.uint64(0xFFFFFFFF), hot[0][here]]), np.concatenate([counts[whole], hot[1][here]])
         for k in range(order + 1):
-            source = low if k < LOW else (keys, counts)
+            source = low if k < LOW else own if k == LOW else (keys, counts)
             self.levels.append(self._level(source[0] & np.uint64((1 << 8 * (k + 1)) - 1), source[1]))
         for k in range(1, order + 1):
             level, below = self.levels[k], self.levels[k - 1]
@@ -197,30 +194,21 @@ class Trie:
         return out
 
 
-def _answer(order: int, low):
+def _answer(order: int, shared):
+    """Rows (block, kind, key, n) of one shard to (block, kind, key, answer): log10 probability of a gram, training count of a word."""
+
     def kernel(table: pa.Table) -> pa.Table:
-        kinds = table.column("kind").to_numpy()
-        keys = [unplanes(x, "uint64") for x in table.column("keys").to_pylist()]
-        counts = [unplanes(x, "uint32").astype(np.int64) for x in table.column("counts").to_pylist()]
-        sizes = np.array([len(k) for k in keys])
-        values: list = [None] * len(keys)
-        distinct = np.zeros(len(keys), np.int64)
+        low, hot = shared.value
+        kinds, keys, counts = (table.column(c).to_numpy() for c in ("kind", "key", "n"))
+        out = np.zeros(len(kinds))
         for kind in (GRAMS, WORDS):
             rows = np.flatnonzero(kinds == kind)
-            if not len(rows):
-                continue
-            own, of = np.unique(np.concatenate([keys[i] for i in rows]), return_inverse=True)
-            total = np.bincount(of, np.concatenate([counts[i] for i in rows]), len(own))
-            found = Trie(order, low.value, own, total).log10(own) if kind == GRAMS else total
-            distinct[rows[0]] = int((total > 0).sum())
-            found = found[of]
-            for i, end in zip(rows, np.cumsum(sizes[rows]), strict=True):
-                part = found[end - sizes[i] : end]
-                values[i] = planes(part) if kind == GRAMS else planes(part.astype(np.uint64))
-        return pa.Table.from_arrays(
-            [table.column("block"), table.column("shard"), table.column("kind"), pa.array(values, pa.binary()), pa.array(distinct, pa.int64())],
-            ["block", "shard", "kind", "answers", "distinct"],
-        )
+            if len(rows):
+                own, of = np.unique(keys[rows].view(np.uint64), return_inverse=True)
+                total = np.bincount(of, counts[rows], len(own))
+                found = Trie(order, low, hot, own, total).log10(own) if kind == GRAMS else total
+                out[rows] = found[of]
+        return pa.Table.from_arrays([*(table.column(c) for c in ("block", "kind", "key")), pa.array(out)], ["block", "kind", "key", "answer"])
 
     return kernel
 
@@ -237,24 +225,22 @@ def lookup(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarr
     return values[at]
 
 
-def _add_up(order: int, shards: int):
+def _add_up(order: int):
     kinds = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
 
     def kernel(texts: pa.Table, answers: pa.Table) -> pa.Table:
         out: list[tuple] = []
         if texts.num_rows:
             block = Chunk(*(texts.column(c)[0].as_py() for c in ("ids", "sizes", "texts", "flags")))
-            by = {(k, s): data for k, s, data in zip(*(answers.column(c).to_pylist() for c in ("kind", "shard", "answers")), strict=True)}
+            kind, keys, found = (answers.column(c).to_numpy() for c in ("kind", "key", "answer"))
             table = []
-            for kind, (keys, _) in zip((GRAMS, WORDS), block.asked(order), strict=True):
-                ask, bounds = dealt(keys, shards, kind)
-                found = np.zeros(len(keys), np.float64 if kind == GRAMS else np.int64)
-                for s in np.flatnonzero(np.diff(bounds)).tolist():
-                    found[ask[bounds[s] : bounds[s + 1]]] = unplanes(by.pop((kind, s)), "float64" if kind == GRAMS else "uint64")
-                table.append((keys, found))
+            for k in (GRAMS, WORDS):
+                own = np.flatnonzero(kind == k)
+                own = own[np.argsort(keys[own].view(np.uint64))]
+                table.append((keys[own].view(np.uint64), found[own]))
             for first, last, (codes, bounds), w in block.parts(order):
                 score = np.add.reduceat(lookup(*table[0], codes), bounds[:-1])
-                known = lookup(*table[1], w.hashes) if len(w.hashes) else np.zeros(0, np.int64)
+                known = lookup(*table[1], w.hashes) if len(w.hashes) else np.zeros(0)
                 out.append((block.ids[first:last], block.flags[first:last], np.diff(w.bounds) + 1, sums((known > 0).astype(np.int64), w.bounds), sums(np.log10(known + 1.0), w.bounds), score))
         columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * 6
         ids = pa.array(columns[0], kinds[0], mask=columns[0] == NO_ID) if out else pa.array([], kinds[0])
@@ -266,32 +252,38 @@ def _add_up(order: int, shards: int):
 SCORED = ["doc_id", "held_out", "n_tokens", "n_known", "log_counts", "score"]
 
 
-def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, train=None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _counted(rows: DataFrame, key: Column) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted keys with the sums of their counts above 0, on the driver."""
+    found = rows.groupBy(key.alias("key")).agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("key")
+    return found["key"].to_numpy(dtype=np.uint64), found["n"].to_numpy(dtype=float)
+
+
+def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, train=None, shard_rows: int = SHARD_ROWS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; ``train`` is a column over doc_id, true for rows to learn from."""
     if not LOW <= order <= 6:
         raise ValueError("order must be 3 to 6")
     spark = docs.sparkSession
     train = crc_bucket("doc_id", 7) != 2 if train is None else train
     rows = blocks(docs, block_bytes, id_col, text_col, flag=~F.coalesce(train, F.lit(True)))
-    total = rows.agg(F.coalesce(F.sum(F.octet_length("texts")), F.lit(0))).first()[0]
-    shards = partitions_for(total, block_bytes / 2.5, 4)
-    asked = settle(rows.mapInArrow(_ask(order, shards), "shard int, block string, kind int, keys binary, counts binary"), "grams")
-
-    def opened(batches):
-        for batch in batches:
-            for keys, counts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                yield pa.RecordBatch.from_arrays([pa.array(unplanes(keys, "uint64").astype(np.int64)), pa.array(unplanes(counts, "uint64").astype(np.int64))], ["gram", "n"])
-
-    low = asked.where(F.col("kind") == LOW_GRAMS).select("keys", "counts").mapInArrow(opened, "gram long, n long")
-    low = low.groupBy("gram").agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("gram")  # at most ALPHABET ** 3 rows
-    shared = spark.sparkContext.broadcast((low["gram"].to_numpy(dtype=np.uint64), low["n"].to_numpy(dtype=float)))
-    answers = asked.where(F.col("kind") != LOW_GRAMS).groupBy("shard").applyInArrow(_answer(order, shared), "block string, shard int, kind int, answers binary, distinct long")
-    answers = settle(answers, "answers")
+    asked = settle(rows.mapInArrow(_ask(order), ASKED), "grams")
+    held, number = asked.where(F.col("kind").isin(GRAMS, WORDS)), rows.count()
+    total = held.count()
+    shards = partitions_for(total, shard_rows, 4)
+    low = _counted(asked.where(F.col("kind") == LOW_GRAMS), F.col("key"))  # at most ALPHABET ** 3 rows
+    hot = asked.where(F.col("kind") == CONTEXTS).groupBy("key").agg(F.sum("n").alias("n")).where(F.col("n") > F.lit(HOT_CONTEXT * total))
+    hot = [r["key"] for r in hot.select("key").collect()]  # at most 1 / HOT_CONTEXT
+    context = lambda bytes_: F.shiftright("key", 8).bitwiseAND(F.lit((1 << 8 * bytes_) - 1))
+    spread = context(LOW).isin(hot) if hot else F.lit(False)
+    hot_grams = _counted(asked.where((F.col("kind") == GRAMS) & spread), F.col("key").bitwiseAND(F.lit((1 << 8 * (LOW + 1)) - 1)))  # 244 a context
+    shared = spark.sparkContext.broadcast((low, hot_grams))
+    by = F.when(F.col("kind") == WORDS, F.col("key")).when(spread, context(LOW + 1)).otherwise(context(LOW))
+    dealt = held.withColumn("shard", F.pmod(F.xxhash64("kind", by), F.lit(shards)).cast("int")).repartition(shards, "shard")
+    answers = dealt.groupBy("shard").applyInArrow(_answer(order, shared), "block long, kind byte, key long, answer double")
+    parts = max(1, number)
+    pairs = rows.repartition(parts, "block").groupBy("block").cogroup(answers.repartition(parts, "block").groupBy("block"))
+    scored = settle(pairs.applyInArrow(_add_up(order), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double"), "scored")
+    vocabulary = held.where((F.col("kind") == WORDS) & (F.col("n") > 0)).select("key").distinct().count()
     release(asked)
-    vocabulary = answers.agg(F.coalesce(F.sum(F.when(F.col("kind") == WORDS, F.col("distinct"))), F.lit(0))).first()[0]
-    scored = rows.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_add_up(order, shards), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double")
-    scored = settle(scored, "scored")
-    release(answers)
     release(rows)
     learnt = ~F.col("held_out")
     tokens, ends = scored.agg(F.coalesce(F.sum(F.when(learnt, F.col("n_tokens"))), F.lit(0)), F.count_if(learnt)).first()

@@ -93,7 +93,7 @@ def _ask(length: int, gram: int, shards: int):
                 used = np.flatnonzero(np.diff(bounds)).tolist()
                 rows = [(s, name, planes(keys[bounds[s] : bounds[s + 1]]), np.packbits(several[bounds[s] : bounds[s + 1]]).tobytes()) for s in used]
                 if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.string(), pa.binary(), pa.binary()), strict=True)], ["shard", "block", "keys", "several"])
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int64(), pa.binary(), pa.binary()), strict=True)], ["shard", "block", "keys", "several"])
 
     return kernel
 
@@ -117,7 +117,7 @@ def _gather(data: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarr
 
 def _send(length: int, gram: int, shards: int):
     names = ["shard", "block", "hashes", "docs", "ids", "starts", "runs", "texts"]
-    kinds = (pa.int32(), pa.string(), *[pa.binary()] * 6)
+    kinds = (pa.int32(), pa.int64(), *[pa.binary()] * 6)
 
     def kernel(texts: pa.Table, answers: pa.Table) -> pa.Table:
         rows = []
@@ -276,7 +276,7 @@ class Shard:
 
 def _cover(length: int):
     names = ["block", "docs", "starts", "ends"]
-    kinds = (pa.string(), pa.binary(), pa.binary(), pa.binary())
+    kinds = (pa.int64(), pa.binary(), pa.binary(), pa.binary())
 
     def kernel(table: pa.Table) -> pa.Table:
         shard = Shard(table, length)
@@ -348,19 +348,19 @@ def _digest_rows(batches):
             name, *data = (batch.column(c)[i].as_py() for c in range(4))
             block = Block(*data)
             n = len(block.ids)
-            yield pa.RecordBatch.from_arrays([pa.array([name] * n), pa.array(np.arange(n, dtype=np.int32)), pa.array(block.ids), pa.array(block.digests(), pa.binary())], ["block", "number", "doc_id", "digest"])
+            yield pa.RecordBatch.from_arrays([pa.array([name] * n, pa.int64()), pa.array(np.arange(n, dtype=np.int32)), pa.array(block.ids), pa.array(block.digests(), pa.binary())], ["block", "number", "doc_id", "digest"])
 
 
 def copies_of(texts: DataFrame) -> DataFrame:
     """(block, docs): numbers of the documents whose text a document with a smaller id has too."""
-    digests = settle(texts.mapInArrow(_digest_rows, "block string, number int, doc_id long, digest binary"), "digests")
+    digests = settle(texts.mapInArrow(_digest_rows, "block long, number int, doc_id long, digest binary"), "digests")
     groups = digests.groupBy("digest").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("group_size")).where("group_size > 1")
     late = join_groups(digests, settle(groups, "copies"), "digest", "group_size").where("doc_id > least")
 
     def packed(table: pa.Table) -> pa.Table:
         return pa.Table.from_arrays([table.column("block")[:1].combine_chunks(), pa.array([table.column("number").to_numpy().astype("<i4").tobytes()])], ["block", "docs"])
 
-    return late.select("block", "number").groupBy("block").applyInArrow(packed, "block string, docs binary")
+    return late.select("block", "number").groupBy("block").applyInArrow(packed, "block long, docs binary")
 
 
 def shared_surroundings(docs: DataFrame, length: int, gram: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -371,17 +371,17 @@ def shared_surroundings(docs: DataFrame, length: int, gram: int, id_col: str, te
     total = texts.agg(F.coalesce(F.sum(F.octet_length("texts")), F.lit(0))).first()[0]
     shards = partitions_for(total, 1.5e6, 8)
     copies = settle(copies_of(texts), "copies")
-    asked = texts.mapInArrow(_ask(length, gram, shards), "shard int, block string, keys binary, several binary")
-    answers = settle(asked.groupBy("shard").applyInArrow(_answer, "block string, shard int, bits binary"), "bits")
+    asked = texts.mapInArrow(_ask(length, gram, shards), "shard int, block long, keys binary, several binary")
+    answers = settle(asked.groupBy("shard").applyInArrow(_answer, "block long, shard int, bits binary"), "bits")
     answers = answers.unionByName(copies.select("block", F.lit(-1).alias("shard"), F.col("docs").alias("bits")))
-    sent = texts.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_send(length, gram, shards), "shard int, block string, hashes binary, docs binary, ids binary, starts binary, runs binary, texts binary")
+    sent = texts.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_send(length, gram, shards), "shard int, block long, hashes binary, docs binary, ids binary, starts binary, runs binary, texts binary")
     return texts, copies, sent
 
 
 def cut_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept_text, the bytes left)."""
     texts, copies, sent = shared_surroundings(docs, length, gram, id_col, text_col)
-    covers = settle(sent.groupBy("shard").applyInArrow(_cover(length), "block string, docs binary, starts binary, ends binary"), "covers")
+    covers = settle(sent.groupBy("shard").applyInArrow(_cover(length), "block long, docs binary, starts binary, ends binary"), "covers")
     covers = covers.unionByName(copies.select("block", "docs", F.lit(None).cast("binary").alias("starts"), F.lit(None).cast("binary").alias("ends")))
     out = texts.groupBy("block").cogroup(covers.groupBy("block")).applyInArrow(_cut(length, with_text), RESULT)
     return out if with_text else out.drop("kept_text")

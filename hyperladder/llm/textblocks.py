@@ -50,7 +50,7 @@ def blocks(docs: DataFrame, block_bytes: int, id_col: str = "doc_id", text_col:
         def row():
             nonlocal number, held, size
             ids, sizes, parts, flags = zip(*held, strict=True)
-            out = [pa.array([f"{task}-{number}"]), pa.array([np.concatenate(ids).astype("<i8").tobytes()]), pa.array([np.concatenate(sizes).astype("<i8").tobytes()]), pa.array([packer.compress(b"".join(parts))]), pa.array([np.concatenate(flags).tobytes()])]
+            out = [pa.array([task << 32 | number], pa.int64()), pa.array([np.concatenate(ids).astype("<i8").tobytes()]), pa.array([np.concatenate(sizes).astype("<i8").tobytes()]), pa.array([packer.compress(b"".join(parts))]), pa.array([np.concatenate(flags).tobytes()])]
             number, held, size = number + 1, [], 0
             return pa.RecordBatch.from_arrays(out, ["block", "ids", "sizes", "texts", "flags"])
 
@@ -67,4 +67,4 @@ def blocks(docs: DataFrame, block_bytes: int, id_col: str = "doc_id", text_col:
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
     rows = rows.withColumn("flag", F.coalesce(flag, F.lit(False)) if flag is not None else F.lit(False))
-    return settle(rows.mapInArrow(kernel, "block string, ids binary, sizes binary, texts binary, flags binary"), "blocks")
+    return settle(rows.mapInArrow(kernel, "block long, ids binary, sizes binary, texts binary, flags binary"), "blocks")

@@ -224,3 +224,46 @@ def test_components_of_the_whole_small_table(spark, sf):
 def test_crc_of_texts(spark):
     got = sharding.shard(spark.createDataFrame([(1, "é"), (2, None)], "doc_id long, text string")).collect()
     assert {r["doc_id"]: (r["size"], r["text_crc32"]) for r in got} == {1: (3, zlib.crc32("é".encode())), 2: (1, 0)}
+
+
+# -------------------------------------------------------------------------------------------------------------- scores
+def _ppm(trained, text, order, discount=0.4, symbols=244):
+    """log10 probability of one text, from nothing but the definition: counts of all contexts in plain dictionaries."""
+    import math
+
+    seen = {}
+    for t in trained:
+        padded = [-1] * order + [*t, -2]
+        for i in range(order, len(padded)):
+            for k in range(order + 1):
+                here = seen.setdefault(tuple(padded[i - k : i]), Counter())
+                here[padded[i]] += 1
+    out, padded = 0.0, [-1] * order + [*text, -2]
+    for i in range(order, len(padded)):
+        gone = set()
+        for k in range(order, -1, -1):
+            left = {s: n for s, n in seen.get(tuple(padded[i - k : i]), {}).items() if s not in gone}
+            if not left:
+                continue
+            total = sum(left.values())
+            if padded[i] in left:
+                out += math.log10((left[padded[i]] - discount) / total)
+                break
+            out += math.log10(discount * len(left) / total)
+            gone |= set(left)
+        else:
+            out -= math.log10(symbols - len(gone))
+    return out
+
+
+@pytest.mark.parametrize("hot", [0.001, 1.0])
+def test_scores_with_contexts_over_several_shards(spark, monkeypatch, hot):
+    from hyperladder.llm import ppm
+
+    monkeypatch.setattr(ppm, "HOT_CONTEXT", hot)  # 0.001: nearly every context of so small a corpus is spread
+    rng = random.Random(2)
+    values = [prose(rng, rng.randrange(12)) for _ in range(40)] + ["", None, "word1 word1 word1", "éé 日本", "word1\n"]
+    got = {r["doc_id"]: r["score"] for r in ppm.score(spark.createDataFrame(list(enumerate(values)), "doc_id long, text string").repartition(3), block_bytes=400, shard_rows=150).collect()}
+    raw = [(t or "").encode() for t in values]
+    trained = [t for i, t in enumerate(raw) if zlib.crc32(str(i).encode()) % 7 != 2]
+    assert got == {i: pytest.approx(_ppm(trained, t, ppm.ORDER), abs=1e-9) for i, t in enumerate(raw)}
