@@ -5,12 +5,13 @@ context seen in training; a byte not seen there escapes to the next shorter cont
 excluded, down to a uniform choice among the bytes left. The escape weight is ``DISCOUNT`` counts for each distinct symbol, taken from their own counts.
 Every text has ``order`` start marks before it and one end mark after it, so the scores are log10 probabilities of texts.
 
-The trie is never held in one place. Texts are written once in compressed blocks; a block lists its distinct grams (context and
-next byte) with their training counts, one row for each, so rows grow with the corpus and never with blocks times shards. Rows
-are dealt by the last three bytes of the context; contexts that hold more than a thousandth of all rows, at most a thousand,
-are dealt by four, and what order 3 has of them (244 counters each) is sent to every task, as are orders 0 to 2 (at most
-244**3 counters, whatever the corpus). A shard so has all that its grams need. Each row comes back to its block with one
-number, and the block adds them up along its texts. The word counts of the unigram base go the same way.
+The trie is never held in one place. Texts are written once in compressed blocks; a block deals its distinct grams (context and
+next byte) with their training counts to ``LANES`` lanes, one row for each lane, so rows grow with the corpus alone. A lane owns all
+contexts that end in the same three bytes and so has everything that orders 3 and up need; orders 0 to 2 (at most 244**3
+counters, whatever the corpus) are sent to every task. In a lane the rows of up to ``FAN`` blocks are merged, then those of as many
+merged ones, until so few are left that one task can build the lane's part of the trie; the answers, one number for each gram, go
+back down the same tree to the blocks, which add them up along their texts. No task holds more than ``FAN`` rows of one
+lane. The word counts of the unigram base go the same way.
 
 Edge cases: null counts as empty, whose score is that of the end mark; a null id is a training row; repeated rows count each
 time; without any training rows every byte is uniform; an empty table gives an empty result; texts of any length are
@@ -24,12 +25,12 @@ from collections import defaultdict
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import crc_bucket, partitions_for, release, settle, text_or_empty
+from hyperladder.llm.common import crc_bucket, release, settle, text_or_empty
 from hyperladder.llm.textarrays import sums, words
-from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks
+from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
 
 START, END = 0xFF, 0xFE
 #: Bytes that can follow: those that occur in UTF-8 (0xC0, 0xC1 and 0xF5 to 0xFF never do) and the end mark.
@@ -37,11 +38,11 @@ ALPHABET = 244
 #: Orders below this come from the table that every task gets.
 LOW = 3
 ORDER, BLOCK_BYTES, PART_BYTES = 5, 16_000_000, 2_000_000
-#: Rows of a shard, about; a context of three bytes with more than this share of all rows is dealt by four.
-SHARD_ROWS, HOT_CONTEXT = 300_000, 0.001
+#: Lanes that keys are dealt to, and blocks (or merged rows) that one task takes in a lane.
+LANES, FAN = 256, 256
 #: What a symbol seen in a context gives up to escapes.
 DISCOUNT = 0.4
-GRAMS, WORDS, LOW_GRAMS, CONTEXTS = 0, 1, 2, 3
+GRAMS, WORDS, LOW_GRAMS = 0, 1, 2
 
 
 # ---------------------------------------------------------------------------------------------- one block of texts
@@ -105,46 +106,88 @@ def merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.n
     return keys, np.bincount(of, np.concatenate([n for _, n in parts]), len(keys)).astype(np.int64)
 
 
-ASKED = "block long, kind byte, key long, n long"
+def lane_of(keys: np.ndarray, lanes: int, kind: int) -> np.ndarray:
+    own = (keys >> np.uint64(8)) & np.uint64(0xFFFFFF) if kind == GRAMS else keys
+    h = (own + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
+    return ((h >> np.uint64(33)) % np.uint64(lanes)).astype(np.int32)
 
 
-def _ask(order: int):
-    """Rows (block, kind, key, n): grams and words with their training counts, what orders below ``LOW`` count, and grams of each context."""
+ASKED = "lane int, block long, kind int, keys binary, counts binary"
+ANSWERED = "lane int, block long, kind int, keys binary, answers binary"
+_KINDS = (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary())
 
+
+def _table(rows: list[tuple], schema: str, of=pa.RecordBatch):
+    return of.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 5, _KINDS, strict=True)], [x.split()[0] for x in schema.split(", ")])
+
+
+def _ask(order: int, lanes: int):
     def of_block(name: int, data: list):
-        (keys, counts), words_ = Chunk(*data).asked(order)
+        rows, asked = [], Chunk(*data).asked(order)
+        for kind, (keys, counts) in zip((GRAMS, WORDS), asked, strict=True):
+            lane = lane_of(keys, lanes, kind)
+            by = np.argsort(lane, kind="stable")
+            bounds = np.searchsorted(lane[by], np.arange(lanes + 1))
+            for i in np.flatnonzero(np.diff(bounds)).tolist():
+                part = by[bounds[i] : bounds[i + 1]]
+                rows.append((i, name, kind, planes(keys[part]), planes(counts[part].astype(np.uint64))))
+        keys, counts = asked[0]
         low, of = np.unique(keys & np.uint64((1 << 8 * LOW) - 1), return_inverse=True)
-        contexts, grams_ = np.unique((keys >> np.uint64(8)) & np.uint64(0xFFFFFF), return_counts=True)
-        for kind, (k, n) in enumerate(((keys, counts), words_, (low, np.bincount(of, counts, len(low)).astype(np.int64)), (contexts, grams_))):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), name)), pa.array(np.full(len(k), kind, np.int8)), pa.array(k.view(np.int64)), pa.array(n)], ["block", "kind", "key", "n"])
+        rows.append((-1, name, LOW_GRAMS, planes(low), planes(np.bincount(of, counts, len(low)).astype(np.uint64))))
+        return _table(rows, ASKED)
 
     def kernel(batches):
         for batch in batches:
             for i in range(batch.num_rows):
                 name, *data = (batch.column(c)[i].as_py() for c in range(5))
-                yield from of_block(name, data)
+                yield of_block(name, data)
 
     return kernel
 
 
+def _opened(table: pa.Table) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
+    """Keys of each row, the bounds of rows, and the distinct keys of all rows with the place of each key among them."""
+    keys = [unplanes(x, "uint64") for x in table.column("keys").to_pylist()]
+    own, of = np.unique(np.concatenate(keys), return_inverse=True)
+    return keys, np.concatenate([[0], np.cumsum([len(k) for k in keys])]), own, of
+
+
+def _summed(table: pa.Table, of: np.ndarray, n: int) -> np.ndarray:
+    return np.bincount(of, np.concatenate([unplanes(x, "uint64") for x in table.column("counts").to_pylist()]), n)
+
+
+def _merge(table: pa.Table) -> pa.Table:
+    """Rows of one lane, kind and parent to one row of the parent."""
+    _, _, own, of = _opened(table)
+    total = _summed(table, of, len(own)).astype(np.uint64)
+    first = lambda c: table.column(c)[0].as_py()
+    return _table([(first("lane"), first("parent"), first("kind"), planes(own), planes(total))], ASKED, pa.Table)
+
+
+def _hand_down(children: pa.Table, parent: pa.Table) -> pa.Table:
+    """Answers of a merged row to the rows that it was merged from."""
+    rows = []
+    if children.num_rows:
+        keys, bounds, _, of = _opened(children)
+        found = unplanes(parent.column("answers")[0].as_py(), "float64")[of]
+        for i, k in enumerate(children.column("keys").to_pylist()):
+            rows.append((children.column("lane")[i].as_py(), children.column("block")[i].as_py(), children.column("kind")[i].as_py(), k, planes(found[bounds[i] : bounds[i + 1]])))
+    return _table(rows, ANSWERED, pa.Table)
+
+
 # ---------------------------------------------------------------------------------------------- the trie of one shard
 class Trie:
     """Contexts of all orders as sorted arrays. ``levels[k]``: grams of k + 1 bytes with counts, contexts with totals.
 
-    ``low`` has the counts of orders below ``LOW``, ``hot`` those of order ``LOW`` for contexts that are spread over shards.
+    ``low`` has the counts of orders below ``LOW``.
     """
 
     discount = DISCOUNT
 
-    def __init__(self, order: int, low: tuple[np.ndarray, np.ndarray], hot: tuple[np.ndarray, np.ndarray], keys: np.ndarray, counts: np.ndarray):
+    def __init__(self, order: int, low: tuple[np.ndarray, np.ndarray], keys: np.ndarray, counts: np.ndarray):
         self.order, self.levels = order, []
-        own = (keys, counts)
-        if len(hot[0]):
-            context = lambda grams_: (grams_ >> np.uint64(8)) & np.uint64(0xFFFFFF)
-            whole, here = ~np.isin(context(keys), context(hot[0])), np.isin(context(hot[0]), context(keys))
-            own = np.concatenate([keys[whole] & np.uint64(0xFFFFFFFF), hot[0][here]]), np.concatenate([counts[whole], hot[1][here]])
         for k in range(order + 1):
-            source = low if k < LOW else own if k == LOW else (keys, counts)
+            source = low if k < LOW else (keys, counts)
             self.levels.append(self._level(source[0] & np.uint64((1 << 8 * (k + 1)) - 1), source[1]))
         for k in range(1, order + 1):
             level, below = self.levels[k], self.levels[k - 1]
@@ -194,25 +237,38 @@ class Trie:
         return out
 
 
-def _answer(order: int, shared):
-    """Rows (block, kind, key, n) of one shard to (block, kind, key, answer): log10 probability of a gram, training count of a word."""
+def _answer(order: int, low):
+    """All rows of one lane and kind to their answers: log10 probability of a gram, training count of a word."""
 
     def kernel(table: pa.Table) -> pa.Table:
-        low, hot = shared.value
-        kinds, keys, counts = (table.column(c).to_numpy() for c in ("kind", "key", "n"))
-        out = np.zeros(len(kinds))
-        for kind in (GRAMS, WORDS):
-            rows = np.flatnonzero(kinds == kind)
-            if len(rows):
-                own, of = np.unique(keys[rows].view(np.uint64), return_inverse=True)
-                total = np.bincount(of, counts[rows], len(own))
-                found = Trie(order, low, hot, own, total).log10(own) if kind == GRAMS else total
-                out[rows] = found[of]
-        return pa.Table.from_arrays([*(table.column(c) for c in ("block", "kind", "key")), pa.array(out)], ["block", "kind", "key", "answer"])
+        keys, bounds, own, of = _opened(table)
+        total, kind = _summed(table, of, len(own)), table.column("kind")[0].as_py()
+        found = (Trie(order, low.value, own, total).log10(own) if kind == GRAMS else total)[of]
+        lane, blocks_, raw = table.column("lane")[0].as_py(), table.column("block").to_pylist(), table.column("keys").to_pylist()
+        return _table([(lane, blocks_[i], kind, raw[i], planes(found[bounds[i] : bounds[i + 1]])) for i in range(len(keys))], ANSWERED, pa.Table)
 
     return kernel
 
 
+def _known_words(table: pa.Table) -> pa.Table:
+    _, _, own, of = _opened(table)
+    return pa.table({"n": pa.array([int((_summed(table, of, len(own)) > 0).sum())], pa.int64())})
+
+
+def answered(asked: DataFrame, groups: int, order: int, low, fan: int = FAN) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
+    """Answers of all rows (ANSWERED), by merging lanes upwards and handing answers down; (n), known words of each lane; and what was
+    settled on the way."""
+    if groups <= fan:
+        top = asked.groupBy("lane", "kind")
+        return top.applyInArrow(_answer(order, low), ANSWERED), asked.where(F.col("kind") == WORDS).groupBy("lane").applyInArrow(_known_words, "n long"), []
+    parents = -(-groups // fan)
+    dealt = asked.withColumn("parent", F.pmod(F.xxhash64("block", F.lit(groups)), F.lit(parents)))
+    merged_ = settle(dealt.groupBy("lane", "kind", "parent").applyInArrow(_merge, ASKED), "merged")
+    above, known, more = answered(merged_, parents, order, low, fan)
+    above = above.withColumnRenamed("block", "parent")
+    return dealt.groupBy("lane", "kind", "parent").cogroup(above.groupBy("lane", "kind", "parent")).applyInArrow(_hand_down, ANSWERED), known, [merged_, *more]
+
+
 def lookup(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarray:
     """Values of sorted distinct ``keys`` at ``wanted`` (all of them present): one probe of a hash table, a search for the few that collide."""
     bits = max(4, int(len(keys)).bit_length() + 3)
@@ -232,12 +288,12 @@ def _add_up(order: int):
         out: list[tuple] = []
         if texts.num_rows:
             block = Chunk(*(texts.column(c)[0].as_py() for c in ("ids", "sizes", "texts", "flags")))
-            kind, keys, found = (answers.column(c).to_numpy() for c in ("kind", "key", "answer"))
-            table = []
+            kind, table = answers.column("kind").to_numpy(), []
             for k in (GRAMS, WORDS):
-                own = np.flatnonzero(kind == k)
-                own = own[np.argsort(keys[own].view(np.uint64))]
-                table.append((keys[own].view(np.uint64), found[own]))
+                own = answers.take(np.flatnonzero(kind == k))
+                keys, found = (np.concatenate([np.zeros(0, t), *(unplanes(x, t) for x in own.column(c).to_pylist())]) for c, t in (("keys", "uint64"), ("answers", "float64")))
+                by = np.argsort(keys)
+                table.append((keys[by], found[by]))
             for first, last, (codes, bounds), w in block.parts(order):
                 score = np.add.reduceat(lookup(*table[0], codes), bounds[:-1])
                 known = lookup(*table[1], w.hashes) if len(w.hashes) else np.zeros(0)
@@ -252,39 +308,29 @@ def _add_up(order: int):
 SCORED = ["doc_id", "held_out", "n_tokens", "n_known", "log_counts", "score"]
 
 
-def _counted(rows: DataFrame, key: Column) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted keys with the sums of their counts above 0, on the driver."""
-    found = rows.groupBy(key.alias("key")).agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("key")
-    return found["key"].to_numpy(dtype=np.uint64), found["n"].to_numpy(dtype=float)
-
-
-def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, train=None, shard_rows: int = SHARD_ROWS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, train=None, lanes: int = LANES, fan: int = FAN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score; ``train`` is a column over doc_id, true for rows to learn from."""
     if not LOW <= order <= 6:
         raise ValueError("order must be 3 to 6")
     spark = docs.sparkSession
     train = crc_bucket("doc_id", 7) != 2 if train is None else train
     rows = blocks(docs, block_bytes, id_col, text_col, flag=~F.coalesce(train, F.lit(True)))
-    asked = settle(rows.mapInArrow(_ask(order), ASKED), "grams")
-    held, number = asked.where(F.col("kind").isin(GRAMS, WORDS)), rows.count()
-    total = held.count()
-    shards = partitions_for(total, shard_rows, 4)
-    low = _counted(asked.where(F.col("kind") == LOW_GRAMS), F.col("key"))  # at most ALPHABET ** 3 rows
-    hot = asked.where(F.col("kind") == CONTEXTS).groupBy("key").agg(F.sum("n").alias("n")).where(F.col("n") > F.lit(HOT_CONTEXT * total))
-    hot = [r["key"] for r in hot.select("key").collect()]  # at most 1 / HOT_CONTEXT
-    context = lambda bytes_: F.shiftright("key", 8).bitwiseAND(F.lit((1 << 8 * bytes_) - 1))
-    spread = context(LOW).isin(hot) if hot else F.lit(False)
-    hot_grams = _counted(asked.where((F.col("kind") == GRAMS) & spread), F.col("key").bitwiseAND(F.lit((1 << 8 * (LOW + 1)) - 1)))  # 244 a context
-    shared = spark.sparkContext.broadcast((low, hot_grams))
-    by = F.when(F.col("kind") == WORDS, F.col("key")).when(spread, context(LOW + 1)).otherwise(context(LOW))
-    dealt = held.withColumn("shard", F.pmod(F.xxhash64("kind", by), F.lit(shards)).cast("int")).repartition(shards, "shard")
-    answers = dealt.groupBy("shard").applyInArrow(_answer(order, shared), "block long, kind byte, key long, answer double")
-    parts = max(1, number)
-    pairs = rows.repartition(parts, "block").groupBy("block").cogroup(answers.repartition(parts, "block").groupBy("block"))
+    asked, number = settle(rows.mapInArrow(_ask(order, lanes), ASKED), "grams"), rows.count()
+
+    def opened(batches):
+        for batch in batches:
+            for keys, counts in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                yield pa.RecordBatch.from_arrays([pa.array(unplanes(keys, "uint64").astype(np.int64)), pa.array(unplanes(counts, "uint64").astype(np.int64))], ["gram", "n"])
+
+    low = asked.where(F.col("kind") == LOW_GRAMS).select("keys", "counts").mapInArrow(opened, "gram long, n long")
+    low = low.groupBy("gram").agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("gram")  # at most ALPHABET ** 3 rows
+    shared = spark.sparkContext.broadcast((low["gram"].to_numpy(dtype=np.uint64), low["n"].to_numpy(dtype=float)))
+    answers, known, used = answered(asked.where(F.col("kind") != LOW_GRAMS), number, order, shared, fan)
+    pairs = rows.repartition(max(1, number), "block").groupBy("block").cogroup(answers.repartition(max(1, number), "block").groupBy("block"))
     scored = settle(pairs.applyInArrow(_add_up(order), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double"), "scored")
-    vocabulary = held.where((F.col("kind") == WORDS) & (F.col("n") > 0)).select("key").distinct().count()
-    release(asked)
-    release(rows)
+    vocabulary = known.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    for table in (asked, rows, *used):
+        release(table)
     learnt = ~F.col("held_out")
     tokens, ends = scored.agg(F.coalesce(F.sum(F.when(learnt, F.col("n_tokens"))), F.lit(0)), F.count_if(learnt)).first()
     vocabulary += ends > 0  # the end of a text is a token too

@@ -256,14 +256,13 @@ def _ppm(trained, text, order, discount=0.4, symbols=244):
     return out
 
 
-@pytest.mark.parametrize("hot", [0.001, 1.0])
-def test_scores_with_contexts_over_several_shards(spark, monkeypatch, hot):
+@pytest.mark.parametrize("fan", [256, 3])
+def test_scores_with_lanes_merged_in_several_levels(spark, fan):
     from hyperladder.llm import ppm
 
-    monkeypatch.setattr(ppm, "HOT_CONTEXT", hot)  # 0.001: nearly every context of so small a corpus is spread
     rng = random.Random(2)
     values = [prose(rng, rng.randrange(12)) for _ in range(40)] + ["", None, "word1 word1 word1", "éé 日本", "word1\n"]
-    got = {r["doc_id"]: r["score"] for r in ppm.score(spark.createDataFrame(list(enumerate(values)), "doc_id long, text string").repartition(3), block_bytes=400, shard_rows=150).collect()}
+    got = {r["doc_id"]: r["score"] for r in ppm.score(spark.createDataFrame(list(enumerate(values)), "doc_id long, text string").repartition(3), block_bytes=150, lanes=5, fan=fan).collect()}
     raw = [(t or "").encode() for t in values]
     trained = [t for i, t in enumerate(raw) if zlib.crc32(str(i).encode()) % 7 != 2]
     assert got == {i: pytest.approx(_ppm(trained, t, ppm.ORDER), abs=1e-9) for i, t in enumerate(raw)}
