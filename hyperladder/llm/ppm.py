@@ -37,7 +37,7 @@ START, END = 0xFF, 0xFE
 ALPHABET = 244
 #: Orders below this come from the table that every task gets.
 LOW = 3
-ORDER, BLOCK_BYTES, PART_BYTES = 5, 16_000_000, 2_000_000
+ORDER, BLOCK_BYTES, PART_BYTES = 5, 12_000_000, 2_000_000
 #: Lanes that keys are dealt to, and blocks (or merged rows) that one task takes in a lane.
 LANES, FAN = 256, 256
 #: What a symbol seen in a context gives up to escapes.
@@ -121,13 +121,18 @@ def _table(rows: list[tuple], schema: str, of=pa.RecordBatch):
     return of.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 5, _KINDS, strict=True)], [x.split()[0] for x in schema.split(", ")])
 
 
+def dealt(keys: np.ndarray, lanes: int, kind: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of sorted keys by (lane, key) and the lanes' bounds."""
+    lane = lane_of(keys, lanes, kind)
+    by = np.argsort(lane, kind="stable")
+    return by, np.searchsorted(lane[by], np.arange(lanes + 1))
+
+
 def _ask(order: int, lanes: int):
     def of_block(name: int, data: list):
         rows, asked = [], Chunk(*data).asked(order)
         for kind, (keys, counts) in zip((GRAMS, WORDS), asked, strict=True):
-            lane = lane_of(keys, lanes, kind)
-            by = np.argsort(lane, kind="stable")
-            bounds = np.searchsorted(lane[by], np.arange(lanes + 1))
+            by, bounds = dealt(keys, lanes, kind)
             for i in np.flatnonzero(np.diff(bounds)).tolist():
                 part = by[bounds[i] : bounds[i + 1]]
                 rows.append((i, name, kind, planes(keys[part]), planes(counts[part].astype(np.uint64))))
@@ -281,19 +286,21 @@ def lookup(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarr
     return values[at]
 
 
-def _add_up(order: int):
+def _add_up(order: int, lanes: int):
     kinds = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
 
     def kernel(texts: pa.Table, answers: pa.Table) -> pa.Table:
         out: list[tuple] = []
         if texts.num_rows:
             block = Chunk(*(texts.column(c)[0].as_py() for c in ("ids", "sizes", "texts", "flags")))
-            kind, table = answers.column("kind").to_numpy(), []
-            for k in (GRAMS, WORDS):
-                own = answers.take(np.flatnonzero(kind == k))
-                keys, found = (np.concatenate([np.zeros(0, t), *(unplanes(x, t) for x in own.column(c).to_pylist())]) for c, t in (("keys", "uint64"), ("answers", "float64")))
-                by = np.argsort(keys)
-                table.append((keys[by], found[by]))
+            by = {(k, i): data for k, i, data in zip(*(answers.column(c).to_pylist() for c in ("kind", "lane", "answers")), strict=True)}
+            table = []
+            for kind, (keys, _) in zip((GRAMS, WORDS), block.asked(order), strict=True):
+                ask, bounds = dealt(keys, lanes, kind)
+                found = np.zeros(len(keys))
+                for i in np.flatnonzero(np.diff(bounds)).tolist():
+                    found[ask[bounds[i] : bounds[i + 1]]] = unplanes(by.pop((kind, i)), "float64")
+                table.append((keys, found))
             for first, last, (codes, bounds), w in block.parts(order):
                 score = np.add.reduceat(lookup(*table[0], codes), bounds[:-1])
                 known = lookup(*table[1], w.hashes) if len(w.hashes) else np.zeros(0)
@@ -326,8 +333,9 @@ def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, t
     low = low.groupBy("gram").agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("gram")  # at most ALPHABET ** 3 rows
     shared = spark.sparkContext.broadcast((low["gram"].to_numpy(dtype=np.uint64), low["n"].to_numpy(dtype=float)))
     answers, known, used = answered(asked.where(F.col("kind") != LOW_GRAMS), number, order, shared, fan)
+    answers = answers.select("lane", "block", "kind", "answers")  # a block knows its keys
     pairs = rows.repartition(max(1, number), "block").groupBy("block").cogroup(answers.repartition(max(1, number), "block").groupBy("block"))
-    scored = settle(pairs.applyInArrow(_add_up(order), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double"), "scored")
+    scored = settle(pairs.applyInArrow(_add_up(order, lanes), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double"), "scored")
     vocabulary = known.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
     for table in (asked, rows, *used):
         release(table)
