@@ -10,6 +10,16 @@ from hyperladder.functions.theory import epsilon, mismatch_limits, tolerance
 from hyperladder.operators.params import IndexParams, SearchParams
 
 COUNTERS = ("enter", "slack_exact", "pruned_norm", "pruned_ratio", "tested", "passed")
+#: Of the pairs dropped over the ratio cap: no one's distance is below ``floor``; ``loss`` is what the cap costs at most.
+EDGES = ("floor", "loss")
+
+
+def no_edges(q: int) -> np.ndarray:
+    return np.tile([np.inf, 0.0], (q, 1))
+
+
+def wider(one: np.ndarray, two: np.ndarray) -> np.ndarray:
+    return np.stack([np.minimum(one[:, 0], two[:, 0]), np.maximum(one[:, 1], two[:, 1])], 1)
 
 
 # ------------------------------------------------------------------------------------------------------- training
@@ -233,7 +243,7 @@ def project(columns: dict, prep: Prepared, level: int, a: np.ndarray, rows: np.n
 
 
 def judge(m: int, l0: float, prep: Prepared, search: SearchParams, level: int, hashes: np.ndarray | None, rho: np.ndarray, scale: np.ndarray, w: np.ndarray, rows: np.ndarray, queries: np.ndarray, a: np.ndarray, final: bool):
-    """What becomes of pairs (row, query) on one rung: to be measured, by a passed test or not; to go on; and counters [Q, 6].
+    """What becomes of pairs (row, query) on one rung: to be measured, by a passed test or not; to go on; counters [Q, 6]; edges [Q, 2].
 
     ``rho`` and ``scale`` are lengths by row, ``a`` the products so far by pair. A pair is measured at once if it may lie within
     the cut whatever its residual, dropped if it cannot, dropped over the ratio cap in approx mode, tested on its
@@ -243,7 +253,7 @@ def judge(m: int, l0: float, prep: Prepared, search: SearchParams, level: int, h
     np.add.at(count[:, 0], queries, 1)
     if search.stop == "fixed" and not final:
         none = np.zeros(len(rows), bool)
-        return none, none, ~none, count
+        return none, none, ~none, count, no_edges(len(prep.b))
     length = rho[rows].astype(np.float64)
     gap = prep.b[queries] - a
     slack = np.abs(gap) - w[queries]
@@ -254,6 +264,9 @@ def judge(m: int, l0: float, prep: Prepared, search: SearchParams, level: int, h
     open_ = ~exact & ~norm
     ratio = open_ & (tau > search.delta) if search.mode == "approx" else np.zeros(len(rows), bool)
     open_ &= ~ratio
+    edges, cut_off = no_edges(len(prep.b)), np.flatnonzero(ratio)
+    np.minimum.at(edges[:, 0], queries[cut_off], np.abs(gap[cut_off]) - length[cut_off])
+    np.maximum.at(edges[:, 1], queries[cut_off], (1 / search.delta - 1) * slack[cut_off])
     if search.policy == "every_rung":
         test = open_.copy()
     elif search.mode == "recall":
@@ -275,12 +288,12 @@ def judge(m: int, l0: float, prep: Prepared, search: SearchParams, level: int, h
         np.add.at(count[:, place], queries[sel], 1)
     keep = open_ & ~test
     if search.policy == "every_rung" and not final:
-        return exact, np.zeros(len(rows), bool), went, count
-    return exact | went, went, keep, count
+        return exact, np.zeros(len(rows), bool), went, count, edges
+    return exact | went, went, keep, count, edges
 
 
-def climb(model: Model, prep: Prepared, search: SearchParams, columns: dict, w: np.ndarray, allowed: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, dict[int, np.ndarray]]:
-    """Candidates of a block of points: rows, queries, by_test; and counters by rung, [Q, 6].
+def climb(model: Model, prep: Prepared, search: SearchParams, columns: dict, w: np.ndarray, allowed: np.ndarray | None = None, edges: dict | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, dict[int, np.ndarray]]:
+    """Candidates of a block of points: rows, queries, by_test; and counters by rung, [Q, 6]. ``edges`` takes [Q, 2] by rung.
 
     ``w`` is the cut of each query, ``allowed`` [cells, Q] says which lists are fed.
     """
@@ -299,15 +312,17 @@ def climb(model: Model, prep: Prepared, search: SearchParams, columns: dict, w:
             a = (a.reshape(n, q) + columns["gain1"].astype(np.float64)[:, None] * total).ravel()
         else:
             a = project(columns, prep, level, a, rows, queries)
-        hit, by_test, keep, counters[level + 1] = judge(m, l0, prep, search, level, columns.get(f"h{level + 1}"), columns[f"rho{level + 1}"], columns["rho0"], w, rows, queries, a, level + 1 == last)
+        hit, by_test, keep, counters[level + 1], edge = judge(m, l0, prep, search, level, columns.get(f"h{level + 1}"), columns[f"rho{level + 1}"], columns["rho0"], w, rows, queries, a, level + 1 == last)
         found.append((rows[hit], queries[hit], by_test[hit]))
+        if edges is not None:
+            edges[level + 1] = edge
         rows, queries, a = rows[keep], queries[keep], a[keep]
     r, qs, t = (np.concatenate(x) for x in zip(*found, strict=True))
     return r, qs, t, counters
 
 
 def climb_rung(model: Model, prep: Prepared, search: SearchParams, columns: dict, w: np.ndarray, allowed: np.ndarray | None, level: int, final: bool):
-    """One rung for all pairs (level 1) or for those given by columns q and a: rows, queries, products, which go on, counters."""
+    """One rung for all pairs (level 1) or for those given by columns q and a: rows, queries, products, which go on, counters, edges."""
     n, q = len(columns["id"]), len(prep.b)
     if level == 1:
         feed = np.ones((n, q), bool) if allowed is None else allowed[columns["cell"]]
@@ -316,9 +331,9 @@ def climb_rung(model: Model, prep: Prepared, search: SearchParams, columns: dict
     else:
         rows, queries, a = np.arange(n), columns["q"], columns["a"]
     a = project(columns, prep, level - 1, a, rows, queries)
-    hit, _, keep, count = judge(model.params.bits, tolerances(model, search), prep, search, level - 1, columns.get(f"h{level}"), columns[f"rho{level}"], columns["rho0"], w, rows, queries, a, final)
+    hit, _, keep, count, edges = judge(model.params.bits, tolerances(model, search), prep, search, level - 1, columns.get(f"h{level}"), columns[f"rho{level}"], columns["rho0"], w, rows, queries, a, final)
     both = np.concatenate([np.flatnonzero(hit), np.flatnonzero(keep)])
-    return rows[both], queries[both], a[both], np.arange(len(both)) >= hit.sum(), count
+    return rows[both], queries[both], a[both], np.arange(len(both)) >= hit.sum(), count, edges
 
 
 class BestK:

@@ -200,7 +200,7 @@ def flat_code_rerank(index: LadderIndex, planes: DataFrame, k: int, candidates:
     if not len(ids):
         return index.rows.sparkSession.createDataFrame([], TOPK)
     prep = kernels.prepare(index.model, ids, u, b)
-    _, rows = _seed(index, prep, SearchParams(k=k, seed_size=candidates, seed_rung=1), index.rows)
+    _, rows = _seed(index, prep, SearchParams(k=k, seed_size=min(candidates, max(1, index.rows.count())), seed_rung=1), index.rows)
     return ranked(rows, k)
 
 

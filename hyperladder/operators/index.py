@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-import base64
-import pickle
+import io
+import json
 import time
-from dataclasses import dataclass, field, replace
+from dataclasses import asdict, dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -19,6 +19,10 @@ from hyperladder.operators.params import IndexParams
 from hyperladder.operators.scan import matrix
 
 
+#: Bytes that a file of the index should hold, about.
+FILE_BYTES = 128 << 20
+
+
 def schema(params: IndexParams, vec: T.DataType | None = None) -> T.StructType:
     """Columns of the index; ``vec`` is the type of the raw vectors where they are kept."""
     fields = [T.StructField("id", T.LongType()), T.StructField("cell", T.IntegerType()), T.StructField("rho0", T.FloatType())]
@@ -27,9 +31,16 @@ def schema(params: IndexParams, vec: T.DataType | None = None) -> T.StructType:
     return T.StructType([*fields, *([T.StructField("vec", vec)] if vec is not None else [])])
 
 
-def hash_ordered(df: DataFrame, n: int) -> np.ndarray:
-    """``n`` vectors by order of hash of the id: the same however the rows are partitioned."""
-    rows = df.select("id", "vec").withColumn("_h", F.xxhash64("id", F.lit(9))).orderBy("_h", "id").limit(n).drop("_h").toArrow()
+def hash_ordered(df: DataFrame, n: int, total: int | None = None) -> np.ndarray:
+    """``n`` vectors by order of hash of the id: the same however the rows are partitioned.
+
+    A cut on the hash, from the number of rows, comes first, so that tasks hand on about ``n`` vectors together and not ``n`` each.
+    """
+    rows, total = df.select("id", "vec", F.xxhash64("id", F.lit(9)).alias("_h")), df.count() if total is None else total
+    if total > 2 * n:  # 8 standard deviations above n, so that fewer than n below the cut is out of the question
+        share = min(1.0, (n + 8 * n**0.5 + 64) / total)
+        rows = rows.where(F.col("_h") <= F.lit(int(-(1 << 63) + share * ((1 << 64) - 1))))
+    rows = rows.orderBy("_h", "id").limit(n).drop("_h").toArrow()
     return matrix(rows.column("vec").combine_chunks()) if rows.num_rows else np.zeros((0, 0))
 
 
@@ -98,43 +109,61 @@ class LadderIndex:
     def build(cls, df: DataFrame, params: IndexParams = IndexParams.small(), model: kernels.Model | None = None) -> LadderIndex:
         """Train on a bounded sample (unless a model is given) and plan the encoding of all points."""
         if model is None:
-            sample = hash_ordered(df, params.sample)
+            points = df.select("id").count()
+            sample = hash_ordered(df, params.sample, points)
             if not len(sample):
                 raise ValueError("no points to train on")
             model = kernels.train(sample, params)
+            rows = encoded(df, model)
+            return cls(model, rows, cell_stats(rows), {"train_s": model.train_s, "points": points})
         rows = encoded(df, model)
         return cls(model, rows, cell_stats(rows), {"train_s": model.train_s})
 
-    def materialized(self, path: str, partitions: int = 8) -> LadderIndex:
+    def materialized(self, path: str, partitions: int | None = None) -> LadderIndex:
         """Write, clustered by list, and read back: what a search should work on."""
         return self.write(path, partitions).read(self.rows.sparkSession, path)
 
-    def write(self, path: str, partitions: int = 8) -> LadderIndex:
+    def partitions_for(self, points: int) -> int:
+        """Files of some 128 MB, by the bytes of a row; eight at least."""
+        p, width = self.params, 8 if "double" in self.rows.schema["vec"].dataType.simpleString() else 4
+        row = 16 + p.levels * (8 + self.model.books[0].shape[0] + 8 * self.model.words64) + width * self.model.d
+        return max(8, -(-points * row // FILE_BYTES))
+
+    def write(self, path: str, partitions: int | None = None) -> LadderIndex:
+        if partitions is None:
+            points = self.stats.get("points")
+            partitions = self.partitions_for(self.rows.select("id").count() if points is None else points)
         began = time.time()
         self.rows.repartitionByRange(partitions, "cell", "id").sortWithinPartitions("cell", "rho1", "id").write.mode("overwrite").parquet(f"{path}/rows")
         self.stats["encode_s"] = time.time() - began
         spark = self.rows.sparkSession
         cell_stats(spark.read.parquet(f"{path}/rows")).coalesce(1).write.mode("overwrite").parquet(f"{path}/cells")
-        blob = base64.b64encode(pickle.dumps(self.model)).decode()
-        meta = [(self.model.d, self.params.levels, self.params.sub, self.params.words, self.params.bits, self.params.seed, self.stats.get("train_s", 0.0), self.stats["encode_s"], blob)]
-        spark.createDataFrame(meta, "d int, levels int, sub int, words int, bits int, seed long, train_s double, encode_s double, model string").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
+        meta = [(self.model.d, json.dumps(asdict(self.params)), self.stats.get("train_s", 0.0), self.stats["encode_s"], bytearray(frozen(self.model)))]
+        spark.createDataFrame(meta, "d int, params string, train_s double, encode_s double, model binary").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
         return self
 
     @classmethod
     def read(cls, spark: SparkSession, path: str) -> LadderIndex:
         meta = spark.read.parquet(f"{path}/meta").first()
-        model = pickle.loads(base64.b64decode(meta["model"]))  # our own file
-        return cls(model, spark.read.parquet(f"{path}/rows"), spark.read.parquet(f"{path}/cells"), {"train_s": meta["train_s"], "encode_s": meta["encode_s"]})
+        model = thawed(bytes(meta["model"]), IndexParams(**json.loads(meta["params"])))
+        stats = {"train_s": meta["train_s"], "encode_s": meta["encode_s"], "path": path}
+        return cls(model, spark.read.parquet(f"{path}/rows"), spark.read.parquet(f"{path}/cells"), stats)
 
     def cell_table(self) -> list:
         """The lists, a few hundred bytes each; the number of lists is a parameter."""
         return self.cells.orderBy("cell").collect()
 
     def size(self) -> dict:
-        """Bytes of raw vectors, codes and the rest, by formula and by column."""
+        """Bytes of raw vectors, codes and the rest, by formula."""
         n = self.rows.count()
         return {"points": n, **storage_bytes(n, self.model.d, self.params.levels, self.params.sub, self.params.bits)}
 
+    def bytes_on_disk(self) -> dict:
+        """Compressed bytes of each column of a written index, from the files' own footers, and of the whole folder."""
+        path = self.stats["path"]
+        found = column_bytes_of(self.rows.sparkSession, f"{path}/rows")
+        return {**found, "total": folder_bytes(self.rows.sparkSession, path)}
+
     def work(self) -> dict:
         return encode_work(self.rows.count(), self.model.d, self.params.levels, self.params.sub, self.params.words, self.params.bits)
 
@@ -142,6 +171,48 @@ class LadderIndex:
         return replace(self, model=replace(self.model, params=replace(self.params, **changes)))
 
 
+def frozen(model: kernels.Model) -> bytes:
+    """The arrays of a model as one compressed archive, without anything that could run."""
+    out = io.BytesIO()
+    np.savez_compressed(out, centroids=model.centroids, planes=model.planes, train_s=np.float64(model.train_s), **{f"book{i}": b for i, b in enumerate(model.books)})
+    return out.getvalue()
+
+
+def thawed(data: bytes, params: IndexParams) -> kernels.Model:
+    held = np.load(io.BytesIO(data), allow_pickle=False)
+    return kernels.Model(params, held["centroids"], [held[f"book{i}"] for i in range(params.levels)], held["planes"], float(held["train_s"]))
+
+
+def _files(spark: SparkSession, path: str) -> list[tuple[str, int]]:
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    found, out = place.getFileSystem(spark._jsc.hadoopConfiguration()).listFiles(place, True), []
+    while found.hasNext():
+        file = found.next()
+        out.append((file.getPath().toString(), file.getLen()))
+    return out
+
+
+def folder_bytes(spark: SparkSession, path: str) -> int:
+    return sum(size for _, size in _files(spark, path))
+
+
+def column_bytes_of(spark: SparkSession, path: str) -> dict[str, int]:
+    """Compressed bytes of each top-level column in the Parquet files below a folder; footers are read where the files lie."""
+    names = [f for f, _ in _files(spark, path) if f.endswith(".parquet")]
+
+    out: dict[str, int] = {}
+    for name in names:
+        reader = spark._jvm.org.apache.parquet.hadoop.ParquetFileReader.open(spark._jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromPath(spark._jvm.org.apache.hadoop.fs.Path(name), spark._jsc.hadoopConfiguration()))
+        try:
+            for block in reader.getFooter().getBlocks():
+                for column in block.getColumns():
+                    top = column.getPath().toArray()[0]
+                    out[top] = out.get(top, 0) + column.getTotalSize()
+        finally:
+            reader.close()
+    return out
+
+
 def cell_stats(rows: DataFrame) -> DataFrame:
     levels = sorted(int(c[3:]) for c in rows.columns if c.startswith("rho") and c != "rho0")
     return rows.groupBy("cell").agg(F.count(F.lit(1)).alias("n"), F.max("rho0").cast("double").alias("radius"), *[F.avg(f"rho{i}").alias(f"mean_rho{i}") for i in levels])

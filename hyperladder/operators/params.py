@@ -62,18 +62,25 @@ class SearchParams:
     stop: str = "dynamic"  # dynamic | fixed
     stop_rung: int | None = None
     seed_size: int = 1000
-    seed_rung: int = 1
+    seed_rung: int = 0
     cut: str = "frozen"  # frozen | task_local | waves
     waves: int = 4
-    probe: object = "all"  # all | safe | CellProbe
-    form: str = "packed"  # packed | refine | staged
+    probe: object = "safe"  # all | safe | CellProbe
+    form: str | None = None  # refine (codes alone, raw vectors for candidates) | packed (both) | staged (rung by rung); None: refine, packed with a moving cut
     strict_text: bool = False  # test only: recall mode without the test on the last rung
 
+    @classmethod
+    def published(cls, **changes) -> SearchParams:
+        """The published way: the lists nearest to the plane are fed, seeds come from the lists, codes alone are read."""
+        return replace(cls(probe=CellProbe(0.16), seed_rung=0), **changes)
+
     def __post_init__(self):
         if self.mode not in ("approx", "recall", "exact") or self.buckets not in ("lower", "both") or self.policy not in ("terminal", "every_rung"):
             raise ValueError(f"bad search parameters: {self}")
         if self.k < 1 or not 0 < self.delta <= 1 or self.seed_rung not in (0, 1) or self.cut not in ("frozen", "task_local", "waves"):
             raise ValueError(f"bad search parameters: {self}")
+        if self.form is None:
+            object.__setattr__(self, "form", "refine" if self.cut == "frozen" else "packed")
         if self.form not in ("packed", "refine", "staged") or (self.form != "packed" and self.cut != "frozen"):
             raise ValueError("forms that join raw vectors work with the frozen cut")
         if self.l0 is not None and self.epsilon is not None:

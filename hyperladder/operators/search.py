@@ -10,15 +10,35 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hyperladder.functions import kernels
-from hyperladder.functions.kernels import COUNTERS, BestK
+from hyperladder.functions.kernels import COUNTERS, EDGES, BestK
 from hyperladder.operators.index import LadderIndex, arrays, rung_columns
 from hyperladder.operators.params import CellProbe, SearchParams
 from hyperladder.operators.scan import TOPK, matrix, ranked
 from hyperladder.sources.planes import collected
+from hyperladder.sources.scratch import settled
 
 #: Bytes of lookup tables that go to a task at once; more planes are searched in blocks.
 TABLE_BYTES = 64 << 20
-_CLIMB = "kind string, query_id long, id long, dist double, rung int, " + ", ".join(f"{c} long" for c in COUNTERS)
+_COUNTED = "rung int, " + ", ".join([*(f"{c} long" for c in COUNTERS), *(f"{c} double" for c in EDGES)])
+_CLIMB = f"kind string, query_id long, id long, dist double, {_COUNTED}"
+_PAIRS = f"q long, id long, {_COUNTED}"
+#: Candidate pairs (sixteen bytes each) that are sent to every task to find their raw vectors; more of them meet by a shuffle.
+BROADCAST_PAIRS = 2_000_000
+
+
+def _counts(totals: dict, q: int) -> list[list[pa.Array]]:
+    """Columns of ``_COUNTED`` for each rung, one row a plane."""
+    return [[pa.array(np.full(q, rung, np.int32)), *(pa.array(count[:, i]) for i in range(len(COUNTERS))), *(pa.array(edges[:, i]) for i in range(len(EDGES)))] for rung, (count, edges) in totals.items()]
+
+
+def _no_counts(n: int) -> list[pa.Array]:
+    return [pa.nulls(n, pa.int32()), *(pa.nulls(n, pa.int64()) for _ in COUNTERS), *(pa.nulls(n, pa.float64()) for _ in EDGES)]
+
+
+def _add(totals: dict, counters: dict, edges: dict) -> None:
+    for rung, count in counters.items():
+        before = totals.get(rung)
+        totals[rung] = (count, edges[rung]) if before is None else (before[0] + count, kernels.wider(before[1], edges[rung]))
 
 
 @dataclass
@@ -28,6 +48,20 @@ class SearchResult:
     guarantee: dict
     cut: dict[int, float]
 
+    def promised_ratios(self, k: int) -> DataFrame:
+        """query_id, kth, ratio, ratio_by_slack: what approx mode promises for the k-th distance returned.
+
+        ``ratio`` comes from the least distance that a point dropped over the cap can have, ``ratio_by_slack`` from slacks alone;
+        null where nothing can be promised, 1 where nothing was dropped.
+        """
+        edge = self.counters.groupBy("query_id").agg(F.min("floor").alias("floor"), F.max("loss").alias("loss"))
+        kth = self.topk.where(F.col("rank") == k).select("query_id", F.col("dist").alias("kth"))
+        by = lambda bound: F.when(F.col("kth") <= bound, 1.0).when(bound > 0, F.col("kth") / bound)
+        cuts = self.topk.sparkSession.createDataFrame([(int(i), float(w)) for i, w in self.cut.items()], "query_id long, w double")
+        rows = kth.join(edge, "query_id").join(F.broadcast(cuts), "query_id")
+        slack = F.when(F.col("loss") == 0, 1.0).when(F.col("loss") < F.col("w"), F.col("w") / (F.col("w") - F.col("loss")))
+        return rows.select("query_id", "kth", by(F.col("floor")).alias("ratio"), slack.alias("ratio_by_slack"))
+
     def ratios(self, n: int, levels: int) -> DataFrame:
         """Shares of all (point, plane) pairs that entered each rung, were tested, passed, were measured."""
         return self.counters.groupBy("rung").agg(*[F.sum(c).alias(c) for c in COUNTERS], F.count_distinct("query_id").alias("queries")).select(
@@ -35,58 +69,75 @@ class SearchResult:
         )
 
 
-def _seed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, feed: DataFrame) -> tuple[np.ndarray, DataFrame]:
-    """Exact distances of the points whose codes of the seed rung lie nearest to each plane, and the k-th of them as the cut."""
-    spark = index.rows.sparkSession
-    size, k, rung = search.seed_size, search.k, search.seed_rung
-    raw = search.form == "packed"  # else raw vectors are joined for the seeds alone
-    shared = spark.sparkContext.broadcast((index.params, prep))
+def _listed_seeds(index: LadderIndex, prep: kernels.Prepared, size: int, feed: DataFrame, allowed: np.ndarray | None) -> DataFrame:
+    """Pairs (q, id): the first points, by id, of the lists nearest to each plane. Each task hands on ``size`` ids a list at most."""
+    spark, n = index.rows.sparkSession, np.zeros(len(prep.dots), np.int64)
+    for r in index.cell_table():
+        n[r["cell"]] = r["n"]
+    takes = []
+    for q in range(len(prep.b)):
+        left = size
+        for c in np.argsort(np.abs(prep.dots[:, q] - prep.b[q]), kind="stable").tolist():
+            take = 0 if allowed is not None and not allowed[c, q] else min(left, int(n[c]))
+            if take:
+                takes.append((q, c, take))
+            left -= take
+            if not left:
+                break
+    most = np.zeros(len(n), np.int64)
+    for _, c, take in takes:
+        most[c] = max(most[c], take)
+
+    def kernel(batches):
+        held: dict[int, np.ndarray] = {}
+        for batch in batches:
+            ids, cells = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            for c in np.unique(cells).tolist():
+                held[c] = np.sort(np.concatenate([held.get(c, ids[:0]), ids[cells == c]]))[: most[c]]
+        for c, ids in held.items():
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), c, np.int32)), pa.array(ids)], ["cell", "id"])
+
+    rows = feed.select("id", "cell").where(F.col("cell").isin([int(c) for c in np.flatnonzero(most)])).mapInArrow(kernel, "cell int, id long")
+    rows = rows.withColumn("n", F.row_number().over(Window.partitionBy("cell").orderBy("id")))
+    wanted = spark.createDataFrame(takes, "q long, cell int, take long")
+    return rows.join(F.broadcast(wanted), "cell").where("n <= take").select("q", "id")
+
+
+def _coded_seeds(index: LadderIndex, prep: kernels.Prepared, size: int, feed: DataFrame) -> DataFrame:
+    """Pairs (q, id): the points whose codes of the first rung lie nearest to each plane."""
+    shared = index.rows.sparkSession.sparkContext.broadcast((index.params, prep))
 
     def kernel(batches):
         params, prep_ = shared.value
         q = len(prep_.b)
         best = BestK(q, size)
-        dist_of = np.zeros(0)
         for batch in batches:
             for at in range(0, batch.num_rows, 8192):
                 columns = arrays(batch.slice(at, 8192), params)
-                n = len(columns["id"])
-                a = prep_.dots[columns["cell"]]
-                if rung:
-                    total = np.zeros((n, q))
-                    for j in range(columns["q1"].shape[1]):
-                        total += prep_.luts[0][j][columns["q1"][:, j]]
-                    a = a + columns["gain1"].astype(np.float64)[:, None] * total
-                gap = np.abs(a - prep_.b)
-                take = np.argpartition(gap, size - 1, axis=0)[:size] if n > size else np.repeat(np.arange(n)[:, None], q, 1)
-                rows, queries = take.ravel(), np.tile(np.arange(q), len(take))
-                exact = np.abs((columns["vec"][rows] * prep_.u[queries]).sum(1) - prep_.b[queries]) if raw else np.zeros(len(rows))
-                # ids stand for places in one growing array, so that the exact distance travels along
-                begin = len(dist_of)
-                dist_of = np.concatenate([dist_of, exact])
-                best.add(queries, begin + np.arange(len(rows)), gap[rows, queries])
-                ids_new = columns["id"][rows]
-                ids_of = ids_new if begin == 0 else np.concatenate([ids_of, ids_new])
-                keep = best.id
-                dist_of, ids_of, best.id = dist_of[keep], ids_of[keep], np.arange(len(keep))
-        if len(dist_of):
-            yield pa.RecordBatch.from_arrays([pa.array(best.query), pa.array(ids_of), pa.array(best.dist), pa.array(dist_of)], ["q", "id", "gap", "dist"])
-
-    wanted = ["id", "cell", *(["vec"] if raw else []), *(["q1", "gain1"] if rung else [])]
-    found = feed.select(*wanted).mapInArrow(kernel, "q long, id long, gap double, dist double")
-    order = Window.partitionBy("q").orderBy("gap", "id")
-    found = found.withColumn("n", F.row_number().over(order)).where(F.col("n") <= size)
-    if not raw:
-        place = spark.createDataFrame([(int(x), i) for i, x in enumerate(prep.ids)], "query_id long, q long")
-        found = _measured(index, prep, found.select("q", "id")).join(F.broadcast(place), "query_id").select("q", "id", "dist")
-    near = found.withColumn("rank", F.row_number().over(Window.partitionBy("q").orderBy("dist", "id"))).where(F.col("rank") <= k)
-    rows = near.select("q", "id", "dist", "rank").collect()  # k rows a plane
-    w = np.full(len(prep.b), np.inf)
+                n, total = len(columns["id"]), 0.0
+                for j in range(columns["q1"].shape[1]):
+                    total = total + prep_.luts[0][j][columns["q1"][:, j]]
+                gap = np.abs(prep_.dots[columns["cell"]] + columns["gain1"].astype(np.float64)[:, None] * total - prep_.b)
+                edge = np.partition(gap, size - 1, axis=0)[size - 1] if n > size else np.full(q, np.inf)
+                rows, queries = np.nonzero(gap <= edge)  # ties at the edge stay in
+                best.add(queries, columns["id"][rows], gap[rows, queries])
+        yield pa.RecordBatch.from_arrays([pa.array(best.query), pa.array(best.id), pa.array(best.dist)], ["q", "id", "gap"])
+
+    found = feed.select("id", "cell", "q1", "gain1").mapInArrow(kernel, "q long, id long, gap double")
+    return found.withColumn("n", F.row_number().over(Window.partitionBy("q").orderBy("gap", "id"))).where(F.col("n") <= size).select("q", "id")
+
+
+def _seed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, feed: DataFrame, allowed: np.ndarray | None = None) -> tuple[np.ndarray, DataFrame]:
+    """The k nearest of each plane's promising points, and the k-th of them as the cut. Raw vectors are read for the seeds alone."""
+    spark, k = index.rows.sparkSession, search.k
+    pairs = _coded_seeds(index, prep, search.seed_size, feed) if search.seed_rung else _listed_seeds(index, prep, search.seed_size, feed, allowed)
+    near = _measured(index, prep, pairs, search.seed_size * len(prep.b)).withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("dist", "id"))).where(F.col("rank") <= k)
+    rows = near.select("query_id", "id", "dist", "rank").collect()  # k rows a plane
+    w, place = np.full(len(prep.b), np.inf), {int(x): i for i, x in enumerate(prep.ids)}
     for r in rows:
         if r["rank"] == k:
-            w[r["q"]] = r["dist"]
-    seeds = spark.createDataFrame([(int(prep.ids[r["q"]]), r["id"], r["dist"]) for r in rows], "query_id long, id long, dist double")
-    return w, seeds
+            w[place[r["query_id"]]] = r["dist"]
+    return w, spark.createDataFrame([(r["query_id"], r["id"], r["dist"]) for r in rows], "query_id long, id long, dist double")
 
 
 def _allowed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray | None) -> np.ndarray | None:
@@ -120,8 +171,7 @@ def _fed(rows: DataFrame, allowed: np.ndarray | None) -> DataFrame:
 def _climbed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, feed: DataFrame, allowed: np.ndarray | None) -> DataFrame:
     """One narrow pass: k measured candidates a plane and counters from each task."""
     spark = index.rows.sparkSession
-    model = replace(index.model, books=[], centroids=index.model.centroids[:1], planes=index.model.planes[:, :, :0])
-    shared = spark.sparkContext.broadcast((model, prep, w, allowed))
+    shared = spark.sparkContext.broadcast((_without_books(index), prep, w, allowed))
     local = search.cut == "task_local"
 
     def kernel(batches):
@@ -131,9 +181,8 @@ def _climbed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w
         for batch in batches:
             for at in range(0, batch.num_rows, 4096):
                 columns = arrays(batch.slice(at, 4096), model_.params)
-                rows, queries, _, counters = kernels.climb(model_, prep_, search, columns, cut, allowed_)
-                for rung, count in counters.items():
-                    totals[rung] = totals.get(rung, 0) + count
+                rows, queries, _, counters = kernels.climb(model_, prep_, search, columns, cut, allowed_, edges := {})
+                _add(totals, counters, edges)
                 if 16 * len(rows) > len(columns["id"]) * q:  # many candidates: one matrix product beats gathering their rows
                     dist = np.abs(columns["vec"] @ prep_.u.T - prep_.b)[rows, queries]
                 else:
@@ -141,17 +190,16 @@ def _climbed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w
                 best.add(queries, columns["id"][rows], dist)
                 if local:
                     cut = np.minimum(cut, best.cut())
-        none = pa.nulls
-        zeros = [none(len(best.query), pa.int64()) for _ in COUNTERS]
-        yield pa.RecordBatch.from_arrays([pa.array(["r"] * len(best.query), pa.string()), pa.array(prep_.ids[best.query]), pa.array(best.id), pa.array(best.dist), none(len(best.query), pa.int32()), *zeros], _names())
-        for rung, count in totals.items():
-            yield pa.RecordBatch.from_arrays([pa.array(["c"] * q), pa.array(prep_.ids), none(q, pa.int64()), none(q, pa.float64()), pa.array(np.full(q, rung, np.int32)), *[pa.array(count[:, i]) for i in range(len(COUNTERS))]], _names())
+        n = len(best.query)
+        yield pa.RecordBatch.from_arrays([pa.array(["r"] * n, pa.string()), pa.array(prep_.ids[best.query]), pa.array(best.id), pa.array(best.dist), *_no_counts(n)], _names(_CLIMB))
+        for columns in _counts(totals, q):
+            yield pa.RecordBatch.from_arrays([pa.array(["c"] * q), pa.array(prep_.ids), pa.nulls(q, pa.int64()), pa.nulls(q, pa.float64()), *columns], _names(_CLIMB))
 
     return _fed(feed, allowed).select(*_wanted(index, search), "vec").mapInArrow(kernel, _CLIMB)
 
 
-def _names() -> list[str]:
-    return [x.split()[0] for x in _CLIMB.split(", ")]
+def _names(schema: str) -> list[str]:
+    return [x.split()[0] for x in schema.split(", ")]
 
 
 def _wanted(index: LadderIndex, search: SearchParams) -> list[str]:
@@ -172,7 +220,7 @@ def ladder_search(index: LadderIndex, planes: DataFrame, k: int = 10, **options)
     ids, u, b = collected(planes)
     promise = kernels.guarantee(index.model, search)
     if not len(ids):
-        return SearchResult(spark.createDataFrame([], TOPK), spark.createDataFrame([], "query_id long, rung int, " + ", ".join(f"{c} long" for c in COUNTERS)), promise, {})
+        return SearchResult(spark.createDataFrame([], TOPK), spark.createDataFrame([], f"query_id long, {_COUNTED}"), promise, {})
     if len(u) and u.shape[1] != index.model.d:
         raise ValueError(f"planes of {u.shape[1]} dimensions for points of {index.model.d}")
     each = max(1, int(TABLE_BYTES // (8 * sum(book.shape[0] * book.shape[1] for book in index.model.books))))
@@ -185,17 +233,17 @@ def ladder_search(index: LadderIndex, planes: DataFrame, k: int = 10, **options)
 
 def _block(index: LadderIndex, prep: kernels.Prepared, search: SearchParams):
     before = _allowed(index, prep, search, None)
-    w, seeds = _seed(index, prep, search, _fed(index.rows, before))
+    w, seeds = _seed(index, prep, search, _fed(index.rows, before), before)
     allowed = _allowed(index, prep, search, w)
     if search.form in ("staged", "refine"):
         found, counted = (_staged if search.form == "staged" else _refined)(index, prep, search, w, allowed)
     elif search.cut == "waves":
         found, counted = _waves(index, prep, search, w, allowed)
     else:
-        climbed = _climbed(index, prep, search, w, index.rows, allowed)
+        climbed = settled(_climbed(index, prep, search, w, index.rows, allowed), "climbed")
         found = climbed.where("kind = 'r'").select("query_id", "id", "dist")
         counted = climbed.where("kind = 'c'")
-    counters = counted.groupBy("query_id", "rung").agg(*[F.sum(c).alias(c) for c in COUNTERS])
+    counters = counted.groupBy("query_id", "rung").agg(*[F.sum(c).alias(c) for c in COUNTERS], F.min("floor").alias("floor"), F.max("loss").alias("loss"))
     return ranked(found.unionByName(seeds).dropDuplicates(["query_id", "id"]), search.k), counters, dict(zip(prep.ids.tolist(), w.tolist(), strict=True))
 
 
@@ -212,14 +260,14 @@ def _waves(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w:
         queries = np.array([place[i] for i in found["query_id"].to_pylist()], np.int64)
         best.add(queries, found["id"].to_numpy().astype(np.int64), found["dist"].to_numpy().astype(float))
         cut = np.minimum(cut, best.cut())
-        rows += [r for r in out.filter(pa.compute.equal(out["kind"], "c")).select(["query_id", "rung", *COUNTERS]).to_pylist()]
-    counted = spark.createDataFrame([tuple(r.values()) for r in rows], "query_id long, rung int, " + ", ".join(f"{c} long" for c in COUNTERS))
+        rows += [r for r in out.filter(pa.compute.equal(out["kind"], "c")).select(["query_id", *_names(_COUNTED)]).to_pylist()]
+    counted = spark.createDataFrame([tuple(r.values()) for r in rows], f"query_id long, {_COUNTED}")
     found = spark.createDataFrame([(int(prep.ids[q]), int(i), float(d)) for q, i, d in zip(best.query, best.id, best.dist, strict=True)], "query_id long, id long, dist double")
     return found, counted
 
 
-def _measured(index: LadderIndex, prep: kernels.Prepared, pairs: DataFrame) -> DataFrame:
-    """Exact distances of pairs (q, id). Raw vectors are read once and joined; AQE broadcasts the pairs where they are few."""
+def _measured(index: LadderIndex, prep: kernels.Prepared, pairs: DataFrame, number: int) -> DataFrame:
+    """Exact distances of ``number`` pairs (q, id) at most. Raw vectors are read once; few pairs go to where they are, many meet by a shuffle."""
     shared = index.rows.sparkSession.sparkContext.broadcast(prep)
 
     def measure(batches):
@@ -230,74 +278,82 @@ def _measured(index: LadderIndex, prep: kernels.Prepared, pairs: DataFrame) -> D
                 dist = np.abs((matrix(batch.column(2)) * prep_.u[q]).sum(1) - prep_.b[q])
                 yield pa.RecordBatch.from_arrays([pa.array(prep_.ids[q]), batch.column(0), pa.array(dist)], ["query_id", "id", "dist"])
 
-    return index.rows.select("id", "vec").join(pairs.select("id", "q"), "id").select("id", "q", "vec").mapInArrow(measure, "query_id long, id long, dist double")
+    pairs = pairs.select("id", "q")
+    pairs = F.broadcast(pairs) if number <= BROADCAST_PAIRS else pairs.hint("shuffle_hash")
+    return index.rows.select("id", "vec").join(pairs, "id").select("id", "q", "vec").mapInArrow(measure, "query_id long, id long, dist double")
+
+
+def _named(index: LadderIndex, prep: kernels.Prepared, rows: DataFrame) -> DataFrame:
+    """Counter rows with the planes' ids."""
+    names = index.rows.sparkSession.createDataFrame([(i, int(x)) for i, x in enumerate(prep.ids)], "q long, query_id long")
+    return rows.join(F.broadcast(names), "q").drop("q", "id")
+
+
+def _without_books(index: LadderIndex) -> kernels.Model:
+    """What climbing needs of the model: its parameters."""
+    return replace(index.model, books=[], centroids=index.model.centroids[:1], planes=index.model.planes[:, :, :0])
 
 
 def _refined(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, allowed: np.ndarray | None):
-    """All rungs in one pass over the codes, without raw vectors; these are joined for the candidates alone."""
-    model = replace(index.model, books=[], centroids=index.model.centroids[:1], planes=index.model.planes[:, :, :0])
-    shared = index.rows.sparkSession.sparkContext.broadcast((model, prep, w, allowed))
+    """All rungs in one pass over the codes, without raw vectors, written once; these are joined for the candidates alone."""
+    shared = index.rows.sparkSession.sparkContext.broadcast((_without_books(index), prep, w, allowed))
 
     def kernel(batches):
         model_, prep_, w_, allowed_ = shared.value
         q, totals = len(prep_.b), {}
-        zeros = lambda n: [pa.nulls(n, pa.int64()) for _ in COUNTERS]
         for batch in batches:
             for at in range(0, batch.num_rows, 4096):
                 columns = arrays(batch.slice(at, 4096), model_.params)
-                rows, queries, _, counters = kernels.climb(model_, prep_, search, columns, w_, allowed_)
-                for rung, count in counters.items():
-                    totals[rung] = totals.get(rung, 0) + count
+                rows, queries, _, counters = kernels.climb(model_, prep_, search, columns, w_, allowed_, edges := {})
+                _add(totals, counters, edges)
                 if len(rows):
-                    yield pa.RecordBatch.from_arrays([pa.array(queries), pa.array(columns["id"][rows]), pa.nulls(len(rows), pa.int32()), *zeros(len(rows))], ["q", "id", "rung", *COUNTERS])
-        for rung, count in totals.items():
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(q)), pa.nulls(q, pa.int64()), pa.array(np.full(q, rung, np.int32)), *[pa.array(count[:, i]) for i in range(len(COUNTERS))]], ["q", "id", "rung", *COUNTERS])
+                    yield pa.RecordBatch.from_arrays([pa.array(queries), pa.array(columns["id"][rows]), *_no_counts(len(rows))], _names(_PAIRS))
+        for columns in _counts(totals, q):
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(q)), pa.nulls(q, pa.int64()), *columns], _names(_PAIRS))
 
-    out = _fed(index.rows, allowed).select(*_wanted(index, search)).mapInArrow(kernel, "q long, id long, rung int, " + ", ".join(f"{c} long" for c in COUNTERS))
-    names = index.rows.sparkSession.createDataFrame([(i, int(x)) for i, x in enumerate(prep.ids)], "q long, query_id long")
-    counted = out.where("rung is not null").join(F.broadcast(names), "q").drop("q", "id")
-    return _measured(index, prep, out.where("rung is null")), counted
+    out = settled(_fed(index.rows, allowed).select(*_wanted(index, search)).mapInArrow(kernel, _PAIRS), "climbed")
+    found = out.where("rung is null")
+    return _measured(index, prep, found, found.count()), _named(index, prep, out.where("rung is not null"))
 
 
 def _staged(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, allowed: np.ndarray | None):
     """One Spark stage for each rung, which reads that rung's columns only; pairs still alive are the join's other side.
 
-    Meant for sets whose later rungs are read for few points: the pairs alive shrink from rung to rung.
+    Meant for sets whose later rungs are read for few points: the pairs alive shrink from rung to rung. Each stage is written
+    once: the next one, the candidates and the counters read it.
     """
-    spark, levels = index.rows.sparkSession, min(search.stop_rung or index.params.levels, index.params.levels)
-    model = replace(index.model, books=[], centroids=index.model.centroids[:1], planes=index.model.planes[:, :, :0])
-    shared = spark.sparkContext.broadcast((model, prep, w, allowed))
-    out_schema = "kind string, q long, id long, a double, " + ", ".join(f"{c} long" for c in COUNTERS)
-    alive, found, counted = None, None, None
+    levels = min(search.stop_rung or index.params.levels, index.params.levels)
+    shared = index.rows.sparkSession.sparkContext.broadcast((_without_books(index), prep, w, allowed))
+    out_schema = f"kind string, q long, id long, a double, {_COUNTED}"
+    alive, number, found, counted = None, 0, [], []
     for level in range(1, levels + 1):
         hashes = [f"h{level}"] if search.mode == "recall" or search.policy == "every_rung" or level == levels else []
-        columns = ["id", "cell", "rho0", f"q{level}", f"gain{level}", f"rho{level}", *hashes]
-        rows = _fed(index.rows, allowed).select(*columns)
+        rows = _fed(index.rows, allowed).select("id", "cell", "rho0", f"q{level}", f"gain{level}", f"rho{level}", *hashes)
         if alive is not None:
-            rows = rows.join(alive, "id")  # AQE broadcasts the pairs once they are few
+            rows = rows.join(F.broadcast(alive) if number <= BROADCAST_PAIRS else alive, "id")
 
         def kernel(batches, level=level, final=level == levels):
             model_, prep_, w_, allowed_ = shared.value
-            total = np.zeros((len(prep_.b), len(COUNTERS)), np.int64)
+            q, totals = len(prep_.b), {}
             for batch in batches:
                 for at in range(0, batch.num_rows, 8192):
                     part = arrays(batch.slice(at, 8192), model_.params)
-                    r, qs, a, keep, count = kernels.climb_rung(model_, prep_, search, part, w_, allowed_, level, final)
-                    total += count
-                    n = len(r)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.where(keep, "n", "r"), pa.string()), pa.array(qs), pa.array(part["id"][r]), pa.array(a), *[pa.nulls(n, pa.int64()) for _ in COUNTERS]], ["kind", "q", "id", "a", *COUNTERS])
-            q = len(prep_.b)
-            yield pa.RecordBatch.from_arrays([pa.array(["c"] * q), pa.array(np.arange(q)), pa.nulls(q, pa.int64()), pa.nulls(q, pa.float64()), *[pa.array(total[:, i]) for i in range(len(COUNTERS))]], ["kind", "q", "id", "a", *COUNTERS])
-
-        out = rows.mapInArrow(kernel, out_schema)
-        names = spark.createDataFrame([(i, int(x)) for i, x in enumerate(prep.ids)], "q long, query_id long")
-        count = out.where("kind = 'c'").join(F.broadcast(names), "q").select("query_id", F.lit(level).alias("rung"), *COUNTERS)
-        hits = out.where("kind = 'r'").select("q", "id")
-        counted = count if counted is None else counted.unionByName(count)
-        found = hits if found is None else found.unionByName(hits)
+                    r, qs, a, keep, count, edges = kernels.climb_rung(model_, prep_, search, part, w_, allowed_, level, final)
+                    _add(totals, {level: count}, {level: edges})
+                    yield pa.RecordBatch.from_arrays([pa.array(np.where(keep, "n", "r"), pa.string()), pa.array(qs), pa.array(part["id"][r]), pa.array(a), *_no_counts(len(r))], _names(out_schema))
+            for columns in _counts(totals, q):
+                yield pa.RecordBatch.from_arrays([pa.array(["c"] * q), pa.array(np.arange(q)), pa.nulls(q, pa.int64()), pa.nulls(q, pa.float64()), *columns], _names(out_schema))
+
+        out = settled(rows.mapInArrow(kernel, out_schema), f"rung{level}")
+        counted.append(out.where("kind = 'c'").drop("kind", "a"))
+        found.append(out.where("kind = 'r'").select("q", "id"))
         alive = out.where("kind = 'n'").select("id", "q", "a")
+        number = alive.count()
 
-    return _measured(index, prep, found), counted
+    hits, counts = found[0], counted[0]
+    for more, count in zip(found[1:], counted[1:], strict=True):
+        hits, counts = hits.unionByName(more), counts.unionByName(count)
+    return _measured(index, prep, hits, hits.count()), _named(index, prep, counts)
 
 
 def explain(index: LadderIndex, planes: DataFrame, **options) -> dict:
