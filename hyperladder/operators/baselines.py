@@ -5,6 +5,7 @@ In homogeneous form a point is z = (x, 1), a plane q = (u, -b), and the distance
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -14,11 +15,12 @@ from pyspark.sql import functions as F
 
 from hyperladder.functions import kernels
 from hyperladder.functions.kernels import BestK
-from hyperladder.operators.index import LadderIndex
+from hyperladder.operators.index import LadderIndex, folder_bytes
 from hyperladder.operators.params import SearchParams
 from hyperladder.operators.scan import TOPK, linear_scan, matrix, ranked
 from hyperladder.operators.search import SearchResult, _seed, ladder_search
 from hyperladder.sources.planes import collected
+from hyperladder.sources.scratch import scratch
 
 
 # ------------------------------------------------------------------------------------- products of projections
@@ -108,7 +110,7 @@ def sampled_coordinates(d: int, number: int, rng: np.random.Generator) -> np.nda
 @dataclass(frozen=True)
 class LiftParams:
     hashes: int = 64
-    coordinates: int = 4  # times d
+    coordinates: int = 4  # times d; 0: all of them
     candidates: int = 1000
     share: float = 0.2  # of all points that one hash function accepts
     least: int = 2  # collisions a candidate needs
@@ -116,58 +118,109 @@ class LiftParams:
     seed: int = 3
 
 
-def _lift_search(df: DataFrame, planes: DataFrame, k: int, params: LiftParams, far: bool) -> DataFrame:
-    ids, u, b = collected(planes)
-    spark = df.sparkSession
-    if not len(ids):
-        return spark.createDataFrame([], TOPK)
-    rng = np.random.default_rng(params.seed)
-    d = u.shape[1] + 1
-    at = sampled_coordinates(d, params.coordinates * d, rng)
-    rays = rng.standard_normal((params.hashes, len(at) + 1))
-    q = lifted(np.column_stack([u, -b]), at) * (1 if far else -1)
-    shared_at = spark.sparkContext.broadcast((at, rays))
-
-    def project(batches):
-        at_, rays_ = shared_at.value
-        for batch in batches:
-            if batch.num_rows:
-                x = matrix(batch.column(1))
-                f = lifted(np.column_stack([x, np.ones(len(x))]), at_)
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array((f**2).sum(1)), pa.array(list(f @ rays_[:, :-1].T), pa.list_(pa.float64()))], ["id", "size2", "along"])
-
-    rows = df.select("id", "vec").mapInArrow(project, "id long, size2 double, along array<double>")
-    edges = [float(x) for x in rows.agg(F.percentile_approx("size2", [float(i + 1) / params.groups for i in range(params.groups)] if far else [1.0])).first()[0] or [0.0]]
-    top = float(rows.agg(F.max("size2")).first()[0] or 0.0)
-    edges[-1] = top
-    # distances to each plane's own projection: their quantiles, one pass, hashes x planes numbers to the driver
-    asked_at = q @ rays[:, :-1].T
-    moments = rows.select(F.posexplode("along").alias("h", "x")).groupBy("h").agg(F.avg("x").alias("m"), F.stddev_pop("x").alias("s")).orderBy("h").collect()
-    centre, spread = np.array([r["m"] for r in moments]), np.maximum(np.array([r["s"] for r in moments]), 1e-12)
-    off = np.abs(asked_at - centre)
-    near_edge, far_edge = _window(off / spread, params.share) * spread, _window(off / spread, 1 - params.share) * spread
-    shared = spark.sparkContext.broadcast((rays, edges, asked_at, near_edge, far_edge))
+class LiftIndex:
+    """Projections of all lifted points, written once: (id, grp, along). Searches read these and raw vectors of candidates alone.
 
-    def kernel(batches):
-        rays_, edges_, asked, near_edge, far_edge = shared.value
-        best = BestK(len(asked), params.candidates)
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            size2, along = batch.column(1).to_numpy(), matrix(batch.column(2))
-            group = np.searchsorted(np.array(edges_[:-1]), size2, "left")
-            pad = np.sqrt(np.maximum(0, np.array(edges_)[group] - size2))  # completes lengths to that of the group
-            along = along + pad[:, None] * rays_[:, -1]
-            for i, target in enumerate(asked):
-                gap = np.abs(along - target)
-                # the width of each function's window follows from the law of its projections, the same in every task
-                count = (gap >= far_edge[i]).sum(1) if far else (gap <= near_edge[i]).sum(1)
-                ok = np.flatnonzero(count >= params.least)
-                best.add(np.full(len(ok), i), batch.column(0).to_numpy()[ok], -count[ok].astype(float))
-        yield pa.RecordBatch.from_arrays([pa.array(ids[best.query]), pa.array(best.id), pa.array(best.dist)], ["query_id", "id", "dist"])
-
-    pairs = ranked(rows.mapInArrow(kernel, "query_id long, id long, dist double"), params.candidates).select("query_id", "id")
-    return measured(df, planes, pairs, k)
+    Lengths are completed to the largest of a point's group by one more coordinate: one group for the nearest search, quantiles
+    of the lifted length for the furthest.
+    """
+
+    def __init__(self, df: DataFrame, path: str, params: LiftParams = LiftParams(), far: bool = False):
+        began = time.perf_counter()
+        self.df, self.path, self.params, self.far, spark = df, path, params, far, df.sparkSession
+        self.d = len(df.select("vec").first()[0]) + 1
+        rng = np.random.default_rng(params.seed)
+        self.at = sampled_coordinates(self.d, params.coordinates * self.d or self.d * self.d, rng)
+        self.rays = rng.standard_normal((params.hashes, len(self.at) + 1))
+        groups = params.groups if far else 1
+        at = spark.sparkContext.broadcast((self.at, self.rays))
+
+        def lengths(batches):
+            for batch in batches:
+                if batch.num_rows:
+                    yield pa.RecordBatch.from_arrays([pa.array((_lift_of(matrix(batch.column(0)), at.value[0]) ** 2).sum(1))], ["size2"])
+
+        sizes = df.select("vec").mapInArrow(lengths, "size2 double")
+        found = sizes.agg(F.percentile_approx("size2", [(i + 1) / groups for i in range(groups - 1)] or [1.0]).alias("p"), F.max("size2").alias("top")).first()
+        self.edges = edges = np.array([*(found["p"] or [0.0])[: groups - 1], found["top"] or 0.0])
+
+        def project(batches):
+            at_, rays_ = at.value
+            for batch in batches:
+                if batch.num_rows:
+                    f = _lift_of(matrix(batch.column(1)), at_)
+                    size2 = (f**2).sum(1)
+                    group = np.searchsorted(edges[:-1], size2, "left").astype(np.int32)
+                    along = f @ rays_[:, :-1].T + np.sqrt(np.maximum(0, edges[group] - size2))[:, None] * rays_[:, -1]
+                    yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(group), pa.array(list(along.astype(np.float32)), pa.list_(pa.float32()))], ["id", "grp", "along"])
+
+        df.select("id", "vec").mapInArrow(project, "id long, grp int, along array<float>").write.mode("overwrite").parquet(path)
+        self.rows = spark.read.parquet(path)
+        moments = self.rows.select("grp", F.posexplode("along").alias("h", "x")).groupBy("grp", "h").agg(F.avg("x").alias("m"), F.stddev_pop("x").alias("s")).collect()
+        self.centre, self.spread = np.zeros((groups, params.hashes)), np.full((groups, params.hashes), 1e-12)
+        for r in moments:
+            self.centre[r["grp"], r["h"]], self.spread[r["grp"], r["h"]] = r["m"], max(r["s"], 1e-12)
+        self.stats = {"index_s": time.perf_counter() - began}
+
+    def bytes_on_disk(self) -> int:
+        return folder_bytes(self.df.sparkSession, self.path)
+
+    def windows(self, u: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """[Q, hashes] projections of the lifted planes, and [groups, Q, hashes] widths that accept ``share`` of a normal law of the points'."""
+        q = _lift_of(np.column_stack([u, -b]), self.at, one=False) * (1 if self.far else -1)
+        asked = q @ self.rays[:, :-1].T
+        off = np.abs(asked[None] - self.centre[:, None]) / self.spread[:, None]
+        return asked, _window(off, 1 - self.params.share if self.far else self.params.share) * self.spread[:, None]
+
+    def collisions(self, planes: DataFrame) -> DataFrame:
+        """query_id, id, n: how many hash functions put a point into a plane's window (nearest) or outside it (furthest)."""
+        ids, u, b = collected(planes)
+        asked, width = self.windows(u, b)
+        shared, far = self.df.sparkSession.sparkContext.broadcast((ids, asked, width)), self.far
+
+        def kernel(batches):
+            ids_, asked_, width_ = shared.value
+            for batch in batches:
+                if batch.num_rows:
+                    own, group, along = batch.column(0), batch.column(1).to_numpy(), matrix(batch.column(2))
+                    for i in range(len(ids_)):
+                        n = _collided(along, asked_[i], width_[group, i], far)
+                        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(n), ids_[i])), own, pa.array(n)], ["query_id", "id", "n"])
+
+        return self.rows.mapInArrow(kernel, "query_id long, id long, n long")
+
+    def search(self, planes: DataFrame, k: int, candidates: int | None = None) -> DataFrame:
+        """The candidates with most collisions, ``least`` of them at any rate, measured."""
+        ids, u, b = collected(planes)
+        spark, most = self.df.sparkSession, candidates or self.params.candidates
+        if not len(ids):
+            return spark.createDataFrame([], TOPK)
+        shared = spark.sparkContext.broadcast((ids, *self.windows(u, b)))
+        far, least = self.far, self.params.least
+
+        def kernel(batches):
+            ids_, asked, width = shared.value
+            best = BestK(len(asked), most)
+            for batch in batches:
+                if batch.num_rows:
+                    own, group, along = batch.column(0).to_numpy(), batch.column(1).to_numpy(), matrix(batch.column(2))
+                    for i in range(len(asked)):
+                        n = _collided(along, asked[i], width[group, i], far)
+                        ok = np.flatnonzero(n >= least)
+                        best.add(np.full(len(ok), i), own[ok], -n[ok].astype(float))
+            yield pa.RecordBatch.from_arrays([pa.array(ids_[best.query]), pa.array(best.id), pa.array(best.dist)], ["query_id", "id", "dist"])
+
+        pairs = ranked(self.rows.mapInArrow(kernel, "query_id long, id long, dist double"), most).select("query_id", "id")
+        return measured(self.df, planes, pairs, k)
+
+
+def _lift_of(x: np.ndarray, at: np.ndarray, one: bool = True) -> np.ndarray:
+    return lifted(np.column_stack([x, np.ones(len(x))]) if one else x, at)
+
+
+def _collided(along: np.ndarray, asked: np.ndarray, width: np.ndarray, far: bool) -> np.ndarray:
+    gap = np.abs(along - asked)
+    return ((gap >= width) if far else (gap <= width)).sum(1)
 
 
 def _window(off: np.ndarray, share: float) -> np.ndarray:
@@ -185,12 +238,12 @@ def _window(off: np.ndarray, share: float) -> np.ndarray:
 
 def nn_lift_hash(df: DataFrame, planes: DataFrame, k: int, params: LiftParams = LiftParams()) -> DataFrame:
     """Lift, complete to one length, and look for the nearest neighbours of the negated lifted plane by counting collisions."""
-    return _lift_search(df, planes, k, replace(params, groups=1), far=False)
+    return LiftIndex(df, scratch(df.sparkSession, "nn-lift"), params).search(planes, k)
 
 
 def fn_lift_hash(df: DataFrame, planes: DataFrame, k: int, params: LiftParams = LiftParams()) -> DataFrame:
     """Lift, split by length, and look for the furthest from the lifted plane by counting collisions."""
-    return _lift_search(df, planes, k, params, far=True)
+    return LiftIndex(df, scratch(df.sparkSession, "fn-lift"), params, far=True).search(planes, k)
 
 
 # ------------------------------------------------------------------------------------------------ quantizers only
@@ -216,4 +269,4 @@ def plain_residual_hash(df: DataFrame, planes: DataFrame, k: int, params=None, *
     return ladder_search(LadderIndex.build(df, replace(params or IndexParams.small(), levels=1)), planes, k, **options)
 
 
-__all__ = ["LiftParams", "bilinear_hash", "fixed_rung_hash", "flat_code_rerank", "fn_lift_hash", "lifted", "linear_scan", "measured", "multilinear_hash", "nn_lift_hash", "plain_residual_hash", "product_collision", "product_hash", "product_keys"]
+__all__ = ["LiftIndex", "LiftParams", "bilinear_hash", "fixed_rung_hash", "flat_code_rerank", "fn_lift_hash", "lifted", "linear_scan", "measured", "multilinear_hash", "nn_lift_hash", "plain_residual_hash", "product_collision", "product_hash", "product_keys"]

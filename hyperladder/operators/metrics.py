@@ -59,6 +59,12 @@ def beta(counters: DataFrame, n: int, queries: int) -> DataFrame:
     return counters.agg((F.sum("passed") / F.lit(float(n * queries))).alias("passed"), (F.sum(F.col("passed") + F.col("slack_exact")) / F.lit(float(n * queries))).alias("measured"))
 
 
+def work(counters: DataFrame, sub: int, words64: int, d: int) -> DataFrame:
+    """Platform-neutral units of a search by rung: code bytes and lookups, hash words, multiply-adds of exact distances."""
+    measured = F.sum(F.col("slack_exact") + F.col("passed"))
+    return counters.groupBy("rung").agg((F.sum("enter") * sub).alias("lookups"), (F.sum("tested") * words64).alias("hash_words"), (measured * d).alias("multiply_adds"))
+
+
 def timed(run, warm: int = 1):
     """(result, seconds) of a call after ``warm`` calls that do not count."""
     for _ in range(warm):

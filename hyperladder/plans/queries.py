@@ -11,10 +11,10 @@ from pyspark.sql import functions as F
 from hyperladder.functions import distance as dist
 from hyperladder.functions import theory
 from hyperladder.operators.index import LadderIndex, rung_errors
-from hyperladder.operators.params import IndexParams
+from hyperladder.operators.params import CellProbe, IndexParams, SearchParams
 from hyperladder.operators.scan import linear_scan, linear_scan_sql, slab
 from hyperladder.operators.search import ladder_search
-from hyperladder.plans import sqlform
+from hyperladder.plans import sqlform, sqlladder
 from hyperladder.plans.sqlform import VECTORS, sql_dot, sql_list
 from hyperladder.sources import planes, vectors
 from hyperladder.sources.scratch import scratch
@@ -106,24 +106,152 @@ def ladder_recall_tight(spark, sf_dir):
     return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="recall", l0=64, delta=0.5, seed_size=50).topk)
 
 
-def ladder_recall_topk(spark, sf_dir):
-    return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="recall", epsilon=0.1, delta=0.5, seed_size=50).topk)
+# The method in its own modes runs on a model of constants, so that a SQL text can say the same from end to end.
+def fixture(spark: SparkSession, sf_dir: str, name: str = "norm_explicit") -> LadderIndex:
+    """The embeddings encoded by a fixture model, written once for each session and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, "fixture", name)
+    if key not in _indexes:
+        _indexes[key] = LadderIndex.build(vectors.emb(spark, sf_dir), model=FIXTURES[name]()).materialized(scratch(spark, "index"))
+    return _indexes[key]
+
+
+def _one_rung():
+    from dataclasses import replace
+
+    model = sqlladder.model_of()
+    return replace(model, params=replace(model.params, levels=1), books=model.books[:1], planes=model.planes[:1])
+
+
+FIXTURES = {
+    "norm_explicit": sqlladder.model_of, "norm_gain": lambda: sqlladder.model_of(gain="norm"), "residual": lambda: sqlladder.model_of("residual", "none"), "residual_projection": lambda: sqlladder.model_of("residual"),
+    "product": lambda: sqlladder.model_of("product"), "one_rung": _one_rung, "product_cells": sqlladder.product_cells,
+}
+_SEED = {"seed_size": 50, "seed_rung": 1}
+#: Searches over the fixture: name to model and parameters.
+SEARCHES: dict[str, tuple[str, SearchParams]] = {
+    "ladder_approx_topk": ("norm_explicit", SearchParams(mode="approx", delta=0.4, **_SEED)),
+    "ladder_approx_tight_cap": ("norm_explicit", SearchParams(mode="approx", delta=0.1, seed_size=12)),
+    "ladder_approx_packed": ("norm_explicit", SearchParams(mode="approx", delta=0.3, form="packed", **_SEED)),
+    "ladder_approx_staged": ("norm_explicit", SearchParams(mode="approx", delta=0.3, form="staged", **_SEED)),
+    "ladder_seeds_from_lists": ("norm_explicit", SearchParams(mode="approx", delta=0.4, seed_size=50, seed_rung=0)),
+    "ladder_cell_probe": ("norm_explicit", SearchParams(mode="approx", delta=0.4, seed_size=50, probe=CellProbe(0.3))),
+    "ladder_recall_topk": ("norm_explicit", SearchParams(mode="recall", epsilon=0.1, delta=0.5, **_SEED)),
+    "ladder_recall_l0": ("norm_explicit", SearchParams(mode="recall", l0=3, delta=0.1, **_SEED)),
+    "ladder_recall_both_buckets": ("norm_explicit", SearchParams(mode="recall", epsilon=0.1, buckets="both", **_SEED)),
+    "ladder_every_rung": ("norm_explicit", SearchParams(mode="recall", policy="every_rung", epsilon=0.1, **_SEED)),
+    "ladder_every_rung_approx": ("norm_explicit", SearchParams(mode="approx", policy="every_rung", l0=1, delta=0.3, **_SEED)),
+    "ladder_product_approx": ("product", SearchParams(mode="approx", delta=0.2, **_SEED)),
+    "ladder_residual_approx": ("residual", SearchParams(mode="approx", delta=0.2, **_SEED)),
+    "ladder_norm_gain_recall": ("norm_gain", SearchParams(mode="recall", l0=1, delta=0.2, **_SEED)),
+    "fixed_rung_topk": ("norm_explicit", SearchParams(mode="approx", delta=0.5, stop="fixed", stop_rung=2, **_SEED)),
+    "fixed_rung_one": ("norm_explicit", SearchParams(mode="approx", delta=0.2, stop="fixed", stop_rung=1, **_SEED)),
+    "plain_residual_topk": ("one_rung", SearchParams(mode="recall", epsilon=0.5, **_SEED)),
+}
+COUNTED = {"ladder_counters": "ladder_approx_topk", "ladder_counters_tight_cap": "ladder_approx_tight_cap", "ladder_counters_recall": "ladder_recall_l0", "ladder_counters_every_rung": "ladder_every_rung_approx", "ladder_counters_staged": "ladder_approx_staged"}
+
 
+def searched(spark, sf_dir, name: str):
+    from dataclasses import asdict
 
-def ladder_recall_both_buckets(spark, sf_dir):
-    return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="recall", epsilon=0.1, buckets="both", seed_size=50).topk)
+    model, params = SEARCHES[name]
+    options = asdict(params) | {"probe": params.probe}
+    return ladder_search(fixture(spark, sf_dir, model), plane_table(spark), options.pop("k"), **options)
 
 
-def ladder_approx_topk(spark, sf_dir):
+def _named(name: str, run):
+    run.__name__ = name
+    return run
+
+
+SEARCH_QUERIES = {name: _named(name, lambda spark, sf_dir, name=name: rounded(searched(spark, sf_dir, name).topk)) for name in SEARCHES}
+SEARCH_QUERIES |= {name: _named(name, lambda spark, sf_dir, of=of: searched(spark, sf_dir, of).counters.drop("floor", "loss")) for name, of in COUNTED.items()}
+
+
+def ladder_approx_trained(spark, sf_dir):
+    """Approximate search with trained codebooks: nothing that SQL could repeat; its recall is measured in the workloads."""
     return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="approx", delta=0.4, seed_size=50).topk)
 
 
-def ladder_every_rung(spark, sf_dir):
-    return rounded(ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="recall", policy="every_rung", epsilon=0.1, seed_size=50).topk)
+def promised_ratios(spark, sf_dir):
+    """What approximate mode promises for the k-th distance of each plane, from what it dropped."""
+    rows = searched(spark, sf_dir, "ladder_approx_tight_cap").promised_ratios(10)
+    return rows.select("query_id", F.round("kth", 6).alias("kth"), F.round("ratio", 5).alias("ratio"), F.round("ratio_by_slack", 5).alias("ratio_by_slack"))
+
+
+def _little_word(h: str):
+    """The number that eight bytes, the low one first, stand for; the fixture has 32 bits."""
+    return F.conv(F.concat(*[F.substring(F.hex(h), 2 * i + 1, 2) for i in (3, 2, 1, 0)]), 16, 10).cast("long")
+
+
+def _codes(name: str):
+    def run(spark, sf_dir):
+        rows = fixture(spark, sf_dir, name).rows
+        columns = [c for i in (1, 2) for c in (F.hex(f"q{i}").alias(f"q{i}"), F.round(F.col(f"gain{i}").cast("double"), 5).alias(f"gain{i}"), F.round(F.col(f"rho{i}").cast("double"), 5).alias(f"rho{i}"), _little_word(f"h{i}").alias(f"h{i}"))]
+        return rows.select("id", "cell", *columns)
+
+    return run
+
+
+CODES = {f"codes_{name}": name for name in ("norm_explicit", "norm_gain", "residual", "residual_projection", "product")}
+SEARCH_QUERIES |= {query: _named(query, _codes(name)) for query, name in CODES.items()}
+
+
+def coarse_product_cells(spark, sf_dir):
+    """Lists whose centroids are all pairs of two halves; SQL finds the halves apart."""
+    return fixture(spark, sf_dir, "product_cells").rows.select("id", "cell")
+
+
+def shrink_share(spark, sf_dir):
+    from hyperladder.operators import audit
+
+    return audit.shrink_share(fixture(spark, sf_dir), plane_table(spark), 0.01)
+
+
+def rung_shares(spark, sf_dir):
+    """Shares of pairs that enter, are tested, pass and are measured, by rung."""
+    found = searched(spark, sf_dir, "ladder_approx_topk")
+    shares = found.ratios(fixture(spark, sf_dir).rows.count(), 2)
+    return shares.select("rung", *[F.round(c, 6).alias(c) for c in ("enter_share", "tested_share", "passed_share", "measured_share")])
+
+
+def coefficients(spark, sf_dir):
+    from hyperladder.operators import metrics
+
+    counters, n = searched(spark, sf_dir, "ladder_approx_topk").counters, fixture(spark, sf_dir).rows.count()
+    return metrics.alpha(counters, n, 2, 5).crossJoin(metrics.beta(counters, n, 5)).select(*[F.round(c, 6).alias(c) for c in ("alpha", "passed", "measured")])
+
+
+def work_units(spark, sf_dir):
+    from hyperladder.operators import metrics
+
+    return metrics.work(searched(spark, sf_dir, "ladder_approx_topk").counters, sqlform.SUB, 1, D)
 
 
-def ladder_counters(spark, sf_dir):
-    return ladder_search(built(spark, sf_dir), plane_table(spark), 10, mode="approx", delta=0.4, seed_size=50).counters
+#: Runs (method, time, recall) of no particular method, for the measures over runs.
+RUNS = [("a", 1.0, 50.0), ("a", 2.0, 45.0), ("a", 3.0, 90.0), ("a", 9.0, 90.0), ("b", 1.5, 20.0), ("b", 4.0, 91.0), ("b", 4.0, 80.0), ("c", 2.0, 95.0)]
+
+
+def frontier_of_runs(spark, sf_dir):
+    from hyperladder.operators import metrics
+
+    return metrics.frontier(spark.createDataFrame(RUNS, "method string, time double, recall double"))
+
+
+def speedup_of_runs(spark, sf_dir):
+    from hyperladder.operators import metrics
+
+    return metrics.speedup(spark.createDataFrame(RUNS, "method string, time double, recall double"), "c", "a", 90.0)
+
+
+def collision_table(spark, sf_dir):
+    """Agreement of a sign bit at the cosine bounds, for points within the cut and for far ones."""
+    rows = [(t0, eta, *(round(x, 6) for x in (theory.collision_prob(math.acos(t0)), theory.p0(t0), theory.p1(t0 + 0.3), theory.p0_far(t0, eta), theory.p1_far(t0, eta)))) for t0 in (0.2, 0.4, 0.6, 0.8) for eta in (0.0, 0.1, 0.15)]
+    return spark.createDataFrame(rows, "t0 double, eta double, same double, p0 double, p1 double, p0_far double, p1_far double")
+
+
+def guarantee_table(spark, sf_dir):
+    rows = [(m, l0, round(theory.epsilon(m, l0), 6), round(theory.epsilon(m, l0, True), 6)) for m in (32, 64) for l0 in (1.0, 3.0, 5.0, 7.0)]
+    return spark.createDataFrame(rows, "m int, l0 double, one_sided double, two_sided double")
 
 
 def ladder_product_quantizer(spark, sf_dir):
@@ -149,13 +277,41 @@ def exact_topk_docs(spark, sf_dir):
     return distances(linear_scan(vectors.doc_hash(spark, sf_dir, 50), planes.of_arrays(spark, planes.random_normals(50, 2, 5), [0.0, 10.0]), 10))
 
 
-def exact_topk_customers(spark, sf_dir):
-    """Ladder without loss on customers by spend, against the exact scan: both must give the same distances."""
+def _customer_planes() -> tuple[np.ndarray, list[float]]:
+    return planes.random_normals(CUSTOMER_CELLS, 2, 5), [0.0, 1000.0]
+
+
+#: Cells of spend: 25 brands and 6 types; fewer occur in small tables.
+CUSTOMER_CELLS = 150
+
+
+def _customers(spark, sf_dir):
     df = vectors.cust_taste(spark, sf_dir)
     d = df.select(F.size("vec")).first()[0]
-    p = planes.of_arrays(spark, planes.random_normals(d, 2, 5), [0.0, 1000.0])
-    lossless = ladder_search(built(spark, sf_dir, IndexParams.small(levels=2, sub=8), "cust_taste"), p, 10, mode="exact", seed_size=50).topk
-    return lossless.select("query_id", "rank", F.round("dist", 1).alias("ladder")).join(linear_scan(df, p, 10).select("query_id", "rank", F.round("dist", 1).alias("scan")), ["query_id", "rank"]).select("query_id", "rank", (F.abs(F.col("ladder") - F.col("scan")) <= 0.2).alias("same"))
+    normals, offsets = _customer_planes()
+    return planes.of_arrays(spark, normals[:, :d], offsets), df
+
+
+def exact_topk_customers(spark, sf_dir):
+    asked, df = _customers(spark, sf_dir)
+    return linear_scan(df, asked, 10).select("query_id", "rank", F.round("dist", 3).alias("dist"))
+
+
+def ladder_lossless_customers(spark, sf_dir):
+    """Vectors of very different lengths: spend by brand and type."""
+    asked, _ = _customers(spark, sf_dir)
+    found = ladder_search(built(spark, sf_dir, IndexParams.small(levels=2, sub=8), "cust_taste"), asked, 10, mode="exact", seed_size=50)
+    return found.topk.select("query_id", "rank", F.round("dist", 3).alias("dist"))
+
+
+def _customer_sql() -> str:
+    normals, offsets = _customer_planes()
+    p = "p(query_id, u, b) AS (VALUES " + ", ".join(f"({i}::BIGINT, {sql_list(u)}, {b!r})" for i, (u, b) in enumerate(zip(normals, offsets, strict=True))) + ")"
+    return f"""WITH {p}, c AS (SELECT cell, row_number() OVER (ORDER BY cell) AS place FROM (SELECT DISTINCT p_brand || '|' || p_type AS cell FROM part)),
+        s AS (SELECT o_custkey AS id, place, sum(l_extendedprice) AS spend FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey JOIN c ON cell = p_brand || '|' || p_type GROUP BY ALL),
+        i AS (SELECT DISTINCT id FROM s), a AS (SELECT id, place FROM i, c), v AS (SELECT a.id, list(coalesce(spend, 0)::DOUBLE ORDER BY a.place) AS vec FROM a LEFT JOIN s ON a.id = s.id AND a.place = s.place GROUP BY a.id),
+        w AS (SELECT query_id, list(x / n ORDER BY i) AS u, any_value(b / n) AS b FROM (SELECT query_id, b, i, u[i] AS x, sqrt(list_dot_product(u[1:d], u[1:d])) AS n FROM p, (SELECT count(*) AS d FROM c), LATERAL (SELECT unnest(range(1, d + 1)) AS i)) GROUP BY query_id),
+        r AS (SELECT query_id, abs({sql_dot('vec', 'u')} - b) AS dist, row_number() OVER (PARTITION BY query_id ORDER BY abs({sql_dot('vec', 'u')} - b))::INT AS rank FROM v, w) SELECT query_id, rank, round(dist, 3) AS dist FROM r WHERE rank <= 10"""
 
 
 _DOC_SQL = """c AS (SELECT doc_id AS id, list_transform(list_filter(string_split(lower(text), ''), lambda x: x <> ''), lambda x: unicode(x)) AS c FROM documents WHERE length(text) >= 3),
@@ -166,7 +322,7 @@ _DOC_SQL = """c AS (SELECT doc_id AS id, list_transform(list_filter(string_split
 
 # ----------------------------------------------------------------------------------------------- pieces of the method
 def hyperplane_normalize(spark, sf_dir):
-    w = load(spark, sf_dir, "embeddings").where("vec_id < 50").select(F.col("vec_id").alias("query_id"), F.transform("embedding", lambda x: x.cast("double") * 3).alias("w"), (F.col("vec_id") * 0.1).alias("c"))
+    w = load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("query_id"), F.transform("embedding", lambda x: x.cast("double") * 3).alias("w"), (F.col("vec_id") * 0.1).alias("c"))
     return planes.normalize(w).select("query_id", F.round(dist.norm(F.col("u")), 6).alias("size"), (F.round("b", 6) + F.lit(0.0)).alias("b"))
 
 
@@ -232,7 +388,8 @@ def pass_prob_table(spark, sf_dir):
 
 
 def rung_stats(spark, sf_dir):
-    return rung_errors(built(spark, sf_dir).rows)
+    rows = rung_errors(fixture(spark, sf_dir).rows)
+    return rows.select("rung", *[F.round(c, 5).alias(c) for c in ("mean", "p50", "p95")])
 
 
 def cells_range_join(spark, sf_dir):
@@ -249,9 +406,13 @@ def recall_hits_intersect(spark, sf_dir):
     return exact.intersect(near)
 
 
+#: Width of a slab that misses some of the ten nearest points.
+MISSED_BEYOND = 0.0005
+
+
 def missed_except(spark, sf_dir):
     exact = linear_scan(vectors.emb(spark, sf_dir), plane_table(spark), 10).select("query_id", "id")
-    near = slab(vectors.emb(spark, sf_dir), plane_table(spark), 0.01).select("query_id", "id")
+    near = slab(vectors.emb(spark, sf_dir), plane_table(spark), MISSED_BEYOND).select("query_id", "id")
     return exact.exceptAll(near)
 
 
@@ -433,43 +594,37 @@ def flat_code_rerank_all(spark, sf_dir):
     """With as many candidates as there are points, reranking codes is the exact answer."""
     from hyperladder.operators.baselines import flat_code_rerank
 
-    return rounded(flat_code_rerank(built(spark, sf_dir), plane_table(spark), 10, 100_000))
+    index = built(spark, sf_dir)
+    return rounded(flat_code_rerank(index, plane_table(spark), 10, index.rows.count()))
 
 
 def flat_code_rerank_topk(spark, sf_dir):
     from hyperladder.operators.baselines import flat_code_rerank
 
-    return rounded(flat_code_rerank(built(spark, sf_dir), plane_table(spark), 10, 50))
-
-
-def fixed_rung_topk(spark, sf_dir):
-    from hyperladder.operators.baselines import fixed_rung_hash
-
-    return rounded(fixed_rung_hash(built(spark, sf_dir), plane_table(spark), 10, 2, delta=0.5, seed_size=50).topk)
+    return rounded(flat_code_rerank(fixture(spark, sf_dir), plane_table(spark), 10, 50))
 
 
-def _half_and_whole(spark, sf_dir):
-    emb = vectors.emb(spark, sf_dir)
-    return linear_scan(emb.where("id % 2 = 0"), plane_table(spark), 10), linear_scan(emb, plane_table(spark), 10)
+def _found_and_true(spark, sf_dir):
+    return searched(spark, sf_dir, "ladder_approx_tight_cap").topk, linear_scan(vectors.emb(spark, sf_dir), plane_table(spark), 10)
 
 
 def recall_table(spark, sf_dir):
-    """Recall of the search over every second point."""
+    """Recall of an approximate search with a tight ratio cap."""
     from hyperladder.operators.metrics import recall
 
-    return rounded(recall(*_half_and_whole(spark, sf_dir)), "recall")
+    return rounded(recall(*_found_and_true(spark, sf_dir)), "recall")
 
 
 def miss_rate_table(spark, sf_dir):
     from hyperladder.operators.metrics import miss_rate
 
-    return rounded(miss_rate(*_half_and_whole(spark, sf_dir)), "missed")
+    return rounded(miss_rate(*_found_and_true(spark, sf_dir)), "missed")
 
 
 def approx_ratio_table(spark, sf_dir):
     from hyperladder.operators.metrics import ratio
 
-    return rounded(ratio(*_half_and_whole(spark, sf_dir)), "ratio", 4)
+    return rounded(ratio(*_found_and_true(spark, sf_dir)), "ratio", 4)
 
 
 def exact_topk_events(spark, sf_dir):
@@ -495,13 +650,13 @@ def inner_product_is_not_distance(spark, sf_dir):
 
 
 QUERIES = {f.__name__: f for f in (
-    bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, fixed_rung_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
-    exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_lossless_refine, ladder_recall_tight, ladder_recall_topk, ladder_recall_both_buckets,
-    ladder_approx_topk, ladder_every_rung, ladder_counters, ladder_product_quantizer, ladder_residual_quantizer, exact_topk_lineitem, exact_topk_docs, exact_topk_customers, hyperplane_normalize, vector_norms, dot_products, slab_filter,
+    bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
+    exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_lossless_refine, ladder_recall_tight,
+    ladder_approx_trained, promised_ratios, coarse_product_cells, shrink_share, rung_shares, coefficients, work_units, frontier_of_runs, speedup_of_runs, collision_table, guarantee_table, ladder_lossless_customers, ladder_product_quantizer, ladder_residual_quantizer, exact_topk_lineitem, exact_topk_docs, exact_topk_customers, hyperplane_normalize, vector_norms, dot_products, slab_filter,
     halfspace_count, coarse_assign, sign_codes, decisions, encoded_by_kernel, bounds_t0_t1, bucket_shrinks, tolerance_table, pass_prob_table, rung_stats, cells_range_join, recall_hits_intersect, missed_except, unindexed_anti,
     survivor_semi, margin_gap, running_pass, label_cube, rung_stats_rollup, cust_taste_pivot, event_hour_features, props_json, events_asof, drift_tumbling, sessions_per_user, standing_plane_alerts, upsert_equals_rebuild,
     active_learning_round, sql_topk,
-)}
+)} | SEARCH_QUERIES
 
 
 def oracles() -> dict[str, str]:
@@ -513,13 +668,15 @@ def oracles() -> dict[str, str]:
     learn = f"p(query_id, u, b) AS (VALUES (0, {sql_list(planes.random_normals(50, 1, 9)[0])}, 5.0))"
     margin = f"{sql_dot('vec', sql_list(NORMALS[0]))}"
     hits = f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d), e AS (SELECT query_id, id FROM r WHERE rank <= 10), n AS (SELECT query_id, id FROM d WHERE dist <= 0.01)"
-    half = f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), w AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d) WHERE rank <= 10), h AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM d WHERE id % 2 = 0) WHERE rank <= 10)"
+    p = plane_values()
+    climbed = sqlladder.climbed_sql(p, SEARCHES["ladder_approx_topk"][1])
+    rated = f"{sqlladder.climbed_sql(p, SEARCHES['ladder_approx_tight_cap'][1])}, t AS (SELECT query_id::BIGINT AS query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), w AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS rank FROM t) WHERE rank <= 10), h AS (SELECT * FROM topk)"
     out = {name: exact for name in ("exact_topk", "exact_topk_sql", "ladder_lossless_topk", "ladder_lossless_safe_cells", "ladder_lossless_waves", "ladder_lossless_task_local", "ladder_lossless_staged", "ladder_lossless_refine", "ladder_recall_tight", "ladder_product_quantizer", "ladder_residual_quantizer")}
     out |= {
         "exact_topk_lineitem": topk_sql(line, f"p(query_id, u, b) AS (VALUES (0, {sql_list(line_u)}, {line_b!r}))", 10, False),
         "exact_topk_docs": topk_sql(_DOC_SQL, docs, 10, False),
         "active_learning_round": topk_sql(_DOC_SQL, learn, 20, False),
-        "hyperplane_normalize": "WITH w AS (SELECT vec_id AS query_id, list_transform(embedding::DOUBLE[], lambda x: x * 3) AS w, vec_id * 0.1::DOUBLE AS c FROM embeddings WHERE vec_id < 50), n AS (SELECT *, sqrt(list_dot_product(w, w)) AS n FROM w) SELECT query_id, round(sqrt(list_dot_product(list_transform(w, lambda x: x / n), list_transform(w, lambda x: x / n))), 6) AS size, round(-c / n, 6) + 0.0::DOUBLE AS b FROM n",
+        "hyperplane_normalize": "WITH w AS (SELECT vec_id AS query_id, list_transform(embedding::DOUBLE[], lambda x: x * 3) AS w, vec_id * 0.1::DOUBLE AS c FROM embeddings), n AS (SELECT *, sqrt(list_dot_product(w, w)) AS n FROM w) SELECT query_id, round(sqrt(list_dot_product(list_transform(w, lambda x: x / n), list_transform(w, lambda x: x / n))), 6) AS size, round(-c / n, 6) + 0.0::DOUBLE AS b FROM n",
         "vector_norms": f"WITH {VECTORS} SELECT id, round(sqrt(list_dot_product(vec, vec)), 6) AS norm FROM v",
         "dot_products": f"WITH {VECTORS} SELECT id, round({margin}, 6) AS dot FROM v",
         "slab_filter": f"WITH {VECTORS}, {plane_values()} SELECT query_id, id, round(abs({sql_dot('vec', 'u')} - b), 6) AS dist FROM v, p WHERE abs({sql_dot('vec', 'u')} - b) <= 0.02",
@@ -534,7 +691,7 @@ def oracles() -> dict[str, str]:
         "tolerance_table": "SELECT m::INT AS m, e AS epsilon, round(sqrt(m / 2 * ln(1 / e)), 6) AS one_sided, round(sqrt(m / 2 * ln(2 / e)), 6) AS two_sided FROM (VALUES (16.0::DOUBLE), (32.0), (64.0), (128.0)) a(m), (VALUES (0.05::DOUBLE), (0.1), (0.2), (0.5)) b(e)",
         "cells_range_join": f"WITH e AS (SELECT label, embedding::DOUBLE[] AS vec FROM embeddings), {plane_values()}, m AS (SELECT label, query_id, {sql_dot('vec', 'u')} - b AS m FROM e, p), r AS (SELECT label, query_id, min(m) AS low, max(m) AS high FROM m GROUP BY label, query_id) SELECT label, query_id, round(low, 6) AS low, round(high, 6) AS high FROM r WHERE low <= 0.01 AND high >= -0.01",
         "recall_hits_intersect": f"{hits} SELECT * FROM e INTERSECT SELECT * FROM n",
-        "missed_except": f"{hits} SELECT * FROM e EXCEPT ALL SELECT * FROM n",
+        "missed_except": f"{hits}, x AS (SELECT query_id, id FROM d WHERE dist <= {MISSED_BEYOND}) SELECT * FROM e EXCEPT ALL SELECT * FROM x",
         "unindexed_anti": "SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)",
         "survivor_semi": "SELECT doc_id, lang, source FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE toxic = 1)",
         "margin_gap": f"WITH {VECTORS}, m AS (SELECT id, {margin} - 0.0 AS m FROM v), n AS (SELECT * FROM m WHERE abs(m) <= 0.05) SELECT id, round(m, 6) AS margin, round(m - lag(m) OVER (PARTITION BY m > 0 ORDER BY m, id), 6) AS gap FROM n",
@@ -552,13 +709,44 @@ def oracles() -> dict[str, str]:
         "multilinear_topk": _product_sql(4),
         "flat_code_rerank_all": exact,
         "lift_identity": f"WITH {VECTORS} SELECT id, round(pow({sql_dot('vec', sql_list(NORMALS[1]))} - {OFFSETS[1]}, 2), 6) AS squared FROM v",
-        "recall_table": f"{half}, x AS (SELECT w.query_id, count(h.id) / 10.0 AS r FROM w LEFT JOIN h ON w.query_id = h.query_id AND w.id = h.id GROUP BY w.query_id) SELECT round(avg(r) * 100, 6) AS recall, count(*) AS queries FROM x",
-        "miss_rate_table": f"{half} SELECT w.rank::INT AS rank, round(avg(CASE WHEN h.id IS NULL THEN 1.0 ELSE 0.0 END), 6) AS missed, count(*) AS n FROM w LEFT JOIN h ON w.query_id = h.query_id AND w.id = h.id GROUP BY w.rank",
-        "approx_ratio_table": f"{half} SELECT w.query_id, w.rank::INT AS rank, round(CASE WHEN w.dist > 0 THEN h.dist / w.dist ELSE 1.0 END, 4) AS ratio FROM w JOIN h USING (query_id, rank)",
+        "recall_table": f"{rated}, x AS (SELECT w.query_id, count(h.id) / 10.0 AS r FROM w LEFT JOIN h ON w.query_id = h.query_id AND w.id = h.id GROUP BY w.query_id) SELECT round(avg(r) * 100, 6) AS recall, count(*) AS queries FROM x",
+        "miss_rate_table": f"{rated} SELECT w.rank::INT AS rank, round(avg(CASE WHEN h.id IS NULL THEN 1.0 ELSE 0.0 END), 6) AS missed, count(*) AS n FROM w LEFT JOIN h ON w.query_id = h.query_id AND w.id = h.id GROUP BY w.rank",
+        "approx_ratio_table": f"{rated} SELECT w.query_id, w.rank::INT AS rank, round(CASE WHEN w.dist > 0 THEN h.dist / w.dist ELSE 1.0 END, 4) AS ratio FROM w JOIN h USING (query_id, rank)",
         "exact_topk_events": topk_sql("""k AS (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 AS k FROM (SELECT DISTINCT event_type FROM events)), n AS (SELECT user_id AS id, k * 24 + hour(ts) AS g, count(*) AS n FROM events JOIN k USING (event_type) GROUP BY ALL),
             i AS (SELECT DISTINCT id FROM n), a AS (SELECT id, h FROM i, (SELECT unnest(range(120)) AS h)), v AS (SELECT a.id, list(coalesce(n.n, 0)::DOUBLE ORDER BY a.h) AS vec FROM a LEFT JOIN n ON a.id = n.id AND a.h = n.g GROUP BY a.id)""", f"p(query_id, u, b) AS (VALUES (0, {sql_list(planes.random_normals(120, 1, 4)[0])}, 3.0))", 10, False),
         "lateral_topk": topk_sql(VECTORS, plane_values(), 5).replace("query_id, rank, id", "query_id, id"),
         "inner_product_is_not_distance": f"WITH {VECTORS}, {plane_values()}, d AS (SELECT query_id, id, {sql_dot('vec', 'u')} AS dot, abs({sql_dot('vec', 'u')} - b) AS dist FROM v, p), r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS n, row_number() OVER (PARTITION BY query_id ORDER BY dot DESC, id) AS m FROM d) SELECT query_id, count(*) FILTER (WHERE m <= 10) AS shared FROM r WHERE n <= 10 GROUP BY query_id",
         "sql_topk": f"WITH {VECTORS} SELECT id, round(abs({sql_dot('vec', sql_list(NORMALS[1]))} - {OFFSETS[1]}), 6) AS dist FROM v ORDER BY abs({sql_dot('vec', sql_list(NORMALS[1]))} - {OFFSETS[1]}), id LIMIT 10",
     }
+    out |= {name: sqlladder.topk_sql(p, search, FIXTURES[model]()) for name, (model, search) in SEARCHES.items()}
+    out |= {name: sqlladder.counters_sql(p, SEARCHES[of][1]) for name, of in COUNTED.items()}
+    out |= {query: sqlladder.codes_sql(FIXTURES[name]()) for query, name in CODES.items()}
+    halves = sqlladder.product_cells().centroids.astype(float)
+    half = lambda rows, part: "[" + ", ".join(sql_list(x[part]) for x in rows) + "]"
+    nearest = lambda table, part: f"list_position(list_transform({table}, lambda c: list_distance(vec[{part}], c)), list_min(list_transform({table}, lambda c: list_distance(vec[{part}], c)))) - 1"
+    one, two = half(halves[::3], slice(0, D // 2)), half(halves[:3], slice(D // 2, D))
+    out |= {
+        "promised_ratios": sqlladder.promises_sql(p, SEARCHES["ladder_approx_tight_cap"][1]),
+        "flat_code_rerank_topk": sqlladder.seeds_sql(p, SearchParams(k=10, seed_size=50, seed_rung=1)),
+        "exact_topk_customers": _customer_sql(), "ladder_lossless_customers": _customer_sql(),
+        "coarse_product_cells": f"WITH {VECTORS} SELECT id, (3 * ({nearest(one, f'1:{D // 2}')}) + {nearest(two, f'{D // 2 + 1}:{D}')})::INT AS cell FROM v",
+        "shrink_share": sqlladder.shrinks_sql(p, w=0.01),
+        "rung_stats": f"WITH {sqlladder.encoded_sql(sqlladder.model_of())}, x AS (SELECT unnest([{{'rung': 0, 'rho': rho0}}, {{'rung': 1, 'rho': rho1}}, {{'rung': 2, 'rho': rho2}}], recursive := true) FROM e2), y AS (SELECT *, row_number() OVER (PARTITION BY rung ORDER BY rho) AS i, count(*) OVER (PARTITION BY rung) AS n FROM x) SELECT rung::INT AS rung, round(avg(rho), 5) AS mean, round(min(rho) FILTER (WHERE i >= 0.5 * n), 5) AS p50, round(min(rho) FILTER (WHERE i >= 0.95 * n), 5) AS p95 FROM y GROUP BY rung",
+        "rung_shares": f"{climbed}, n AS (SELECT count(*) * 5.0 AS pairs FROM v) SELECT rung, round(sum(enter) / any_value(pairs), 6) AS enter_share, round(sum(tested) / any_value(pairs), 6) AS tested_share, round(sum(passed) / any_value(pairs), 6) AS passed_share, round(sum(slack_exact + passed) / any_value(pairs), 6) AS measured_share FROM counts, n GROUP BY rung",
+        "coefficients": f"{climbed}, n AS (SELECT count(*) * 5.0 AS pairs FROM v) SELECT round(sum(enter) / (2 * any_value(pairs)), 6) AS alpha, round(sum(passed) / any_value(pairs), 6) AS passed, round(sum(slack_exact + passed) / any_value(pairs), 6) AS measured FROM counts, n",
+        "work_units": f"{climbed} SELECT rung, (sum(enter) * {sqlform.SUB})::BIGINT AS lookups, sum(tested)::BIGINT AS hash_words, (sum(slack_exact + passed) * {D})::BIGINT AS multiply_adds FROM counts GROUP BY rung",
+        "frontier_of_runs": f"WITH r(method, time, recall) AS (VALUES {', '.join(map(str, RUNS))}) SELECT method, time::DOUBLE AS time, recall::DOUBLE AS recall FROM r WHERE NOT EXISTS (SELECT 1 FROM r AS o WHERE o.method = r.method AND (o.time < r.time OR (o.time = r.time AND o.recall > r.recall)) AND o.recall >= r.recall)",
+        "speedup_of_runs": f"WITH r(method, time, recall) AS (VALUES {', '.join(map(str, RUNS))}) SELECT (min(time) FILTER (WHERE method = 'a') / min(time) FILTER (WHERE method = 'c'))::DOUBLE AS speedup FROM r WHERE recall >= 90",
+        "collision_table": "WITH a AS (SELECT * FROM (VALUES (0.2::DOUBLE), (0.4), (0.6), (0.8)) a(t0), (VALUES (0.0::DOUBLE), (0.1), (0.15)) b(eta)), g AS (SELECT t0, eta, 1 - acos(t0) / pi() AS x, 1 - acos(least(1.0, t0 + 0.3)) / pi() AS y, 1 - acos(t0 - eta) / pi() AS z, 1 - acos(least(1.0, t0 + eta)) / pi() AS f FROM a) SELECT t0, eta, round(x, 6) AS same, round(x, 6) AS p0, round(y, 6) AS p1, round(z, 6) AS p0_far, round(f, 6) AS p1_far FROM g",
+        "guarantee_table": "SELECT m::INT AS m, l0, round(exp(-2 * l0 * l0 / m), 6) AS one_sided, round(2 * exp(-2 * l0 * l0 / m), 6) AS two_sided FROM (VALUES (32.0::DOUBLE), (64.0)) a(m), (VALUES (1.0::DOUBLE), (3.0), (5.0), (7.0)) b(l0)",
+        "pass_prob_table": _PASS_SQL,
+    }
     return out
+
+
+#: The pass probabilities by the midpoint rule, whose sums converge fast: the integrands vanish at both ends.
+_PASS_SQL = """WITH g AS (SELECT pi() * (i + 0.5) / 4000 AS x FROM range(4000) r(i)), s AS (SELECT * FROM (VALUES (64), (100), (384)) a(d), (VALUES (0.1::DOUBLE), (0.2), (0.3), (0.4), (0.5), (0.6), (0.7), (0.9)) b(t0)),
+    k AS (SELECT d, t0, unnest(range(greatest(0, ceil(64 * (1 - acos(t0) / pi()) - 3 - 1e-12)::BIGINT), 65)) AS k FROM s),
+    t AS (SELECT d, t0, x, sum(exp(lgamma(65) - lgamma(k + 1) - lgamma(65 - k) + k * ln(1 - x / pi()) + (64 - k) * ln(x / pi()))) AS tail FROM k, g GROUP BY d, t0, x)
+    SELECT d::INT AS d, t0, round(sum(sqrt(d / (2 * pi())) * exp(-d * pow(cos(x), 2) / 2) * sin(x) * tail) * pi() / 4000, 6) AS limit_form,
+           round(sum(exp(lgamma(d / 2.0) - lgamma((d - 1) / 2.0)) / sqrt(pi()) * pow(sin(x), d - 2) * tail) * pi() / 4000, 6) AS exact_form FROM t GROUP BY d, t0"""
