@@ -172,10 +172,16 @@ class LiftIndex:
         off = np.abs(asked[None] - self.centre[:, None]) / self.spread[:, None]
         return asked, _window(off, 1 - self.params.share if self.far else self.params.share) * self.spread[:, None]
 
-    def collisions(self, planes: DataFrame) -> DataFrame:
-        """query_id, id, n: how many hash functions put a point into a plane's window (nearest) or outside it (furthest)."""
+    def _windows(self, u: np.ndarray, b: np.ndarray, width: float | None) -> tuple[np.ndarray, np.ndarray]:
+        asked, own = self.windows(u, b)
+        return asked, own if width is None else np.full_like(own, width)
+
+    def collisions(self, planes: DataFrame, width: float | None = None) -> DataFrame:
+        """query_id, id, n: how many hash functions put a point into a plane's window (nearest) or outside it (furthest).
+
+        Windows are as wide as ``share`` asks for, or all of one given width."""
         ids, u, b = collected(planes)
-        asked, width = self.windows(u, b)
+        asked, width = self._windows(u, b, width)
         shared, far = self.df.sparkSession.sparkContext.broadcast((ids, asked, width)), self.far
 
         def kernel(batches):
@@ -189,13 +195,13 @@ class LiftIndex:
 
         return self.rows.mapInArrow(kernel, "query_id long, id long, n long")
 
-    def search(self, planes: DataFrame, k: int, candidates: int | None = None) -> DataFrame:
-        """The candidates with most collisions, ``least`` of them at any rate, measured."""
+    def search(self, planes: DataFrame, k: int, candidates: int | None = None, width: float | None = None) -> DataFrame:
+        """The candidates with most collisions (the smaller id of equals), ``least`` of them at any rate, measured."""
         ids, u, b = collected(planes)
         spark, most = self.df.sparkSession, candidates or self.params.candidates
         if not len(ids):
             return spark.createDataFrame([], TOPK)
-        shared = spark.sparkContext.broadcast((ids, *self.windows(u, b)))
+        shared = spark.sparkContext.broadcast((ids, *self._windows(u, b, width)))
         far, least = self.far, self.params.least
 
         def kernel(batches):

@@ -560,16 +560,52 @@ def _product_sql(factors: int) -> str:
         SELECT query_id::BIGINT AS query_id, rank, id, round(dist, 6) AS dist FROM r WHERE rank <= 10"""
 
 
-def nn_lift_topk(spark, sf_dir):
-    from hyperladder.operators.baselines import LiftParams, nn_lift_hash
+#: A small lift whose coordinates and rays can stand in a SQL text, and the width of its windows.
+LIFT_HASHES, LIFT_WIDTH, LIFT_CANDIDATES = 4, {False: 0.5, True: 1.2}, 100
+
+
+def _lift(spark, sf_dir, far: bool):
+    from hyperladder.operators.baselines import LiftIndex, LiftParams
 
-    return rounded(nn_lift_hash(vectors.emb(spark, sf_dir), plane_table(spark), 10, LiftParams(candidates=100)))
+    params = LiftParams(hashes=LIFT_HASHES, coordinates=1, groups=2, least=1, candidates=LIFT_CANDIDATES)
+    return LiftIndex(vectors.emb(spark, sf_dir), scratch(spark, "lift"), params, far)
+
+
+def nn_lift_topk(spark, sf_dir):
+    return rounded(_lift(spark, sf_dir, False).search(plane_table(spark), 10, width=LIFT_WIDTH[False]))
 
 
 def fn_lift_topk(spark, sf_dir):
-    from hyperladder.operators.baselines import LiftParams, fn_lift_hash
+    return rounded(_lift(spark, sf_dir, True).search(plane_table(spark), 10, width=LIFT_WIDTH[True]))
+
+
+def nn_lift_collisions(spark, sf_dir):
+    return _lift(spark, sf_dir, False).collisions(plane_table(spark), LIFT_WIDTH[False])
+
+
+def fn_lift_collisions(spark, sf_dir):
+    return _lift(spark, sf_dir, True).collisions(plane_table(spark), LIFT_WIDTH[True])
+
+
+def _lift_sql(far: bool) -> str:
+    """CTE ``c``: query_id, id, n (collisions) and ``t``: the nearest of the candidates."""
+    from hyperladder.operators.baselines import LiftParams, lifted, sampled_coordinates
 
-    return rounded(fn_lift_hash(vectors.emb(spark, sf_dir), plane_table(spark), 10, LiftParams(candidates=100)))
+    rng = np.random.default_rng(LiftParams().seed)
+    at = sampled_coordinates(D + 1, D + 1, rng)
+    rays = rng.standard_normal((LIFT_HASHES, len(at) + 1))
+    q = lifted(np.column_stack([NORMALS, -np.array(OFFSETS)]), at) * (1 if far else -1)
+    f = "[" + ", ".join(f"z[{i + 1}] * z[{j + 1}]" + ("" if i == j else " * sqrt(2.0::DOUBLE)") for i, j in at.tolist()) + "]"
+    edge = "(SELECT min(s) FILTER (WHERE i >= 0.5 * n) FROM (SELECT s, row_number() OVER (ORDER BY s) AS i, count(*) OVER () AS n FROM f))" if far else "'inf'::DOUBLE"
+    asked = ", ".join(f"({i}::BIGINT, {sql_list(x)})" for i, x in enumerate(q @ rays[:, :-1].T))
+    along = "[" + ", ".join(f"({sql_dot('f', sql_list(r[:-1]))} + pad * {float(r[-1])!r})::FLOAT::DOUBLE" for r in rays) + "]"
+    sign = ">=" if far else "<="
+    return f"""WITH {VECTORS}, z AS (SELECT id, list_append(vec, 1.0::DOUBLE) AS z FROM v), l AS (SELECT id, {f} AS f FROM z), f AS (SELECT id, f, list_dot_product(f, f) AS s FROM l),
+        e AS (SELECT max(s) AS top, {edge} AS low FROM f), g AS (SELECT id, f, sqrt(greatest(0.0, CASE WHEN s <= low AND low < top THEN low ELSE top END - s)) AS pad FROM f, e),
+        h AS (SELECT id, {along} AS along FROM g), a(query_id, asked) AS (VALUES {asked}),
+        c AS (SELECT query_id, id, len(list_filter(list_zip(along, asked), lambda x: abs(x[1] - x[2]) {sign} {LIFT_WIDTH[far]})) AS n FROM h, a),
+        w AS (SELECT query_id, id FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY n DESC, id) AS i FROM c WHERE n >= 1) WHERE i <= {LIFT_CANDIDATES}), {plane_values()},
+        d AS (SELECT w.query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM w JOIN v USING (id) JOIN p ON p.query_id = w.query_id), t AS (SELECT query_id, id, dist, row_number() OVER (PARTITION BY query_id ORDER BY dist, id)::INT AS rank FROM d)"""
 
 
 def lift_identity(spark, sf_dir):
@@ -650,7 +686,7 @@ def inner_product_is_not_distance(spark, sf_dir):
 
 
 QUERIES = {f.__name__: f for f in (
-    bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
+    bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, nn_lift_collisions, fn_lift_collisions, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
     exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_lossless_refine, ladder_recall_tight,
     ladder_approx_trained, promised_ratios, coarse_product_cells, shrink_share, rung_shares, coefficients, work_units, frontier_of_runs, speedup_of_runs, collision_table, guarantee_table, ladder_lossless_customers, ladder_product_quantizer, ladder_residual_quantizer, exact_topk_lineitem, exact_topk_docs, exact_topk_customers, hyperplane_normalize, vector_norms, dot_products, slab_filter,
     halfspace_count, coarse_assign, sign_codes, decisions, encoded_by_kernel, bounds_t0_t1, bucket_shrinks, tolerance_table, pass_prob_table, rung_stats, cells_range_join, recall_hits_intersect, missed_except, unindexed_anti,
@@ -725,6 +761,8 @@ def oracles() -> dict[str, str]:
     half = lambda rows, part: "[" + ", ".join(sql_list(x[part]) for x in rows) + "]"
     nearest = lambda table, part: f"list_position(list_transform({table}, lambda c: list_distance(vec[{part}], c)), list_min(list_transform({table}, lambda c: list_distance(vec[{part}], c)))) - 1"
     one, two = half(halves[::3], slice(0, D // 2)), half(halves[:3], slice(D // 2, D))
+    for far, name in ((False, "nn_lift"), (True, "fn_lift")):
+        out |= {f"{name}_topk": f"{_lift_sql(far)} SELECT query_id, rank, id, round(dist, 6) AS dist FROM t WHERE rank <= 10", f"{name}_collisions": f"{_lift_sql(far)} SELECT query_id, id, n::BIGINT AS n FROM c"}
     out |= {
         "promised_ratios": sqlladder.promises_sql(p, SEARCHES["ladder_approx_tight_cap"][1]),
         "flat_code_rerank_topk": sqlladder.seeds_sql(p, SearchParams(k=10, seed_size=50, seed_rung=1)),

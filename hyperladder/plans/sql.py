@@ -7,6 +7,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -18,7 +19,7 @@ from hyperladder.sources import planes
 
 
 def register(spark: SparkSession) -> None:
-    """plane_distance, plane_margin, sign_word, pass_probability, mean_vector (aggregate) and ladder_cells (table function)."""
+    """plane_distance, plane_margin, sign_word, pass_probability, mean_vector (aggregate) and parallel_offsets (table function)."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION plane_margin(vec ARRAY<DOUBLE>, u ARRAY<DOUBLE>, b DOUBLE) RETURNS DOUBLE RETURN aggregate(zip_with(vec, u, (x, y) -> x * y), 0D, (s, x) -> s + x) - b")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION plane_distance(vec ARRAY<DOUBLE>, u ARRAY<DOUBLE>, b DOUBLE) RETURNS DOUBLE RETURN abs(aggregate(zip_with(vec, u, (x, y) -> x * y), 0D, (s, x) -> s + x) - b)")
 
@@ -49,6 +50,43 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("parallel_offsets", F.udtf(Offsets, returnType="query_id int, b double"))
 
 
+def register_search(spark: SparkSession, name: str, index: LadderIndex) -> None:
+    """A table function for SQL texts, ``name(TABLE(index rows), u, b, cut, delta)``: ids of the points that approximate mode has to
+    measure for the plane (u, b) at a cut. Their distances are one join with the raw vectors away."""
+    from hyperladder.functions import kernels
+    from hyperladder.operators.index import arrays, rung_columns
+    from hyperladder.operators.params import SearchParams
+
+    model, wanted = index.model, rung_columns(range(1, index.params.levels + 1), range(index.params.levels, index.params.levels + 1))
+
+    class Candidates:
+        """Collects rows of a partition and climbs them together."""
+
+        def __init__(self):
+            self.rows, self.plane = [], None
+
+        def eval(self, row, u, b, cut, delta):
+            self.plane = (np.array(u, float), float(b), float(cut), float(delta))
+            self.rows.append(tuple(row[c] for c in wanted))
+
+        def terminate(self):
+            if not self.rows:
+                return
+            u, b, cut, delta = self.plane
+            batch = pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*self.rows, strict=True), kinds, strict=True)], wanted)
+            size = float(np.linalg.norm(u))
+            prep = kernels.prepare(model, np.zeros(1, np.int64), u[None] / size, np.array([b / size]))
+            columns = arrays(batch, model.params)
+            found, _, _, _ = kernels.climb(model, prep, SearchParams(delta=delta), columns, np.array([cut]))
+            for i in found:
+                yield (int(columns["id"][i]),)
+
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    kinds = [to_arrow_type(index.rows.schema[c].dataType) for c in wanted]
+    spark.udtf.register(name, F.udtf(Candidates, returnType="id long"))
+
+
 _SHAPE = re.compile(
     r"^\s*SELECT\s+(?P<columns>[\w\s,]+?)\s+FROM\s+(?P<table>\w+)\s+ORDER\s+BY\s+plane_distance\(\s*(?P<vec>\w+)\s*,\s*array\((?P<u>[^)]*)\)\s*,\s*(?P<b>[-+.\deED]+)\s*\)(?:\s*,\s*id)?\s+LIMIT\s+(?P<k>\d+)\s*;?\s*$",
     re.IGNORECASE,

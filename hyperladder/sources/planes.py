@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,12 +33,19 @@ def random_normals(d: int, n: int, seed: int = 7) -> np.ndarray:
 
 
 def random_planes(vectors: DataFrame, d: int, n: int, quantiles=(0.05, 0.5, 0.95), seed: int = 7) -> DataFrame:
-    """Random normals; the offset of plane i is a quantile of the set's margins along it (of a thousand rows by order of hash)."""
+    """Random normals; the offset of plane i is a quantile of the margins of all points along it (to a thousandth of the points)."""
     u = random_normals(d, n, seed)
-    rows = vectors.orderBy(F.xxhash64("id"), "id").limit(1000).select("vec").collect()
-    along = np.array([r["vec"] for r in rows], float).reshape(-1, d) @ u.T
-    b = [float(np.quantile(along[:, i], quantiles[i % len(quantiles)])) if len(rows) else 0.0 for i in range(n)]
-    return of_arrays(vectors.sparkSession, u, b)
+    shared = vectors.sparkSession.sparkContext.broadcast(u)
+
+    def margins(batches):
+        for batch in batches:
+            if batch.num_rows:
+                flat = batch.column(0).flatten().to_numpy(zero_copy_only=False)
+                yield pa.RecordBatch.from_arrays([pa.array(list(flat.reshape(batch.num_rows, -1).astype(np.float64) @ shared.value.T), pa.list_(pa.float64()))], ["along"])
+
+    rows = vectors.select("vec").mapInArrow(margins, "along array<double>")
+    found = rows.agg(*[F.percentile_approx(F.get("along", F.lit(i)), quantiles[i % len(quantiles)], 1000).alias(f"q{i}") for i in range(n)]).first()
+    return of_arrays(vectors.sparkSession, u, [float(x) if x is not None else 0.0 for x in found])
 
 
 def bisectors(vectors: DataFrame, pairs: list[tuple[int, int]]) -> DataFrame:

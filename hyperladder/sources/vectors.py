@@ -70,7 +70,7 @@ LINE_COLUMNS = ("l_quantity", "l_extendedprice", "l_discount", "l_tax")
 
 
 def line_num(spark: SparkSession, sf_dir: str, z: bool = False) -> DataFrame:
-    """Five numbers of each line item. The id is the row's hash with a running number among equal hashes: (order, line) is no key."""
+    """Five numbers of each line item. The id is a hash of the row and of a running number among equal rows: (order, line) is no key."""
     rows = load(spark, sf_dir, "lineitem")
     days = (F.datediff(F.col("l_shipdate").cast("date"), F.lit("1995-01-01").cast("date"))).cast("double")
     named = rows.select(*[F.col(c).cast("double").alias(c) for c in LINE_COLUMNS], days.alias("days"), F.xxhash64(*rows.columns).alias("h"))
@@ -78,8 +78,8 @@ def line_num(spark: SparkSession, sf_dir: str, z: bool = False) -> DataFrame:
     if z:
         stats = named.agg(*[F.avg(c).alias(f"m_{c}") for c in columns], *[F.stddev_pop(c).alias(f"s_{c}") for c in columns])
         named = named.crossJoin(F.broadcast(stats)).select("h", *[((F.col(c) - F.col(f"m_{c}")) / F.col(f"s_{c}")).alias(c) for c in columns])
-    twin = F.row_number().over(Window.partitionBy("h").orderBy(F.lit(0)))
-    return named.select((F.shiftright("h", 8) * 256 + F.pmod(twin, F.lit(256))).alias("id"), F.array(*columns).alias("vec"))
+    twin = F.row_number().over(Window.partitionBy("h").orderBy(*columns))  # equal rows: any order numbers them alike
+    return named.withColumn("twin", twin).select(F.when(F.col("twin") == 1, F.col("h")).otherwise(F.xxhash64("h", "twin")).alias("id"), F.array(*columns).alias("vec"))
 
 
 EVENT_TYPES = 5

@@ -18,8 +18,11 @@ OPS = ("I", "M", "D")
 
 
 def upsert(index: LadderIndex, df: DataFrame) -> LadderIndex:
-    """The index with these points put in or replaced, as a plan."""
-    new = encoded(df.dropDuplicates(["id"]), index.model)
+    """The index with these points put in or replaced, as a plan. Of several versions of an id the last by ``ts`` counts, where
+    there is such a column, else the largest vector."""
+    order = [F.desc(c) for c in ("ts",) if c in df.columns] + [F.desc("vec")]
+    last = df.withColumn("_n", F.row_number().over(Window.partitionBy("id").orderBy(*order))).where("_n = 1")
+    new = encoded(last.select("id", "vec"), index.model)
     rows = index.rows.join(new.select("id"), "id", "left_anti").select(*index.rows.columns).unionByName(new)
     return replace(index, rows=rows, cells=cell_stats(rows))
 
@@ -75,6 +78,18 @@ def compact(spark: SparkSession, path: str, target: str) -> LadderIndex:
     return LadderIndex.read(spark, target)
 
 
+def vacuum_tombstones(spark: SparkSession, path: str) -> int:
+    """Delete the change folders of an index that a compaction has folded in elsewhere; returns how many there were."""
+    fs_of, n = spark._jvm.org.apache.hadoop.fs.Path, 0
+    for kind in ("touched", "delta"):
+        place = fs_of(f"{path}/{kind}")
+        fs = place.getFileSystem(spark._jsc.hadoopConfiguration())
+        if fs.exists(place):
+            n += len(fs.listStatus(place))
+            fs.delete(place, True)
+    return n
+
+
 def drift(encoded_rows: DataFrame, index: LadderIndex, window: str = "1 hour", watermark: str = "2 hours", limit: float = 1.5) -> DataFrame:
     """Mean last residual of newly encoded points (with ts) by tumbling window, against that of the index; works on streams."""
     last = f"rho{index.params.levels}"
