@@ -685,13 +685,81 @@ def inner_product_is_not_distance(spark, sf_dir):
     return near.join(top.withColumn("top", F.lit(1)), ["query_id", "id"], "left").groupBy("query_id").agg(F.count("top").alias("shared"))
 
 
+# ------------------------------------------------------------------------------------ sources, sinks, administration
+#: Plane, cut and ratio cap of the SQL table function's query.
+CANDIDATES = (1, 0.02, 0.3)
+
+
+def sql_candidates(spark, sf_dir):
+    """Ids that approximate mode has to measure, from a SQL text."""
+    from hyperladder.plans.sql import register_search
+
+    plane, cut, delta = CANDIDATES
+    index = fixture(spark, sf_dir)
+    register_search(spark, "ladder_candidates", index)
+    index.rows.createOrReplaceTempView("rows_for_candidates")
+    u = "array(" + ",".join(f"{float(x)!r}D" for x in NORMALS[plane]) + ")"
+    return spark.sql(f"SELECT id FROM ladder_candidates(TABLE(rows_for_candidates), {u}, {OFFSETS[plane]}D, {cut}D, {delta}D)")
+
+
+def scan_index_cells(spark, sf_dir):
+    """Two lists of an index by the data source of index folders."""
+    from hyperladder.sources.datasource import register
+
+    register(spark)
+    index = fixture(spark, sf_dir)
+    return spark.read.format("ladder").option("path", index.stats["path"]).option("cells", "1,3").load().select("id", "cell")
+
+
+def scan_embeddings_text(spark, sf_dir):
+    """Vectors written as JSON lines and read back with a schema of ours."""
+    path = scratch(spark, "json")
+    load(spark, sf_dir, "embeddings").select("vec_id", "label").write.json(path)
+    return spark.read.schema("vec_id long, label int").json(path)
+
+
+def results_sink(spark, sf_dir):
+    """Results in folders by plane, and one plane read back from its folder alone."""
+    path = scratch(spark, "results")
+    linear_scan(vectors.emb(spark, sf_dir), plane_table(spark), 10).write.partitionBy("query_id").parquet(path)
+    return rounded(spark.read.parquet(path).where("query_id = 2")).select(F.col("query_id").cast("long").alias("query_id"), "rank", "id", "dist")
+
+
+def bucketed_measure(spark, sf_dir):
+    """Points and candidate pairs in tables bucketed by id: their join needs no shuffle."""
+    import uuid
+
+    points, pairs = (f"hyperladder_{x}_{uuid.uuid4().hex[:8]}" for x in ("points", "pairs"))
+    vectors.emb(spark, sf_dir).write.format("parquet").option("path", scratch(spark, points)).bucketBy(8, "id").sortBy("id").saveAsTable(points)
+    chosen = slab(vectors.emb(spark, sf_dir), plane_table(spark), 0.01).select("query_id", "id")
+    chosen.write.format("parquet").option("path", scratch(spark, pairs)).bucketBy(8, "id").sortBy("id").saveAsTable(pairs)
+    both = spark.table(points).join(spark.table(pairs).hint("merge"), "id").join(F.broadcast(plane_table(spark)), "query_id")
+    return both.select("query_id", "id", F.round(dist.distance(F.col("vec"), F.col("u"), F.col("b")), 6).alias("dist"))
+
+
+def validate_index(spark, sf_dir):
+    from hyperladder.operators.index import validate
+
+    return validate(fixture(spark, sf_dir))
+
+
+def drift_by_day(spark, sf_dir):
+    """Mean residual of the points that came in each day against that of the whole index; points take the times of events."""
+    from hyperladder.streaming.updates import drift
+
+    index = fixture(spark, sf_dir)
+    rows = index.rows.join(load(spark, sf_dir, "events").select(F.col("event_id").alias("id"), "ts"), "id")
+    out = drift(rows, index, "1 day", limit=1.0)
+    return out.select(F.date_format("start", "yyyy-MM-dd").alias("start"), F.round("mean_rho", 5).alias("mean_rho"), "points", F.round("ratio", 5).alias("ratio"))
+
+
 QUERIES = {f.__name__: f for f in (
     bilinear_topk, multilinear_topk, nn_lift_topk, fn_lift_topk, nn_lift_collisions, fn_lift_collisions, lift_identity, flat_code_rerank_all, flat_code_rerank_topk, recall_table, miss_rate_table, approx_ratio_table, exact_topk_events, lateral_topk, inner_product_is_not_distance,
     exact_topk, exact_topk_sql, ladder_lossless_topk, ladder_lossless_safe_cells, ladder_lossless_waves, ladder_lossless_task_local, ladder_lossless_staged, ladder_lossless_refine, ladder_recall_tight,
     ladder_approx_trained, promised_ratios, coarse_product_cells, shrink_share, rung_shares, coefficients, work_units, frontier_of_runs, speedup_of_runs, collision_table, guarantee_table, ladder_lossless_customers, ladder_product_quantizer, ladder_residual_quantizer, exact_topk_lineitem, exact_topk_docs, exact_topk_customers, hyperplane_normalize, vector_norms, dot_products, slab_filter,
     halfspace_count, coarse_assign, sign_codes, decisions, encoded_by_kernel, bounds_t0_t1, bucket_shrinks, tolerance_table, pass_prob_table, rung_stats, cells_range_join, recall_hits_intersect, missed_except, unindexed_anti,
     survivor_semi, margin_gap, running_pass, label_cube, rung_stats_rollup, cust_taste_pivot, event_hour_features, props_json, events_asof, drift_tumbling, sessions_per_user, standing_plane_alerts, upsert_equals_rebuild,
-    active_learning_round, sql_topk,
+    active_learning_round, sql_topk, sql_candidates, scan_index_cells, scan_embeddings_text, results_sink, bucketed_measure, validate_index, drift_by_day,
 )} | SEARCH_QUERIES
 
 
@@ -763,7 +831,15 @@ def oracles() -> dict[str, str]:
     one, two = half(halves[::3], slice(0, D // 2)), half(halves[:3], slice(D // 2, D))
     for far, name in ((False, "nn_lift"), (True, "fn_lift")):
         out |= {f"{name}_topk": f"{_lift_sql(far)} SELECT query_id, rank, id, round(dist, 6) AS dist FROM t WHERE rank <= 10", f"{name}_collisions": f"{_lift_sql(far)} SELECT query_id, id, n::BIGINT AS n FROM c"}
+    plane, cut, delta = CANDIDATES
     out |= {
+        "sql_candidates": f"{sqlladder.climbed_sql(p, SearchParams(mode='approx', delta=delta), cut=cut)} SELECT id FROM hits WHERE query_id = {plane}",
+        "scan_index_cells": f"WITH {sqlladder.encoded_sql(sqlladder.model_of())} SELECT id, cell FROM e0 WHERE cell IN (1, 3)",
+        "scan_embeddings_text": "SELECT vec_id, label::INT AS label FROM embeddings",
+        "results_sink": f"{exact} AND query_id = 2",
+        "bucketed_measure": f"WITH {VECTORS}, {p} SELECT query_id::BIGINT AS query_id, id, round(abs({sql_dot('vec', 'u')} - b), 6) AS dist FROM v, p WHERE abs({sql_dot('vec', 'u')} - b) <= 0.01",
+        "validate_index": f"WITH {sqlladder.encoded_sql(sqlladder.model_of())} SELECT count(*) FILTER (WHERE rho1 > rho0 * (1 + 1e-5) OR rho2 > rho1 * (1 + 1e-5)) AS grew, 0::BIGINT AS wrong_length, count(*) AS points, (count(*) - count(DISTINCT id))::BIGINT AS repeated_ids FROM e2",
+        "drift_by_day": f"WITH {sqlladder.encoded_sql(sqlladder.model_of())}, a AS (SELECT avg(rho2) AS whole FROM e2), m AS (SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS start, avg(rho2) AS mean_rho, count(*) AS points FROM e2 JOIN events ON event_id = id GROUP BY 1) SELECT start, round(mean_rho, 5) AS mean_rho, points, round(mean_rho / whole, 5) AS ratio FROM m, a",
         "promised_ratios": sqlladder.promises_sql(p, SEARCHES["ladder_approx_tight_cap"][1]),
         "flat_code_rerank_topk": sqlladder.seeds_sql(p, SearchParams(k=10, seed_size=50, seed_rung=1)),
         "exact_topk_customers": _customer_sql(), "ladder_lossless_customers": _customer_sql(),

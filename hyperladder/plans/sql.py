@@ -67,7 +67,7 @@ def register_search(spark: SparkSession, name: str, index: LadderIndex) -> None:
 
         def eval(self, row, u, b, cut, delta):
             self.plane = (np.array(u, float), float(b), float(cut), float(delta))
-            self.rows.append(tuple(row[c] for c in wanted))
+            self.rows.append(tuple(bytes(x) if isinstance(x := row[c], bytearray) else x for c in wanted))
 
         def terminate(self):
             if not self.rows:

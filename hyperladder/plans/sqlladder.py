@@ -95,8 +95,8 @@ def codes_sql(model: kernels.Model) -> str:
     return f"WITH {encoded_sql(model)} SELECT id, cell, {', '.join(columns)} FROM e{p.levels}"
 
 
-def climbed_sql(planes_cte: str, search: SearchParams, model: kernels.Model | None = None) -> str:
-    """CTEs up to ``candidates`` (query_id, id), ``counts`` (query_id, rung, counters, floor, loss) and ``topk``."""
+def climbed_sql(planes_cte: str, search: SearchParams, model: kernels.Model | None = None, cut: float | None = None) -> str:
+    """With ``cut`` that is the cut of every plane, else the seeds give it. CTEs up to ``candidates`` (query_id, id), ``counts`` (query_id, rung, counters, floor, loss) and ``topk``."""
     model = model or fixture_model()
     p, m, k = model.params, model.params.bits, search.k
     levels = min(search.stop_rung or p.levels, p.levels)
@@ -114,7 +114,7 @@ def climbed_sql(planes_cte: str, search: SearchParams, model: kernels.Model | No
     at = "a - b" if not search.seed_rung else "a + gain1 * tu1 - b"
     out.append(f"seeds AS (SELECT * FROM (SELECT query_id, id, dist, row_number() OVER (PARTITION BY query_id ORDER BY abs({at}), id) AS n FROM s0) WHERE n <= {search.seed_size})")
     out.append(f"near AS (SELECT * FROM (SELECT query_id, id, dist, row_number() OVER (PARTITION BY query_id ORDER BY dist, id) AS n FROM seeds) WHERE n <= {k})")
-    out.append(f"cuts AS (SELECT q.query_id, coalesce(max(near.dist) FILTER (WHERE near.n = {k}), 'inf'::DOUBLE) AS w FROM q LEFT JOIN near USING (query_id) GROUP BY q.query_id)")
+    out.append(f"cuts AS (SELECT query_id, {cut!r}::DOUBLE AS w FROM q)" if cut is not None else f"cuts AS (SELECT q.query_id, coalesce(max(near.dist) FILTER (WHERE near.n = {k}), 'inf'::DOUBLE) AS w FROM q LEFT JOIN near USING (query_id) GROUP BY q.query_id)")
     out.append("g0 AS (SELECT s0.*, w FROM s0 JOIN cuts USING (query_id))")
     hits, counted = [], []
     for i in range(1, levels + 1):
@@ -141,6 +141,7 @@ def climbed_sql(planes_cte: str, search: SearchParams, model: kernels.Model | No
         sums = ", ".join(f"count(*) FILTER (WHERE {c}) AS {n}" for c, n in (("true", "enter"), ("exact", "slack_exact"), ("norm", "pruned_norm"), ("ratio", "pruned_ratio"), ("test", "tested"), ("went", "passed")))
         counted.append(f"SELECT query_id, {i}::INT AS rung, {sums}, {edges} FROM j{i} GROUP BY query_id")
         out.append(f"g{i} AS (SELECT * EXCLUDE (gap, slack, guard, tau, miss, {'norm, ratio, test, went, exact'}) FROM j{i} WHERE {keep})")
+    out.append(f"hits AS ({' UNION ALL '.join(hits)})")
     out.append(f"candidates AS (SELECT DISTINCT * FROM ({' UNION ALL '.join(hits)} UNION ALL SELECT query_id, id, dist FROM near))")
     out.append(f"reached AS ({' UNION ALL '.join(counted)})")
     # a rung that no pair of a plane reaches has a row of zeros

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import pyarrow.dataset as ds
-import pyarrow.parquet as pq
+import pyarrow.fs as pafs
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 from pyspark.sql.pandas.types import from_arrow_schema
@@ -18,21 +18,26 @@ class LadderPart(InputPartition):
         self.path = path
 
 
+def _place(path: str) -> tuple[pafs.FileSystem, str]:
+    """File system and path of a URI (file, hdfs, s3, ...) or of a plain path."""
+    return pafs.FileSystem.from_uri(path if "://" in path else "file://" + path.removeprefix("file:"))
+
+
 class LadderReader(DataSourceReader):
     def __init__(self, options: dict):
-        self.root = options["path"].removeprefix("file://")
+        self.root = options["path"].rstrip("/")
         self.cells = [int(c) for c in options.get("cells", "").split(",") if c.strip()]
 
-    def files(self) -> list[str]:
-        return sorted(ds.dataset(f"{self.root}/rows", format="parquet").files)
+    def dataset(self, files: list[str] | None = None) -> ds.Dataset:
+        fs, path = _place(f"{self.root}/rows")
+        return ds.dataset(files or path, format="parquet", filesystem=fs)
 
     def partitions(self) -> list[InputPartition]:
-        return [LadderPart(f) for f in self.files()]
+        return [LadderPart(f) for f in sorted(self.dataset().files)]
 
     def read(self, partition: LadderPart) -> Iterator[pa.RecordBatch]:
-        file = ds.dataset(partition.path, format="parquet")
         wanted = ds.field("cell").isin(self.cells) if self.cells else None
-        yield from file.to_batches(filter=wanted, batch_size=8192)
+        yield from self.dataset([partition.path]).to_batches(filter=wanted, batch_size=8192)
 
 
 class LadderSource(DataSource):
@@ -43,8 +48,7 @@ class LadderSource(DataSource):
         return "ladder"
 
     def schema(self):
-        reader = LadderReader(self.options)
-        return from_arrow_schema(pq.read_schema(reader.files()[0]))
+        return from_arrow_schema(LadderReader(self.options).dataset().schema)
 
     def reader(self, schema) -> DataSourceReader:
         return LadderReader(self.options)
