@@ -250,7 +250,7 @@ def judge(m: int, l0: float, prep: Prepared, search: SearchParams, level: int, h
     terminal rung, and goes on otherwise.
     """
     count = np.zeros((len(prep.b), len(COUNTERS)), np.int64)
-    np.add.at(count[:, 0], queries, 1)
+    count[:, 0] = np.bincount(queries, minlength=len(prep.b))
     if search.stop == "fixed" and not final:
         none = np.zeros(len(rows), bool)
         return none, none, ~none, count, no_edges(len(prep.b))
@@ -285,13 +285,40 @@ def judge(m: int, l0: float, prep: Prepared, search: SearchParams, level: int, h
     went = np.zeros(len(rows), bool)
     went[at[passed]] = True
     for place, sel in enumerate((exact, norm, ratio, test, went), 1):
-        np.add.at(count[:, place], queries[sel], 1)
+        count[:, place] = np.bincount(queries[sel], minlength=len(prep.b))
     keep = open_ & ~test
     if search.policy == "every_rung" and not final:
         return exact, np.zeros(len(rows), bool), went, count, edges
     return exact | went, went, keep, count, edges
 
 
+def sift(prep: Prepared, search: SearchParams, a: np.ndarray, rho: np.ndarray, scale: np.ndarray, w: np.ndarray, alive: np.ndarray | None):
+    """What bounds and the ratio cap decide of a whole block on one rung, as matrices [n, Q] and without a list of pairs.
+
+    Pairs to be measured, pairs that stay open, counters [Q, 6] without tests, edges [Q, 2].
+    """
+    rho, gap = rho.astype(np.float64)[:, None], np.abs(prep.b - a)
+    slack = gap - w
+    exact = slack <= 0
+    open_ = slack <= rho + 1e-6 * (np.abs(prep.b) + scale.astype(np.float64)[:, None] + 1)
+    if alive is not None:
+        exact &= alive
+        open_ &= alive
+    open_ &= ~exact
+    count, edges = np.zeros((len(prep.b), len(COUNTERS)), np.int64), no_edges(len(prep.b))
+    count[:, 0] = len(a) if alive is None else alive.sum(0)
+    count[:, 1] = exact.sum(0)
+    count[:, 2] = count[:, 0] - count[:, 1] - open_.sum(0)
+    if search.mode == "approx" and len(a):
+        over = open_ & (slack > search.delta * rho)
+        if over.any():
+            count[:, 3] = over.sum(0)
+            edges[:, 0] = np.where(over, gap - rho, np.inf).min(0)
+            edges[:, 1] = (1 / search.delta - 1) * np.where(over, slack, 0).max(0)
+            open_ &= ~over
+    return exact, open_, count, edges
+
+
 def climb(model: Model, prep: Prepared, search: SearchParams, columns: dict, w: np.ndarray, allowed: np.ndarray | None = None, edges: dict | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, dict[int, np.ndarray]]:
     """Candidates of a block of points: rows, queries, by_test; and counters by rung, [Q, 6]. ``edges`` takes [Q, 2] by rung.
 
@@ -299,20 +326,28 @@ def climb(model: Model, prep: Prepared, search: SearchParams, columns: dict, w:
     """
     n, q, levels, m = len(columns["cell"]), len(prep.b), model.params.levels, model.params.bits
     l0 = tolerances(model, search)
-    feed = np.ones((n, q), bool) if allowed is None else allowed[columns["cell"]]
-    rows, queries = np.nonzero(feed)
-    a = prep.dots[columns["cell"]][feed]
+    alive = None if allowed is None else allowed[columns["cell"]]
     last = levels if search.stop_rung is None else min(search.stop_rung, levels)
-    found, counters = [], {}
+    found, counters, before = [], {}, None
+    total = np.zeros((n, q))
+    for j in range(columns["q1"].shape[1]):
+        total += prep.luts[0][j][columns["q1"][:, j]]
+    matrix = prep.dots[columns["cell"]] + columns["gain1"].astype(np.float64)[:, None] * total
+    if search.stop == "fixed" and last > 1:
+        rows, queries = np.nonzero(np.ones((n, q), bool) if alive is None else alive)
+    else:  # most pairs end here: they never become rows of a list
+        exact, open_, *before = sift(prep, search, matrix, columns["rho1"], columns["rho0"], w, alive)
+        rows, queries = np.nonzero(exact)
+        found.append((rows, queries, np.zeros(len(rows), bool)))
+        rows, queries = np.nonzero(open_)
+    a = matrix[rows, queries]
     for level in range(last):
-        if level == 0 and len(rows) == n * q:  # every pair is alive: whole rows of the tables at once
-            codes, total = columns["q1"], np.zeros((n, q))
-            for j in range(codes.shape[1]):
-                total += prep.luts[0][j][codes[:, j]]
-            a = (a.reshape(n, q) + columns["gain1"].astype(np.float64)[:, None] * total).ravel()
-        else:
+        if level:
             a = project(columns, prep, level, a, rows, queries)
-        hit, by_test, keep, counters[level + 1], edge = judge(m, l0, prep, search, level, columns.get(f"h{level + 1}"), columns[f"rho{level + 1}"], columns["rho0"], w, rows, queries, a, level + 1 == last)
+        hit, by_test, keep, count, edge = judge(m, l0, prep, search, level, columns.get(f"h{level + 1}"), columns[f"rho{level + 1}"], columns["rho0"], w, rows, queries, a, level + 1 == last)
+        if level == 0 and before is not None:
+            count[:, :4], edge = before[0][:, :4], wider(before[1], edge)
+        counters[level + 1] = count
         found.append((rows[hit], queries[hit], by_test[hit]))
         if edges is not None:
             edges[level + 1] = edge

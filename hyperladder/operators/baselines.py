@@ -166,10 +166,12 @@ class LiftIndex:
         return folder_bytes(self.df.sparkSession, self.path)
 
     def windows(self, u: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """[Q, hashes] projections of the lifted planes, and [groups, Q, hashes] widths that accept ``share`` of a normal law of the points'."""
+        """[groups, Q, hashes] projections of the lifted planes, brought to the length of each group's points (a plane has no length
+        of its own, and at equal lengths distances differ most), and widths that accept ``share`` of a normal law of the points'."""
         q = _lift_of(np.column_stack([u, -b]), self.at, one=False) * (1 if self.far else -1)
-        asked = q @ self.rays[:, :-1].T
-        off = np.abs(asked[None] - self.centre[:, None]) / self.spread[:, None]
+        q = q / np.maximum(np.linalg.norm(q, axis=1, keepdims=True), 1e-300)
+        asked = np.sqrt(self.edges)[:, None, None] * (q @ self.rays[:, :-1].T)
+        off = np.abs(asked - self.centre[:, None]) / self.spread[:, None]
         return asked, _window(off, 1 - self.params.share if self.far else self.params.share) * self.spread[:, None]
 
     def _windows(self, u: np.ndarray, b: np.ndarray, width: float | None) -> tuple[np.ndarray, np.ndarray]:
@@ -190,7 +192,7 @@ class LiftIndex:
                 if batch.num_rows:
                     own, group, along = batch.column(0), batch.column(1).to_numpy(), matrix(batch.column(2))
                     for i in range(len(ids_)):
-                        n = _collided(along, asked_[i], width_[group, i], far)
+                        n = _collided(along, asked_[group, i], width_[group, i], far)
                         yield pa.RecordBatch.from_arrays([pa.array(np.full(len(n), ids_[i])), own, pa.array(n)], ["query_id", "id", "n"])
 
         return self.rows.mapInArrow(kernel, "query_id long, id long, n long")
@@ -206,12 +208,12 @@ class LiftIndex:
 
         def kernel(batches):
             ids_, asked, width = shared.value
-            best = BestK(len(asked), most)
+            best = BestK(len(ids_), most)
             for batch in batches:
                 if batch.num_rows:
                     own, group, along = batch.column(0).to_numpy(), batch.column(1).to_numpy(), matrix(batch.column(2))
-                    for i in range(len(asked)):
-                        n = _collided(along, asked[i], width[group, i], far)
+                    for i in range(len(ids_)):
+                        n = _collided(along, asked[group, i], width[group, i], far)
                         ok = np.flatnonzero(n >= least)
                         best.add(np.full(len(ok), i), own[ok], -n[ok].astype(float))
             yield pa.RecordBatch.from_arrays([pa.array(ids_[best.query]), pa.array(best.id), pa.array(best.dist)], ["query_id", "id", "dist"])

@@ -150,8 +150,10 @@ class LadderIndex:
         return cls(model, spark.read.parquet(f"{path}/rows"), spark.read.parquet(f"{path}/cells"), stats)
 
     def cell_table(self) -> list:
-        """The lists, a few hundred bytes each; the number of lists is a parameter."""
-        return self.cells.orderBy("cell").collect()
+        """The lists, a few hundred bytes each; the number of lists is a parameter. Read once: an index does not change."""
+        if "lists" not in self.stats:
+            self.stats["lists"] = self.cells.collect()
+        return self.stats["lists"]
 
     def size(self) -> dict:
         """Bytes of raw vectors, codes and the rest, by formula."""
@@ -167,6 +169,11 @@ class LadderIndex:
     def work(self) -> dict:
         return encode_work(self.rows.count(), self.model.d, self.params.levels, self.params.sub, self.params.words, self.params.bits)
 
+    def truncated(self, levels: int) -> LadderIndex:
+        """The same index as if it had fewer rungs: codes of a rung do not depend on later ones."""
+        m = self.model
+        return replace(self, model=replace(m, params=replace(m.params, levels=levels), books=m.books[:levels], planes=m.planes[:levels]))
+
     def with_params(self, **changes) -> LadderIndex:
         return replace(self, model=replace(self.model, params=replace(self.params, **changes)))
 

@@ -15,7 +15,7 @@ from hyperladder.operators.index import LadderIndex, arrays, rung_columns
 from hyperladder.operators.params import CellProbe, SearchParams
 from hyperladder.operators.scan import TOPK, matrix, ranked
 from hyperladder.sources.planes import collected
-from hyperladder.sources.scratch import settled
+from hyperladder.sources.scratch import settled, settled_counted
 
 #: Bytes of lookup tables that go to a task at once; more planes are searched in blocks.
 TABLE_BYTES = 64 << 20
@@ -311,9 +311,8 @@ def _refined(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w
         for columns in _counts(totals, q):
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(q)), pa.nulls(q, pa.int64()), *columns], _names(_PAIRS))
 
-    out = settled(_fed(index.rows, allowed).select(*_wanted(index, search)).mapInArrow(kernel, _PAIRS), "climbed")
-    found = out.where("rung is null")
-    return _measured(index, prep, found, found.count()), _named(index, prep, out.where("rung is not null"))
+    out, number = settled_counted(_fed(index.rows, allowed).select(*_wanted(index, search)).mapInArrow(kernel, _PAIRS), "climbed", F.col("rung").isNull())
+    return _measured(index, prep, out.where("rung is null"), number), _named(index, prep, out.where("rung is not null"))
 
 
 def _staged(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, allowed: np.ndarray | None):
@@ -344,11 +343,10 @@ def _staged(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w:
             for columns in _counts(totals, q):
                 yield pa.RecordBatch.from_arrays([pa.array(["c"] * q), pa.array(np.arange(q)), pa.nulls(q, pa.int64()), pa.nulls(q, pa.float64()), *columns], _names(out_schema))
 
-        out = settled(rows.mapInArrow(kernel, out_schema), f"rung{level}")
+        out, number = settled_counted(rows.mapInArrow(kernel, out_schema), f"rung{level}", F.col("kind") == "n")
         counted.append(out.where("kind = 'c'").drop("kind", "a"))
         found.append(out.where("kind = 'r'").select("q", "id"))
         alive = out.where("kind = 'n'").select("id", "q", "a")
-        number = alive.count()
 
     hits, counts = found[0], counted[0]
     for more, count in zip(found[1:], counted[1:], strict=True):

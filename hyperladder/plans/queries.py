@@ -36,11 +36,11 @@ def plane_values() -> str:
     return "p(query_id, u, b) AS (VALUES " + ", ".join(f"({i}, {sql_list(u)}, {b!r})" for i, (u, b) in enumerate(zip(NORMALS, OFFSETS, strict=True))) + ")"
 
 
-def built(spark: SparkSession, sf_dir: str, params: IndexParams = IndexParams.small(), kind: str = "emb") -> LadderIndex:
+def built(spark: SparkSession, sf_dir: str, params: IndexParams = IndexParams.small(), kind: str = "emb", df: DataFrame | None = None) -> LadderIndex:
     """An index over a vector set, written once for each session, table folder and parameters."""
     key = (spark.sparkContext.applicationId, sf_dir, params, kind)
     if key not in _indexes:
-        df = vector_set(spark, sf_dir, kind)
+        df = vector_set(spark, sf_dir, kind) if df is None else df
         _indexes[key] = LadderIndex.build(df, params).materialized(scratch(spark, "index"))
     return _indexes[key]
 
@@ -48,7 +48,8 @@ def built(spark: SparkSession, sf_dir: str, params: IndexParams = IndexParams.sm
 def vector_set(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
     makers = {
         "emb": lambda: vectors.emb(spark, sf_dir), "emb_mix": lambda: vectors.emb_mix(spark, sf_dir, 5), "doc_hash": lambda: vectors.doc_hash(spark, sf_dir), "doc_hash_unit": lambda: vectors.normalized(vectors.doc_hash(spark, sf_dir)),
-        "cust_taste": lambda: vectors.cust_taste(spark, sf_dir), "line_num": lambda: vectors.line_num(spark, sf_dir, z=True), "user_events": lambda: vectors.user_events(spark, sf_dir), "page_hash": lambda: vectors.page_hash(spark, sf_dir),
+        "cust_taste": lambda: vectors.cust_taste(spark, sf_dir), "cust_taste_unit": lambda: vectors.normalized(vectors.cust_taste(spark, sf_dir)),
+        "line_num": lambda: vectors.line_num(spark, sf_dir, z=True), "user_events": lambda: vectors.user_events(spark, sf_dir), "page_hash": lambda: vectors.page_hash(spark, sf_dir),
     }
     return makers[kind]()
 
@@ -597,13 +598,14 @@ def _lift_sql(far: bool) -> str:
     q = lifted(np.column_stack([NORMALS, -np.array(OFFSETS)]), at) * (1 if far else -1)
     f = "[" + ", ".join(f"z[{i + 1}] * z[{j + 1}]" + ("" if i == j else " * sqrt(2.0::DOUBLE)") for i, j in at.tolist()) + "]"
     edge = "(SELECT min(s) FILTER (WHERE i >= 0.5 * n) FROM (SELECT s, row_number() OVER (ORDER BY s) AS i, count(*) OVER () AS n FROM f))" if far else "'inf'::DOUBLE"
+    q = q / np.maximum(np.linalg.norm(q, axis=1, keepdims=True), 1e-300)
     asked = ", ".join(f"({i}::BIGINT, {sql_list(x)})" for i, x in enumerate(q @ rays[:, :-1].T))
     along = "[" + ", ".join(f"({sql_dot('f', sql_list(r[:-1]))} + pad * {float(r[-1])!r})::FLOAT::DOUBLE" for r in rays) + "]"
     sign = ">=" if far else "<="
     return f"""WITH {VECTORS}, z AS (SELECT id, list_append(vec, 1.0::DOUBLE) AS z FROM v), l AS (SELECT id, {f} AS f FROM z), f AS (SELECT id, f, list_dot_product(f, f) AS s FROM l),
-        e AS (SELECT max(s) AS top, {edge} AS low FROM f), g AS (SELECT id, f, sqrt(greatest(0.0, CASE WHEN s <= low AND low < top THEN low ELSE top END - s)) AS pad FROM f, e),
-        h AS (SELECT id, {along} AS along FROM g), a(query_id, asked) AS (VALUES {asked}),
-        c AS (SELECT query_id, id, len(list_filter(list_zip(along, asked), lambda x: abs(x[1] - x[2]) {sign} {LIFT_WIDTH[far]})) AS n FROM h, a),
+        e AS (SELECT max(s) AS top, {edge} AS low FROM f), o AS (SELECT id, f, s, CASE WHEN s <= low AND low < top THEN low ELSE top END AS own FROM f, e), g AS (SELECT id, f, own, sqrt(greatest(0.0, own - s)) AS pad FROM o),
+        h AS (SELECT id, own, {along} AS along FROM g), a(query_id, asked) AS (VALUES {asked}),
+        c AS (SELECT query_id, id, len(list_filter(list_zip(along, asked), lambda x: abs(x[1] - sqrt(own) * x[2]) {sign} {LIFT_WIDTH[far]})) AS n FROM h, a),
         w AS (SELECT query_id, id FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY n DESC, id) AS i FROM c WHERE n >= 1) WHERE i <= {LIFT_CANDIDATES}), {plane_values()},
         d AS (SELECT w.query_id, id, abs({sql_dot('vec', 'u')} - b) AS dist FROM w JOIN v USING (id) JOIN p ON p.query_id = w.query_id), t AS (SELECT query_id, id, dist, row_number() OVER (PARTITION BY query_id ORDER BY dist, id)::INT AS rank FROM d)"""
 

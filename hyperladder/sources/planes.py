@@ -44,8 +44,10 @@ def random_planes(vectors: DataFrame, d: int, n: int, quantiles=(0.05, 0.5, 0.95
                 yield pa.RecordBatch.from_arrays([pa.array(list(flat.reshape(batch.num_rows, -1).astype(np.float64) @ shared.value.T), pa.list_(pa.float64()))], ["along"])
 
     rows = vectors.select("vec").mapInArrow(margins, "along array<double>")
-    found = rows.agg(*[F.percentile_approx(F.get("along", F.lit(i)), quantiles[i % len(quantiles)], 1000).alias(f"q{i}") for i in range(n)]).first()
-    return of_arrays(vectors.sparkSession, u, [float(x) if x is not None else 0.0 for x in found])
+    # midway between two neighbouring quantiles: through no point of the set
+    pair = lambda q: F.array(F.lit(q), F.lit(min(1.0, q + 0.005)))
+    found = rows.agg(*[F.percentile_approx(F.get("along", F.lit(i)), pair(quantiles[i % len(quantiles)]), 1000).alias(f"q{i}") for i in range(n)]).first()
+    return of_arrays(vectors.sparkSession, u, [float(x[0] + x[1]) / 2 if x is not None else 0.0 for x in found])
 
 
 def bisectors(vectors: DataFrame, pairs: list[tuple[int, int]]) -> DataFrame:
@@ -85,7 +87,7 @@ def axis_planes(spark: SparkSession, d: int, axes: dict[int, float]) -> DataFram
 
 
 def collected(planes: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    rows = planes.select("query_id", "u", "b").orderBy("query_id").limit(MOST_PLANES + 1).collect()
+    rows = sorted(planes.select("query_id", "u", "b").limit(MOST_PLANES + 1).collect())
     if len(rows) > MOST_PLANES:
         raise ValueError(f"one search takes {MOST_PLANES} planes at most")
     ids, u, b = np.array([r[0] for r in rows], np.int64), np.array([r[1] for r in rows], float), np.array([r[2] for r in rows], float)

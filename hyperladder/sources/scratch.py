@@ -6,7 +6,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 _own: dict[str, str] = {}
 
@@ -33,3 +34,10 @@ def settled(df: DataFrame, name: str) -> DataFrame:
     path = scratch(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def settled_counted(df: DataFrame, name: str, which: Column) -> tuple[DataFrame, int]:
+    """The same, with the number of rows where ``which`` holds, counted as they are written."""
+    seen = Observation()
+    out = settled(df.observe(seen, F.count_if(which).alias("n")), name)
+    return out, int(seen.get["n"])

@@ -24,13 +24,13 @@ def upsert(index: LadderIndex, df: DataFrame) -> LadderIndex:
     last = df.withColumn("_n", F.row_number().over(Window.partitionBy("id").orderBy(*order))).where("_n = 1")
     new = encoded(last.select("id", "vec"), index.model)
     rows = index.rows.join(new.select("id"), "id", "left_anti").select(*index.rows.columns).unionByName(new)
-    return replace(index, rows=rows, cells=cell_stats(rows))
+    return replace(index, rows=rows, cells=cell_stats(rows), stats={})
 
 
 def delete(index: LadderIndex, ids: DataFrame) -> LadderIndex:
     """The index without these ids; unknown ones do nothing."""
     rows = index.rows.join(ids.select("id"), "id", "left_anti").select(*index.rows.columns)
-    return replace(index, rows=rows, cells=cell_stats(rows))
+    return replace(index, rows=rows, cells=cell_stats(rows), stats={})
 
 
 def apply_batch(index: LadderIndex, changes: DataFrame, path: str, batch_id: int) -> None:
@@ -68,7 +68,7 @@ def current(spark: SparkSession, path: str) -> LadderIndex:
     if delta is not None:
         newest = delta.join(last, "id").where((F.col("ts") == F.col("last.ts")) & (F.col("batch_id") == F.col("last.batch_id"))).select(*index.rows.columns)
         base = base.unionByName(newest)
-    return replace(index, rows=base, cells=cell_stats(base))
+    return replace(index, rows=base, cells=cell_stats(base), stats={})
 
 
 def compact(spark: SparkSession, path: str, target: str) -> LadderIndex:

@@ -4,7 +4,7 @@ import pytest
 import __spark_entry__ as entry
 from hyperladder.plans.queries import QUERIES, oracles
 
-EASY = ["exact_topk", "ladder_lossless_topk", "ladder_recall_tight", "coarse_assign", "sign_codes", "decisions", "halfspace_count", "sql_topk", "upsert_equals_rebuild", "events_asof", "exact_topk_docs"]
+EASY = ["exact_topk", "ladder_lossless_topk", "ladder_recall_tight", "coarse_assign", "sign_codes", "decisions", "halfspace_count", "sql_topk", "upsert_equals_rebuild", "events_asof", "exact_topk_docs", "ladder_approx_topk", "ladder_approx_tight_cap", "ladder_approx_staged", "ladder_cell_probe", "ladder_recall_both_buckets", "ladder_every_rung", "ladder_counters_recall", "codes_product", "shrink_share", "promised_ratios", "fn_lift_topk", "nn_lift_collisions", "sql_candidates", "pass_prob_table"]
 
 
 def test_entry(spark):

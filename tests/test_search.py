@@ -115,3 +115,56 @@ def test_lift_identity_and_product_collisions():
 def test_plan_has_no_product_and_prunes_columns(index, asked):
     text = ladder_search(index, asked, 5, mode="approx", seed_size=30).topk._jdf.queryExecution().toString()
     assert "CartesianProduct" not in text and "h1" not in text.split("ReadSchema")[-1] and "h3" in text
+
+
+def test_climb_reads_codes_alone_by_default(index, asked):
+    """Raw vectors meet candidates in a join of their own: the pass over all points has no such column."""
+    from hyperladder.operators import search as module
+
+    seen = []
+    real = module.settled_counted
+
+    def watched(df, name, which):
+        seen.append(df._jdf.queryExecution().executedPlan().toString())
+        return real(df, name, which)
+
+    module.settled_counted = watched
+    try:
+        ladder_search(index, asked, 5, mode="approx", seed_size=30)
+    finally:
+        module.settled_counted = real
+    schemas = [line for text in seen for line in text.splitlines() if "ReadSchema" in line]
+    assert schemas and not any("vec" in line or "h1" in line for line in schemas) and all("h3" in line for line in schemas)
+
+
+def test_promised_ratios_hold(index, asked, truth):
+    found = ladder_search(index, asked, 10, mode="approx", delta=0.97, seed_size=60)
+    kth = {r["query_id"]: r["dist"] for r in truth.where("rank = 10").collect()}
+    rows = found.promised_ratios(10).collect()
+    assert len(rows) == 6 and any(r["ratio"] is not None for r in rows)
+    assert all(r["ratio"] is None or r["kth"] <= r["ratio"] * kth[r["query_id"]] * (1 + 1e-9) for r in rows)
+
+
+def test_truncated_index_and_frozen_model(index, asked, truth):
+    import numpy as np
+
+    from hyperladder.operators.index import frozen, thawed
+
+    assert dists(ladder_search(index.truncated(1), asked, 10, mode="exact", seed_size=30).topk) == dists(truth)
+    again = thawed(frozen(index.model), index.params)
+    assert all(np.array_equal(a, b) for a, b in zip(again.books, index.model.books, strict=True)) and np.array_equal(again.centroids, index.model.centroids)
+
+
+def test_sample_by_a_cut_on_the_hash(spark):
+    from hyperladder.operators.index import hash_ordered
+
+    df = spark.range(20_000).selectExpr("id", "array(cast(id as double)) AS vec")
+    whole = hash_ordered(df, 200, total=200)  # without the cut
+    assert (hash_ordered(df.repartition(7), 200) == whole).all() and len(whole) == 200
+
+
+@pytest.mark.parametrize("codes", ["rademacher", "sphere", "gauss"])
+def test_kinds_of_hash_planes_and_product_lists(emb, asked, truth, codes):
+    own = LadderIndex.build(emb, IndexParams(cells=9, levels=2, sub=4, words=16, planes=codes, coarse="product2", rounds=3))
+    assert dists(ladder_search(own, asked, 10, mode="exact", seed_size=30).topk) == dists(truth)
+    assert metrics.recall(ladder_search(own, asked, 10, mode="recall", epsilon=0.1, seed_size=30).topk, truth).first()["recall"] >= 90
