@@ -50,5 +50,6 @@ def test_workloads(spark, sf, name):
     rows = workloads.QUERIES[name](spark, sf).collect()
     assert rows
     if name == "workload_levels_effect":
-        enter = [r["processing_ratio"] for r in sorted(rows, key=lambda r: r["levels"])]
-        assert enter == sorted(enter, reverse=True)  # fewer points enter each further rung
+        for series in {(r["set"], r["fed"]) for r in rows}:
+            enter = [r["processing_ratio"] for r in sorted(rows, key=lambda r: r["levels"]) if (r["set"], r["fed"]) == series]
+            assert len(enter) == 4 and enter == sorted(enter, reverse=True)  # fewer points enter each further rung
