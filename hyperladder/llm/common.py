@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from contextlib import contextmanager
+
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hyperladder.sources.scratch import scratch
@@ -17,20 +20,40 @@ WORD = r"[^\x20\x09-\x0D]+"
 LEAST_ID = -(1 << 63)
 
 
+#: Folders that ``settle`` wrote and nothing has deleted yet.
+_settled: list[str] = []
+
+
 def settle(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it again: the lineage ends there, and a lost executor costs one file."""
     spark, path = df.sparkSession, scratch(df.sparkSession, name)
     df.write.parquet(path)
+    _settled.append(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._settled_at = path
     return out
 
 
-def release(settled: DataFrame) -> None:
-    """Delete a settled table that no plan needs any more."""
-    jvm, path = settled.sparkSession._jvm, settled._settled_at
-    place = jvm.org.apache.hadoop.fs.Path(path)
-    place.getFileSystem(settled.sparkSession._jsc.hadoopConfiguration()).delete(place, True)
+def delete(spark: SparkSession, path: str) -> None:
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+    if path in _settled:
+        _settled.remove(path)
+
+
+def release(*settled: DataFrame) -> None:
+    """Delete settled tables that no plan needs any more."""
+    for table in settled:
+        delete(table.sparkSession, table._settled_at)
+
+
+@contextmanager
+def tidied(spark: SparkSession) -> Iterator[None]:
+    """Whatever is settled inside goes at the end: for a block that writes its own result."""
+    before = len(_settled)
+    yield
+    for path in _settled[before:]:
+        delete(spark, path)
 
 
 def text_or_empty(col: str) -> Column:

@@ -21,7 +21,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import HOT_SHARE, fresh, scratch, settle, text_or_empty
+from hyperladder.llm.common import HOT_SHARE, delete, fresh, scratch, settle, text_or_empty
 
 SCHEMA = "digest binary, keep_id long, group_size long, batch string"
 
@@ -57,6 +57,11 @@ class DigestIndex:
     def rows(self) -> DataFrame:
         return self.spark.table(self.table)
 
+    def drop(self) -> None:
+        """The table and its folder."""
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.table}")
+        delete(self.spark, self.path)
+
     def add(self, digests: DataFrame, batch: str) -> DataFrame:
         """Append the digests that the index lacks; of a batch's equal digests the largest id stays. A batch that is sent again
         adds nothing. Returns the batch's own groups (digest, keep_id, group_size)."""
@@ -134,7 +139,9 @@ def keep_unique(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     The join is on id and digest together, so that a hot text does not meet in one task.
     """
     key, sha = fresh(docs.columns, "_keep_id"), fresh(docs.columns, "_keep_sha")
-    winners = settle(dedup(docs, id_col=id_col, text_col=text_col).where("kept").groupBy("doc_id", "text_sha256").count(), "winners")
+    index = DigestIndex(docs.sparkSession)
+    winners = settle(dedup(docs, index, id_col, text_col).where("kept").groupBy("doc_id", "text_sha256").count(), "winners")
+    index.drop()
     ids = winners.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias(key), F.col("text_sha256").alias(sha))
     tagged = docs.withColumn(key, F.coalesce(F.col(id_col).cast("long").cast("string"), F.lit(""))).withColumn(sha, F.sha2(text_or_empty(text_col).cast("binary"), 256))
     kept = tagged.join(ids, [key, sha], "left_semi")

@@ -5,14 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import settle
+from hyperladder.llm.common import release, settle
 
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, label) for every node of ``edges`` (a, b); the label is the smallest node of the component.
 
     Each step sends every node's neighbours to the smallest of them; the number of steps grows with the logarithm of the
-    longest path, and no step makes more rows than there are edges. Each round is written to the shared folder.
+    longest path, and no step makes more rows than there are edges. Each round is written to the shared folder, the one before goes.
+    The joins have one row a node on one side; a hub's rows on the other are split by adaptive execution where they pass 256 MB.
     """
     links = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     links = settle(links, "links")
@@ -23,7 +24,8 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         large = both.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         lower = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(lower, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
-        links = settle(small.unionByName(lower.select("a", F.col("m").alias("b"))).distinct(), "links")
+        old, links = links, settle(small.unionByName(lower.select("a", F.col("m").alias("b"))).distinct(), "links")
+        release(old)
         state = links.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0))).first()
         if state == before:
             break

@@ -11,6 +11,10 @@ ones confirm the candidates that still join two components. Last, in regions (cl
 that hold several components after that, each class outside the region's largest component is compared with the whole region
 in blocks, so that a link beyond the window is found too. Nothing is capped: pairs inside a component need no confirming, because they cannot change it.
 
+What can be missed is chance alone. A pair of likeness s shares the first ``depth`` values of no tree with probability
+(1 - s ** depth) ** trees: 0.0002 at 0.8 and 0.00001 at 0.85 with 16 trees and depth 4, less above. Beyond the window a pair also needs
+signatures that agree to within five standard deviations of the threshold, which one in 3.5 million at the threshold does not.
+
 Edge cases: null counts as empty; a text without words has an empty set, is linked with nothing and is its own component;
 with fewer words than a shingle has, the whole sequence is the one shingle; equal sets are linked; repeated rows share an
 id and so a component; an empty table gives an empty result.
@@ -23,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import fresh, partitions_for, range_of, settle, size_weighted_sample, text_or_empty, weighted_splitters
+from hyperladder.llm.common import fresh, partitions_for, range_of, release, settle, size_weighted_sample, text_or_empty, weighted_splitters
 from hyperladder.llm.graph import components
 from hyperladder.llm.textarrays import column_bytes, distinct_in_rows, mixed, spans_of, words
 
@@ -268,14 +272,18 @@ def classes_and_links(docs: DataFrame, size: int = 5, percent: int = 80, trees:
     ids = settle(pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct(), "ids")
     sets = settle(sets_of(candidate_texts(known, ids, id_col, text_col).join(ids, "id", "left_semi").dropDuplicates(["id"]), size), "sets")
     best = pairs.groupBy(F.col("b").alias("node")).agg(F.max_by("a", F.struct("trees", "prefix", "a")).alias("a")).select("a", F.col("node").alias("b"))
-    links = settle(confirmed(best, sets, percent), "links")
-    labels = settle(components(links), "labels")
+    first = settle(confirmed(best, sets, percent), "links")
+    labels = settle(components(first), "labels")
     rest = crossing(pairs.join(best, ["a", "b"], "left_anti"), labels)
-    links = links.unionByName(settle(confirmed(rest, sets, percent), "links"))
+    second = settle(confirmed(rest, sets, percent), "links")
+    release(labels, pairs, ids)
+    links = first.unionByName(second)
     labels = settle(components(links), "labels")
     wide = settle(wide_regions(forest, labels, classes, sets, trees, values, depth, neighbours, percent), "wide")
     if not wide.isEmpty():
-        labels = settle(components(links.unionByName(wide)), "labels")
+        old, labels = labels, settle(components(links.unionByName(wide)), "labels")
+        release(old)
+    release(sets, first, second, wide)
     rows = meta.select("doc_id", "n_shingles", "k1", "k2").join(classes.select("k1", "k2", "n_shingles", F.col("id").alias("class_id")), ["k1", "k2", "n_shingles"], "left")
     return rows.select("doc_id", "n_shingles", "class_id"), labels
 

@@ -4,7 +4,9 @@ Protected entities are found by pattern: e-mail addresses, IP addresses, card nu
 tells which other terms give an entity away: for a term t that stands near mentions of an entity e, P(e | t) is the share of
 the documents with t that also have e, wherever in the text, and log2(P(e | t) / P(e)) the information that t discloses about
 e. A term that passes both thresholds, in enough different surroundings (equal passages count once), is removed if it all but
-names the entity, else generalised: everywhere, also in documents without a mention.
+names the entity, else generalised: everywhere, also in documents without a mention. Generalising goes up a ladder that the
+corpus itself provides: the longest beginning of the term that enough other words share, so that a word that begins like
+this no longer discloses any entity beyond the threshold (``Zorgo`` to ``zor*``); where no beginning is shared enough, ``[TERM]``.
 
 Patterns run without backtracking over long runs: a look-behind lets a match start only where a run starts (or where the last
 match ended), which gives the same leftmost matches. Offsets count code points; they follow from the lengths of the pieces
@@ -177,8 +179,44 @@ def disclosures(docs: DataFrame, rows: DataFrame, near: DataFrame, surroundings_
     return rated.where((F.col("given") >= disclosure) & (F.col("bits") >= bits)).select("entity", "term", "given", "bits")
 
 
+def generalised(docs: DataFrame, rates: DataFrame, disclosure: float = DISCLOSURE, removal: float = REMOVAL, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(term, given, put): what takes the place of each term of ``rates`` (entity, term, given, bits).
+
+    Beginnings are rated by pairs of a document and a different word of it: of all pairs whose word begins so, the share whose
+    document has the entity.
+    """
+    terms = settle(rates.groupBy("term").agg(F.max("given").alias("given")), "terms")
+    soft = terms.where(F.col("given") < removal)
+    beginnings = lambda word: F.explode(F.transform(F.sequence(F.lit(1), F.length(word) - 1), lambda n: F.substring(word, F.lit(1), n)))
+    long = rates.join(soft.select("term"), "term", "left_semi").where(F.length("term") > 1)
+    asked = settle(long.select("entity", "term", beginnings(F.col("term")).alias("beginning")), "asked")
+    if asked.isEmpty():
+        return terms.withColumn("put", F.when(F.col("given") >= removal, "").otherwise("[TERM]"))
+    texts, wanted = keyed(docs, id_col, text_col), asked.select("beginning").distinct()
+    first = F.broadcast(wanted.where(F.length("beginning") == 1).withColumnRenamed("beginning", "first"))
+    alike = terms_in(texts).where(F.length("term") > 0).withColumn("first", F.substring("term", 1, 1)).join(first, "first", "left_semi").drop("first")
+    longest = asked.agg(F.max(F.length("beginning"))).first()[0]
+
+    def begun(rows: DataFrame) -> DataFrame:
+        """Rows with a word, for each asked beginning of it."""
+        cut = F.transform(F.sequence(F.lit(1), F.least(F.length("term"), F.lit(longest))), lambda n: F.substring("term", F.lit(1), n))
+        return rows.withColumn("beginning", F.explode(cut)).join(wanted, "beginning", "left_semi")
+
+    every = begun(alike.groupBy("term").agg(F.count(F.lit(1)).alias("pairs"))).groupBy("beginning").agg(F.sum("pairs").alias("pairs"))
+    rows = found(docs, id_col, text_col).where(F.size("mentions") > 0)
+    holders = rows.select("doc_id", "key", F.explode(F.array_distinct(F.transform("mentions", lambda m: F.concat_ws(":", m["kind"], m["value"])))).alias("entity"))
+    holders = settle(renamed(holders.join(asked.select("entity").distinct(), "entity", "left_semi").distinct()), "holders")
+    both = alike.join(holders, same_row(alike, holders)).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("together"))
+    both = begun(both).groupBy("entity", "beginning").agg(F.sum("together").alias("together"))
+    rated = asked.join(every, "beginning").join(both, ["entity", "beginning"], "left").withColumn("given", F.coalesce("together", F.lit(0)) / F.col("pairs"))
+    safe = rated.groupBy("term", "beginning").agg(F.max("given").alias("given")).where(F.col("given") < disclosure)
+    best = safe.groupBy("term").agg(F.max_by("beginning", F.length("beginning")).alias("beginning"))
+    put = F.when(F.col("given") >= removal, "").otherwise(F.coalesce(F.concat("beginning", F.lit("*")), F.lit("[TERM]")))
+    return terms.join(best, "term", "left").select("term", "given", put.alias("put"))
+
+
 def occurrences(docs: DataFrame, terms: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, key, start, end, given: each word of any document that is one of ``terms`` (term, given)."""
+    """doc_id, key, start, end, given, put: each word of any document that is one of ``terms`` (term, given, put)."""
     texts = keyed(docs, id_col, text_col)
     hit = settle(renamed(terms_in(texts).join(terms, "term", "left_semi").select("doc_id", "key").distinct()), "hit")
     chosen = texts.join(hit, same_row(texts, hit), "left_semi").dropDuplicates(["doc_id", "key"])
@@ -186,18 +224,25 @@ def occurrences(docs: DataFrame, terms: DataFrame, id_col: str = "doc_id", text_
     before = Window.partitionBy("doc_id", "key").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)  # the words of one text
     start = F.coalesce(F.sum(F.length("word") + 1).over(before), F.lit(0)).cast("int")
     words = pieces.withColumn("start", start).where("word <> ''").withColumn("end", F.col("start") + F.length("word"))
-    return words.withColumn("term", term_of(F.col("word"))).join(terms, "term").select("doc_id", "key", "start", "end", "given")
+    return words.withColumn("term", term_of(F.col("word"))).join(terms, "term").select("doc_id", "key", "start", "end", "given", "put")
 
 
-def marked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **limits) -> DataFrame:
-    """doc_id, key, spans of each kind, and ``terms``: spans of disclosing terms (start, end, given), all that there are."""
+def marked(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", removal: float | None = None, **limits) -> DataFrame:
+    """doc_id, key, spans of each kind, and ``terms``: spans of disclosing terms (start, end, given, put), all that there are.
+
+    ``put`` is what a term gives way to, worked out where ``removal`` is given, else null."""
     rows = settle(found(docs, id_col, text_col), "found")
     near = settle(surroundings(rows), "surroundings")
-    terms = settle(disclosures(docs, rows, near, id_col=id_col, text_col=text_col, **limits).groupBy("term").agg(F.max("given").alias("given")), "terms")
+    rates = settle(disclosures(docs, rows, near, id_col=id_col, text_col=text_col, **limits), "rates")
+    if removal is None:
+        terms = rates.groupBy("term").agg(F.max("given").alias("given")).withColumn("put", F.lit(None).cast("string"))
+    else:
+        terms = generalised(docs, rates, limits.get("disclosure", DISCLOSURE), removal, id_col, text_col)
+    terms = settle(terms, "terms")
     hits = occurrences(docs, terms, id_col, text_col)
-    hits = renamed(hits.groupBy("doc_id", "key").agg(F.array_sort(F.collect_list(F.struct("start", "end", "given"))).alias("terms")))  # at most the words of one text
+    hits = renamed(hits.groupBy("doc_id", "key").agg(F.array_sort(F.collect_list(F.struct("start", "end", "given", "put"))).alias("terms")))  # at most the words of one text
     joined = rows.join(hits, same_row(rows, hits), "left")
-    return joined.select("doc_id", "key", *KINDS, F.coalesce("terms", F.array().cast("array<struct<start:int,end:int,given:double>>")).alias("terms"))
+    return joined.select("doc_id", "key", *KINDS, F.coalesce("terms", F.array().cast("array<struct<start:int,end:int,given:double,put:string>>")).alias("terms"))
 
 
 def _written(kind: str, spans: str) -> Column:
@@ -205,21 +250,22 @@ def _written(kind: str, spans: str) -> Column:
 
 
 def spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **limits) -> DataFrame:
-    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_terms."""
+    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_terms, n_removed (terms that all but name an entity)."""
     rows = marked(docs, id_col, text_col, **limits)
     base = F.concat(*[_written(k, k) for k in KINDS])
     return rows.select(
         "doc_id", *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS], F.sha2(F.concat_ws(",", base).cast("binary"), 256).alias("base_sha256"),
         F.concat_ws(",", F.concat(base, _written("term", "terms"))).alias("spans"), F.size("terms").cast("long").alias("n_terms"),
+        F.size(F.filter("terms", lambda t: t["given"] >= REMOVAL)).cast("long").alias("n_removed"),
     )
 
 
 def sanitise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", removal: float = REMOVAL, **limits) -> DataFrame:
-    """doc_id, text: entities replaced by their kind, disclosing terms removed or replaced by [TERM]; of overlapping spans the first counts, and what the others have beyond it goes as well."""
-    rows = marked(docs, id_col, text_col, **limits)
+    """doc_id, text: entities replaced by their kind, disclosing terms removed or generalised; of overlapping spans the first counts, and what the others have beyond it goes as well."""
+    rows = marked(docs, id_col, text_col, removal=removal, **limits)
     cut = F.array_sort(F.concat(
         *[F.transform(k, partial_of(lambda kind, s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.lit(f"[{kind.upper()}]").alias("put")), k)) for k in KINDS],
-        F.transform("terms", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.when(s["given"] >= removal, F.lit("")).otherwise(F.lit("[TERM]")).alias("put"))),
+        F.transform("terms", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["put"].alias("put"))),
     ))
     rows = rows.select(F.col("doc_id").alias("_id"), F.col("key").alias("_key"), cut.alias("cut")).where(F.size("cut") > 0).dropDuplicates(["_id", "_key"])
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text")).withColumn("_k", F.xxhash64("text"))

@@ -4,8 +4,8 @@ Statistics of each text come from an Arrow UDF that works on whole columns. From
 of hash) boosted shallow trees are grown on the driver; every path from a root to a node is a conjunctive rule. A lasso
 logistic fit over the rules gives most of them no weight, and the rest are compiled into one Spark column expression.
 
-Edge cases: null text counts as empty and gets a score like any other; labels without a document, or null labels, are
-not learnt from; with no labelled rows or one class only, every score is the (smoothed) base rate; repeated rows are scored
+Edge cases: null text counts as empty and gets a score like any other; labels without a document, null labels, and labels
+of one document that contradict each other are not learnt from; with no labelled rows or one class only, every score is the (smoothed) base rate; repeated rows are scored
 each; columns of the input other than text are never read by the score.
 """
 
@@ -199,8 +199,10 @@ def fit(stats: DataFrame, labels: DataFrame, label_col: str = "quality", where:
     names = [c for c in stats.columns if c != "doc_id"]
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("_label")).where("_label in (0, 1) and doc_id is not null")
     known = known.where(where) if where is not None else known
-    known = known.dropDuplicates(["doc_id"]).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
-    rows = stats.join(known, "doc_id").dropDuplicates(["doc_id"]).toPandas().sort_values("doc_id")
+    # labels that contradict each other teach nothing; of several texts of one id the one with the least statistics counts
+    known = known.groupBy("doc_id").agg(F.min("_label").alias("_label"), F.max("_label").alias("_top")).where("_label = _top").drop("_top")
+    known = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
+    rows = stats.join(known, "doc_id").groupBy("doc_id").agg(F.min(F.struct(*names, "_label")).alias("_row")).select("doc_id", "_row.*").toPandas().sort_values("doc_id")
     return fit_arrays(rows[names].to_numpy(dtype=float), rows["_label"].to_numpy(), names, **params)
 
 

@@ -6,7 +6,8 @@ vectorised over all words, and a backward pass shows how far each word's second
 best segmentations of a whole text can differ from the best only in the N - 1 words with the smallest such gaps (or their
 equals), so A* is run on those words alone and the alternatives are merged by a heap, again best first.
 
-The vocabulary is a given file and never trained; the path is a parameter. The driver reads it and sends pieces and
+The vocabulary is a given file and never trained; the path is a parameter. Scores of -1e9, by which a file marks pieces that it
+keeps for decoding alone, count as one below the least other score, so that sums stay meaningful. The driver reads it and sends pieces and
 scores along with the kernel (32,000 entries). A character without a piece falls back to the bytes of its UTF-8 form.
 
 Edge cases: null counts as empty, which has one segmentation, of no pieces and score 0; a word mark that stands in the
