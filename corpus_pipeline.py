@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hyperladder.llm import exact_dedup, mixing, near_dedup, quality, sentencepieces
-from hyperladder.llm.common import scratch
+from hyperladder.llm.common import delete, scratch, tidied
 
 #: Near-duplicates: five-word shingles, a likeness of 0.8.
 SHINGLE, PERCENT = 5, 80
@@ -44,9 +44,17 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    """Each stage is written before the next one reads it; what a stage settled, and its input, goes once its output is there.
+
+    Null texts, null ids, repeated rows, an empty table and columns of any name pass as each operator states.
+    """
+    docs, before = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for name, stage in STAGES:
         path = scratch(spark, f"pipeline-{name}")
-        stage(spark, docs, sf_dir).write.parquet(path)
+        with tidied(spark):
+            stage(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if before:
+            delete(spark, before)
+        before = path
     return docs
