@@ -6,6 +6,7 @@ import zlib
 from collections import Counter
 from fractions import Fraction
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -266,3 +267,91 @@ def test_scores_with_lanes_merged_in_several_levels(spark, fan):
     raw = [(t or "").encode() for t in values]
     trained = [t for i, t in enumerate(raw) if zlib.crc32(str(i).encode()) % 7 != 2]
     assert got == {i: pytest.approx(_ppm(trained, t, ppm.ORDER), abs=1e-9) for i, t in enumerate(raw)}
+
+
+# ----------------------------------------------------------------------------------------------------------- sanitising
+def test_terms_are_generalised_to_a_shared_beginning(spark):
+    from hyperladder.llm import pii
+
+    heads = ["alpha", "beta", "gamma", "delta", "eps", "zeta"]
+    values = [f"{w} w{i} Zorgo mail boss@corp.com x{i} y{i}" for i, w in enumerate(heads)]
+    values += [f"here zorgo stands alone a{i}" for i in range(3)]  # P(entity | zorgo) is 6 of 9: generalised, not removed
+    values += [f"some zorba and zora text b{i}" for i in range(10)]  # zor and shorter are shared by other words
+    values += [f"other text number{i}" for i in range(100)]
+    rows = spark.createDataFrame(list(enumerate(values)), "doc_id long, text string").repartition(3)
+    clean = {r["doc_id"]: r["text"] for r in pii.sanitise(rows).collect()}
+    assert clean[6] == "here zor* stands alone a0" and "zor* " in clean[0] and "boss" not in clean[0]
+    assert clean[12] == values[12] and clean[30] == values[30]
+    got = {r["doc_id"]: (r["n_terms"], r["n_removed"]) for r in pii.spans(rows).collect()}
+    assert got[6] == (1, 0) and got[30] == (0, 0)
+
+
+def test_terms_on_the_given_table_by_brute_force(spark):
+    """Term spans of a whole given table against plain counting in dictionaries."""
+    import re
+
+    from hyperladder.llm import pii
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    limits = {"surroundings_": 1, "disclosure": 0.3, "bits": 1.0}  # its entities stand in one document each, so one surrounding must do
+    kinds = {r["doc_id"]: r for r in pii.found(docs).collect()}
+    term = lambda w: re.sub(r"^[\W_]+|[\W_]+$", "", w.lower())
+    mentions = {i: [(k, s["start"], s["end"], s["value"].lower()) for k in pii.KINDS for s in kinds[i][k]] for i in texts}
+    word = re.compile(r"[^\x20\x09-\x0D]+")
+    near = set()
+    for i, t in texts.items():
+        for kind, a, b, value in mentions[i]:
+            left_at = max(a - pii.NEAR_CHARS, 0)
+            left = [m for m in word.finditer(t[left_at:a]) if m.end() < a - left_at and (m.start() > 0 or left_at == 0)][-pii.NEAR_WORDS :]
+            right = [m for m in word.finditer(t[b : b + pii.NEAR_CHARS]) if m.start() > 0 and m.end() < pii.NEAR_CHARS][: pii.NEAR_WORDS]
+            around = [m.group() for m in left + right]
+            near |= {(f"{kind}:{value}", term(w), tuple(around)) for w in around if term(w)}
+    has_term, has_entity = {}, {}
+    for i, t in texts.items():
+        for w in {term(x) for x in word.findall(t)}:
+            has_term.setdefault(w, set()).add(i)
+        for kind, _, _, value in mentions[i]:
+            has_entity.setdefault(f"{kind}:{value}", set()).add(i)
+    contexts = Counter((e, w) for e, w, _ in near)
+    disclosing = set()
+    for (e, w), n in contexts.items():
+        given = len(has_term[w] & has_entity[e]) / len(has_term[w])
+        if n >= 1 and given >= 0.3 and np.log2(given * len(texts) / len(has_entity[e])) >= 1.0:
+            disclosing.add(w)
+    got = {r["doc_id"]: [x for x in r["spans"].split(",") if x.startswith("term")] for r in pii.spans(docs, **limits).collect()}
+    assert got == {i: [f"term:{m.start()}:{m.end()}" for m in word.finditer(t) if term(m.group()) in disclosing] for i, t in texts.items()}
+    assert len(disclosing) > 20
+
+
+# ------------------------------------------------------------------------------------------------------------- quality
+def test_driver_scores_are_those_of_the_model(spark, sf):
+    from hyperladder.llm import quality
+
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    stats = quality.measured(docs)
+    model = quality.fit(stats, labels, where=quality.train_mask())
+    rows = stats.toPandas()
+    by_hand = {}
+    for row in rows.to_dict("records"):
+        total = model.intercept
+        for rule in model.rules:
+            if all((row[name] <= cut) == below for name, below, cut in rule.terms):
+                total += rule.weight
+        by_hand[row["doc_id"]] = 1 / (1 + np.exp(-total))
+    got = {r["doc_id"]: (r["score"], r["predicted"], r["held_out"]) for r in quality.score(docs, labels).collect()}
+    for i, (score, predicted, held) in got.items():
+        assert score == pytest.approx(by_hand[i]) and predicted == int(score >= 0.7) and held == (zlib.crc32(str(i).encode()) % 4 == 2)
+
+
+def test_quality_edge_cases(spark, sf):
+    from hyperladder.llm import quality
+
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    clash = docs.withColumn("s", F.lit("mine")).withColumn("_stats", F.lit(1)).withColumn("score", F.lit(0)).withColumn("bang", F.lit(9))
+    kept = quality.keep_good(clash, labels)
+    assert kept.columns == clash.columns and kept.count() == quality.keep_good(docs, labels).count()
+    odd = spark.createDataFrame([(None, None), (1, ""), (1, ""), (2, "x" * 200_000)], "doc_id long, text string")
+    assert quality.score(odd, labels).count() == 4 and quality.score(odd.limit(0), labels).count() == 0
+    both = labels.unionByName(labels.withColumn("quality", 1 - F.col("quality")))
+    assert quality.score(docs, both).select("score").distinct().count() == 1  # every label is contradicted

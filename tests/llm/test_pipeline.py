@@ -30,3 +30,22 @@ def test_stages_against_plain_forms(spark, sf):
 def test_run(spark, sf):
     out = corpus_pipeline.run(spark, sf)
     assert out.where("not round_trip").count() == 0 and 100 < out.count() <= 200
+
+
+def test_stages_on_odd_tables(spark, sf):
+    """Nulls in every column, empty and long texts, repeated rows, columns of operators' names, and a table without rows."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    good = [r["text"] for r in docs.join(quality.score(docs, spark.read.parquet(f"{sf}/labels.parquet")).where("predicted = 1"), "doc_id").limit(6).collect()]
+    rows = [(None, None, None, None, None, None)] * 2 + [(1, good[0], "en", "a", 5, "x")] * 3 + [(2, good[0], None, None, None, None), (None, good[1], "en", "a", 1, "y"), (5, "", "en", "b", 0, "z"), (6, (good[2] + " ") * 50, "de", "b", 9, "w")]
+    schema = "doc_id long, text string, lang string, source string, _id long, _position string"
+    odd = spark.createDataFrame(rows, schema).repartition(3)
+    for table in (odd, odd.limit(0)):
+        now = table
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            now = stage(spark, now, sf)
+            kept = now.collect()
+            assert now.columns == table.columns, name
+            assert {tuple(r) for r in kept} <= {tuple(r) for r in rows}, name
+            now = spark.createDataFrame(kept, schema)
+        assert corpus_pipeline.STAGES[-1][1](spark, now, sf).count() == len(kept)
+    assert len(kept) == 0
