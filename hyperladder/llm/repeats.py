@@ -15,7 +15,8 @@ enough meet in one shard, and no pair of documents is ever compared.
 
 Edge cases: null counts as empty; texts shorter than ``length`` lose nothing; matches never cross documents, and repeats
 inside one document stay; rows with the same id do not count as each other's original; a null id counts as larger than any
-other, and rows with null ids are not each other's original; an empty table gives an empty result.
+other, and rows with null ids are not each other's original; an empty table gives an empty result; texts of any length are
+searched whole.
 """
 
 from __future__ import annotations
@@ -28,8 +29,9 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import join_groups, partitions_for, settle
-from hyperladder.llm.suffixes import SuffixArray, intervals
+from hyperladder.llm.common import join_groups, partitions_for, settle, text_or_empty
+from hyperladder.llm.suffixes import SuffixArray, intervals, maximal_repeats
+from hyperladder.llm.textarrays import column_bytes, spans_of
 from hyperladder.llm.textblocks import NO_ID, TextBlock, blocks, planes, unplanes
 from hyperladder.llm.winnowing import _gram_hashes, _window_least
 
@@ -175,8 +177,9 @@ class Shard:
         self.at, self.sizes = np.cumsum(sizes) - sizes, sizes
         hashes = self._anchors = get("hashes", "uint64")
         mark = self._marks() ^ (hashes * np.uint64(0xBF58476D1CE4E5B9)) ^ (runs.astype(np.uint64) << np.uint64(56))
-        self.order = np.argsort(mark)
+        self.order = np.argsort(mark, kind="stable")
         new = np.concatenate([[True], mark[self.order[1:]] != mark[self.order[:-1]]])
+        self._compare(np.flatnonzero(~new))
         self.first = np.append(np.flatnonzero(new), len(mark))
         self.which = self.order[self.first[:-1]]  # one occurrence of each class
         self.of = np.repeat(np.arange(len(self.which)), np.diff(self.first))  # class of each place in ``order``
@@ -190,6 +193,14 @@ class Shard:
         # anchors of one document only repeat nothing; those of one class are that class
         self.tree = np.flatnonzero((lowest != highest)[of] & (np.bincount(of) > 1)[of])
 
+    def _compare(self, places: np.ndarray, step: int = 1 << 13) -> None:
+        """Byte by byte, surroundings with the mark of the one before them in order must be that one."""
+        for first in range(0, len(places), step):
+            one, two = self.order[places[first : first + step]], self.order[places[first : first + step] - 1]
+            same = (self.sizes[one] == self.sizes[two]).all() and (self._anchors[one] == self._anchors[two]).all()
+            if not same or (_gather(self.raw, self.at[one], self.sizes[one]) != _gather(self.raw, self.at[two], self.sizes[two])).any():
+                raise RuntimeError("two different surroundings have one 64-bit mark: run with another gram length")
+
     def _marks(self, step: int = 1 << 20) -> np.ndarray:
         power = np.full(int(self.sizes.max()), np.uint64(0x9E3779B97F4A7C15), np.uint64)
         power[0] = 1
@@ -243,17 +254,6 @@ class Shard:
         own = np.searchsorted(bounds, places, "right") - 1
         return size, classes[own], places - bounds[own], cuts
 
-    def groups(self):
-        """(size, occurrence numbers, offsets in their surroundings) of every repeat group."""
-        for c in np.flatnonzero(self.several):
-            own = self.order[self.first[c] : self.first[c + 1]]
-            yield int(self.runs[self.which[c]] + self.length - 1), own, np.zeros(len(own), np.int64)
-        for size, classes, offsets, cuts in self.parts():
-            for i in range(len(size)):
-                part = slice(cuts[i], cuts[i + 1])
-                lists = [self.order[self.first[c] : self.first[c + 1]] for c in classes[part]]
-                yield int(size[i]), np.concatenate(lists), np.repeat(offsets[part], [len(x) for x in lists])
-
     def covered(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Occurrence, first and last + 1 byte (in its document) of all that an occurrence with a smaller id repeats."""
         late = self.order[self.ids[self.order] > self.low[self.of]]  # whole, thanks to their own class
@@ -372,7 +372,7 @@ def shared_surroundings(docs: DataFrame, length: int, gram: int, id_col: str, te
     shards = partitions_for(total, 1.5e6, 8)
     copies = settle(copies_of(texts), "copies")
     asked = texts.mapInArrow(_ask(length, gram, shards), "shard int, block long, keys binary, several binary")
-    answers = settle(asked.groupBy("shard").applyInArrow(_answer, "block long, shard int, bits binary"), "bits")
+    answers = settle(asked.repartition(shards, "shard").groupBy("shard").applyInArrow(_answer, "block long, shard int, bits binary"), "bits")
     answers = answers.unionByName(copies.select("block", F.lit(-1).alias("shard"), F.col("docs").alias("bits")))
     sent = texts.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(_send(length, gram, shards), "shard int, block long, hashes binary, docs binary, ids binary, starts binary, runs binary, texts binary")
     return texts, copies, sent
@@ -387,16 +387,83 @@ def cut_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col:
     return out if with_text else out.drop("kept_text")
 
 
-def repeat_groups(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Maximal repeat groups within the reach of one anchor: group, size (bytes), and all occurrences (doc_id, start) with ids of first copies."""
-    _, _, sent = shared_surroundings(docs, length, gram, id_col, text_col)
+# ------------------------------------------------------------------------------------------------- whole groups
+def _level_anchors(level: int, gram: int):
+    """(doc_id, key, hash, first, runs): anchors of all strings of ``level`` bytes of each text, with the starts that have them."""
+
+    def kernel(batches):
+        for batch in batches:
+            for a, b in spans_of(batch.column(2), BLOCK_BYTES):
+                part = batch.slice(a, b - a)
+                block = Block.of(*column_bytes(part.column(2)))
+                hashes, place, first, last = block.anchors(level, gram)
+                doc = block.documents(place) if len(place) else place
+                columns = [part.column(0).take(pa.array(doc)), part.column(1).take(pa.array(doc)), pa.array(hashes.view(np.int64)), pa.array(first - block.at[doc]), pa.array(last - first + 1)]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key", "hash", "first", "runs"])
+
+    return kernel
+
+
+def _level_groups(level: int):
+    """Classes of one anchor (different surroundings, with how many places have them) to (grp, size, class, at): maximal repeats of
+    ``level`` to twice as many bytes, and where in their classes they start."""
 
     def kernel(table: pa.Table) -> pa.Table:
-        held = Shard(table, length)
-        shard, rows = table.column("shard")[0].as_py(), []
-        for number, (size, own, offset) in enumerate(held.groups()):
-            rows.append((f"{shard}-{number}", size, [{"doc_id": int(i), "start": int(s)} for i, s in zip(held.ids[own], held.starts[own] + offset, strict=True)]))
-        kinds = (pa.string(), pa.int64(), pa.list_(pa.struct([("doc_id", pa.int64()), ("start", pa.int64())])))
-        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 3, kinds, strict=True)], ["group", "size", "occurrences"])
-
-    return sent.groupBy("shard").applyInArrow(kernel, "group string, size long, occurrences array<struct<doc_id:long,start:long>>")
+        known, runs, several = (table.column(c).to_numpy() for c in ("known", "runs", "n"))
+        bodies = table.column("body").to_pylist()
+        # a class that stands in several places is laid down twice, so that it repeats itself
+        which = np.repeat(np.arange(len(bodies)), np.minimum(several, 2))
+        data = [np.frombuffer(bodies[c], np.uint8) for c in which]
+        bounds = np.concatenate([[0], np.cumsum([len(d) for d in data])])
+        array = SuffixArray(np.concatenate(data), bounds)
+        before = np.concatenate([[-1], array.data[:-1].astype(np.int64)])
+        before[bounds[:-1]] = -1  # a text's start, or the byte before the first start, which is itself no start
+        # only starts that have this anchor count: others come with their own, and bodies may overlap
+        own = np.searchsorted(bounds, array.order, "right") - 1
+        at = array.order - bounds[own] - known[which[own]]
+        kept = np.flatnonzero((at >= 0) & (at < runs[which[own]]))
+        array.prefix = np.concatenate([[0], np.minimum.reduceat(array.prefix[: kept[-1] + 1], kept[:-1] + 1)]) if len(kept) > 1 else np.zeros(len(kept), np.int64)
+        array.order = array.order[kept]
+        rows, name, number = [], table.column("hash")[0].as_py(), 0
+        classes = table.column("class").to_pylist()
+        for size, places in maximal_repeats(array, level, before):
+            own = np.searchsorted(bounds, places, "right") - 1
+            found = sorted({(int(which[o]), int(x)) for o, x in zip(own, places - bounds[own] - known[which[own]], strict=True)})
+            if size < 2 * level:
+                rows += [(f"{level}:{name}:{number}", int(size), classes[c], x) for c, x in found]
+                number += 1
+        kinds = (pa.string(), pa.int64(), pa.binary(), pa.int64())
+        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 4, kinds, strict=True)], ["grp", "size", "class", "at"])
+
+    return kernel
+
+
+def repeat_groups(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """grp, size, doc_id, start: every maximal repeat of at least ``length`` bytes, of any size, one row for each occurrence.
+
+    A repeat can be extended neither to the left nor to the right in all its occurrences; the start and end of a text count as
+    different from everything. Exact copies take part like any text, repeats inside one text count, and rows with equal id and
+    text count once. Repeats of ``length`` to twice as many bytes come first, then those of up to four times, and so on: on
+    each level all occurrences share the anchor of their first bytes. Places with equal surroundings are one class, so a passage
+    that stands in millions of texts is laid down twice; classes become occurrences by a join.
+    """
+    text = text_or_empty(text_col).cast("binary")
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text")).distinct()
+    rows, level, out = settle(rows, "texts"), length, None
+    while True:
+        anchors = settle(rows.where(F.octet_length("text") >= level).mapInArrow(_level_anchors(level, gram), "doc_id long, key long, hash long, first long, runs long"), "anchors")
+        shared = settle(anchors.groupBy("hash").count().where("count > 1").select("hash"), "shared")
+        if shared.isEmpty():
+            break
+        places = anchors.join(shared, "hash").join(rows, (anchors["doc_id"].eqNullSafe(rows["doc_id"])) & (anchors["key"] == rows["key"]))
+        known = F.when(F.col("first") > 0, 1).otherwise(0).cast("long")
+        body = F.substring("text", (F.col("first") - known + 1).cast("int"), (known + F.col("runs") - 1 + 2 * level).cast("int"))
+        places = places.select(anchors["doc_id"], "hash", "first", "runs", known.alias("known"), body.alias("body"))
+        # the class of a place: its anchor, its starts and every byte around them
+        places = settle(places.withColumn("class", F.unhex(F.sha2(F.concat(F.concat_ws(":", "hash", "runs", "known", F.lit("")).cast("binary"), "body"), 256))), "places")
+        classes = places.groupBy("class").agg(*[F.first(c).alias(c) for c in ("hash", "runs", "known", "body")], F.count(F.lit(1)).alias("n"))
+        found = classes.groupBy("hash").applyInArrow(_level_groups(level), "grp string, size long, class binary, at long")
+        part = found.join(places.select("class", "doc_id", "first"), "class").select("grp", "size", "doc_id", (F.col("first") + F.col("at")).alias("start"))
+        out = part if out is None else out.unionByName(part)
+        level *= 2
+    return out if out is not None else docs.sparkSession.createDataFrame([], "grp string, size long, doc_id long, start long")

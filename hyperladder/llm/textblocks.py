@@ -37,6 +37,13 @@ class TextBlock:
         self.raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(texts, max_output_size=size), np.uint8) if size else np.zeros(0, np.uint8)
         self.at = np.concatenate([[0], np.cumsum(self.sizes)])
 
+    @classmethod
+    def of(cls, raw: np.ndarray, at: np.ndarray):
+        """Texts that lie end to end, numbered from 0."""
+        block = cls.__new__(cls)
+        block.ids, block.sizes, block.flags, block.raw, block.at = np.arange(len(at) - 1), np.diff(at), np.zeros(len(at) - 1, bool), raw, at
+        return block
+
 
 def blocks(docs: DataFrame, block_bytes: int, id_col: str = "doc_id", text_col: str = "text", flag: Column | None = None) -> DataFrame:
     """(block, ids, sizes, texts, flags): one row for each run of rows with about ``block_bytes`` of text. ``flag`` is over doc_id."""

@@ -355,3 +355,41 @@ def test_quality_edge_cases(spark, sf):
     assert quality.score(odd, labels).count() == 4 and quality.score(odd.limit(0), labels).count() == 0
     both = labels.unionByName(labels.withColumn("quality", 1 - F.col("quality")))
     assert quality.score(docs, both).select("score").distinct().count() == 1  # every label is contradicted
+
+
+# ------------------------------------------------------------------------------------------------------------- repeats
+def _maximal_repeats(texts, least):
+    """All maximal repeats by brute force: each string of two places or more whose neighbours differ on either side."""
+    longest = max(map(len, texts))
+    out = {}
+    for size in range(least, longest + 1):
+        places = {}
+        for i, t in enumerate(texts):
+            for p in range(len(t) - size + 1):
+                places.setdefault(t[p : p + size], []).append((i, p))
+        for found in places.values():
+            if len(found) < 2:
+                continue
+            left = {texts[i][p - 1] if p else (i, p) for i, p in found}
+            right = {texts[i][p + size] if p + size < len(texts[i]) else (i, p) for i, p in found}
+            if len(left) > 1 and len(right) > 1:
+                out.setdefault(size, []).append(sorted(found))
+    return {(size, tuple(f)) for size, groups in out.items() for f in groups}
+
+
+def test_all_maximal_repeats_of_any_size(spark):
+    from hyperladder.llm import repeats
+
+    rng = random.Random(9)
+    make = lambda n, letters="abcdefgh ": "".join(rng.choice(letters) for _ in range(n))
+    long, short, line = make(230), make(60), make(33)
+    values = [make(40) + long + make(10), short + make(30) + long[:150], make(20) + long[40:] + short, make(9) + short + make(9) + short, line * 3, "ab" * 60, "ab" * 45]
+    values += [values[0], values[0], long, "", make(90)]  # exact copies, and a text that is the passage itself
+    df = spark.createDataFrame([*enumerate(values), (0, values[0])], "doc_id long, text string").repartition(3)
+    got = {}
+    for r in repeats.repeat_groups(df, 50, 20).collect():
+        got.setdefault((r["grp"], r["size"]), []).append((r["doc_id"], r["start"]))
+    want = _maximal_repeats([t.encode() for t in values], 50)
+    assert len(got) == len(want) and {(size, tuple(sorted(f))) for (_, size), f in got.items()} == want
+    assert max(size for size, _ in want) > 230
+    assert repeats.repeat_groups(df.limit(0)).count() == 0

@@ -321,10 +321,6 @@ def test_repeats(spark):
         r = got[i]
         assert (r["n_bytes"], r["n_removed"], r["n_spans"], bytes(r["kept_text"])) == (len(t), sum(gone), spans, kept)
         assert r["kept_sha256"] == hashlib.sha256(kept).hexdigest()
-    groups = repeats.repeat_groups(frame(spark, values)).collect()
-    for g in groups:
-        found = {raw[o["doc_id"]][o["start"] : o["start"] + g["size"]] for o in g["occurrences"]}
-        assert len(found) == 1 and len(g["occurrences"]) > 1 and g["size"] >= 50
 
 
 def test_pieces(spark):
