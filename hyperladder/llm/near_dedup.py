@@ -113,7 +113,7 @@ def sorted_neighbours(forest: DataFrame, values: int, depth: int, neighbours: in
     sample = size_weighted_sample(forest.withColumn("w", F.lit(1.0)), "front", "next", "w", float(total), 32 * ranges)
     cuts = weighted_splitters(sample, ranges)
     forest = forest.withColumn("range", range_of(cuts["key"].to_numpy(), cuts["tie"].to_numpy())("front", "next"))
-    forest = forest.repartition(len(cuts) + 1, "range").sortWithinPartitions("tree", "key", "id").select("tree", "key", "id")
+    forest = forest.repartitionById(len(cuts) + 1, "range").sortWithinPartitions("tree", "key", "id").select("tree", "key", "id")
 
     def kernel(batches):
         left = None
