@@ -6,7 +6,7 @@ from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from hyperladder.functions import kernels
@@ -69,6 +69,16 @@ class SearchResult:
         )
 
 
+_ARROW = {"long": pa.int64(), "int": pa.int32(), "double": pa.float64()}
+
+
+def _local(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows of the driver as a relation in the plan, which no Python worker has to unpack."""
+    kinds = [_ARROW[x.split()[1]] for x in schema.split(", ")]
+    columns = zip(*rows, strict=True) if rows else [[]] * len(kinds)
+    return spark.createDataFrame(pa.table([pa.array(list(c), t) for c, t in zip(columns, kinds, strict=True)], names=_names(schema)), schema)
+
+
 def _listed_seeds(index: LadderIndex, prep: kernels.Prepared, size: int, feed: DataFrame, allowed: np.ndarray | None) -> DataFrame:
     """Pairs (q, id): the first points, by id, of the lists nearest to each plane. Each task hands on ``size`` ids a list at most."""
     spark, n = index.rows.sparkSession, np.zeros(len(prep.dots), np.int64)
@@ -99,7 +109,7 @@ def _listed_seeds(index: LadderIndex, prep: kernels.Prepared, size: int, feed: D
 
     rows = feed.select("id", "cell").where(F.col("cell").isin([int(c) for c in np.flatnonzero(most)])).mapInArrow(kernel, "cell int, id long")
     rows = rows.withColumn("n", F.row_number().over(Window.partitionBy("cell").orderBy("id")))
-    wanted = spark.createDataFrame(takes, "q long, cell int, take long")
+    wanted = _local(spark, takes, "q long, cell int, take long")
     return rows.join(F.broadcast(wanted), "cell").where("n <= take").select("q", "id")
 
 
@@ -137,7 +147,7 @@ def _seed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, feed
     for r in rows:
         if r["rank"] == k:
             w[place[r["query_id"]]] = r["dist"]
-    return w, spark.createDataFrame([(r["query_id"], r["id"], r["dist"]) for r in rows], "query_id long, id long, dist double")
+    return w, _local(spark, [(r["query_id"], r["id"], r["dist"]) for r in rows], "query_id long, id long, dist double")
 
 
 def _allowed(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray | None) -> np.ndarray | None:
@@ -244,7 +254,8 @@ def _block(index: LadderIndex, prep: kernels.Prepared, search: SearchParams):
         found = climbed.where("kind = 'r'").select("query_id", "id", "dist")
         counted = climbed.where("kind = 'c'")
     counters = counted.groupBy("query_id", "rung").agg(*[F.sum(c).alias(c) for c in COUNTERS], F.min("floor").alias("floor"), F.max("loss").alias("loss"))
-    return ranked(found.unionByName(seeds).dropDuplicates(["query_id", "id"]), search.k), counters, dict(zip(prep.ids.tolist(), w.tolist(), strict=True))
+    more = found.join(F.broadcast(seeds.select("query_id", "id")), ["query_id", "id"], "left_anti")  # k rows a plane at most
+    return ranked(more.unionByName(seeds), search.k), counters, dict(zip(prep.ids.tolist(), w.tolist(), strict=True))
 
 
 def _waves(index: LadderIndex, prep: kernels.Prepared, search: SearchParams, w: np.ndarray, allowed: np.ndarray | None):
@@ -285,7 +296,7 @@ def _measured(index: LadderIndex, prep: kernels.Prepared, pairs: DataFrame, numb
 
 def _named(index: LadderIndex, prep: kernels.Prepared, rows: DataFrame) -> DataFrame:
     """Counter rows with the planes' ids."""
-    names = index.rows.sparkSession.createDataFrame([(i, int(x)) for i, x in enumerate(prep.ids)], "q long, query_id long")
+    names = _local(index.rows.sparkSession, [(i, int(x)) for i, x in enumerate(prep.ids)], "q long, query_id long")
     return rows.join(F.broadcast(names), "q").drop("q", "id")
 
 
