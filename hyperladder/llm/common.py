@@ -24,10 +24,10 @@ LEAST_ID = -(1 << 63)
 _settled: list[str] = []
 
 
-def settle(df: DataFrame, name: str) -> DataFrame:
+def settle(df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
     """Write ``df`` to the shared folder and read it again: the lineage ends there, and a lost executor costs one file."""
     spark, path = df.sparkSession, scratch(df.sparkSession, name)
-    df.write.parquet(path)
+    df.write.option("compression", compression).parquet(path)
     _settled.append(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._settled_at = path

@@ -37,7 +37,7 @@ START, END = 0xFF, 0xFE
 ALPHABET = 244
 #: Orders below this come from the table that every task gets.
 LOW = 3
-ORDER, BLOCK_BYTES, PART_BYTES = 5, 12_000_000, 2_000_000
+ORDER, BLOCK_BYTES, PART_BYTES = 5, 10_000_000, 1_000_000
 #: Lanes that keys are dealt to, and blocks (or merged rows) that one task takes in a lane.
 LANES, FAN = 256, 256
 #: What a symbol seen in a context gives up to escapes.
@@ -322,7 +322,7 @@ def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, t
     spark = docs.sparkSession
     train = crc_bucket("doc_id", 7) != 2 if train is None else train
     rows = blocks(docs, block_bytes, id_col, text_col, flag=~F.coalesce(train, F.lit(True)))
-    asked, number = settle(rows.mapInArrow(_ask(order, lanes), ASKED), "grams"), rows.count()
+    asked, number = settle(rows.mapInArrow(_ask(order, lanes), ASKED), "grams", "zstd"), rows.count()
 
     def opened(batches):
         for batch in batches:
