@@ -26,7 +26,7 @@ from fractions import Fraction
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import LEAST_ID, fresh, partitions_for, settle
+from hyperladder.llm.common import partitions_for, settle
 
 #: Least number of slots of a period; the period is a multiple of the weights' common denominator.
 PERIOD = 2520
@@ -121,30 +121,21 @@ def tempered(counts: Mapping, power: float = 0.7) -> dict:
     return {s: max(n, 1) ** power for s, n in counts.items()}
 
 
-def place_in_source(rows: DataFrame, id_col: str, source_col: str, seed: int = 11) -> DataFrame:
-    """Adds ``_place`` (0 .. n-1 in each source, by hash of the id) to rows of a unique row order."""
-    total = rows.count()
-    slices = partitions_for(total, SLICE_ROWS, 1)
-    hashed = rows.withColumn("_h", F.xxhash64(F.col(id_col), F.lit(seed)))
-    hashed = hashed.withColumn("_slice", F.pmod(F.shiftrightunsigned("_h", 24), F.lit(slices)).cast("int"))
-    counts = hashed.groupBy(source_col, "_slice").agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.partitionBy(source_col).orderBy("_slice").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = counts.select(F.col(source_col).alias("_s"), F.col("_slice").alias("_sl"), F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_off"))
-    ranked = hashed.withColumn("_rank", F.row_number().over(Window.partitionBy(source_col, "_slice").orderBy("_h", id_col)))
-    joined = ranked.join(offsets, ranked[source_col].eqNullSafe(offsets["_s"]) & (ranked["_slice"] == offsets["_sl"]))
-    return joined.withColumn("_place", F.col("_off") + F.col("_rank") - 1).drop("_h", "_slice", "_rank", "_s", "_sl", "_off")
+def _sliced(rows: DataFrame, id_col: str, source_col: str, slices: int, seed: int = 11) -> DataFrame:
+    """Adds ``_h``, a hash of the id, ``_source`` (no nulls) and ``_slice``, some of its bits."""
+    hashed = rows.withColumn("_h", F.xxhash64(F.col(id_col).cast("long"), F.lit(seed))).withColumn("_source", F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)))
+    return hashed.withColumn("_slice", F.pmod(F.shiftrightunsigned("_h", 24), F.lit(slices)).cast("int"))
 
 
-def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int | None = None, period: int = PERIOD, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
-    """doc_id, source, place (in its source), block, phase, slot, position (in the mixture, without gaps), release, deadline.
+def _offsets(sliced: DataFrame) -> DataFrame:
+    """(_source, _slice, n, off): rows of each slice, and rows of its source in the slices before it."""
+    counts = sliced.groupBy("_source", "_slice").agg(F.count(F.lit(1)).alias("n"))
+    before = Window.partitionBy("_source").orderBy("_slice").rowsBetween(Window.unboundedPreceding, -1)
+    return counts.withColumn("off", F.coalesce(F.sum("n").over(before), F.lit(0)))
 
-    ``weights`` maps sources to target weights; without it, counts to the power 0.7. ``block_rows`` is by default ``rows_of_block``.
-    """
-    spark = docs.sparkSession
-    keys = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)).alias("source"))
-    placed = settle(place_in_source(keys, "doc_id", "source"), "placed")
-    counts = {r["source"]: r["n"] for r in placed.groupBy("source").agg(F.count(F.lit(1)).alias("n")).collect()}  # one entry for each source, as the weights have
-    block_rows = block_rows or rows_of_block(sum(counts.values()))
+
+def _block_slots(spark, counts: Mapping, weights: Mapping | None, block_rows: int, period: int) -> DataFrame:
+    """(source, block, phase, slot, release, deadline, before) of every block; ``before``: rows in the mixture in front of it."""
     given = {(NO_SOURCE if s is None else s): w for s, w in weights.items()} if weights else tempered(counts)
     least = min(given.values(), default=1)
     target = {s: given.get(s, least) for s in counts}
@@ -175,26 +166,57 @@ def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int | None
     begin = F.col("start") + F.col("turn") * F.col("period")
     each = each.select("source", "block", "phase", *[(begin + F.col(f"place_{x}")).cast("long").alias(x) for x in ("slot", "release", "deadline")], "short")
     gone = F.aggregate(F.filter("short", lambda x: x["at"] < F.col("slot")), F.lit(0).cast("long"), lambda n, x: n + x["n"])
-    each = each.withColumn("before", F.col("slot") * block_rows - gone).drop("short")
-    out = placed.withColumn("block", F.floor(F.col("_place") / block_rows)).join(each, ["source", "block"])
-    out = out.withColumn("position", F.col("before") + F.pmod(F.col("_place"), F.lit(block_rows)))
-    return out.select("doc_id", F.nullif("source", F.lit(NO_SOURCE)).alias("source"), F.col("_place").alias("place"), "block", "phase", "slot", F.col("position").cast("long").alias("position"), "release", "deadline")
+    return each.withColumn("before", (F.col("slot") * block_rows - gone).cast("long")).drop("short")
+
+
+def _counts(offsets: DataFrame) -> dict:
+    """Rows of each source: one entry for each, as the weights have."""
+    return {r["_source"]: r["n"] for r in offsets.groupBy("_source").agg(F.sum("n").alias("n")).collect()}
+
+
+def mix(docs: DataFrame, weights: Mapping | None = None, block_rows: int | None = None, period: int = PERIOD, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
+    """doc_id, source, place (in its source), block, phase, slot, position (in the mixture, without gaps), release, deadline.
+
+    ``weights`` maps sources to target weights; without it, counts to the power 0.7. ``block_rows`` is by default ``rows_of_block``.
+    """
+    keys = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).alias("source"))
+    sliced = _sliced(keys, "doc_id", "source", partitions_for(keys.count(), SLICE_ROWS, 1)).select("doc_id", "_source", "_slice", "_h")
+    offsets = settle(_offsets(sliced), "offsets")
+    counts = _counts(offsets)
+    block_rows = block_rows or rows_of_block(sum(counts.values()))
+    each = _block_slots(docs.sparkSession, counts, weights, block_rows, period)
+    ranked = sliced.withColumn("_rank", F.row_number().over(Window.partitionBy("_source", "_slice").orderBy("_h", "doc_id")))
+    placed = ranked.join(offsets, ["_source", "_slice"]).select("doc_id", F.col("_source").alias("source"), (F.col("off") + F.col("_rank") - 1).alias("place"))
+    out = placed.withColumn("block", F.floor(F.col("place") / block_rows)).join(each, ["source", "block"])
+    out = out.withColumn("position", F.col("before") + F.pmod(F.col("place"), F.lit(block_rows)))
+    return out.select("doc_id", F.nullif("source", F.lit(NO_SOURCE)).alias("source"), "place", "block", "phase", "slot", F.col("position").cast("long").alias("position"), "release", "deadline")
 
 
 def mixed(docs: DataFrame, weights: Mapping | None = None, block_rows: int | None = None, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
-    """The rows of ``docs`` in the order of the mixture (ranges of positions, sorted inside), with their own columns."""
+    """The rows of ``docs`` in the order of the mixture (ranges of positions, sorted inside), with their own columns.
+
+    Whole rows move twice: to their slice, where they find their place and the slots of the slice's few blocks, and to their range
+    of the mixture.
+    """
     total = docs.count()
     if not total:
         return docs
-    at, own, of, key = (fresh(docs.columns, name) for name in ("_position", "_id", "_source", "_occurrence"))
-    order = mix(docs, weights, block_rows, id_col=id_col, source_col=source_col)
-    order = order.select(F.coalesce("doc_id", F.lit(LEAST_ID)).alias(own), F.coalesce("source", F.lit(NO_SOURCE)).alias(of), F.col("position").alias(at))
-    order = order.withColumn(key, F.row_number().over(Window.partitionBy(own, of).orderBy(at)))
-    rows = docs.withColumn(own, F.coalesce(F.col(id_col).cast("long"), F.lit(LEAST_ID))).withColumn(of, F.coalesce(F.col(source_col).cast("string"), F.lit(NO_SOURCE)))
-    # repeated ids are numbered by what is in the row: a task that runs twice numbers them alike
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    # repeated ids are ranked by what is in the row: a task that runs twice ranks them alike
     whole = F.xxhash64(*[F.to_json(F.struct(F.col(f"`{f.name}`"))) if "map<" in f.dataType.simpleString() else F.col(f"`{f.name}`") for f in docs.schema])
-    rows = rows.withColumn(key, F.row_number().over(Window.partitionBy(own, of).orderBy(whole)))
-    joined = rows.join(order, [own, of, key])
-    parts = partitions_for(total, 5 * SLICE_ROWS, 8)
-    each = -(-total // parts)
-    return joined.repartitionById(parts, F.floor(F.col(at) / each).cast("int")).sortWithinPartitions(at).select(*[F.col(f"`{c}`") for c in docs.columns])
+    slices, parts = partitions_for(total, SLICE_ROWS, 1), partitions_for(total, 5 * SLICE_ROWS, 8)
+    offsets = settle(_offsets(_sliced(docs.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{source_col}`").alias("_of")), "_id", "_of", slices)), "offsets")
+    counts = _counts(offsets)
+    block_rows = block_rows or rows_of_block(total)
+    each = _block_slots(docs.sparkSession, counts, weights, block_rows, PERIOD)
+    spans = offsets.withColumn("block", F.explode(F.sequence(F.floor(F.col("off") / block_rows), F.floor((F.col("off") + F.col("n") - 1) / block_rows))))
+    spans = spans.join(each.select(F.col("source").alias("_source"), "block", "before"), ["_source", "block"])
+    spans = spans.groupBy("_source", "_slice", "off").agg(F.array_sort(F.collect_list(F.struct("block", "before"))).alias("spans"))
+    rows = docs.select(row.alias("_row"), F.col(f"`{id_col}`").cast("long").alias("_id"), F.col(f"`{source_col}`").alias("_of"), whole.alias("_whole"))
+    rows = _sliced(rows, "_id", "_of", slices).drop("_of").repartition(parts, "_source", "_slice")
+    ranked = rows.withColumn("_rank", F.row_number().over(Window.partitionBy("_source", "_slice").orderBy("_h", "_id", "_whole")))
+    joined = ranked.join(spans.hint("shuffle_merge"), ["_source", "_slice"]).withColumn("_place", F.col("off") + F.col("_rank") - 1)
+    block = (F.floor(F.col("_place") / block_rows) - F.floor(F.col("off") / block_rows)).cast("int")
+    placed = joined.select("_row", (F.element_at("spans", block + 1)["before"] + F.pmod(F.col("_place"), F.lit(block_rows))).alias("_at"))
+    width = -(-total // parts)
+    return placed.repartitionById(parts, F.floor(F.col("_at") / width).cast("int")).sortWithinPartitions("_at").select("_row.*")
