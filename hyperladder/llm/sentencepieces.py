@@ -23,6 +23,7 @@ from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -337,7 +338,7 @@ def merge_best(lists: list[list[tuple[float, tuple[int, ...]]]], n: int) -> list
     return out
 
 
-def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 2_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 500_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_pieces, score, ids (best segmentation), nbest_scores, nbest_pieces, nbest_edits, round_trip (decoding each gives the text).
 
     ``nbest_edits`` has for each of the n best the places and lengths in ``ids`` that other ids take (see ``edited``)."""
@@ -351,15 +352,13 @@ def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_c
         names[list(vocab.bytes_.values())] = list(vocab.bytes_)
         raw = [bytes([b]) if b >= 0 else p.replace("▁", " ").encode() for p, b in zip(vocab.pieces, names.tolist(), strict=True)]
         for batch in batches:
-            ids_, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            total = np.cumsum(pc.utf8_length(batch.column(1)).to_numpy(zero_copy_only=False).astype(np.int64))
             at = 0
-            while at < len(texts):
-                end, chars = at, 0
-                while end < len(texts) and (end == at or chars + len(texts[end]) <= block_chars):
-                    chars += len(texts[end])
-                    end += 1
-                found = encode_block(texts[at:end], vocab, n)
-                whole = [b"".join(map(raw.__getitem__, ids.tolist()))[1:] == t.encode() for (ids, _, _), t in zip(found, texts[at:end], strict=True)]
+            while at < batch.num_rows:  # whole texts, as many as fit a block, one at least
+                end = max(at + 1, int(np.searchsorted(total, (total[at - 1] if at else 0) + block_chars, "right")))
+                ids_, texts = (batch.column(c).slice(at, end - at).to_pylist() for c in (0, 1))
+                found = encode_block(texts, vocab, n)
+                whole = [b"".join(map(raw.__getitem__, ids.tolist()))[1:] == t.encode() for (ids, _, _), t in zip(found, texts, strict=True)]
                 spell = lambda ids: b"".join(map(raw.__getitem__, ids))
                 # an alternative gives the text if the best does and each of its edits stands for the same bytes
                 whole = [w and all(spell(new) == spell(f[0][p : p + k].tolist()) for e in f[2] for p, k, new in e) for w, f in zip(whole, found, strict=True)]
@@ -369,7 +368,7 @@ def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_c
                 bounds = pa.array(np.concatenate([[0], np.cumsum([len(f[0]) for f in found])]).astype(np.int32))
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(ids_[at:end], pa.int64()), pa.array([len(f[0]) for f in found], pa.int64()), pa.array([f[1][0] for f in found], pa.float64()), pa.ListArray.from_arrays(bounds, flat),
+                        pa.array(ids_, pa.int64()), pa.array([len(f[0]) for f in found], pa.int64()), pa.array([f[1][0] for f in found], pa.float64()), pa.ListArray.from_arrays(bounds, flat),
                         pa.array([f[1] for f in found], pa.list_(pa.float64())), pa.array(counts, pa.list_(pa.int64())), edits, pa.array(whole, pa.bool_()),
                     ],
                     ["doc_id", "n_pieces", "score", "ids", "nbest_scores", "nbest_pieces", "nbest_edits", "round_trip"],
