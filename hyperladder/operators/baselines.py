@@ -5,6 +5,7 @@ In homogeneous form a point is z = (x, 1), a plane q = (u, -b), and the distance
 
 from __future__ import annotations
 
+import math
 import time
 from dataclasses import dataclass, replace
 
@@ -91,6 +92,32 @@ def measured(df: DataFrame, planes: DataFrame, pairs: DataFrame, k: int) -> Data
 
 
 # ------------------------------------------------------------------------------------------------- quadratic lift
+def quantiles(values: DataFrame, column: str, shares: list[float], most: int = 100_000) -> list[float]:
+    """For each share the least value whose rank is at least that share of all, exactly; empty for no values.
+
+    Approximate percentiles bracket the wanted rank, counts tell where in the bracket it lies, until ``most`` values at most are left.
+    """
+    n, x, out = values.count(), F.col(column), []
+    for share in shares if n else []:
+        rank, inside, part, found = max(1, math.ceil(share * n)), n, values, None
+        while found is None and inside > most:
+            at = rank / inside
+            a, b = part.agg(F.percentile_approx(x, [max(0.0, at - 0.001), min(1.0, at + 0.001)])).first()[0]
+            less, low, high, more = part.agg(F.count_if(x < a), F.count_if(x == a), F.count_if(x == b), F.count_if(x > b)).first()
+            if less < rank <= less + low:
+                found = a
+            elif inside - more - high < rank <= inside - more:
+                found = b
+            elif rank <= less:
+                part, inside = part.where(x < a), less
+            elif rank > inside - more:
+                part, rank, inside = part.where(x > b), rank - (inside - more), more
+            else:
+                part, rank, inside = part.where((x > a) & (x < b)), rank - less - low, inside - less - low - high - more
+        out.append(float(np.partition(part.select(column).toArrow().column(0).to_numpy(), rank - 1)[rank - 1]) if found is None else float(found))
+    return out
+
+
 def lifted(z: np.ndarray, at: np.ndarray | None = None) -> np.ndarray:
     """Upper triangle of z z' with the square root of two off the diagonal, so that lifted products are squares of products.
 
@@ -141,8 +168,7 @@ class LiftIndex:
                     yield pa.RecordBatch.from_arrays([pa.array((_lift_of(matrix(batch.column(0)), at.value[0]) ** 2).sum(1))], ["size2"])
 
         sizes = df.select("vec").mapInArrow(lengths, "size2 double")
-        found = sizes.agg(F.percentile_approx("size2", [(i + 1) / groups for i in range(groups - 1)] or [1.0]).alias("p"), F.max("size2").alias("top")).first()
-        self.edges = edges = np.array([*(found["p"] or [0.0])[: groups - 1], found["top"] or 0.0])
+        self.edges = edges = np.array(quantiles(sizes, "size2", [(i + 1) / groups for i in range(groups)]) or [0.0] * groups)
 
         def project(batches):
             at_, rays_ = at.value

@@ -168,3 +168,20 @@ def test_kinds_of_hash_planes_and_product_lists(emb, asked, truth, codes):
     own = LadderIndex.build(emb, IndexParams(cells=9, levels=2, sub=4, words=16, planes=codes, coarse="product2", rounds=3))
     assert dists(ladder_search(own, asked, 10, mode="exact", seed_size=30).topk) == dists(truth)
     assert metrics.recall(ladder_search(own, asked, 10, mode="recall", epsilon=0.1, seed_size=30).topk, truth).first()["recall"] >= 90
+
+
+def test_lift_edges_are_exact(spark):
+    """Norm groups end at exact quantiles of the lifted lengths, also beyond the accuracy of approximate percentiles."""
+    from hyperladder.operators.baselines import LiftIndex, LiftParams, lifted, quantiles
+    from hyperladder.sources.scratch import scratch
+
+    x = np.random.default_rng(5).standard_normal((12_007, 3))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>")
+    index = LiftIndex(df, scratch(spark, "lift"), LiftParams(hashes=2, coordinates=0, groups=2), far=True)
+    size2 = np.sort((lifted(np.column_stack([x, np.ones(len(x))])) ** 2).sum(1))
+    assert np.allclose(index.edges, size2[[-(-len(x) // 2) - 1, -1]], rtol=1e-12, atol=0)
+    values = np.concatenate([np.repeat([1.0, 2.0], 400), x[:500, 0]])
+    rows = spark.createDataFrame([(float(v),) for v in values], "v double")
+    shares = [0.0001, 0.1, 0.25, 0.5, 0.9, 1.0]
+    want = [float(np.sort(values)[max(1, int(np.ceil(s * len(values)))) - 1]) for s in shares]
+    assert quantiles(rows, "v", shares, most=10) == want and quantiles(rows.limit(0), "v", shares) == []
