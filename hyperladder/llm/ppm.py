@@ -11,7 +11,8 @@ contexts that end in the same three bytes and so has everything that orders 3 an
 counters, whatever the corpus) are sent to every task. In a lane the rows of up to ``FAN`` blocks are merged, then those of as many
 merged ones, until so few are left that one task can build the lane's part of the trie; the answers, one number for each gram, go
 back down the same tree to the blocks, which add them up along their texts. No task holds more than ``FAN`` rows of one
-lane. The word counts of the unigram base go the same way.
+lane. The word counts of the unigram base go the same way; a lane's number of known words travels with its first answer, so that
+nothing is shuffled for it. Answers are written as distinct values and places among them.
 
 Edge cases: null counts as empty, whose score is that of the end mark; a null id is a training row; repeated rows count each
 time; without any training rows every byte is uniform; an empty table gives an empty result; texts of any length are
@@ -113,12 +114,24 @@ def lane_of(keys: np.ndarray, lanes: int, kind: int) -> np.ndarray:
 
 
 ASKED = "lane int, block long, kind int, keys binary, counts binary"
-ANSWERED = "lane int, block long, kind int, keys binary, answers binary"
-_KINDS = (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary())
+ANSWERED = "lane int, block long, kind int, keys binary, answers binary, known long"
+_KINDS = (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.int64())
 
 
 def _table(rows: list[tuple], schema: str, of=pa.RecordBatch):
-    return of.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * 5, _KINDS, strict=True)], [x.split()[0] for x in schema.split(", ")])
+    names = [x.split()[0] for x in schema.split(", ")]
+    return of.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [[]] * len(names), _KINDS[: len(names)], strict=True)], names)
+
+
+def packed(values: np.ndarray) -> bytes:
+    """Doubles as their distinct values and the place of each among these: grams of few counts share few answers."""
+    own, of = np.unique(values, return_inverse=True)
+    return len(own).to_bytes(8, "little") + planes(own) + planes(of.astype(np.uint16 if len(own) <= 1 << 16 else np.uint32))
+
+
+def unpacked(data: bytes) -> np.ndarray:
+    n = int.from_bytes(data[:8], "little")
+    return unplanes(data[8 : 8 + 8 * n], "float64")[unplanes(data[8 + 8 * n :], "uint16" if n <= 1 << 16 else "uint32")]
 
 
 def dealt(keys: np.ndarray, lanes: int, kind: int) -> tuple[np.ndarray, np.ndarray]:
@@ -174,9 +187,9 @@ def _hand_down(children: pa.Table, parent: pa.Table) -> pa.Table:
     rows = []
     if children.num_rows:
         keys, bounds, _, of = _opened(children)
-        found = unplanes(parent.column("answers")[0].as_py(), "float64")[of]
+        found, known = unpacked(parent.column("answers")[0].as_py())[of], parent.column("known")[0].as_py()
         for i, k in enumerate(children.column("keys").to_pylist()):
-            rows.append((children.column("lane")[i].as_py(), children.column("block")[i].as_py(), children.column("kind")[i].as_py(), k, planes(found[bounds[i] : bounds[i + 1]])))
+            rows.append((children.column("lane")[i].as_py(), children.column("block")[i].as_py(), children.column("kind")[i].as_py(), k, packed(found[bounds[i] : bounds[i + 1]]), 0 if i else known))
     return _table(rows, ANSWERED, pa.Table)
 
 
@@ -250,28 +263,23 @@ def _answer(order: int, low):
         total, kind = _summed(table, of, len(own)), table.column("kind")[0].as_py()
         found = (Trie(order, low.value, own, total).log10(own) if kind == GRAMS else total)[of]
         lane, blocks_, raw = table.column("lane")[0].as_py(), table.column("block").to_pylist(), table.column("keys").to_pylist()
-        return _table([(lane, blocks_[i], kind, raw[i], planes(found[bounds[i] : bounds[i + 1]])) for i in range(len(keys))], ANSWERED, pa.Table)
+        known = int((total > 0).sum()) if kind == WORDS else 0
+        return _table([(lane, blocks_[i], kind, raw[i], packed(found[bounds[i] : bounds[i + 1]]), 0 if i else known) for i in range(len(keys))], ANSWERED, pa.Table)
 
     return kernel
 
 
-def _known_words(table: pa.Table) -> pa.Table:
-    _, _, own, of = _opened(table)
-    return pa.table({"n": pa.array([int((_summed(table, of, len(own)) > 0).sum())], pa.int64())})
-
-
-def answered(asked: DataFrame, groups: int, order: int, low, fan: int = FAN) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
-    """Answers of all rows (ANSWERED), by merging lanes upwards and handing answers down; (n), known words of each lane; and what was
-    settled on the way."""
+def answered(asked: DataFrame, groups: int, order: int, low, fan: int = FAN) -> tuple[DataFrame, list[DataFrame]]:
+    """Answers of all rows (ANSWERED), by merging lanes upwards and handing answers down, and what was settled on the way. One row of
+    each lane has the number of its known words."""
     if groups <= fan:
-        top = asked.groupBy("lane", "kind")
-        return top.applyInArrow(_answer(order, low), ANSWERED), asked.where(F.col("kind") == WORDS).groupBy("lane").applyInArrow(_known_words, "n long"), []
+        return asked.groupBy("lane", "kind").applyInArrow(_answer(order, low), ANSWERED), []
     parents = -(-groups // fan)
     dealt = asked.withColumn("parent", F.pmod(F.xxhash64("block", F.lit(groups)), F.lit(parents)))
     merged_ = settle(dealt.groupBy("lane", "kind", "parent").applyInArrow(_merge, ASKED), "merged")
-    above, known, more = answered(merged_, parents, order, low, fan)
+    above, more = answered(merged_, parents, order, low, fan)
     above = above.withColumnRenamed("block", "parent")
-    return dealt.groupBy("lane", "kind", "parent").cogroup(above.groupBy("lane", "kind", "parent")).applyInArrow(_hand_down, ANSWERED), known, [merged_, *more]
+    return dealt.groupBy("lane", "kind", "parent").cogroup(above.groupBy("lane", "kind", "parent")).applyInArrow(_hand_down, ANSWERED), [merged_, *more]
 
 
 def lookup(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarray:
@@ -287,32 +295,33 @@ def lookup(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarr
 
 
 def _add_up(order: int, lanes: int):
-    kinds = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+    kinds = (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64())
 
     def kernel(texts: pa.Table, answers: pa.Table) -> pa.Table:
         out: list[tuple] = []
         if texts.num_rows:
             block = Chunk(*(texts.column(c)[0].as_py() for c in ("ids", "sizes", "texts", "flags")))
             by = {(k, i): data for k, i, data in zip(*(answers.column(c).to_pylist() for c in ("kind", "lane", "answers")), strict=True)}
-            table = []
+            table, vocabulary = [], sum(answers.column("known").to_pylist())
             for kind, (keys, _) in zip((GRAMS, WORDS), block.asked(order), strict=True):
                 ask, bounds = dealt(keys, lanes, kind)
                 found = np.zeros(len(keys))
                 for i in np.flatnonzero(np.diff(bounds)).tolist():
-                    found[ask[bounds[i] : bounds[i + 1]]] = unplanes(by.pop((kind, i)), "float64")
+                    found[ask[bounds[i] : bounds[i + 1]]] = unpacked(by.pop((kind, i)))
                 table.append((keys, found))
             for first, last, (codes, bounds), w in block.parts(order):
                 score = np.add.reduceat(lookup(*table[0], codes), bounds[:-1])
                 known = lookup(*table[1], w.hashes) if len(w.hashes) else np.zeros(0)
-                out.append((block.ids[first:last], block.flags[first:last], np.diff(w.bounds) + 1, sums((known > 0).astype(np.int64), w.bounds), sums(np.log10(known + 1.0), w.bounds), score))
-        columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * 6
+                out.append((block.ids[first:last], block.flags[first:last], np.diff(w.bounds) + 1, sums((known > 0).astype(np.int64), w.bounds), sums(np.log10(known + 1.0), w.bounds), score, np.zeros(last - first, np.int64)))
+            out[0][-1][0] = vocabulary  # of the lanes that answer this block first, on its first row
+        columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * len(SCORED)
         ids = pa.array(columns[0], kinds[0], mask=columns[0] == NO_ID) if out else pa.array([], kinds[0])
         return pa.Table.from_arrays([ids, *[pa.array(c, t) for c, t in zip(columns[1:], kinds[1:], strict=True)]], SCORED)
 
     return kernel
 
 
-SCORED = ["doc_id", "held_out", "n_tokens", "n_known", "log_counts", "score"]
+SCORED = ["doc_id", "held_out", "n_tokens", "n_known", "log_counts", "score", "vocabulary"]
 
 
 def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, train=None, lanes: int = LANES, fan: int = FAN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -332,15 +341,14 @@ def score(docs: DataFrame, order: int = ORDER, block_bytes: int = BLOCK_BYTES, t
     low = asked.where(F.col("kind") == LOW_GRAMS).select("keys", "counts").mapInArrow(opened, "gram long, n long")
     low = low.groupBy("gram").agg(F.sum("n").alias("n")).where("n > 0").toPandas().sort_values("gram")  # at most ALPHABET ** 3 rows
     shared = spark.sparkContext.broadcast((low["gram"].to_numpy(dtype=np.uint64), low["n"].to_numpy(dtype=float)))
-    answers, known, used = answered(asked.where(F.col("kind") != LOW_GRAMS), number, order, shared, fan)
-    answers = answers.select("lane", "block", "kind", "answers")  # a block knows its keys
+    answers, used = answered(asked.where(F.col("kind") != LOW_GRAMS), number, order, shared, fan)
+    answers = answers.select("lane", "block", "kind", "answers", "known")  # a block knows its keys
     pairs = rows.repartition(max(1, number), "block").groupBy("block").cogroup(answers.repartition(max(1, number), "block").groupBy("block"))
-    scored = settle(pairs.applyInArrow(_add_up(order, lanes), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double"), "scored")
-    vocabulary = known.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    scored = settle(pairs.applyInArrow(_add_up(order, lanes), "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double, vocabulary long"), "scored")
     for table in (asked, rows, *used):
         release(table)
     learnt = ~F.col("held_out")
-    tokens, ends = scored.agg(F.coalesce(F.sum(F.when(learnt, F.col("n_tokens"))), F.lit(0)), F.count_if(learnt)).first()
+    tokens, ends, vocabulary = scored.agg(F.coalesce(F.sum(F.when(learnt, F.col("n_tokens"))), F.lit(0)), F.count_if(learnt), F.coalesce(F.sum("vocabulary"), F.lit(0))).first()
     vocabulary += ends > 0  # the end of a text is a token too
     base = F.col("log_counts") + F.lit(math.log10(ends + 1)) - F.col("n_tokens") * F.lit(math.log10(tokens + vocabulary + 1))
     return scored.select("doc_id", "held_out", "n_tokens", (F.col("n_known") + F.lit(int(ends > 0))).alias("n_known"), F.lit(int(tokens)).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
