@@ -39,3 +39,21 @@ def test_rewrite(spark, sf):
     index = built(spark, sf)
     assert [r["id"] for r in rewrite(spark, text, {"points": index}, mode="exact", seed_size=30).collect()] == [r["id"] for r in spark.sql(f"SELECT id FROM (SELECT id, plane_distance(vec, array({u}), 0.05D) AS d FROM points) ORDER BY d LIMIT 5").collect()]
     assert spark.sql("SELECT pass_probability(64, 64, 3D, 0.3D) AS p").first()["p"] > 0.2
+
+
+@pytest.mark.parametrize("name", ["frontier_of_runs", "speedup_of_runs", "collision_table", "guarantee_table", "tolerance_table", "pass_prob_table"])
+def test_tables_over_given_rows(spark, sf, name):
+    """Measures and tables of the theory read a given table and say what their SQL says."""
+    assert QUERIES[name](spark, sf).inputFiles()
+    test_oracle(spark, sf, name)
+
+
+def test_workloads_over_given_rows(spark, sf):
+    from hyperladder.plans import workloads
+
+    points = spark.read.parquet(f"{sf}/embeddings.parquet").count()
+    used = {r["parameter"]: r["used"] for r in workloads.parameters(spark, sf).collect()}
+    assert (used["points"], used["dimensions"], used["words"]) == (str(points), "64", "64")
+    rows = workloads.guarantees(spark, sf).orderBy("l0").collect()
+    share = [r["observed"] for r in rows]
+    assert share == sorted(share, reverse=True) and 0 < share[0] < 1 and all(r["observed"] <= r["one_sided"] + 0.05 for r in rows)
