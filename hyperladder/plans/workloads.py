@@ -13,6 +13,8 @@ import sys
 import time
 from dataclasses import asdict, dataclass, replace
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -21,7 +23,7 @@ from hyperladder.operators import baselines, metrics
 from hyperladder.operators.baselines import LiftIndex, LiftParams
 from hyperladder.operators.index import LadderIndex
 from hyperladder.operators.params import CellProbe, IndexParams
-from hyperladder.operators.scan import linear_scan
+from hyperladder.operators.scan import linear_scan, matrix
 from hyperladder.operators.search import ladder_search
 from hyperladder.plans.queries import built, vector_set
 from hyperladder.sources import planes
@@ -304,8 +306,11 @@ def speedup_at_equal_recall(spark, sf_dir, grid: Grid = SHORT):
 
 
 def parameters(spark, sf_dir, grid: Grid = SHORT):
-    """The published parameters of an index, by name."""
-    return spark.createDataFrame([(k, str(v)) for k, v in asdict(IndexParams.paper()).items()], "parameter string, value string")
+    """The published parameters of an index, by name, beside those that the size of the embeddings asks for here."""
+    n, d = vector_set(spark, sf_dir, "emb").agg(F.count(F.lit(1)), F.max(F.size("vec"))).first()
+    used = asdict(IndexParams.paper() if n >= LARGE else IndexParams.small()) | {"points": n, "dimensions": d}
+    published = asdict(IndexParams.paper())
+    return spark.createDataFrame([(k, str(published[k]) if k in published else None, str(v)) for k, v in used.items()], "parameter string, value string, used string")
 
 
 def miss_by_rank(spark, sf_dir, grid: Grid = SHORT):
@@ -327,9 +332,23 @@ def frontier(spark, sf_dir, grid: Grid = SHORT):
 
 
 def guarantees(spark, sf_dir, grid: Grid = SHORT):
-    """What tolerances in use promise, in both readings."""
-    rows = [(m, float(l0), theory.epsilon(m, l0), min(1.0, theory.epsilon(m, l0, True)), theory.suggest_delta(D, m, l0)) for D, m in ((64, 64),) for l0 in (1, 3, 5, 7, 8.5839)]
-    return spark.createDataFrame(rows, "bits int, l0 double, one_sided double, two_sided double, suggested_delta double")
+    """What tolerances in use promise, in both readings, and the share of the embeddings whose sign bits fall short by more, against one plane."""
+    df, m, tolerances = vector_set(spark, sf_dir, "emb"), 64, (1, 3, 5, 7, 8.5839)
+    d = df.agg(F.max(F.size("vec"))).first()[0] or m
+    bits, u = planes.random_normals(d, m, 11), planes.random_normals(d, 1, 12)[0]
+
+    def kernel(batches):
+        for batch in batches:
+            x = matrix(batch.column(0))
+            if len(x):
+                cosine = np.clip(x @ u / np.maximum(np.linalg.norm(x, axis=1), 1e-300), -1, 1)
+                short = m * (1 - np.arccos(cosine) / np.pi) - ((x @ bits.T >= 0) == (bits @ u >= 0)).sum(1)
+                yield pa.RecordBatch.from_arrays([pa.array([float(t) for t in tolerances]), pa.array([int((short > t).sum()) for t in tolerances]), pa.array([len(x)] * len(tolerances))], ["l0", "failed", "points"])
+
+    seen = df.select("vec").mapInArrow(kernel, "l0 double, failed long, points long").groupBy("l0").agg((F.sum("failed") / F.sum("points")).alias("share")).collect()
+    observed = {r["l0"]: r["share"] for r in seen}
+    rows = [(m, float(t), theory.epsilon(m, t), min(1.0, theory.epsilon(m, t, True)), theory.suggest_delta(d, m, t), observed.get(float(t))) for t in tolerances]
+    return spark.createDataFrame(rows, "bits int, l0 double, one_sided double, two_sided double, suggested_delta double, observed double")
 
 
 def active_learning(spark, sf_dir, grid: Grid = SHORT):
