@@ -24,6 +24,10 @@ from hyperladder.sources.planes import collected
 from hyperladder.sources.scratch import scratch
 
 
+#: Pairs of points and planes that a task looks at in one go.
+PAIRS_AT_ONCE = 2_000_000
+
+
 # ------------------------------------------------------------------------------------- products of projections
 def product_keys(z: np.ndarray, normals: np.ndarray, plane: bool = False) -> np.ndarray:
     """Bucket keys [n, tables] from normals [tables, bits, factors, d + 1]: a bit is the sign of a product of projections, turned round for planes."""
@@ -44,25 +48,33 @@ def product_collision(alpha: float, factors: int = 2) -> float:
 
 
 def product_hash(df: DataFrame, planes: DataFrame, k: int, bits: int = 6, tables: int = 32, factors: int = 2, seed: int = 3) -> DataFrame:
-    """Tables of buckets: points that share a bucket with the plane in any table are measured. The equi-join is on (table, key)."""
+    """Tables of buckets: points that share a bucket with the plane in any table are measured, where they are; a task hands on k a plane."""
     ids, u, b = collected(planes)
     spark = df.sparkSession
     if not len(ids):
         return spark.createDataFrame([], TOPK)
     normals = np.random.default_rng(seed).standard_normal((tables, bits, factors, u.shape[1] + 1))
     keys = product_keys(np.column_stack([u, -b]), normals, plane=True)
-    asked = spark.createDataFrame([(t, int(keys[i, t]), int(ids[i])) for i in range(len(ids)) for t in range(tables)], "table int, key long, query_id long")
-    shared = spark.sparkContext.broadcast(normals)
+    shared = spark.sparkContext.broadcast((ids, u, b, normals, keys))
+    rows_at_once = max(1, min(4096, PAIRS_AT_ONCE // len(ids)))
 
     def kernel(batches):
+        ids_, u_, b_, normals_, keys_ = shared.value
+        best = BestK(len(ids_), k)
         for batch in batches:
-            x = matrix(batch.column(1))
-            found = product_keys(np.column_stack([x, np.ones(len(x))]), shared.value) if len(x) else np.zeros((0, tables), np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(found), pa.list_(pa.int64()))], ["id", "keys"])
+            for at in range(0, batch.num_rows, rows_at_once):
+                own, x = batch.column(0).slice(at, rows_at_once).to_numpy(), matrix(batch.column(1).slice(at, rows_at_once))
+                found = product_keys(np.column_stack([x, np.ones(len(x))]), normals_)
+                hit = np.zeros((len(x), len(ids_)), bool)
+                for t in range(found.shape[1]):
+                    hit |= found[:, t, None] == keys_[:, t]
+                dist = np.where(hit, np.abs(x @ u_.T - b_), np.inf)
+                edge = np.partition(dist, k - 1, axis=0)[k - 1] if len(x) > k else np.inf
+                rows, queries = np.nonzero(hit & (dist <= edge))  # ties at the edge stay in
+                best.add(queries, own[rows], dist[rows, queries])
+        yield pa.RecordBatch.from_arrays([pa.array(ids_[best.query]), pa.array(best.id), pa.array(best.dist)], ["query_id", "id", "dist"])
 
-    buckets = df.select("id", "vec").mapInArrow(kernel, "id long, keys array<long>").select("id", F.posexplode("keys").alias("table", "key"))
-    pairs = buckets.join(F.broadcast(asked), ["table", "key"]).select("query_id", "id").distinct()
-    return measured(df, planes, pairs, k)
+    return ranked(df.select("id", "vec").mapInArrow(kernel, "query_id long, id long, dist double"), k)
 
 
 def bilinear_hash(df: DataFrame, planes: DataFrame, k: int, bits: int = 6, tables: int = 32, seed: int = 3) -> DataFrame:
@@ -76,18 +88,28 @@ def multilinear_hash(df: DataFrame, planes: DataFrame, k: int, bits: int = 6, ta
 
 
 def measured(df: DataFrame, planes: DataFrame, pairs: DataFrame, k: int) -> DataFrame:
-    """Exact distances of candidate pairs (query_id, id) and their top k."""
+    """Exact distances of candidate pairs (query_id, id) and their top k. A vector moves once, with all planes that ask for it."""
     ids, u, b = collected(planes)
     shared = df.sparkSession.sparkContext.broadcast((ids, u, b))
+    rows_at_once = max(1, min(4096, PAIRS_AT_ONCE // max(1, len(ids))))
 
     def kernel(batches):
         ids_, u_, b_ = shared.value
+        best = BestK(len(ids_), k)
         for batch in batches:
-            if batch.num_rows:
-                q = np.searchsorted(ids_, batch.column(0).to_numpy())
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(np.abs((matrix(batch.column(2)) * u_[q]).sum(1) - b_[q]))], ["query_id", "id", "dist"])
-
-    rows = df.select("id", "vec").join(pairs, "id").select("query_id", "id", "vec")
+            for at in range(0, batch.num_rows, rows_at_once):
+                own, x, lists = (batch.column(i).slice(at, rows_at_once) for i in range(3))
+                own, x, q = own.to_numpy(), matrix(x), np.searchsorted(ids_, lists.flatten().to_numpy())
+                rows = np.repeat(np.arange(len(own)), np.diff(lists.offsets.to_numpy()))
+                if 16 * len(q) > len(own) * len(ids_):  # many pairs: one matrix product beats gathering their rows
+                    dist = np.abs(x @ u_.T - b_)[rows, q]
+                else:
+                    dist = np.abs((x[rows] * u_[q]).sum(1) - b_[q])
+                best.add(q, own[rows], dist)
+        yield pa.RecordBatch.from_arrays([pa.array(ids_[best.query]), pa.array(best.id), pa.array(best.dist)], ["query_id", "id", "dist"])
+
+    asked = pairs.groupBy("id").agg(F.collect_list("query_id").alias("asked"))  # as many as there are planes
+    rows = df.select("id", "vec").join(asked, "id").select("id", "vec", "asked")
     return ranked(rows.mapInArrow(kernel, "query_id long, id long, dist double"), k)
 
 
@@ -182,10 +204,21 @@ class LiftIndex:
 
         df.select("id", "vec").mapInArrow(project, "id long, grp int, along array<float>").write.mode("overwrite").parquet(path)
         self.rows = spark.read.parquet(path)
-        moments = self.rows.select("grp", F.posexplode("along").alias("h", "x")).groupBy("grp", "h").agg(F.avg("x").alias("m"), F.stddev_pop("x").alias("s")).collect()
-        self.centre, self.spread = np.zeros((groups, params.hashes)), np.full((groups, params.hashes), 1e-12)
-        for r in moments:
-            self.centre[r["grp"], r["h"]], self.spread[r["grp"], r["h"]] = r["m"], max(r["s"], 1e-12)
+
+        def moments(batches):
+            for batch in batches:
+                group, x = batch.column(0).to_numpy(), matrix(batch.column(1))
+                for g in np.unique(group).tolist():
+                    own = x[group == g]
+                    yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([float(len(own))]), pa.array([own.mean(0)]), pa.array([((own - own.mean(0)) ** 2).sum(0)])], ["grp", "n", "mean", "squares"])
+
+        self.centre, self.spread, many = np.zeros((groups, params.hashes)), np.zeros((groups, params.hashes)), np.zeros(groups)
+        for r in self.rows.select("grp", "along").mapInArrow(moments, "grp int, n double, mean array<double>, squares array<double>").toLocalIterator():  # a row for each group and batch
+            g, n, off = r["grp"], r["n"], np.array(r["mean"]) - self.centre[r["grp"]]
+            many[g] += n
+            self.spread[g] += np.array(r["squares"]) + off**2 * n * (many[g] - n) / many[g]
+            self.centre[g] += off * n / many[g]
+        self.spread = np.maximum(1e-12, np.sqrt(self.spread / np.maximum(1, many)[:, None]))
         self.stats = {"index_s": time.perf_counter() - began}
 
     def bytes_on_disk(self) -> int:
@@ -234,15 +267,24 @@ class LiftIndex:
 
         def kernel(batches):
             ids_, asked, width = shared.value
-            best = BestK(len(ids_), most)
+            held = [(np.zeros(0, np.int64), np.zeros(0, np.int16)) for _ in ids_]  # ids and collisions, of each plane apart
+
+            def best(own: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+                keep = np.lexsort((own, -n))[:most]
+                return own[keep], n[keep]
+
             for batch in batches:
                 if batch.num_rows:
                     own, group, along = batch.column(0).to_numpy(), batch.column(1).to_numpy(), matrix(batch.column(2))
                     for i in range(len(ids_)):
-                        n = _collided(along, asked[group, i], width[group, i], far)
-                        ok = np.flatnonzero(n >= least)
-                        best.add(np.full(len(ok), i), own[ok], -n[ok].astype(float))
-            yield pa.RecordBatch.from_arrays([pa.array(ids_[best.query]), pa.array(best.id), pa.array(best.dist)], ["query_id", "id", "dist"])
+                        n = _collided(along, asked[group, i], width[group, i], far).astype(np.int16)
+                        ok = n >= least
+                        held[i] = tuple(np.concatenate(x) for x in zip(held[i], (own[ok], n[ok]), strict=True))
+                        if len(held[i][0]) > 2 * most:
+                            held[i] = best(*held[i])
+            for q, (own, n) in zip(ids_, held, strict=True):
+                own, n = best(own, n)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), q)), pa.array(own), pa.array(-n.astype(float))], ["query_id", "id", "dist"])
 
         pairs = ranked(self.rows.mapInArrow(kernel, "query_id long, id long, dist double"), most).select("query_id", "id")
         return measured(self.df, planes, pairs, k)

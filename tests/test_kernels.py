@@ -106,3 +106,13 @@ def test_best_k_and_edges():
     m = K.train(np.zeros((3, 4)), IndexParams(cells=8, levels=1, sub=2, words=8, bits=8))
     e = K.encode(m, np.zeros((2, 4)))
     assert (e["rho1"] == 0).all() and (e["h1"] == 0).all() and (e["gain1"] == 0).all()
+
+
+def test_training_in_parts():
+    """Nearest words and codebooks do not depend on the parts that rows are gone through in; copies are never drawn twice."""
+    rng = np.random.default_rng(4)
+    x, words = rng.standard_normal((12_000, 5)), rng.standard_normal((9, 5))
+    assert (K.nearest(x, words) == ((x[:, None] - words) ** 2).sum(2).argmin(1)).all()
+    few = np.repeat(rng.standard_normal((6, 5)), 3_000, 0)
+    found = K.kmeans(few, 6, 3, np.random.default_rng(1))
+    assert len(np.unique(found.round(4), axis=0)) == 6

@@ -185,3 +185,21 @@ def test_lift_edges_are_exact(spark):
     shares = [0.0001, 0.1, 0.25, 0.5, 0.9, 1.0]
     want = [float(np.sort(values)[max(1, int(np.ceil(s * len(values)))) - 1]) for s in shares]
     assert quantiles(rows, "v", shares, most=10) == want and quantiles(rows.limit(0), "v", shares) == []
+
+
+def test_competitors_measure_where_points_are(spark, emb, asked):
+    """Bucket search and measuring against brute force over the same candidates; a vector goes through a shuffle once, not once for each plane."""
+    ids, u, b = planes.collected(asked)
+    rows = sorted((r["id"], r["vec"]) for r in emb.collect())
+    own, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
+    dist = np.abs(x @ u.T - b)
+    normals = np.random.default_rng(3).standard_normal((4, 3, 2, 65))
+    point, plane = baselines.product_keys(np.column_stack([x, np.ones(len(x))]), normals), baselines.product_keys(np.column_stack([u, -b]), normals, plane=True)
+    hit = (point[:, None] == plane[None]).any(2)
+    top = lambda hit: {(int(q), int(own[i])) for n, q in enumerate(ids) for i in sorted(np.flatnonzero(hit[:, n]), key=lambda i: (dist[i, n], own[i]))[:10]}
+    found = baselines.bilinear_hash(emb, asked, 10, 3, 4)
+    assert {(r["query_id"], r["id"]) for r in found.collect()} == top(hit)
+    pairs = [(int(q), int(i)) for n, q in enumerate(ids) for i in own[hit[:, n]]]
+    measured = baselines.measured(emb, asked, spark.createDataFrame(pairs, "query_id long, id long"), 10)
+    assert {(r["query_id"], r["id"]) for r in measured.collect()} == top(hit)
+    assert "collect_list" in measured._jdf.queryExecution().toString()

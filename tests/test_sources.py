@@ -53,3 +53,17 @@ def test_workloads(spark, sf, name):
         for series in {(r["set"], r["fed"]) for r in rows}:
             enter = [r["processing_ratio"] for r in sorted(rows, key=lambda r: r["levels"]) if (r["set"], r["fed"]) == series]
             assert len(enter) == 4 and enter == sorted(enter, reverse=True)  # fewer points enter each further rung
+
+
+def test_text_hash_counts(spark):
+    """Counts of each text by brute force: astral characters, repeated and null ids, short texts, texts over a block."""
+    from collections import Counter
+
+    texts = [(1, "Abcabc"), (1, "xyz"), (2, "ab"), (3, "a\U0001f600bÄÖ"), (4, None), (5, "longer text " * 100_000), (None, "nul")]
+    got = {r["id"]: r["vec"] for r in vectors.text_hash(spark.createDataFrame(texts, "doc long, t string"), "doc", "t", 7).collect()}
+    want: dict = {}
+    for i, t in texts:
+        if t and len(t) >= 3:
+            c = [ord(x) for x in t.lower()]
+            want.setdefault(i, Counter()).update((a * 961 + b * 31 + e) % 7 for a, b, e in zip(c, c[1:], c[2:]))
+    assert got == {i: [float(n[g]) for g in range(7)] for i, n in want.items()}
