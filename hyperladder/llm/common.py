@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
-from contextlib import contextmanager
+from contextlib import contextmanager, suppress
+from typing import TYPE_CHECKING
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hyperladder.sources.scratch import scratch
 
+if TYPE_CHECKING:  # Python workers do without it
+    import pandas as pd
+
 #: Words are runs of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -56,6 +61,13 @@ def tidied(spark: SparkSession) -> Iterator[None]:
         delete(spark, path)
 
 
+def give_back() -> None:
+    """What a Python worker has freed goes back to the system at once: workers that wait for a task count as their executor's memory."""
+    pa.default_memory_pool().release_unused()
+    with suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def text_or_empty(col: str) -> Column:
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
 
@@ -80,7 +92,7 @@ def partitions_for(amount: float, each: float, least: int = 8) -> int:
 def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
     """A function of a key column (and a tie column, where ``ties`` are given) to its range: the number of splitters at or below it.
 
-    Splitters are sorted by (key, tie). Null keys and ties count as the least of all: they never reach pandas, where they would
+    Splitters are sorted by (key, tie). Null keys and ties count as the least of all: they never reach Python, where they would
     turn whole numbers to floats.
     """
     keys = np.asarray(splitters, dtype=np.int64)
@@ -89,12 +101,12 @@ def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
     if (order != np.arange(len(keys))).any():
         raise ValueError("splitters must be sorted")
 
-    @F.pandas_udf("int")
-    def by_key(key: pd.Series) -> pd.Series:
-        return pd.Series(np.searchsorted(keys, key.to_numpy(), "right").astype(np.int32))
+    @F.arrow_udf("int")
+    def by_key(key: pa.Array) -> pa.Array:
+        return pa.array(np.searchsorted(keys, key.to_numpy(), "right").astype(np.int32))
 
-    @F.pandas_udf("int")
-    def by_both(key: pd.Series, tie: pd.Series) -> pd.Series:
+    @F.arrow_udf("int")
+    def by_both(key: pa.Array, tie: pa.Array) -> pa.Array:
         k, t = key.to_numpy(), tie.to_numpy()
         low, high = np.searchsorted(keys, k, "left"), np.searchsorted(keys, k, "right")
         out = high.astype(np.int32)
@@ -102,7 +114,7 @@ def range_of(splitters: np.ndarray, ties: np.ndarray | None = None):
             rows = np.flatnonzero((low == start) & (low < high))
             stop = high[rows[0]]
             out[rows] = start + np.searchsorted(second[start:stop], t[rows], "right")
-        return pd.Series(out)
+        return pa.array(out)
 
     least = lambda c: F.coalesce((F.col(c) if isinstance(c, str) else c).cast("long"), F.lit(LEAST_ID))
     return lambda *columns: (by_key if ties is None else by_both)(*map(least, columns))

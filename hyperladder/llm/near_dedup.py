@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import fresh, partitions_for, range_of, release, settle, size_weighted_sample, text_or_empty, weighted_splitters
+from hyperladder.llm.common import fresh, give_back, partitions_for, range_of, release, settle, size_weighted_sample, text_or_empty, weighted_splitters
 from hyperladder.llm.graph import components
 from hyperladder.llm.textarrays import column_bytes, distinct_in_rows, mixed, spans_of, words
 
@@ -90,6 +90,7 @@ def described(docs: DataFrame, size: int, trees: int, values: int, id_col: str,
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(a, b - a), pa.array(n, pa.int64()), pa.array(sums_[0]), pa.array(sums_[1]), pa.array([s.tobytes() for s in sig], pa.binary())], ["doc_id", "n_shingles", "k1", "k2", "sig"]
                 )
+        give_back()
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
     return rows.mapInArrow(kernel, "doc_id long, n_shingles long, k1 long, k2 long, sig binary")
@@ -162,6 +163,7 @@ def sets_of(rows: DataFrame, size: int) -> DataFrame:
                 v, bounds = shingle_sets(batch.column(1).slice(a, b - a), size)
                 v = v.view(np.uint8).reshape(-1, 8)[:, : _BITS // 8]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array([v[s:e].tobytes() for s, e in zip(bounds[:-1], bounds[1:], strict=True)], pa.binary())], ["id", "set"])
+        give_back()
 
     return rows.mapInArrow(kernel, "id long, set binary")
 
@@ -188,6 +190,7 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                 keep.append(100 * shared >= percent * (len(both) - shared))
             keep = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep)], ["a", "b"])
+        give_back()
 
     one = sets.select(F.col("id").alias("a"), F.col("set").alias("one"))
     two = sets.select(F.col("id").alias("b"), F.col("set").alias("two"))

@@ -27,7 +27,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hyperladder.llm.common import text_or_empty
+from hyperladder.llm.common import give_back, text_or_empty
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK, FOREIGN = 0x2581, 0x110000  # the word mark; a word mark of the text itself
@@ -338,7 +338,7 @@ def merge_best(lists: list[list[tuple[float, tuple[int, ...]]]], n: int) -> list
     return out
 
 
-def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 500_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_chars: int = 200_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_pieces, score, ids (best segmentation), nbest_scores, nbest_pieces, nbest_edits, round_trip (decoding each gives the text).
 
     ``nbest_edits`` has for each of the n best the places and lengths in ``ids`` that other ids take (see ``edited``)."""
@@ -373,7 +373,8 @@ def encode(docs: DataFrame, n: int = 4, model: str | Vocabulary = MODEL, block_c
                     ],
                     ["doc_id", "n_pieces", "score", "ids", "nbest_scores", "nbest_pieces", "nbest_edits", "round_trip"],
                 )
-                at = end
+                at, found, texts, edits, flat = end, None, None, None, None
+                give_back()
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), text_or_empty(text_col).alias("text"))
     return rows.mapInArrow(kernel, "doc_id long, n_pieces long, score double, ids array<int>, nbest_scores array<double>, nbest_pieces array<long>, nbest_edits array<array<struct<place:int,length:int,ids:array<int>>>>, round_trip boolean")

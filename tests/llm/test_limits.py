@@ -393,3 +393,27 @@ def test_all_maximal_repeats_of_any_size(spark):
     assert len(got) == len(want) and {(size, tuple(sorted(f))) for (_, size), f in got.items()} == want
     assert max(size for size, _ in want) > 230
     assert repeats.repeat_groups(df.limit(0)).count() == 0
+
+
+def test_ppm_answers_are_packed_and_carry_the_known_words(spark):
+    """Answers are exact and take less than eight bytes each; the vocabulary comes down the merging tree with them."""
+    from hyperladder.llm import ppm
+
+    values = np.log10(np.arange(1, 3000) % 7 + 1.5)
+    assert len(ppm.packed(values)) < 3 * len(values) and (ppm.unpacked(ppm.packed(values)) == values).all() and not len(ppm.unpacked(ppm.packed(values[:0])))
+    rows = spark.createDataFrame([(i, f"word{i % 11} Word{i % 5} again {'x' * i}") for i in range(60)], "doc_id long, text string").repartition(3)
+    flat, deep = ({r["doc_id"]: r["base_score"] for r in ppm.score(rows, block_bytes=150, lanes=5, fan=fan).collect()} for fan in (256, 2))
+    assert flat == deep and len({"known"} & {c.split()[0] for c in ppm.ANSWERED.split(", ")}) == 1
+
+
+def test_text_blocks_of_pieces_stay_small(spark):
+    """A block of segmentation holds a fifth of a million characters; range functions keep pandas out of workers."""
+    import inspect
+
+    from hyperladder.llm import common, sentencepieces
+
+    assert inspect.signature(sentencepieces.encode).parameters["block_chars"].default <= 200_000
+    cuts = common.range_of(np.array([3, 3, 9]), np.array([1, 5, 0]))
+    rows = spark.createDataFrame([(None, 0), (3, 1), (3, 7), (9, None), (10, 2)], "k long, t long").select(cuts("k", "t").alias("r"))
+    assert [r["r"] for r in rows.collect()] == [0, 1, 2, 2, 3] and not hasattr(common, "pd")
+    assert common.give_back() is None
