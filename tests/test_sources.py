@@ -67,3 +67,9 @@ def test_text_hash_counts(spark):
             c = [ord(x) for x in t.lower()]
             want.setdefault(i, Counter()).update((a * 961 + b * 31 + e) % 7 for a, b, e in zip(c, c[1:], c[2:]))
     assert got == {i: [float(n[g]) for g in range(7)] for i, n in want.items()}
+
+
+def test_text_vectors_without_maps(spark, sf):
+    """Vectors leave the counting whole: no row for each entry, no map that is searched once for each bucket."""
+    plan = vectors.doc_hash(spark, sf, 30)._jdf.queryExecution().toString()
+    assert "map_from_entries" not in plan and "try_element_at" not in plan
