@@ -116,3 +116,24 @@ def test_training_in_parts():
     few = np.repeat(rng.standard_normal((6, 5)), 3_000, 0)
     found = K.kmeans(few, 6, 3, np.random.default_rng(1))
     assert len(np.unique(found.round(4), axis=0)) == 6
+
+
+def test_starts_follow_the_law_of_single_draws(monkeypatch):
+    """Blocks of draws choose starts as often as draws one by one do, and never the same point twice; no block draws k - 1 times."""
+    x = np.array([[0.0], [1.0], [3.0], [7.0]])
+    seen = np.zeros((4, 4))
+    for seed in range(6_000):
+        one = K.spread_starts(x, 3, np.random.default_rng(seed))
+        assert len(set(one.tolist())) == 3
+        seen[one[1], one[2]] += 1
+    want = np.zeros((4, 4))
+    for a in range(4):
+        gap = (x[:, 0] - x[a, 0]) ** 2
+        for b in np.flatnonzero(gap):
+            left = np.minimum(gap, (x[:, 0] - x[b, 0]) ** 2)
+            want[b] += gap[b] / gap.sum() * left / left.sum() / 4
+    assert np.abs(seen / 6_000 - want).max() < 0.03
+    blocks = []
+    monkeypatch.setattr(K, "_in_parts", lambda part, n, own=K._in_parts: (blocks.append(n), own(part, n)))
+    K.spread_starts(RNG.standard_normal((3_000, 16)), 200, np.random.default_rng(1))
+    assert len(blocks) < 50
