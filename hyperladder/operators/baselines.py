@@ -250,8 +250,7 @@ class LiftIndex:
             for batch in batches:
                 if batch.num_rows:
                     own, group, along = batch.column(0), batch.column(1).to_numpy(), matrix(batch.column(2))
-                    for i in range(len(ids_)):
-                        n = _collided(along, asked_[group, i], width_[group, i], far)
+                    for i, n in enumerate(_collided(along, group, asked_, width_, far).astype(np.int64)):
                         yield pa.RecordBatch.from_arrays([pa.array(np.full(len(n), ids_[i])), own, pa.array(n)], ["query_id", "id", "n"])
 
         return self.rows.mapInArrow(kernel, "query_id long, id long, n long")
@@ -276,8 +275,7 @@ class LiftIndex:
             for batch in batches:
                 if batch.num_rows:
                     own, group, along = batch.column(0).to_numpy(), batch.column(1).to_numpy(), matrix(batch.column(2))
-                    for i in range(len(ids_)):
-                        n = _collided(along, asked[group, i], width[group, i], far).astype(np.int16)
+                    for i, n in enumerate(_collided(along, group, asked, width, far)):
                         ok = n >= least
                         held[i] = tuple(np.concatenate(x) for x in zip(held[i], (own[ok], n[ok]), strict=True))
                         if len(held[i][0]) > 2 * most:
@@ -294,9 +292,20 @@ def _lift_of(x: np.ndarray, at: np.ndarray, one: bool = True) -> np.ndarray:
     return lifted(np.column_stack([x, np.ones(len(x))]) if one else x, at)
 
 
-def _collided(along: np.ndarray, asked: np.ndarray, width: np.ndarray, far: bool) -> np.ndarray:
-    gap = np.abs(along - asked)
-    return ((gap >= width) if far else (gap <= width)).sum(1)
+def _collided(along: np.ndarray, group: np.ndarray, asked: np.ndarray, width: np.ndarray, far: bool) -> np.ndarray:
+    """[Q, n] hash functions that put each point into each plane's window, or outside it; a few points at once, so that gaps stay in the cache."""
+    out = np.zeros((asked.shape[1], len(along)), np.int16)
+    for g in np.unique(group).tolist():
+        own = np.flatnonzero(group == g)
+        for at in range(0, len(own), 1024):
+            rows = own[at : at + 1024]
+            x = np.ascontiguousarray(along[rows].T)
+            gap = np.empty_like(x)
+            for i in range(len(out)):
+                np.abs(np.subtract(x, asked[g, i][:, None], out=gap), out=gap)
+                hit = gap >= width[g, i][:, None] if far else gap <= width[g, i][:, None]
+                out[i, rows] = hit.view(np.int8).sum(0, dtype=np.int16)
+    return out
 
 
 def _window(off: np.ndarray, share: float) -> np.ndarray:
