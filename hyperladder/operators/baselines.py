@@ -11,17 +11,17 @@ from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hyperladder.functions import kernels
 from hyperladder.functions.kernels import BestK
-from hyperladder.operators.index import LadderIndex, folder_bytes
+from hyperladder.operators.index import LadderIndex, column_bytes_of, folder_bytes
 from hyperladder.operators.params import SearchParams
 from hyperladder.operators.scan import TOPK, linear_scan, matrix, ranked
-from hyperladder.operators.search import SearchResult, _seed, ladder_search
+from hyperladder.operators.search import SearchResult, _names, _seed, ladder_search
 from hyperladder.sources.planes import collected
-from hyperladder.sources.scratch import scratch
+from hyperladder.sources.scratch import scratch, settled
 
 
 #: Pairs of points and planes that a task looks at in one go.
@@ -168,13 +168,14 @@ class LiftParams:
 
 
 class LiftIndex:
-    """Projections of all lifted points, written once: (id, grp, along). Searches read these and raw vectors of candidates alone.
+    """Projections of all lifted points, written once: (id, grp, along), beside the raw vectors (vec) where these are kept, so that
+    candidates are measured where they are found; else a search joins them.
 
     Lengths are completed to the largest of a point's group by one more coordinate: one group for the nearest search, quantiles
     of the lifted length for the furthest.
     """
 
-    def __init__(self, df: DataFrame, path: str, params: LiftParams = LiftParams(), far: bool = False):
+    def __init__(self, df: DataFrame, path: str, params: LiftParams = LiftParams(), far: bool = False, vectors: bool = True):
         began = time.perf_counter()
         self.df, self.path, self.params, self.far, spark = df, path, params, far, df.sparkSession
         self.d = len(df.select("vec").first()[0]) + 1
@@ -189,7 +190,7 @@ class LiftIndex:
                 if batch.num_rows:
                     yield pa.RecordBatch.from_arrays([pa.array((_lift_of(matrix(batch.column(0)), at.value[0]) ** 2).sum(1))], ["size2"])
 
-        sizes = df.select("vec").mapInArrow(lengths, "size2 double")
+        sizes = settled(df.select("vec").mapInArrow(lengths, "size2 double"), "sizes")  # quantiles go over them again and again
         self.edges = edges = np.array(quantiles(sizes, "size2", [(i + 1) / groups for i in range(groups)]) or [0.0] * groups)
 
         def project(batches):
@@ -200,29 +201,46 @@ class LiftIndex:
                     size2 = (f**2).sum(1)
                     group = np.searchsorted(edges[:-1], size2, "left").astype(np.int32)
                     along = f @ rays_[:, :-1].T + np.sqrt(np.maximum(0, edges[group] - size2))[:, None] * rays_[:, -1]
-                    yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(group), pa.array(list(along.astype(np.float32)), pa.list_(pa.float32()))], ["id", "grp", "along"])
+                    along = pa.ListArray.from_arrays(pa.array(np.arange(len(along) + 1, dtype=np.int32) * along.shape[1]), pa.array(along.astype(np.float32).ravel()))
+                    yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(group), along, *([batch.column(1)] if vectors else [])], ["id", "grp", "along", *(["vec"] if vectors else [])])
 
-        df.select("id", "vec").mapInArrow(project, "id long, grp int, along array<float>").write.mode("overwrite").parquet(path)
+        kept = f", vec {df.schema['vec'].dataType.simpleString()}" if vectors else ""
+        df.select("id", "vec").mapInArrow(project, f"id long, grp int, along array<float>{kept}").write.mode("overwrite").parquet(path)
         self.rows = spark.read.parquet(path)
 
+        def merged(held: dict, g: int, n: float, mean: np.ndarray, squares: np.ndarray) -> None:
+            if g in held:
+                m, centre, spread = held[g]
+                off = mean - centre
+                n, mean, squares = m + n, centre + off * n / (m + n), spread + squares + off**2 * n * m / (m + n)
+            held[g] = n, mean, squares
+
         def moments(batches):
+            held: dict[int, tuple] = {}
             for batch in batches:
-                group, x = batch.column(0).to_numpy(), matrix(batch.column(1))
-                for g in np.unique(group).tolist():
-                    own = x[group == g]
-                    yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([float(len(own))]), pa.array([own.mean(0)]), pa.array([((own - own.mean(0)) ** 2).sum(0)])], ["grp", "n", "mean", "squares"])
-
-        self.centre, self.spread, many = np.zeros((groups, params.hashes)), np.zeros((groups, params.hashes)), np.zeros(groups)
-        for r in self.rows.select("grp", "along").mapInArrow(moments, "grp int, n double, mean array<double>, squares array<double>").toLocalIterator():  # a row for each group and batch
-            g, n, off = r["grp"], r["n"], np.array(r["mean"]) - self.centre[r["grp"]]
-            many[g] += n
-            self.spread[g] += np.array(r["squares"]) + off**2 * n * (many[g] - n) / many[g]
-            self.centre[g] += off * n / many[g]
+                if batch.num_rows:
+                    group, x = batch.column(0).to_numpy(), matrix(batch.column(1))
+                    for g in np.unique(group).tolist():
+                        own = x[group == g]
+                        mean = own.mean(0)
+                        own -= mean
+                        merged(held, g, float(len(own)), mean, np.einsum("ij,ij->j", own, own))
+            for g, (n, mean, squares) in held.items():
+                yield pa.RecordBatch.from_arrays([pa.array([g], pa.int32()), pa.array([n]), pa.array([mean]), pa.array([squares])], ["grp", "n", "mean", "squares"])
+
+        self.centre, self.spread, many, held = np.zeros((groups, params.hashes)), np.zeros((groups, params.hashes)), np.zeros(groups), {}
+        for r in self.rows.select("grp", "along").mapInArrow(moments, "grp int, n double, mean array<double>, squares array<double>").collect():  # a row for each group and task
+            merged(held, r["grp"], r["n"], np.array(r["mean"]), np.array(r["squares"]))
+        for g, (n, mean, squares) in held.items():
+            many[g], self.centre[g], self.spread[g] = n, mean, squares
         self.spread = np.maximum(1e-12, np.sqrt(self.spread / np.maximum(1, many)[:, None]))
+        self.borders: np.ndarray | None = None
         self.stats = {"index_s": time.perf_counter() - began}
 
     def bytes_on_disk(self) -> int:
-        return folder_bytes(self.df.sparkSession, self.path)
+        """Bytes of the folder, without raw vectors."""
+        spark = self.df.sparkSession
+        return folder_bytes(spark, self.path) - (column_bytes_of(spark, self.path)["vec"] if "vec" in self.rows.columns else 0)
 
     def windows(self, u: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """[groups, Q, hashes] projections of the lifted planes, brought to the length of each group's points (a plane has no length
@@ -256,36 +274,106 @@ class LiftIndex:
         return self.rows.mapInArrow(kernel, "query_id long, id long, n long")
 
     def search(self, planes: DataFrame, k: int, candidates: int | None = None, width: float | None = None) -> DataFrame:
-        """The candidates with most collisions (the smaller id of equals), ``least`` of them at any rate, measured."""
+        """The candidates with most collisions (the smaller id of equals), ``least`` of them at any rate, measured.
+
+        Counts of points by collisions say how many a candidate needs; counts by id among those that have just as many say up to
+        which range of ids these are candidates too. The last pass measures candidates where their projections lie, and hands on k a
+        plane and the few of the range that the last of them is in.
+        """
         ids, u, b = collected(planes)
         spark, most = self.df.sparkSession, candidates or self.params.candidates
         if not len(ids):
             return spark.createDataFrame([], TOPK)
-        shared = spark.sparkContext.broadcast((ids, *self._windows(u, b, width)))
-        far, least = self.far, self.params.least
-
-        def kernel(batches):
-            ids_, asked, width = shared.value
-            held = [(np.zeros(0, np.int64), np.zeros(0, np.int16)) for _ in ids_]  # ids and collisions, of each plane apart
-
-            def best(own: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-                keep = np.lexsort((own, -n))[:most]
-                return own[keep], n[keep]
+        asked, width = self._windows(u, b, width)
+        far, hashes, number = self.far, self.params.hashes, len(ids)
+        shared = spark.sparkContext.broadcast((asked, width))
 
+        def by_collisions(batches):
+            count = np.zeros((number, hashes + 1), np.int64)
+            for batch in batches:
+                if batch.num_rows:
+                    for i, n in enumerate(_collided(matrix(batch.column(1)), batch.column(0).to_numpy(), *shared.value, far)):
+                        count[i] += np.bincount(n, minlength=hashes + 1)
+            yield _nonzero(count)
+
+        count = _total(self.rows.select("grp", "along").mapInArrow(by_collisions, _COUNT), (number, hashes + 1))
+        count[:, : self.params.least] = 0
+        up_to = np.cumsum(count[:, ::-1], axis=1)[:, ::-1]  # points with at least so many
+        enough = (up_to >= most).sum(1) - 1  # the most collisions that ``most`` points have, -1: not as many points
+        needed = np.where(enough >= self.params.least, enough, self.params.least - 1)
+        rest = np.where(needed == enough, most - np.append(up_to, np.zeros((number, 1), np.int64), 1)[np.arange(number), needed + 1], 0)
+        borders = self._borders()
+        ties = spark.sparkContext.broadcast((needed.astype(np.int16), borders))
+
+        def by_id(batches):
+            needed_, borders_ = ties.value
+            count = np.zeros((number, len(borders_) + 1), np.int64)
             for batch in batches:
                 if batch.num_rows:
-                    own, group, along = batch.column(0).to_numpy(), batch.column(1).to_numpy(), matrix(batch.column(2))
-                    for i, n in enumerate(_collided(along, group, asked, width, far)):
-                        ok = n >= least
-                        held[i] = tuple(np.concatenate(x) for x in zip(held[i], (own[ok], n[ok]), strict=True))
-                        if len(held[i][0]) > 2 * most:
-                            held[i] = best(*held[i])
-            for q, (own, n) in zip(ids_, held, strict=True):
-                own, n = best(own, n)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), q)), pa.array(own), pa.array(-n.astype(float))], ["query_id", "id", "dist"])
-
-        pairs = ranked(self.rows.mapInArrow(kernel, "query_id long, id long, dist double"), most).select("query_id", "id")
-        return measured(self.df, planes, pairs, k)
+                    part = np.searchsorted(borders_, batch.column(0).to_numpy(), "left")
+                    for i, n in enumerate(_collided(matrix(batch.column(2)), batch.column(1).to_numpy(), *shared.value, far)):
+                        count[i] += np.bincount(part[n == needed_[i]], minlength=len(borders_) + 1)
+            yield _nonzero(count)
+
+        up_to = np.cumsum(_total(self.rows.select("id", "grp", "along").mapInArrow(by_id, _COUNT), (number, len(borders) + 1)), axis=1) if rest.any() else np.zeros((number, len(borders) + 1), np.int64)
+        last = np.where(rest > 0, (up_to < rest[:, None]).sum(1), -1)  # the range of ids that the last candidate is in
+        rest -= np.where(last > 0, up_to[np.arange(number), last - 1], 0)
+        found = spark.sparkContext.broadcast((ids, u, b, last))
+        rows_at_once = max(1, min(4096, PAIRS_AT_ONCE // number))
+
+        def measure(batches):
+            (ids_, u_, b_, last_), (needed_, borders_) = found.value, ties.value
+            best = BestK(number, k)
+            for batch in batches:
+                for at in range(0, batch.num_rows, rows_at_once):
+                    own, group, along, x = (batch.column(i).slice(at, rows_at_once) for i in range(4))
+                    own, x = own.to_numpy(), matrix(x)
+                    n, part = _collided(matrix(along), group.to_numpy(), *shared.value, far), np.searchsorted(borders_, own, "left")
+                    equal = n == needed_[:, None]
+                    hit, open_ = (n > needed_[:, None]) | (equal & (part < last_[:, None])), equal & (part == last_[:, None])
+                    if 16 * (np.count_nonzero(hit) + np.count_nonzero(open_)) > hit.size:  # many pairs: one matrix product beats gathering their rows
+                        dist = np.abs(u_ @ x.T - b_[:, None])
+                    else:
+                        dist, (q, row) = np.full(hit.shape, np.inf), np.nonzero(hit | open_)
+                        dist[q, row] = np.abs((x[row] * u_[q]).sum(1) - b_[q])
+                    q, row = np.nonzero(open_)
+                    if len(q):
+                        yield pa.RecordBatch.from_arrays([pa.array(ids_[q]), pa.array(own[row]), pa.array(dist[q, row]), pa.array(np.ones(len(q), bool))], _names(_MEASURED))
+                    far_off = np.where(hit, dist, np.inf)
+                    edge = np.partition(far_off, k - 1, axis=1)[:, k - 1, None] if len(own) > k else np.inf
+                    q, row = np.nonzero(hit & (dist <= edge))  # ties at the edge stay in
+                    best.add(q, own[row], dist[q, row])
+            yield pa.RecordBatch.from_arrays([pa.array(ids_[best.query]), pa.array(best.id), pa.array(best.dist), pa.array(np.zeros(len(best.id), bool))], _names(_MEASURED))
+
+        feed = self.rows if "vec" in self.rows.columns else self.rows.join(self.df.select("id", "vec"), "id")
+        rows = feed.select("id", "grp", "along", "vec").mapInArrow(measure, _MEASURED)
+        left = spark.createDataFrame(pa.table([pa.array(ids), pa.array(rest)], names=["query_id", "rest"]), "query_id long, rest long")
+        rows = rows.withColumn("n", F.row_number().over(Window.partitionBy("query_id", "open").orderBy("id"))).join(F.broadcast(left), "query_id")
+        return ranked(rows.where("not open or n <= rest").select("query_id", "id", "dist"), k)
+
+    def _borders(self) -> np.ndarray:
+        """Ids that part the points into ranges of about the same size."""
+        if self.borders is None:
+            found = self.rows.agg(F.percentile_approx("id", [(i + 1) / ID_RANGES for i in range(ID_RANGES - 1)])).first()[0]
+            self.borders = np.unique(np.array(found or [], np.int64))
+        return self.borders
+
+
+_COUNT, _MEASURED = "q int, at int, n long", "query_id long, id long, dist double, open boolean"
+#: Ranges of ids by which candidates of equal collisions are counted.
+ID_RANGES = 256
+
+
+def _nonzero(count: np.ndarray) -> pa.RecordBatch:
+    q, at = np.nonzero(count)
+    return pa.RecordBatch.from_arrays([pa.array(q.astype(np.int32)), pa.array(at.astype(np.int32)), pa.array(count[q, at])], _names(_COUNT))
+
+
+def _total(counts: DataFrame, shape: tuple[int, int]) -> np.ndarray:
+    """Counts of all tasks as one table."""
+    out, found = np.zeros(shape, np.int64), counts.groupBy("q", "at").agg(F.sum("n").alias("n")).toArrow()
+    out[found["q"].to_numpy(), found["at"].to_numpy()] = found["n"].to_numpy()
+    return out
 
 
 def _lift_of(x: np.ndarray, at: np.ndarray, one: bool = True) -> np.ndarray:

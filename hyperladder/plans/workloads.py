@@ -72,6 +72,7 @@ class Bench:
         self.params = params or (IndexParams.paper() if self.n >= LARGE else IndexParams.small())
         self.planes = planes.random_planes(self.df, self.d, queries)
         self.warm: set[str] = set()
+        self.lifts: dict[tuple, LiftIndex] = {}
         self.ask(k)
 
     def ask(self, k: int) -> Bench:
@@ -88,8 +89,12 @@ class Bench:
     def index(self, **changes) -> LadderIndex:
         return built(self.spark, self.sf_dir, replace(self.params, **changes), self.kind, self.df)
 
-    def lift(self, far: bool, **changes) -> LiftIndex:
-        return LiftIndex(self.df, scratch(self.spark, "lift"), LiftParams(**changes), far)
+    def lift(self, far: bool, vectors: bool = True, **changes) -> LiftIndex:
+        """An index of a lift competitor, built once for a set and its parameters."""
+        key = (far, vectors, LiftParams(**changes))
+        if key not in self.lifts:
+            self.lifts[key] = LiftIndex(self.df, scratch(self.spark, "lift"), LiftParams(**changes), far, vectors)
+        return self.lifts[key]
 
     def rate(self, method: str, setting: str, run) -> tuple:
         """One row of RUN; the result is written, so that it runs once."""
@@ -115,7 +120,7 @@ def index_cost(spark, sf_dir, grid: Grid = SHORT):
         held = index.bytes_on_disk()
         rows.append((kind, "ladder", b.n, float(index.stats["train_s"]), float(index.stats["encode_s"]), held["total"], held["total"] - held["vec"]))
         for name, far in (("nn_lift_hash", False), ("fn_lift_hash", True)):
-            lift = b.lift(far, hashes=256)
+            lift = b.lift(far, vectors=False, hashes=256)
             rows.append((kind, name, b.n, 0.0, float(lift.stats["index_s"]), lift.bytes_on_disk() + held["vec"], lift.bytes_on_disk()))
     return spark.createDataFrame(rows, "set string, method string, points long, train_s double, index_s double, bytes long, bytes_without_vectors long")
 

@@ -137,3 +137,19 @@ def test_starts_follow_the_law_of_single_draws(monkeypatch):
     monkeypatch.setattr(K, "_in_parts", lambda part, n, own=K._in_parts: (blocks.append(n), own(part, n)))
     K.spread_starts(RNG.standard_normal((3_000, 16)), 200, np.random.default_rng(1))
     assert len(blocks) < 50
+
+
+@pytest.mark.parametrize("scale", [1e-20, 1.0, 1e6, 1e25])
+def test_nearest_words_by_single_precision_are_those_by_double(scale, monkeypatch):
+    """Rows whose two best words are too close for single precision are compared again, the others are not."""
+    rng = np.random.default_rng(6)
+    x = rng.standard_normal((3_000, 40)) * scale
+    words = x[rng.permutation(3_000)[:200]].astype(np.float32)
+    words = np.concatenate([np.nan_to_num(words, posinf=0, neginf=0), words[:20] * np.float32(1 + 1e-5)])
+    double = (words.astype(np.float64) ** 2).sum(1) - 2 * x @ words.T.astype(np.float64)
+    assert (K.nearest(x, words) == double.argmin(1)).all()
+    seen = []
+    monkeypatch.setattr(np, "argmin", lambda far, axis, real=np.argmin: (seen.append((far.dtype, len(far))), real(far, axis=axis))[1])
+    K.nearest(x, words)
+    again = sum(n for kind, n in seen if kind == np.float64)
+    assert again < 1_500 if scale in (1.0, 1e6) else again <= 3_000

@@ -252,3 +252,27 @@ def test_points_are_encoded_once_by_a_write(spark, emb, tmp_path):
     index.stats["points"] = emb.count()
     index.write(str(tmp_path / "index"))
     assert sum(int(f.read_text()) for f in folder.iterdir()) == emb.count()
+
+
+def test_a_lift_index_goes_over_the_vectors_twice(spark, emb, asked, tmp_path):
+    """Quantiles read lengths that are written, not the vectors over and over; moments come as a row for each group and task."""
+    from hyperladder.operators.baselines import LiftIndex, LiftParams
+    from hyperladder.sources.scratch import scratch
+
+    folder = tmp_path / "calls"
+    folder.mkdir()
+
+    def counted(batches):
+        import uuid
+
+        for batch in batches:
+            (folder / uuid.uuid4().hex).write_text(str(batch.num_rows))
+            yield batch
+
+    watched = emb.select("id", "vec").mapInArrow(counted, emb.select("id", "vec").schema)
+    index = LiftIndex(watched, scratch(spark, "lift"), LiftParams(hashes=8), far=True, vectors=False)
+    assert sum(int(f.read_text()) for f in folder.iterdir()) <= 2 * emb.count() + 1_000  # and the first row, for the dimensions
+    rows = index.rows.collect()
+    for g in range(4):
+        along = np.array([r["along"] for r in rows if r["grp"] == g])
+        assert np.allclose(index.centre[g], along.mean(0)) and np.allclose(index.spread[g], along.std(0))
