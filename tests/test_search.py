@@ -1,3 +1,5 @@
+from dataclasses import replace
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -276,3 +278,30 @@ def test_a_lift_index_goes_over_the_vectors_twice(spark, emb, asked, tmp_path):
     for g in range(4):
         along = np.array([r["along"] for r in rows if r["grp"] == g])
         assert np.allclose(index.centre[g], along.mean(0)) and np.allclose(index.spread[g], along.std(0))
+
+
+@pytest.mark.parametrize("far", [False, True])
+@pytest.mark.parametrize("vectors", [False, True])
+def test_lift_candidates_are_measured_where_they_are(spark, emb, asked, far, vectors, monkeypatch):
+    """Candidates are those with most collisions, the smaller id of equals, and only the nearest of them and few others are handed on."""
+    from hyperladder.operators.baselines import LiftIndex, LiftParams
+    from hyperladder.sources.scratch import scratch
+
+    index = LiftIndex(emb.repartition(7), scratch(spark, "lift"), LiftParams(hashes=6, coordinates=2, groups=2), far, vectors)
+    ids, u, b = planes.collected(asked)
+    vecs = {r["id"]: np.array(r["vec"]) for r in emb.collect()}
+    found = {int(q): [] for q in ids}
+    for r in index.collisions(asked).collect():
+        found[r["query_id"]].append((-r["n"], r["id"]))
+    handed, real = [], baselines.ranked
+    monkeypatch.setattr(baselines, "ranked", lambda rows, k: (handed.append(rows), real(rows, k))[1])
+    for most, least in ((5, 1), (60, 2), (120, 5), (10 * len(vecs), 3)):
+        index.params = replace(index.params, least=least)
+        got = {}
+        for r in index.search(asked, 5, most).collect():
+            got.setdefault(r["query_id"], []).append((round(r["dist"], 9), r["id"]))
+        for place, q in enumerate(ids.tolist()):
+            own = [i for n, i in sorted(found[q])[:most] if -n >= least]
+            want = sorted((round(abs(float(vecs[i] @ u[place] - b[place])), 9), i) for i in own)[:5]
+            assert sorted(got.get(q, [])) == want
+        assert len(handed) == 1 and handed.pop().count() <= len(ids) * 5 * 8
